@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ("simhash",)
+MODULES = ("simhash", "substring", "sentencepieces", "toxicity")
 
 
 def queries() -> dict:
