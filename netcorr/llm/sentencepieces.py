@@ -46,6 +46,8 @@ class ChunkTable:
         self.text: dict[str, str] = {}
         self.bos = np.array([self.sp.bos_id()], "<u4").tobytes()
         self.eos = np.array([self.sp.eos_id()], "<u4").tobytes()
+        # A marker alone, as at the end of "a ": the library would encode an empty text to nothing.
+        self.ids[""], self.text[""] = np.array([self.sp.piece_to_id(MARK)], "<u4").tobytes(), " "
         self.exact = self._suits()
 
     def _suits(self) -> bool:
@@ -95,8 +97,8 @@ class ChunkTable:
             ids = self.sp.encode(text)
             return np.array(ids, "<u4").tobytes(), self.sp.decode(ids)
         if len(self.ids) > MOST_KEPT:
-            self.ids.clear()
-            self.text.clear()
+            self.ids = {"": self.ids[""]}
+            self.text = {"": self.text[""]}
         return self._encode(text)
 
 

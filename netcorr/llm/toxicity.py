@@ -22,15 +22,18 @@ from netcorr.plans.runtime import stored
 
 @dataclass(frozen=True)
 class Settings:
-    sizes: tuple[int, ...] = (3, 4, 5)
+    sizes: tuple[int, ...] = (3, 4, 5, 7, 9)
     hash_bits: int = 20
-    smoothing: float = 1.0
-    penalty: float = 0.3
-    steps: int = 60
+    #: Texts added to each n-gram, in the shares of the classes, so that rare n-grams say little.
+    smoothing: float = 4.0
+    #: n-grams in fewer labelled texts than this have no weight.
+    least_texts: int = 3
+    penalty: float = 0.1
+    steps: int = 100
     #: Rows, at most, that the weights are fitted on (half from each class where there are as many).
     max_fit_rows: int = 4000
     #: Different features of a fitted row, at most, by largest ratio.
-    max_fit_features: int = 2000
+    max_fit_features: int = 600
 
 
 def features(text: str, s: Settings, stamp: np.ndarray | None = None) -> np.ndarray:
@@ -94,9 +97,14 @@ def _fit(x: list[np.ndarray], y: np.ndarray, ratio: np.ndarray, s: Settings) ->
     idx = idx[:-1]
     row = np.repeat(np.arange(len(x)), [len(v) for v in x])
     val = ratio[used][idx]
-    norm = np.sqrt(np.bincount(row, val * val, len(x))).max() if len(idx) else 1.0
-    rate = 4.0 / (norm * norm + 1.0) * 8
     share = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
+    # The steepest curvature, by power iteration, sets the step.
+    u, top = np.ones(len(used)) / np.sqrt(len(used)), 1.0
+    for _ in range(12):
+        u = np.bincount(idx, val * (share * np.bincount(row, val * u[idx], len(x)))[row], len(used)) + 1e-12
+        top = np.linalg.norm(u)
+        u /= top
+    rate = 3.0 / (top + 1.0)
     w, b = np.zeros(len(used)), 0.0
     v, c = w, b
     for k in range(s.steps):
@@ -133,8 +141,9 @@ def train(rows: DataFrame, s: Settings = Settings()) -> Model:
     if not n1 or not n0:
         share = n1 / (n1 + n0) if n1 + n0 else 0.0
         return Model(np.zeros(1 << s.hash_bits, np.float32), float(np.log(max(share, 1e-9) / max(1 - share, 1e-9))), s)
-    p, q = (counts.pos.to_numpy() + s.smoothing) / (n1 + 2 * s.smoothing), (counts.neg.to_numpy() + s.smoothing) / (n0 + 2 * s.smoothing)
-    ratio[counts.feature.to_numpy()] = np.log(p / q)
+    pos, neg, share = counts.pos.to_numpy(), counts.neg.to_numpy(), n1 / (n1 + n0)
+    p, q = (pos + s.smoothing * share) / n1, (neg + s.smoothing * (1 - share)) / n0
+    ratio[counts.feature.to_numpy()] = np.where(pos + neg >= s.least_texts, np.log(p / q), 0.0)
     half = s.max_fit_rows // 2
     order = F.xxhash64(F.col("doc_id"), F.lit(7))
     picked = [rows.where(F.col("label") == y).orderBy(order, "doc_id", F.sha2("text", 256)).limit(int(max(half, s.max_fit_rows - other))) for y, other in ((1, n0), (0, n1))]
