@@ -2,11 +2,13 @@
 
 A text is coded token by token: the lower-cased bytes of a word and a terminator (0x20), at the end one end symbol
 (0x0A). The context of a byte is up to ``ORDER`` bytes before it, not beyond the start of its token, which the coder
-sees as terminators. At each order a seen symbol costs ``c / (T + d)`` and an escape ``d / (T + d)``: c the symbol's
-count, T and d the count and number of the context's symbols, both without the symbols of the longer context that
-was just left (exclusion). Contexts never seen are passed for free; below order 0 the rest of the alphabet is uniform.
+sees as terminators. At each order a seen symbol has probability ``(2c - 1) / 2T`` and an escape ``d / 2T``: c the
+symbol's count, T and d the count and number of the context's symbols, both without the symbols of the longer context
+that was just left (exclusion). Contexts never seen are passed for free; below order 0 the rest of the alphabet is uniform.
 Statistics are frozen when learned; :class:`AdaptiveCoder` is the same coder learning as it goes, one document at a time.
 
+For language-model scores the whole token stands above the byte contexts, as the longest context of all.
+
 Because contexts end at token starts, a word costs the same wherever it stands. So the corpus is counted into a table
 of distinct words, contexts are counted from that table, and each distinct word is priced once:
 
@@ -171,9 +173,9 @@ def price_keys(keys: np.ndarray, counts: np.ndarray, low: np.ndarray) -> np.ndar
                 t, d = t - np.where(left, shadow[k], 0), d - np.where(left, kinds[k + 1], 0)
             live = ~done & (t > 0)
             hit = live & (seen_of[k] > 0)
-            bits[hit] -= np.log10(seen_of[k][hit] / (t + d)[hit])
+            bits[hit] -= np.log10((2.0 * seen_of[k][hit] - 1) / (2 * t[hit]))
             miss = live & ~hit
-            bits[miss] -= np.log10(d[miss] / (t + d)[miss])
+            bits[miss] -= np.log10(d[miss] / (2 * t[miss]))
             done |= hit
             left = total[k] > 0
         rest = ALPHABET - kinds[0]
@@ -345,45 +347,84 @@ def learn_words(docs: DataFrame, k: Column, classes: int) -> DataFrame:
     return stored(price_words(vocabulary, classes), "prices")
 
 
-def lm_scores(docs: DataFrame, training: Column) -> DataFrame:
-    """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row of docs(doc_id, text).
+#: Classes, at most, that a word is priced under.
+MOST_CLASSES = 500
+
+
+def _classes(rows: DataFrame, by: str) -> list[tuple[str | None, int]]:
+    """(value, rows) of a column in order, null last."""
+    found = rows.groupBy(by).count().limit(MOST_CLASSES + 1).collect()
+    if len(found) > MOST_CLASSES:
+        raise ValueError(f"more than {MOST_CLASSES} different values of {by}")
+    return sorted(((r[0], r[1]) for r in found), key=lambda x: (x[0] is None, x[0] or ""))
+
+
+def _with_token(price: Column, count: Column, tokens: int, kinds: int) -> Column:
+    """Price with the whole token as the longest context.
 
-    ``training`` marks the rows that are learned from. Null and empty texts are the end token alone; without training
-    rows the coder is uniform and the base knows nothing; repeated rows count and score as rows; null ids are rows like
-    any; an empty table gives no rows.
+    A known token has ``(2c - 1) / 2T``, what is left, ``d / 2T``, is the escape to bytes, T tokens of d kinds; the two
+    ways to a token are added up, so nothing needs to be excluded.
     """
-    prices = learn_words(docs, F.when(training, 0).otherwise(-1), 1)
-    n, v = prices.agg(F.coalesce(F.sum("n0"), F.lit(0)), F.count(F.when(F.col("n0") > 0, 1))).first()
-    base = F.round(F.log10((F.col("n0") + 1) / F.lit(float(n + v + 1))) * F.lit(UNIT)).cast("long")
-    columns = prices.select("word", "total", "p0", base.alias("b0"), (F.col("n0") > 0).cast("long").alias("k0"))
-    priced = price_texts(docs, columns, ["p0", "b0", "k0"])
-    return priced.select(
+    if not tokens:
+        return price
+    spelled = F.pow(F.lit(10.0), -price / F.lit(UNIT)) * F.lit(kinds / (2.0 * tokens))
+    # A very long token has no probability left as a double: its price is the sum of the escape and the bytes.
+    whole = F.greatest(2 * count - 1, F.lit(0)) / F.lit(2.0 * tokens)
+    summed = F.when(whole + spelled > 1e-300, -F.log10(whole + spelled)).otherwise(price / F.lit(UNIT) - F.lit(math.log10(kinds / (2.0 * tokens))))
+    return F.round(summed * F.lit(UNIT)).cast("long")
+
+
+def lm_scores(docs: DataFrame, training: Column, by: str | None = None) -> DataFrame:
+    """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row of docs(doc_id, text[, by]).
+
+    ``training`` marks the rows that are learned from. With ``by`` the model is a mixture: the training rows of each
+    value of that column (null is a value) teach a coder of their own, and a text's probability is the sum over coders,
+    weighted by their share of training rows; the column is never read for the row that is scored. Null and empty
+    texts are the end token alone; without training rows the coder is uniform and the base knows nothing; repeated rows
+    count and score as rows; null ids are rows like any; an empty table gives no rows.
+    """
+    classes = _classes(docs.where(training), by) if by else []
+    if len(classes) > 1:
+        k = F.when(training, F.coalesce(*[F.when(F.col(by).eqNullSafe(F.lit(x)), j) for j, (x, _) in enumerate(classes)])).otherwise(-1)
+    else:
+        classes, k = [(None, 1)], F.when(training, 0).otherwise(-1)
+    all_rows = sum(n for _, n in classes)
+    prices = learn_words(docs, k, len(classes))
+    c = sum((F.col(f"n{j}") for j in range(len(classes))), F.lit(0))
+    n, v, *each = prices.agg(
+        F.coalesce(F.sum(c), F.lit(0)),
+        F.count(F.when(c > 0, 1)),
+        *[f for j in range(len(classes)) for f in (F.coalesce(F.sum(f"n{j}"), F.lit(0)), F.count(F.when(F.col(f"n{j}") > 0, 1)))],
+    ).first()
+    base = F.round(F.log10((c + 1) / F.lit(float(n + v + 1))) * F.lit(UNIT)).cast("long")
+    costs = [f"p{j}" for j in range(len(classes))]
+    blended = [_with_token(F.col(p), F.col(f"n{j}"), each[2 * j], each[2 * j + 1]).alias(p) for j, p in enumerate(costs)]
+    columns = prices.select("word", "total", *blended, base.alias("b0"), (c > 0).cast("long").alias("k0"))
+    priced = price_texts(docs, columns, [*costs, "b0", "k0"])
+    # log10 of the weighted sum, from the likeliest coder on.
+    sides = [F.lit(math.log10(rows / all_rows)) - F.col(p) / F.lit(UNIT) for p, (_, rows) in zip(costs, classes)]
+    best = F.greatest(*sides) if len(sides) > 1 else sides[0]
+    score = F.col("best") + F.log10(sum((F.pow(F.lit(10.0), e - F.col("best")) for e in sides), F.lit(0.0)))
+    return priced.withColumn("best", best).select(
         "doc_id",
         (~training).alias("held_out"),
         "n_tokens",
         F.col("k0").alias("n_known"),
         F.lit(n).cast("long").alias("train_tokens"),
         (F.col("b0") / F.lit(UNIT)).alias("base_score"),
-        (-F.col("p0") / F.lit(UNIT)).alias("score"),
+        score.alias("score"),
     )
 
 
-MOST_LANGUAGES = 500
-
-
 def language_ids(docs: DataFrame, training: Column) -> DataFrame:
     """(doc_id, held_out, lang_pred, score): the language whose frozen statistics code the text shortest.
 
     score is the winner's share of the probability of the text over all languages. Texts that are null or hold no
     letter, and all texts where no language could be learned, are ``und`` with score 0. Ties go to the first language
-    by name. Languages are learned from training rows with a language, however few; more than ``MOST_LANGUAGES``
+    by name. Languages are learned from training rows with a language, however few; more than ``MOST_CLASSES``
     different ones raise an error, as every word is priced under each.
     """
-    learned = docs.where(training & F.col("lang").isNotNull())
-    names = [r[0] for r in learned.select("lang").distinct().limit(MOST_LANGUAGES + 1).collect()]
-    if len(names) > MOST_LANGUAGES:
-        raise ValueError(f"more than {MOST_LANGUAGES} languages")
-    names.sort()
+    names = [x for x, _ in _classes(docs.where(training & F.col("lang").isNotNull()), "lang")]
     if not names:
         return docs.select(F.col("doc_id").cast("long").alias("doc_id"), (~training).alias("held_out"), F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"))
     k = F.when(training, F.coalesce(*[F.when(F.col("lang") == x, j) for j, x in enumerate(names)], F.lit(-1))).otherwise(-1)
@@ -421,8 +462,8 @@ class AdaptiveCoder:
             t, d = sum(open_.values()), len(open_)
             if t:
                 if symbol in open_:
-                    return out - math.log10(open_[symbol] / (t + d))
-                out -= math.log10(d / (t + d))
+                    return out - math.log10((2 * open_[symbol] - 1) / (2 * t))
+                out -= math.log10(d / (2 * t))
             hidden = frozenset(table)
         return out + math.log10(max(1, ALPHABET - len(self.seen.get(b"", ()))))
 
@@ -463,8 +504,8 @@ def adaptive_scores(docs: DataFrame) -> DataFrame:
 
 
 def op3_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return lm_scores(docs, ~held_out("doc_id", 7, 2))
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang")
+    return lm_scores(docs, ~held_out("doc_id", 7, 2), by="lang")
 
 
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
