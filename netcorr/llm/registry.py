@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ("simhash", "substring", "sentencepieces", "toxicity", "mixing", "warc", "ppm", "topk")
+MODULES = ("simhash", "substring", "sentencepieces", "toxicity", "mixing", "warc", "ppm", "topk", "vectors")
 
 
 def queries() -> dict:
