@@ -167,24 +167,16 @@ def _sketch_lists(width: int, depth: int, blocks: int):
     return run
 
 
-def _grouped(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]):
-    """Rows of sorted batches, a list for each key."""
+def _grouped(batches: Iterator[pa.RecordBatch], width: int):
+    """Rows of sorted batches, a list for each value of the first ``width`` columns."""
     flat = (row for b in batches for row in zip(*(c.to_pylist() for c in b.columns)))
-    names = None
-
-    def named():
-        nonlocal names
-        for row in flat:
-            yield row
-
-    width = len(keys)
-    for key, rows in groupby(named(), key=lambda r: r[:width]):
+    for key, rows in groupby(flat, key=lambda r: r[:width]):
         yield key, list(rows)
 
 
 def _merge_sketch(batches: Iterator[pa.RecordBatch]):
     """Add up a block's counters over all chunks; answer each list with bits: above one or not."""
-    for (row, block), rows in _grouped(batches, ("row", "block")):
+    for (row, block), rows in _grouped(batches, 2):
         count = np.zeros(1 << OFFSET_BITS, np.uint8)
         lists = [unpack(d) for *_, d in rows]
         for at in lists:
@@ -232,7 +224,7 @@ def _candidate_keys(width: int, depth: int, blocks: int):
 
 def _merge_keys(batches: Iterator[pa.RecordBatch]):
     """Group a block's windows exactly; tell each chunk which of its positions occur elsewhere too."""
-    for (block,), rows in _grouped(batches, ("block",)):
+    for (block,), rows in _grouped(batches, 1):
         if block < 0:
             yield from _table(HITS, [(chunk, ords) for _, chunk, _, ords in rows]).to_batches()
             continue
@@ -306,7 +298,8 @@ def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         F.col(text_col).cast("string").alias("__text"),
         *[F.col(c).alias(k) for c, k in zip(others, columns)],
     ).repartition(max(shuffle_width(spark), chunks // 16), "chunk")
-    lists = dealt.select("chunk", "__id", "__text").groupBy("chunk").applyInArrow(_sketch_lists(width, depth, blocks), LISTS)
+    # All three passes read the same columns, so that they share one exchange.
+    lists = dealt.groupBy("chunk").applyInArrow(_sketch_lists(width, depth, blocks), LISTS)
     flags = (
         lists.select("row", "block", "chunk", "data")
         .repartition("row", "block")
@@ -314,8 +307,7 @@ def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         .mapInArrow(_merge_sketch, FLAGS)
     )
     keys = (
-        dealt.select("chunk", "__id", "__text")
-        .groupBy("chunk")
+        dealt.groupBy("chunk")
         .cogroup(flags.groupBy("chunk"))
         .applyInArrow(_candidate_keys(width, depth, blocks), KEYS)
     )
