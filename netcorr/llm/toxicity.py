@@ -28,7 +28,12 @@ class Settings:
     smoothing: float = 4.0
     #: n-grams in fewer labelled texts than this have no weight.
     least_texts: int = 3
+    #: n-grams whose counts are nearer than so many standard deviations to the classes' shares have no weight: in a long
+    #: text thousands of neutral n-grams would else add up.
+    least_sigma: float = 3.5
     penalty: float = 0.1
+    #: How much of the log odds of the classes the bias takes over from the labelled rows (0: classes alike).
+    prior: float = 0.5
     steps: int = 100
     #: Rows, at most, that the weights are fitted on (half from each class where there are as many).
     max_fit_rows: int = 4000
@@ -91,12 +96,12 @@ def class_counts(rows: DataFrame, s: Settings) -> DataFrame:
     return rows.select("text", "label").mapInArrow(run, "feature long, pos long, neg long").groupBy("feature").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
 
 
-def _fit(x: list[np.ndarray], y: np.ndarray, ratio: np.ndarray, s: Settings) -> tuple[np.ndarray, float]:
-    """Weights of the scaled features and bias: Nesterov steps on the penalized logistic loss."""
-    used, idx = np.unique(np.concatenate([*x, np.zeros(1, np.int64)]), return_inverse=True)
+def _fit(x: list[np.ndarray], y: np.ndarray, ratio: np.ndarray, s: Settings) -> tuple[np.ndarray, np.ndarray, float]:
+    """The features in use, the weights of the scaled features, and the bias: Nesterov steps on the penalized logistic loss."""
+    used, idx = np.unique(np.concatenate([*x, np.zeros(1, np.int32)]).astype(np.int64), return_inverse=True)
     idx = idx[:-1]
     row = np.repeat(np.arange(len(x)), [len(v) for v in x])
-    val = ratio[used][idx]
+    val = ratio[used].astype(np.float64)[idx]
     share = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
     # The steepest curvature, by power iteration, sets the step.
     u, top = np.ones(len(used)) / np.sqrt(len(used)), 1.0
@@ -114,9 +119,7 @@ def _fit(x: list[np.ndarray], y: np.ndarray, ratio: np.ndarray, s: Settings) ->
         w2, b2 = v - rate * gw, c - rate * g.sum()
         m = k / (k + 3)
         v, c, w, b = w2 + m * (w2 - w), b2 + m * (b2 - b), w2, b2
-    full = np.zeros(len(ratio))
-    full[used] = w
-    return full, b
+    return used, w, b
 
 
 @dataclass
@@ -133,21 +136,24 @@ class Model:
 def train(rows: DataFrame, s: Settings = Settings()) -> Model:
     """rows(doc_id, text, label 0/1) -> model. Without rows of both classes every text scores the share of label 1 (none: 0)."""
     rows = stored(rows.select("doc_id", "text", F.col("label").cast("int").alias("label")).where("label in (0, 1)"), "toxicity")
-    counts = class_counts(rows, s).toPandas()  # at most 2**hash_bits + 1 rows
-    totals = counts[counts.feature == -1][["pos", "neg"]].sum()
-    counts = counts[counts.feature >= 0]
-    n1, n0 = float(totals.pos), float(totals.neg)
-    ratio = np.zeros(1 << s.hash_bits)
+    counts = stored(class_counts(rows, s), "ngrams")
+    n1, n0 = (float(x or 0) for x in counts.where("feature = -1").agg(F.sum("pos"), F.sum("neg")).first())
     if not n1 or not n0:
         share = n1 / (n1 + n0) if n1 + n0 else 0.0
         return Model(np.zeros(1 << s.hash_bits, np.float32), float(np.log(max(share, 1e-9) / max(1 - share, 1e-9))), s)
-    pos, neg, share = counts.pos.to_numpy(), counts.neg.to_numpy(), n1 / (n1 + n0)
-    p, q = (pos + s.smoothing * share) / n1, (neg + s.smoothing * (1 - share)) / n0
-    ratio[counts.feature.to_numpy()] = np.where(pos + neg >= s.least_texts, np.log(p / q), 0.0)
+    share = n1 / (n1 + n0)
+    said = F.log(((F.col("pos") + s.smoothing * share) / n1) / ((F.col("neg") + s.smoothing * (1 - share)) / n0)).cast("float")
+    # At most 2**hash_bits rows of two numbers.
+    n = F.col("pos") + F.col("neg")
+    telling = F.abs(F.col("pos") - n * share) >= s.least_sigma * F.sqrt(n * share * (1 - share))
+    known = counts.where((F.col("feature") >= 0) & (n >= s.least_texts) & telling).select(F.col("feature").cast("int").alias("feature"), said.alias("ratio")).toArrow()
+    ratio = np.zeros(1 << s.hash_bits, np.float32)
+    ratio[known.column("feature").to_numpy()] = known.column("ratio").to_numpy()
+    del known
     half = s.max_fit_rows // 2
     order = F.xxhash64(F.col("doc_id"), F.lit(7))
     picked = [rows.where(F.col("label") == y).orderBy(order, "doc_id", F.sha2("text", 256)).limit(int(max(half, s.max_fit_rows - other))) for y, other in ((1, n0), (0, n1))]
-    shared = rows.sparkSession.sparkContext.broadcast(ratio.astype(np.float32))
+    shared = rows.sparkSession.sparkContext.broadcast(ratio)
 
     def pick(batches: Iterator[pa.RecordBatch]):
         stamp, r = _stamp(s), np.abs(shared.value)
@@ -160,13 +166,22 @@ def train(rows: DataFrame, s: Settings = Settings()) -> Model:
                 idx.append(np.sort(f).astype(np.int32).tobytes())
             yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index("label")), pa.array(idx, pa.binary())], names=["label", "idx"])
 
-    sample = picked[0].unionByName(picked[1]).select("text", "label").repartition(8).mapInArrow(pick, "label int, idx binary").toPandas()
-    sample = sample.sort_values(["label", "idx"])
-    y = sample.label.to_numpy().astype(float)
-    weight, bias = _fit([np.frombuffer(i, np.int32).astype(np.int64) for i in sample.idx], y, ratio, s)
+    def fit(batches: Iterator[pa.RecordBatch]):
+        # max_fit_rows rows at most, so one task holds them all.
+        rows = sorted(row for b in batches for row in zip(*(c.to_pylist() for c in b.columns)))
+        if rows:
+            y = np.array([r[0] for r in rows], float)
+            used, w, bias = _fit([np.frombuffer(r[1], np.int32) for r in rows], y, shared.value, s)
+            yield pa.RecordBatch.from_arrays([pa.array([used.tobytes()], pa.binary()), pa.array([w.tobytes()], pa.binary()), pa.array([bias])], names=["used", "weight", "bias"])
+
+    sample = picked[0].unionByName(picked[1]).select("text", "label").repartition(8).mapInArrow(pick, "label int, idx binary")
+    got = sample.repartition(1).mapInArrow(fit, "used binary, weight binary, bias double").first()
+    weight = np.zeros(1 << s.hash_bits, np.float32)
+    used = np.frombuffer(got["used"], np.int64)
+    weight[used] = (np.frombuffer(got["weight"], np.float64) * ratio[used]).astype(np.float32)
     shared.unpersist()
-    # The fit sees both classes alike; the bias puts the share of each class back.
-    return Model((weight * ratio).astype(np.float32), bias + float(np.log(n1 / n0)), s)
+    # The fit sees both classes alike; the bias puts part of the classes' shares back.
+    return Model(weight, got["bias"] + s.prior * float(np.log(n1 / n0)), s)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
