@@ -29,7 +29,8 @@ def with_mix(df: DataFrame, out: str, a, b, c, seed: int = 42) -> DataFrame:
     """df with a column of draws in [0, 2^32) from three integer columns.
 
     Every step is a projection of its own, because its input is used twice; as one expression the tree would double
-    with each step. The projections run in one generated stage.
+    with each step. The projections run in one generated stage. The result passes through a one-element explode, past
+    which the optimizer pushes no predicate: a filter on the draw would else be expanded into that one expression.
     """
     a, b, c = (x if isinstance(x, Column) else F.col(x) if isinstance(x, str) else F.lit(x) for x in (a, b, c))
     t = f"__{out}"
@@ -40,7 +41,7 @@ def with_mix(df: DataFrame, out: str, a, b, c, seed: int = 42) -> DataFrame:
         df = df.withColumn(t, _fold(t))
         if extra is not None:
             df = df.withColumn(t, _masked(F.col(t) + extra.cast("long") * F.lit(FACTORS[k + 1]) + F.lit(ADDENDS[k + 1])))
-    return df.withColumn(out, F.col(t)).drop(t)
+    return df.withColumn(out, F.explode(F.array(t))).drop(t)
 
 
 def mix_sql(a: str, b: str, c: str, seed: int = 42) -> str:

@@ -35,8 +35,11 @@ def rank_within(scores: DataFrame, category: str, value: str, k: int = 5, ascend
 
 
 def sample_starts(occ: DataFrame, starts: int, seed: int = 42) -> DataFrame:
-    """(event, node): at most so many members of each event, those of lowest draw; more starts extend fewer."""
-    drawn = with_mix(occ.select("event", "node"), "draw", "node", F.crc32("event"), 11, seed)
+    """(event, node): at most so many members of each event, those of lowest draw; more starts extend fewer.
+
+    The draw belongs to the node, so events tend to sample the same nodes, whose walks can be shared.
+    """
+    drawn = with_mix(occ.select("event", "node"), "draw", "node", 0, 11, seed)
     # The draw thins large events before they are ranked, so that no event is gathered whole.
     sized = drawn.join(event_sizes(occ), "event").where(F.col("draw") <= F.least(F.lit(1.0), F.lit(2.0 * starts + 40) / F.col("m")) * F.lit(2.0**32))
     order = Window.partitionBy("event").orderBy("draw", "node")

@@ -55,7 +55,6 @@ def null_by_pairs(nodes: DataFrame, m: int, pairs: int = 1500, seed: int = 42, m
     problems, targets = random_problems(nodes, m, pairs, seed)
     if moves is not None:
         return _moments(px.dht_iterative(moves, problems, targets, iterations, decay), m, "pairs")
-    # Pairs may share a start, so walks are drawn for the problem and not for the start alone.
     bounds = px.dht_walks(adjacency, problems, targets, walks, max_steps, seed, decay, local)
     if not noise:
         return _moments(bounds, m, "pairs")

@@ -120,3 +120,51 @@ def newcomer_kinds(arcs: DataFrame, occ: DataFrame, step: str = "quarter") -> Da
     friend = new.select("event", F.col("node").alias("dst"), F.col("period").alias("since"))
     linked = new.join(arcs.select(F.col("src").alias("node"), "dst"), "node").join(friend, ["event", "dst"]).where("since < period").select("event", "node", "period").distinct().withColumn("linked", F.lit(1))
     return new.join(linked, ["event", "node", "period"], "left").groupBy("event", "period").agg(F.count("*").alias("newcomers"), F.count("linked").alias("linked"))
+
+
+def score_events(
+    nodes: DataFrame,
+    arcs: DataFrame,
+    occ: DataFrame,
+    *,
+    grid: list[int],
+    pairs: int = 1500,
+    starts: int | None = 50,
+    method: str = "iterative",
+    iterations: int = 9,
+    walks: int = 600,
+    max_steps: int = 12,
+    mean: str = "pairs",
+    weighted: bool = False,
+    seed: int = 42,
+    decay: float = DECAY,
+) -> DataFrame:
+    """Scores of all events, their sampled members and the null model's random pairs solved as one batch of problems.
+
+    grid: set sizes for which the null model is sampled; others are interpolated. mean: "pairs" or the closed form,
+    "heuristic" (or "heuristic_linked", times the share of linked nodes). method: "iterative", "walks" or "local_walks".
+    """
+    from netcorr.operators import events as ev
+    from netcorr.operators import graph as gr
+    from netcorr.operators import measure, nulls
+
+    picked = ev.sample_starts(occ, starts, seed) if starts else occ.select("event", "node")
+    problems, targets = ev.problems(picked), ev.targets(occ)
+    for m in grid:
+        p, t = nulls.random_problems(nodes, m, pairs, seed)
+        problems, targets = problems.unionByName(p), targets.unionByName(t)
+    if method == "iterative":
+        bounds = px.dht_iterative(gr.transition(arcs, weighted), problems, targets, iterations, decay)
+    else:
+        bounds = px.dht_walks(gr.adjacency(arcs, weighted), problems, targets, walks, max_steps, seed, decay, method == "local_walks", weighted)
+    bounds = px.cut(bounds.select("set_id", "start", "lo", "hi"))
+    is_null = F.col("set_id").startswith("null#")
+    rho = measure.rho(bounds.where(~is_null), occ)
+    sizes = rho.select("m").distinct()
+    mid = (F.col("lo") + F.col("hi")) / 2
+    sampled = bounds.where(is_null).groupBy(F.split("set_id", "#")[1].cast("long").alias("m")).agg(F.avg("lo").alias("mean_lo"), F.avg("hi").alias("mean_hi"), F.var_samp(mid).alias("var_h"))
+    background = nulls.interpolate(sampled, sizes)
+    if mean != "pairs":
+        share = nulls.linked_share(gr.degrees(nodes, arcs)) if mean == "heuristic_linked" else 1.0
+        background = nulls.null_heuristic(background, nodes.count(), decay, share)
+    return adjusted_score(rho, background)

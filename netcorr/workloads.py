@@ -1,15 +1,827 @@
-"""Registered workloads of the engine."""
+"""Registered queries: graphs, events, proximities, null models, scores and the experiments, on the given tables.
+
+Each has a DuckDB counterpart in this file wherever SQL can express it. Floats are rounded on both sides, to 9 places for
+bounds and 6 for standardized scores.
+"""
 
 from __future__ import annotations
 
+import tempfile
+import time
+import uuid
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from netcorr import oracles as sq
+from netcorr.functions import accuracy
+from netcorr.functions.accuracy import DECAY
+from netcorr.functions.draws import mix_sql, with_mix
+from netcorr.operators import baselines as bl
+from netcorr.operators import events as ev
+from netcorr.operators import graph as gr
+from netcorr.operators import measure, nulls, synth
+from netcorr.operators import proximity as px
+from netcorr.operators import score as sc
+from netcorr.operators.components import all_component_labels
+from netcorr.plans.runtime import cut, shared_dir
+from netcorr.sources import tables
+from netcorr.streaming import arrivals
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+ORACLES: dict[str, str] = {}
+
+
+def register(name: str, sql: str | None = None):
+    def add(f: Query) -> Query:
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return add
+
+
+def queries() -> dict[str, Query]:
+    return dict(QUERIES)
+
+
+def oracles() -> dict[str, str]:
+    return dict(ORACLES)
+
+
+def _r(*columns: str, places: int = 9):
+    return [F.round(c, places).alias(c) for c in columns]
+
+
+def _scores(df: DataFrame) -> DataFrame:
+    return df.select("event", F.col("m").cast("long").alias("m"), *_r("rho_lo", "rho_hi", "e_rho"), *_r("var_rho", places=12), *_r("z_lo", "z_hi", places=6))
+
+
+# --- graphs ---------------------------------------------------------------------------------------------------------
+
+BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "customer": gr.co_purchase,
+    "segment": gr.segment_nation,
+    "part": gr.co_order,
+    "part_returned": lambda s, d: gr.co_order(s, d, returned=True),
+    "doc": gr.shared_lines,
+    "site": gr.same_site,
+    "user": gr.same_moment,
+    "nation": gr.nation_ring,
+    "star": lambda s, d: gr.supplier_star(s, d)[1],
+}
+
+for _name, _build in BUILDERS.items():
+    register(f"graph_{_name}_edges", sq.query(sq.graph(_name), "SELECT src, dst, weight FROM e"))(lambda s, d, b=_build: b(s, d).select("src", "dst", "weight"))
+
+
+@register(
+    "graph_knn_edges",
+    """WITH v AS (SELECT vec_id AS id, list_transform(embedding, lambda x: x::DOUBLE) AS v FROM embeddings),
+n AS (SELECT id, v, sqrt(list_dot_product(v, v)) AS norm FROM v),
+p AS (SELECT a.id AS src, b.id AS dst, round(list_dot_product(a.v, b.v) / (a.norm * b.norm), 9) AS sim FROM n a JOIN n b ON a.id <> b.id WHERE a.norm > 0 AND b.norm > 0)
+SELECT src, dst FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY sim DESC, dst) AS r FROM p) WHERE r <= 5""",
+)
+def graph_knn_edges(spark, d):
+    return gr.edges_from_knn(tables.load(spark, d, "embeddings", "vec_id", "embedding"), "vec_id", "embedding", 5).select("src", "dst")
+
+
+@register("graph_turn_arcs", "SELECT a.conv_id * 100000 + a.turn AS src, b.conv_id * 100000 + b.turn AS dst FROM (SELECT DISTINCT conv_id, turn FROM conversations) a JOIN (SELECT DISTINCT conv_id, turn FROM conversations) b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1")
+def graph_turn_arcs(spark, d):
+    return gr.turn_chain(spark, d)[1].select("src", "dst")
+
+
+@register(
+    "graph_stats",
+    sq.query(
+        [*sq.graph("part_returned"), ("d", "SELECT nodes.node, count(arcs.dst) AS deg FROM nodes LEFT JOIN arcs ON arcs.src = nodes.node GROUP BY 1")],
+        "SELECT count(*) AS nodes, CAST(sum(deg) // 2 AS BIGINT) AS edges, count(*) FILTER (WHERE deg = 0) AS isolated, max(deg) AS max_deg, round(avg(deg), 9) AS mean_deg, CAST(median(deg) AS DOUBLE) AS median_deg FROM d",
+    ),
+)
+def graph_stats(spark, d):
+    return gr.graph_stats(gr.part_nodes(spark, d), gr.co_order(spark, d, returned=True)).withColumn("mean_deg", F.round("mean_deg", 9))
+
+
+@register("degrees_with_isolated", sq.query(sq.graph("customer"), "SELECT nodes.node, count(arcs.dst) AS deg, coalesce(sum(weight), 0) AS wdeg FROM nodes LEFT JOIN arcs ON arcs.src = nodes.node GROUP BY 1"))
+def degrees_with_isolated(spark, d):
+    return gr.degrees(gr.customer_nodes(spark, d), gr.symmetrize(gr.co_purchase(spark, d)))
+
+
+@register("transition_rows", sq.query(sq.graph("customer", weighted=True), "SELECT src, dst, round(p, 9) AS p FROM moves"))
+def transition_rows(spark, d):
+    return gr.transition(gr.symmetrize(gr.co_purchase(spark, d)), weighted=True).select("src", "dst", *_r("p"))
+
+
+@register("adjacency_blocks", sq.query([*sq.graph("nation"), ("k", "SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS place, count(*) OVER (PARTITION BY src) AS deg FROM arcs")], "SELECT src AS node, CAST(place // 4 AS INTEGER) AS block, deg, string_agg(dst::VARCHAR, ',' ORDER BY dst) AS nbrs FROM k GROUP BY 1, 2, 3"))
+def adjacency_blocks(spark, d):
+    return gr.adjacency(gr.symmetrize(gr.nation_ring(spark, d)), block=4).select("node", "block", "deg", F.array_join(F.col("nbrs").cast("array<string>"), ",").alias("nbrs"))
+
+
+_REACH = "SELECT node, node AS other FROM nodes UNION SELECT r.node, arcs.dst FROM r JOIN arcs ON arcs.src = r.other"
+
+
+@register("components_site", sq.query([*sq.graph("site"), ("r*", _REACH)], "SELECT node, min(other) AS component FROM r GROUP BY 1"))
+def components_site(spark, d):
+    return all_component_labels(tables.load(spark, d, "pages", "page_id").select(F.col("page_id").alias("node")), gr.same_site(spark, d))
+
+
+@register("components_doc", sq.query([*sq.graph("doc"), ("r*", _REACH)], "SELECT node, min(other) AS component FROM r GROUP BY 1"))
+def components_doc(spark, d):
+    return all_component_labels(gr.doc_nodes(spark, d), gr.shared_lines(spark, d))
+
+
+@register(
+    "subgraph_induced",
+    sq.query([*sq.graph("customer"), ("few", f"SELECT node FROM nodes ORDER BY {mix_sql('node', '0', '3')}, node LIMIT 400")], "SELECT src, dst, weight FROM e WHERE src IN (SELECT node FROM few) AND dst IN (SELECT node FROM few)"),
+)
+def subgraph_induced(spark, d):
+    return gr.induced_subgraph(gr.customer_nodes(spark, d), gr.co_purchase(spark, d), 400)[1]
+
+
+@register("edges_removed", sq.query(sq.graph("customer"), f"SELECT src, dst FROM e WHERE {mix_sql('src', 'dst', '7')} >= {int(0.3 * 2**32)}"))
+def edges_removed(spark, d):
+    return gr.drop_edges(gr.co_purchase(spark, d), 0.3).select("src", "dst")
+
+
+_DATED = """SELECT a.p AS src, b.p AS dst, min(a.o_orderdate) AS first_ts
+FROM (SELECT DISTINCT l_orderkey, l_partkey AS p, o_orderdate FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_returnflag = 'R' AND l_linestatus = 'F') a
+JOIN (SELECT DISTINCT l_orderkey, l_partkey AS p FROM lineitem WHERE l_returnflag = 'R' AND l_linestatus = 'F') b ON a.l_orderkey = b.l_orderkey AND a.p < b.p GROUP BY 1, 2"""
+
+
+@register("graph_asof_year", f"SELECT src, dst FROM ({_DATED}) WHERE first_ts < TIMESTAMP '1997-01-01'")
+def graph_asof_year(spark, d):
+    li = tables.load(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_returnflag", "l_linestatus").where("l_returnflag = 'R' and l_linestatus = 'F'").select("l_orderkey", "l_partkey").distinct()
+    o = tables.load(spark, d, "orders", "o_orderkey", "o_orderdate")
+    a = li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select("l_orderkey", F.col("l_partkey").alias("src"), "o_orderdate")
+    pairs = a.join(li.withColumnRenamed("l_partkey", "dst"), "l_orderkey").where("src < dst").groupBy("src", "dst").agg(F.min("o_orderdate").alias("first_ts"))
+    return gr.graph_asof(pairs, F.lit("1997-01-01").cast("timestamp")).select("src", "dst")
+
+
+@register("two_hop_projection", sq.query(sq.graph("part_returned", weighted=True), "SELECT src, dst, round(p, 9) AS p FROM moves"))
+def two_hop_projection(spark, d):
+    """The walk over orders, two steps at a time, equals the walk on the weighted projection; its pairs are only made here to show it."""
+    li = tables.load(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_returnflag", "l_linestatus").where("l_returnflag = 'R' and l_linestatus = 'F'")
+    to, back = gr.two_hop_arcs(li, "l_orderkey", "l_partkey")
+    both = to.join(back.withColumnRenamed("node", "dst"), "grp").where("node <> dst")
+    return both.groupBy(F.col("node").alias("src"), "dst").agg(F.round(F.sum(F.col("p") / (F.col("size") - 1)), 9).alias("p"))
+
+
+@register(
+    "graph_validation",
+    sq.query(
+        [*sq.graph("customer"), ("occ", sq.OCC["purchases"])],
+        "SELECT * FROM (VALUES ('edge_end_unknown', (SELECT count(*) FROM arcs WHERE src NOT IN (SELECT node FROM nodes))), ('self_loop', (SELECT count(*) FROM e WHERE src = dst)), ('weight_not_positive', (SELECT count(*) FROM e WHERE NOT weight > 0)), ('repeated_edge', (SELECT count(*) FROM (SELECT src, dst FROM e GROUP BY 1, 2 HAVING count(*) > 1))), ('occurrence_unknown', (SELECT count(*) FROM occ WHERE node NOT IN (SELECT node FROM nodes)))) v(problem, rows)",
+    ),
+)
+def graph_validation(spark, d):
+    return gr.validate_graph(gr.customer_nodes(spark, d), gr.co_purchase(spark, d), ev.purchases(spark, d))
+
+
+# --- events ---------------------------------------------------------------------------------------------------------
+
+
+@register("event_first_occurrence", sq.query([("occ", sq.OCC["purchases"])], "SELECT event, node, strftime(first_ts, '%Y-%m-%d') AS first_day FROM occ"))
+def event_first_occurrence(spark, d):
+    return ev.purchases(spark, d).select("event", "node", F.date_format("first_ts", "yyyy-MM-dd").alias("first_day"))
+
+
+@register("event_sizes", sq.query([("occ", sq.OCC["purchases"])], "SELECT event, count(*) AS m FROM occ GROUP BY 1 HAVING count(*) BETWEEN 25 AND 40"))
+def event_sizes(spark, d):
+    return ev.event_sizes(ev.purchases(spark, d), 25, 40)
+
+
+@register("event_tokens", sq.query([("occ", sq.OCC["words"])], "SELECT event, count(*) AS m FROM occ GROUP BY 1 HAVING count(*) >= 20"))
+def event_tokens(spark, d):
+    return ev.event_sizes(ev.tokens_as_events(tables.load(spark, d, "documents", "doc_id", "text")), 20)
+
+
+@register("event_category", sq.query([("occ", sq.OCC["purchases"])], "SELECT p_type AS category, count(DISTINCT event) AS events, count(*) AS occurrences FROM occ JOIN part ON event = CAST(p_partkey AS VARCHAR) GROUP BY 1"))
+def event_category(spark, d):
+    return ev.purchases(spark, d).join(ev.part_types(spark, d), "event").groupBy("category").agg(F.countDistinct("event").alias("events"), F.count("*").alias("occurrences"))
+
+
+# --- proximity ------------------------------------------------------------------------------------------------------
+
+
+def _segment_batch(spark, d, starts: int = 20):
+    occ = ev.segments(spark, d)
+    return ev.problems(ev.sample_starts(occ, starts)), ev.targets(occ), gr.symmetrize(gr.co_purchase(spark, d))
+
+
+_SEGMENT = [*sq.graph("customer"), ("occ", sq.OCC["segments"]), *sq.starts(20), *sq.batch(*sq.OWN)]
+_BOUNDS = "SELECT set_id, start, round(lo, 9) AS lo, round(hi, 9) AS hi FROM bounds"
+
+
+@register("dht_iterative_bounds", sq.query([*_SEGMENT, *sq.iterate(3)], _BOUNDS))
+def dht_iterative_bounds(spark, d):
+    p, t, arcs = _segment_batch(spark, d)
+    return px.dht_iterative(gr.transition(arcs), p, t, 3).select("set_id", "start", *_r("lo", "hi"))
+
+
+@register("dht_crude_bounds", sq.query([*_SEGMENT, *sq.iterate(2, crude=True)], _BOUNDS))
+def dht_crude_bounds(spark, d):
+    p, t, arcs = _segment_batch(spark, d)
+    return px.crude_bounds(gr.transition(arcs), p, t, 2).select("set_id", "start", *_r("lo", "hi"))
+
+
+_NATION = [*sq.graph("nation"), ("occ", sq.OCC["nation_sets"]), *sq.starts(None), *sq.batch(*sq.OWN)]
+
+
+def _nation_sets(spark) -> DataFrame:
+    rows = [(e, n) for e, s in (("A", (0, 5, 10, 15)), ("B", (0, 3, 5, 8)), ("C", (0, 6, 12, 18))) for n in s]
+    return spark.createDataFrame(rows, "event string, node long").withColumn("first_ts", F.lit(None).cast("timestamp"))
+
+
+@register("dht_iterative_convergence", sq.query([*_NATION, *sq.iterate(6, every=True)], "SELECT set_id, t, round(avg(lo), 9) AS lo, round(avg(hi), 9) AS hi FROM bounds GROUP BY 1, 2"))
+def dht_iterative_convergence(spark, d):
+    occ = _nation_sets(spark)
+    b = px.dht_iterative(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), ev.problems(occ), ev.targets(occ), 6, every=True)
+    return b.groupBy("set_id", "t").agg(F.round(F.avg("lo"), 9).alias("lo"), F.round(F.avg("hi"), 9).alias("hi"))
+
+
+def _fixed_point(sweeps: int, of: str = "occ", seed: str = "set_id, node") -> list[tuple[str, str]]:
+    """tg, moves -> h(set_id, node, h): sweeps of the one-step equation, unrolled."""
+    parts = [("h0", f"SELECT DISTINCT set_id, node, 1.0 / {sq.D} AS h FROM tg")]
+    for k in range(1, sweeps + 1):
+        parts.append((f"h{k}", f"SELECT h.set_id, v.src AS node, {sq.D} * sum(v.p * h.h) AS h FROM h{k - 1} h JOIN moves v ON v.dst = h.node WHERE NOT EXISTS (SELECT 1 FROM tg WHERE tg.set_id = h.set_id AND tg.node = v.src) GROUP BY 1, 2 UNION ALL SELECT set_id, node, h FROM h0"))
+    return [*parts, ("h", f"SELECT set_id, node, h FROM h{sweeps} EXCEPT SELECT set_id, node, h FROM h0")]
+
+
+@register("dht_all_starts_nation", sq.query([*_NATION, *_fixed_point(28)], "SELECT set_id, node, round(h, 9) AS h FROM h"))
+def dht_all_starts_nation(spark, d):
+    h = px.dht_all_starts(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), ev.targets(_nation_sets(spark)))
+    return h.select("set_id", "node", *_r("h"))
+
+
+@register("dht_exact_nation", sq.query([*_NATION, *_fixed_point(34)], "SELECT set_id, node, round(h, 9) AS h FROM h"))
+def dht_exact_nation(spark, d):
+    h = px.dht_exact_dense(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), ev.targets(_nation_sets(spark)))
+    return h.select("set_id", "node", *_r("h"))
+
+
+_WALKS, _STEPS = 32, 8
+_WALK = [*_SEGMENT, *sq.walk(_WALKS, _STEPS)]
+
+
+def _segment_walks(spark, d, local: bool):
+    p, t, arcs = _segment_batch(spark, d)
+    return px.dht_walks(gr.adjacency(arcs), p, t, _WALKS, _STEPS, local=local)
+
+
+@register("dht_walk_bounds", sq.query(_WALK, _BOUNDS))
+def dht_walk_bounds(spark, d):
+    return _segment_walks(spark, d, False).select("set_id", "start", *_r("lo", "hi"))
+
+
+@register("dht_walk_hit_histogram", sq.query(_WALK, "SELECT set_id, start, walks, hits, misses, dead FROM hist"))
+def dht_walk_hit_histogram(spark, d):
+    return _segment_walks(spark, d, True).select("set_id", "start", "walks", "hits", "misses", "dead")
+
+
+_CAPS = " UNION ALL ".join(
+    f"SELECT {s} AS steps, set_id, start, sum(CASE WHEN hit <= {s} THEN power({sq.D}, hit - 1) ELSE 0 END) / count(*) AS lo, count(*) FILTER (WHERE (hit IS NULL OR hit > {s}) AND steps >= {s}) * power({sq.D}, {s}) / count(*) AS w FROM hits GROUP BY 2, 3" for s in range(1, _STEPS + 1)
+)
+
+
+@register("dht_walk_convergence", sq.query([*_WALK, ("caps", _CAPS)], "SELECT steps, round(avg(lo), 9) AS lo, round(avg(lo + w), 9) AS hi FROM caps GROUP BY 1"))
+def dht_walk_convergence(spark, d):
+    p, t, arcs = _segment_batch(spark, d)
+    hits = px.first_hits(px.walk_paths_local(gr.adjacency(arcs), p, _WALKS, _STEPS), p, t).crossJoin(F.broadcast(spark.range(1, _STEPS + 1).select(F.col("id").cast("int").alias("cap"))))
+    got = F.when(F.col("hit") <= F.col("cap"), F.pow(F.lit(DECAY), F.col("hit") - 1)).otherwise(0.0)
+    missed = F.when(~F.coalesce(F.col("hit") <= F.col("cap"), F.lit(False)) & (F.col("steps") >= F.col("cap")), F.pow(F.lit(DECAY), F.col("cap"))).otherwise(0.0)
+    each = hits.groupBy("cap", "set_id", "start").agg(F.avg(got).alias("lo"), F.avg(missed).alias("w"))
+    return each.groupBy(F.col("cap").alias("steps")).agg(F.round(F.avg("lo"), 9).alias("lo"), F.round(F.avg(F.col("lo") + F.col("w")), 9).alias("hi"))
+
+
+@register("walk_index_first_hit", sq.query(_WALK, "SELECT set_id, start, walk, coalesce(hit, 0) AS hit, steps FROM hits"))
+def walk_index_first_hit(spark, d):
+    p, t, arcs = _segment_batch(spark, d)
+    index = px.walk_paths(gr.adjacency(arcs), p, _WALKS, _STEPS)
+    return px.first_hits(index, p, t).select("set_id", "start", "walk", F.coalesce("hit", F.lit(0)).cast("long").alias("hit"), F.col("steps").cast("long").alias("steps"))
+
+
+@register("dht_weighted", sq.query([*sq.graph("customer", weighted=True), ("occ", sq.OCC["segments"]), *sq.starts(10), *sq.batch(*sq.OWN), *sq.iterate(2)], _BOUNDS))
+def dht_weighted(spark, d):
+    occ = ev.segments(spark, d)
+    moves = gr.transition(gr.symmetrize(gr.co_purchase(spark, d)), weighted=True)
+    return px.dht_iterative(moves, ev.problems(ev.sample_starts(occ, 10)), ev.targets(occ), 2).select("set_id", "start", *_r("lo", "hi"))
+
+
+@register("dht_weighted_walks", sq.query([*sq.graph("customer"), ("occ", sq.OCC["segments"]), *sq.starts(5), *sq.batch(*sq.OWN), *sq.walk(16, 4, weighted=True)], "SELECT set_id, start, walks, hits, misses, dead FROM hist"))
+def dht_weighted_walks(spark, d):
+    occ = ev.segments(spark, d)
+    adj = gr.adjacency(gr.symmetrize(gr.co_purchase(spark, d)), weighted=True)
+    return px.dht_walks(adj, ev.problems(ev.sample_starts(occ, 5)), ev.targets(occ), 16, 4, weighted=True).select("set_id", "start", "walks", "hits", "misses", "dead")
+
+
+_TURNS = [
+    ("t", "SELECT DISTINCT ON (conv_id, turn) conv_id * 100000 + turn AS node, role FROM conversations"),
+    ("arcs", "SELECT a.node AS src, b.node AS dst, 1.0 AS weight FROM t a JOIN t b ON b.node = a.node + 1"),
+    ("moves", "SELECT src, dst, 1.0 / count(*) OVER (PARTITION BY src) AS p FROM arcs"),
+    ("occ", "SELECT role AS event, node FROM t"),
+    ("sizes", "SELECT event, count(*) AS m FROM occ GROUP BY 1"),
+    ("picked", "SELECT event, node FROM occ"),
+    *sq.batch(*sq.OWN),
+    *sq.iterate(4),
+]
+
+
+@register("dht_directed", sq.query(_TURNS, _BOUNDS))
+def dht_directed(spark, d):
+    nodes, arcs = gr.turn_chain(spark, d)
+    occ = ev.occurrences(nodes, "role", "node")
+    return px.dht_iterative(gr.transition(arcs), ev.problems(occ), ev.targets(occ), 4).select("set_id", "start", *_r("lo", "hi"))
+
+
+@register("dht_agreement", sq.query([*_SEGMENT, *[(f"a_{n}" if n == "bounds" else n, s) for n, s in sq.iterate(3)], *sq.walk(_WALKS, _STEPS)], "SELECT b.set_id, round(avg(abs((a.lo + a.hi) / 2 - (b.lo + b.hi) / 2)), 9) AS gap, count(*) AS problems FROM a_bounds a JOIN bounds b USING (set_id, start) GROUP BY 1"))
+def dht_agreement(spark, d):
+    """Iteration and sampling on the same problems."""
+    p, t, arcs = _segment_batch(spark, d)
+    a = px.dht_iterative(gr.transition(arcs), p, t, 3).select("set_id", "start", ((F.col("lo") + F.col("hi")) / 2).alias("it"))
+    b = px.dht_walks(gr.adjacency(arcs), p, t, _WALKS, _STEPS, local=True).select("set_id", "start", ((F.col("lo") + F.col("hi")) / 2).alias("mc"))
+    return a.join(b, ["set_id", "start"]).groupBy("set_id").agg(F.round(F.avg(F.abs(F.col("it") - F.col("mc"))), 9).alias("gap"), F.count("*").alias("problems"))
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    """Segments on the segment-and-nation network, closed-form mean, sampled variance, ranked."""
+    scored = sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(gr.segment_nation(spark, d)), ev.segments(spark, d), grid=[10, 30], pairs=50, starts=20, iterations=3, mean="heuristic")
+    return sc.find_ties(sc.rank_events(scored)).select("event", "m", "rho_lo", "rho_hi", "e_rho", "var_rho", "z_lo", "z_hi", "rank", "tied")
+
+
+# --- baselines ------------------------------------------------------------------------------------------------------
+
+
+@register("hitting_time_truncated", sq.query([*_SEGMENT, *sq.walk(_WALKS, 6)], "SELECT set_id, start, round(avg(coalesce(hit, 6)), 9) AS steps FROM hits GROUP BY 1, 2"))
+def hitting_time_truncated(spark, d):
+    p, t, arcs = _segment_batch(spark, d)
+    return px.hitting_time_truncated(gr.adjacency(arcs), p, t, 6, _WALKS).select("set_id", "start", *_r("steps"))
+
+
+def _steps_sql(n: int) -> list[tuple[str, str]]:
+    parts = [("h0", "SELECT a.set_id, nodes.node, 0.0::DOUBLE AS h FROM (SELECT DISTINCT set_id FROM tg) a, nodes")]
+    for k in range(1, n + 1):
+        parts.append((f"h{k}", f"SELECT h.set_id, v.src AS node, CASE WHEN bool_or(tg.node IS NOT NULL) THEN 0.0 ELSE 1 + sum(v.p * h.h) END AS h FROM h{k - 1} h JOIN moves v ON v.dst = h.node LEFT JOIN tg ON tg.set_id = h.set_id AND tg.node = v.src GROUP BY 1, 2"))
+    return parts
+
+
+@register("hitting_time_exact_nation", sq.query([*_NATION, *_steps_sql(260)], "SELECT h.set_id, h.node, round(h.h, 6) AS h FROM h260 h WHERE NOT EXISTS (SELECT 1 FROM tg WHERE tg.set_id = h.set_id AND tg.node = h.node)"))
+def hitting_time_exact_nation(spark, d):
+    h = px.hitting_time_exact(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), ev.targets(_nation_sets(spark)))
+    return h.select("set_id", "node", *_r("h", places=6))
+
+
+def _ppr_sql(alpha: float, n: int) -> list[tuple[str, str]]:
+    parts = [("m0", "SELECT node AS start, node, 1.0::DOUBLE AS mass FROM nodes WHERE node < 3")]
+    parts += [(f"m{k}", f"SELECT m.start, v.dst AS node, sum(m.mass * v.p * {1 - alpha}) AS mass FROM m{k - 1} m JOIN moves v ON v.src = m.node GROUP BY 1, 2") for k in range(1, n + 1)]
+    return parts
+
+
+@register("ppr_scores", sq.query([*sq.graph("nation"), *_ppr_sql(0.15, 5)], "SELECT start, node, round(0.15 * sum(mass), 9) AS score FROM (" + " UNION ALL ".join(f"SELECT * FROM m{k}" for k in range(6)) + ") GROUP BY 1, 2"))
+def ppr_scores(spark, d):
+    starts = gr.nation_nodes(spark, d).where("node < 3").select(F.col("node").alias("start"))
+    return px.personalized_pagerank(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), starts, 0.15, 5).select("start", "node", *_r("score"))
+
+
+_KATZ = [("k1", "SELECT src AS start, dst AS node, 1.0::DOUBLE AS n FROM arcs WHERE src < 3"), *[(f"k{i}", f"SELECT k.start, a.dst AS node, sum(k.n) AS n FROM k{i - 1} k JOIN arcs a ON a.src = k.node GROUP BY 1, 2") for i in (2, 3)]]
+
+
+@register("katz_scores", sq.query([*sq.graph("nation"), *_KATZ], "SELECT start, node, round(sum(s), 9) AS score FROM (" + " UNION ALL ".join(f"SELECT start, node, n * power(0.05, {i}) AS s FROM k{i}" for i in (1, 2, 3)) + ") GROUP BY 1, 2"))
+def katz_scores(spark, d):
+    starts = gr.nation_nodes(spark, d).where("node < 3").select(F.col("node").alias("start"))
+    return px.katz(gr.symmetrize(gr.nation_ring(spark, d)), starts, 0.05, 3).select("start", "node", *_r("score"))
+
+
+_EACH = ("each", "SELECT occ.event, occ.node, count(a.dst) AS deg, count(o.node) AS hits FROM occ LEFT JOIN arcs a ON a.src = occ.node LEFT JOIN occ o ON o.event = occ.event AND o.node = a.dst GROUP BY 1, 2")
+
+
+@register(
+    "neighbour_share",
+    sq.query(
+        [*sq.graph("customer"), ("occ", sq.OCC["segments"]), _EACH],
+        "SELECT event, round(sum(hits) / CAST(sum(deg) AS DOUBLE), 9) AS edge_pooled, round(avg(CASE WHEN deg > 0 THEN hits / CAST(deg AS DOUBLE) ELSE 0 END), 9) AS node_mean, round(avg(CASE WHEN hits > 0 THEN 1.0 ELSE 0.0 END), 9) AS any_neighbour FROM each GROUP BY 1",
+    ),
+)
+def neighbour_share(spark, d):
+    arcs, occ = cut(gr.symmetrize(gr.co_purchase(spark, d))), ev.segments(spark, d)
+    out = None
+    for mode in ("edge_pooled", "node_mean", "any_neighbour"):
+        one = bl.neighbour_share(arcs, occ, mode).select("event", F.round("value", 9).alias(mode))
+        out = one if out is None else out.join(one, "event")
+    return out
+
+
+_STAR_OCC = "SELECT 'all' AS event, CAST(s_suppkey AS BIGINT) AS node FROM supplier UNION ALL SELECT 'even', CAST(s_suppkey AS BIGINT) FROM supplier WHERE s_suppkey % 2 = 0"
+
+
+@register(
+    "star_counterexample",
+    sq.query(
+        [*sq.graph("star"), ("occ", _STAR_OCC), *sq.starts(None), ("n", "SELECT count(*) AS leaves FROM supplier")],
+        f"SELECT event, 0.0::DOUBLE AS share, round({sq.D} * ((m - 1) / CAST(leaves AS DOUBLE)) / (1 - {sq.D} * {sq.D} * (1 - (m - 1) / CAST(leaves AS DOUBLE))), 9) AS rho FROM sizes, n",
+    ),
+)
+def star_counterexample(spark, d):
+    """Neighbours say nothing on the star, the first-hit measure does; the oracle is the closed form."""
+    _, edges = gr.supplier_star(spark, d)
+    leaves = edges.select("dst")
+    occ = leaves.select(F.lit("all").alias("event"), F.col("dst").alias("node")).unionByName(leaves.where("dst % 2 = 0").select(F.lit("even").alias("event"), F.col("dst").alias("node")))
+    arcs = gr.symmetrize(edges)
+    share = bl.neighbour_share(arcs, occ, "edge_pooled").select("event", F.round("value", 9).alias("share"))
+    b = px.dht_iterative(gr.transition(arcs), ev.problems(occ), ev.targets(occ), 24, cut_every=6)
+    return share.join(measure.rho(b, occ), "event").select("event", "share", F.round("rho_lo", 9).alias("rho"))
+
+
+def _levels(cap: int) -> list[tuple[str, str]]:
+    parts = [("d0", "SELECT DISTINCT node AS start, node, 0 AS dist FROM occ")]
+    for k in range(1, cap + 1):
+        parts.append((f"d{k}", f"SELECT DISTINCT d.start, a.dst AS node, {k} AS dist FROM d{k - 1} d JOIN arcs a ON a.src = d.node WHERE NOT EXISTS (SELECT 1 FROM (" + " UNION ALL ".join(f"SELECT start, node FROM d{j}" for j in range(k)) + ") s WHERE s.start = d.start AND s.node = a.dst)"))
+    return [*parts, ("reach", " UNION ALL ".join(f"SELECT * FROM d{k}" for k in range(cap + 1)))]
+
+
+_THREE = "SELECT event, node FROM (" + sq.OCC["purchases"] + ") WHERE event IN ('1', '7', '42')"
+
+
+def _three(spark, d):
+    return ev.purchases(spark, d).where("event in ('1', '7', '42')")
+
+
+@register("khop_pairs", sq.query([*sq.graph("customer"), ("occ", _THREE), *_levels(3), ("found", "SELECT a.event, r.dist AS k, count(*) AS pairs FROM occ a JOIN occ b ON a.event = b.event AND a.node < b.node JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1, 2")], "SELECT g.event, g.k, coalesce(pairs, 0) AS pairs FROM (SELECT DISTINCT event, CAST(k AS INTEGER) AS k FROM occ, range(1, 4) r(k)) g LEFT JOIN found f ON f.event = g.event AND f.k = g.k"))
+def khop_pairs(spark, d):
+    return bl.khop_pairs(gr.symmetrize(gr.co_purchase(spark, d)), _three(spark, d), 3)
+
+
+@register("mean_distance", sq.query([*sq.graph("customer"), ("occ", _THREE), *_levels(3)], "SELECT a.event, round(avg(coalesce(r.dist, 4)), 9) AS value FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1"))
+def mean_distance(spark, d):
+    return bl.mean_distance(gr.symmetrize(gr.co_purchase(spark, d)), _three(spark, d), 3).select("event", *_r("value"))
+
+
+@register("popularity_rank", sq.query([("occ", sq.OCC["purchases"])], "SELECT event, count(*) AS m, row_number() OVER (ORDER BY count(*) DESC, event) AS rank FROM occ GROUP BY 1"))
+def popularity_rank(spark, d):
+    return bl.popularity_rank(ev.purchases(spark, d))
+
+
+@register("pair_association", sq.query([("occ", sq.OCC["types"]), ("s", "SELECT event, count(*) AS m FROM occ GROUP BY 1"), ("p", "SELECT a.event AS a, b.event AS b, count(*) AS support FROM occ a JOIN occ b ON a.node = b.node AND a.event < b.event GROUP BY 1, 2 HAVING count(*) >= 2")], "SELECT p.a, p.b, support, round(support / CAST(x.m AS DOUBLE), 9) AS confidence, round(support * CAST((SELECT count(DISTINCT node) FROM occ) AS DOUBLE) / (x.m * y.m), 9) AS lift FROM p JOIN s x ON x.event = p.a JOIN s y ON y.event = p.b"))
+def pair_association(spark, d):
+    return bl.pair_association(ev.purchases(spark, d, "p_type")).select("a", "b", "support", *_r("confidence", "lift"))
+
+
+# --- the measure ----------------------------------------------------------------------------------------------------
+
+_OWN_H = "SELECT set_id, node, round(h, 9) AS h FROM h"
+
+
+@register(
+    "rho_exact_nation",
+    sq.query(
+        [*sq.graph("nation"), ("occ", sq.OCC["nation_sets"]), ("tg", "SELECT a.event || '#' || a.node AS set_id, b.node FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node"), *_fixed_point(30)],
+        "SELECT occ.event, round(avg(coalesce(h.h, 0)), 9) AS rho FROM occ LEFT JOIN h ON h.set_id = occ.event || '#' || occ.node AND h.node = occ.node GROUP BY 1",
+    ),
+)
+def rho_exact_nation(spark, d):
+    occ = _nation_sets(spark)
+    r = measure.rho_exact(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), occ)
+    return r.select("event", F.round("rho_lo", 9).alias("rho"))
+
+
+_RHO_COLUMNS = "SELECT event, m, starts_used, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi FROM rho"
+
+
+@register("rho_iterative", sq.query([*_SEGMENT, *sq.iterate(3), *sq.RHO], _RHO_COLUMNS))
+def rho_iterative(spark, d):
+    r = measure.rho_iterative(gr.transition(gr.symmetrize(gr.co_purchase(spark, d))), ev.segments(spark, d), 20, 3)
+    return r.select("event", "m", "starts_used", *_r("rho_lo", "rho_hi"))
+
+
+@register("rho_walks", sq.query([*_WALK, *sq.RHO], f"SELECT event, m, starts_used, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi, round(greatest(0, rho_lo - sqrt(ln(2 / 0.05) / (2 * starts_used)) - sqrt(ln(2 / 0.05) / (2 * {_WALKS}))), 9) AS conf_lo, round(least(1, rho_hi + sqrt(ln(2 / 0.05) / (2 * starts_used)) + sqrt(ln(2 / 0.05) / (2 * {_WALKS}))), 9) AS conf_hi FROM rho"))
+def rho_walks(spark, d):
+    r = measure.rho_walks(gr.adjacency(gr.symmetrize(gr.co_purchase(spark, d))), ev.segments(spark, d), 20, _WALKS, _STEPS, local=True)
+    return measure.with_confidence(r, _WALKS).select("event", "m", "starts_used", *_r("rho_lo", "rho_hi", "conf_lo", "conf_hi"))
+
+
+@register("rho_pairwise_katz", sq.query([*sq.graph("nation"), ("occ", sq.OCC["nation_sets"]), *[(n, s.replace("WHERE src < 3", "")) for n, s in _KATZ], ("z", " UNION ALL ".join(f"SELECT start, node, n * power(0.05, {i}) AS s FROM k{i}" for i in (1, 2, 3)))], "SELECT a.event, round(sum(coalesce(z.s, 0)) / 4, 9) AS rho FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN z ON z.start = a.node AND z.node = b.node GROUP BY 1"))
+def rho_pairwise_katz(spark, d):
+    occ = _nation_sets(spark)
+    k = px.katz(gr.symmetrize(gr.nation_ring(spark, d)), gr.nation_nodes(spark, d).select(F.col("node").alias("start")), 0.05, 3)
+    return measure.rho_pairwise(k, occ).select("event", *_r("rho"))
+
+
+# --- the null model -------------------------------------------------------------------------------------------------
+
+
+@register("null_heuristic_curve", sq.query([("nodes", sq.NODES["customer"])], f"SELECT m, round({sq.heuristic('(SELECT count(*) FROM nodes)', 'm')}, 9) AS mean FROM range(2, 101) r(m)"))
+def null_heuristic_curve(spark, d):
+    n = gr.customer_nodes(spark, d).count()
+    return nulls.null_heuristic(spark.range(2, 101).select(F.col("id").alias("m")), n).select("m", F.round("mean_lo", 9).alias("mean"))
+
+
+@register("null_heuristic_isolated", sq.query(sq.graph("part_returned"), f"SELECT m, round({sq.heuristic('(SELECT count(*) FROM nodes)', 'm')} * (SELECT avg(CASE WHEN node IN (SELECT src FROM arcs) THEN 1.0 ELSE 0.0 END) FROM nodes), 9) AS mean FROM range(2, 101) r(m)"))
+def null_heuristic_isolated(spark, d):
+    nodes = gr.part_nodes(spark, d)
+    share = nulls.linked_share(gr.degrees(nodes, gr.symmetrize(gr.co_order(spark, d, returned=True))))
+    return nulls.null_heuristic(spark.range(2, 101).select(F.col("id").alias("m")), nodes.count(), linked_share=share).select("m", F.round("mean_lo", 9).alias("mean"))
+
+
+_PAIRS = [*sq.graph("customer"), *sq.random_sets(20, 60, "n20"), *sq.batch("SELECT set_id, node AS start FROM n20 WHERE r = 1", "SELECT set_id, node FROM n20"), *sq.iterate(3)]
+
+
+@register("null_pairs_mean_var", sq.query(_PAIRS, "SELECT 20::BIGINT AS m, round(avg(lo), 9) AS mean_lo, round(avg(hi), 9) AS mean_hi, round(var_samp((lo + hi) / 2), 9) AS var_h, round(var_samp((lo + hi) / 2) / 20, 12) AS var_rho, count(*) AS pairs FROM bounds"))
+def null_pairs_mean_var(spark, d):
+    moves = gr.transition(gr.symmetrize(gr.co_purchase(spark, d)))
+    return nulls.null_by_pairs(gr.customer_nodes(spark, d), 20, 60, moves=moves, iterations=3).select("m", *_r("mean_lo", "mean_hi", "var_h"), *_r("var_rho", places=12), "pairs")
+
+
+_SETS = [*sq.graph("nation"), *sq.random_sets(4, 40, "n4"), *sq.batch("SELECT set_id, node AS start FROM n4", "SELECT set_id, node FROM n4"), *sq.iterate(4), ("rhos", "SELECT set_id, avg((lo + hi) / 2) AS rho, avg(lo) AS rho_lo, avg(hi) AS rho_hi FROM bounds GROUP BY 1")]
+
+
+@register("null_sets_mean_var", sq.query(_SETS, "SELECT 4::BIGINT AS m, round(avg(rho_lo), 9) AS mean_lo, round(avg(rho_hi), 9) AS mean_hi, round(var_samp(rho) * 4, 9) AS var_h, round(var_samp(rho), 9) AS var_rho, count(*) AS pairs FROM rhos"))
+def null_sets_mean_var(spark, d):
+    moves = gr.transition(gr.symmetrize(gr.nation_ring(spark, d)))
+    return nulls.set_moments(nulls.null_by_sets(gr.nation_nodes(spark, d), 4, 40, None, moves, iterations=4), 4).select("m", *_r("mean_lo", "mean_hi", "var_h", "var_rho"), "pairs")
+
+
+_ENUMERATE = [
+    *sq.graph("nation"),
+    ("tg", "SELECT a.node || ',' || b.node AS set_id, unnest([a.node, b.node]) AS node FROM nodes a JOIN nodes b ON a.node < b.node"),
+    *_fixed_point(16),
+    ("trip", "SELECT a.node AS x, b.node AS y, c.node AS z FROM nodes a JOIN nodes b ON a.node < b.node JOIN nodes c ON b.node < c.node"),
+    ("every", "SELECT x, y, z, (coalesce((SELECT h FROM h WHERE set_id = y || ',' || z AND node = x), 0) + coalesce((SELECT h FROM h WHERE set_id = x || ',' || z AND node = y), 0) + coalesce((SELECT h FROM h WHERE set_id = x || ',' || y AND node = z), 0)) / 3 AS rho FROM trip"),
+]
+
+
+@register("null_enumerated_nation", sq.query(_ENUMERATE, "SELECT 3 AS m, count(*) AS sets, round(avg(rho), 9) AS mean, round(var_pop(rho), 9) AS var_rho FROM every"))
+def null_enumerated_nation(spark, d):
+    every = nulls.null_enumerate(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), 3, sweeps=16)
+    return nulls.enumerated_moments(every, 3).select("m", "sets", *_r("mean", "var_rho"))
+
+
+@register("pvalue_exact_nation", sq.query([*_ENUMERATE, ("own", "SELECT rho FROM every WHERE x = 0 AND y = 5 AND z = 10")], "SELECT round(avg(CASE WHEN every.rho >= own.rho - 1e-12 THEN 1.0 ELSE 0.0 END), 9) AS p FROM every, own"))
+def pvalue_exact_nation(spark, d):
+    every = cut(nulls.null_enumerate(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), 3, sweeps=16))
+    own = every.where("set_key = '0,5,10'").first()["rho"]
+    return sc.exact_pvalue(every, own).select(*_r("p"))
+
+
+@register("pvalue_mc", sq.query(_SETS, "SELECT round((1 + count(*) FILTER (WHERE rho >= 0.2)) / CAST(1 + count(*) AS DOUBLE), 9) AS p FROM rhos"))
+def pvalue_mc(spark, d):
+    moves = gr.transition(gr.symmetrize(gr.nation_ring(spark, d)))
+    return sc.mc_pvalue(nulls.null_by_sets(gr.nation_nodes(spark, d), 4, 40, None, moves, iterations=4), 0.2).select(*_r("p"))
+
+
+@register("null_all_starts", sq.query([*sq.graph("nation"), *sq.random_sets(3, 20, "n3"), ("tg", "SELECT set_id, node FROM n3"), *_fixed_point(12)], "SELECT 4::BIGINT AS m, round(sum(h) / (20.0 * 22), 9) AS mean FROM h"))
+def null_all_starts(spark, d):
+    return nulls.null_by_all_starts(gr.nation_nodes(spark, d), 4, 20, gr.transition(gr.symmetrize(gr.nation_ring(spark, d)))).select("m", *_r("mean"))
+
+
+@register("background_interpolated", "SELECT m, round(CASE WHEN m < 10 THEN 0.1 WHEN m < 20 THEN 0.1 + (m - 10) / 10.0 * 0.3 ELSE 0.4 END, 9) AS mean_lo, round(CASE WHEN m < 10 THEN 0.02 WHEN m < 20 THEN 0.02 + (m - 10) / 10.0 * 0.02 ELSE 0.04 END / m, 9) AS var_rho FROM range(5, 31) r(m)")
+def background_interpolated(spark, d):
+    grid = spark.createDataFrame([(10, 0.1, 0.2, 0.02), (20, 0.4, 0.5, 0.04)], "m long, mean_lo double, mean_hi double, var_h double")
+    return nulls.interpolate(grid, spark.range(5, 31).select(F.col("id").alias("m"))).select("m", *_r("mean_lo", "var_rho"))
+
+
+@register("sample_size_walks", "SELECT e AS eps, d AS delta, CAST(ceil(ln(2 / d) / (2 * e * e)) AS BIGINT) AS walks FROM (VALUES (0.05::DOUBLE, 0.05::DOUBLE), (0.02, 0.05), (0.1, 0.01)) v(e, d)")
+def sample_size_walks(spark, d):
+    accuracy.register_sql(spark)
+    return spark.sql("SELECT e AS eps, d AS delta, walks_needed(e, d) AS walks FROM VALUES (0.05D, 0.05D), (0.02D, 0.05D), (0.1D, 0.01D) AS v(e, d)")
+
+
+@register("sample_size_starts", "SELECT e AS eps, d AS delta, d2 AS delta2, (SELECT min(k) FROM range(1, 3000) r(k) WHERE power(1 - d, k) * (1 - 2 * exp(-2 * k * e * e)) >= 1 - d2) AS starts FROM (VALUES (0.1::DOUBLE, 0.0001::DOUBLE, 0.05::DOUBLE), (0.1, 0.00001, 0.05), (0.2, 0.001, 0.1), (0.05, 0.00001, 0.05)) v(e, d, d2)")
+def sample_size_starts(spark, d):
+    rows = [(e, a, b, accuracy.starts_needed(e, a, b)) for e, a, b in ((0.1, 1e-4, 0.05), (0.1, 1e-5, 0.05), (0.2, 1e-3, 0.1), (0.05, 1e-5, 0.05))]
+    return spark.createDataFrame(rows, "eps double, delta double, delta2 double, starts long")
+
+
+# --- scores ---------------------------------------------------------------------------------------------------------
+
+
+def _segment_scores(spark, d, graph=gr.segment_nation, **how):
+    return sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(graph(spark, d)), ev.segments(spark, d), **({"grid": [10, 30], "pairs": 30, "starts": 10, "iterations": 3} | how))
+
+
+def _scores_sql(name: str, occ: str, mean: str = "pairs", t: int = 3, pairs: int = 30, k: int | None = 10, grid=(10, 30), **how) -> list[tuple[str, str]]:
+    return sq.scores(name, occ, list(grid), pairs, k, sq.iterate(t), mean, **how)
+
+
+_ROWS = f"SELECT {sq.SCORE_COLUMNS} FROM scores"
+
+
+@register("score_segments", sq.query(_scores_sql("segment", sq.OCC["segments"], "heuristic"), _ROWS))
+def score_segments(spark, d):
+    return _scores(_segment_scores(spark, d, mean="heuristic"))
+
+
+@register("score_segments_walks", sq.query(sq.scores("segment", sq.OCC["segments"], [10, 30], 30, 10, sq.walk(_WALKS, _STEPS)), _ROWS))
+def score_segments_walks(spark, d):
+    return _scores(_segment_scores(spark, d, method="local_walks", walks=_WALKS, max_steps=_STEPS))
+
+
+@register("score_languages", sq.query(_scores_sql("doc", sq.OCC["languages"], "heuristic_linked"), _ROWS))
+def score_languages(spark, d):
+    return _scores(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), ev.languages(spark, d), grid=[10, 30], pairs=30, starts=10, iterations=3, mean="heuristic_linked"))
+
+
+_FEW = "SELECT event, node, first_ts FROM (" + sq.OCC["purchases"] + ") WHERE CAST(event AS BIGINT) <= 40"
+
+
+def _purchase_scores(spark, d, graph=gr.co_purchase):
+    occ = ev.purchases(spark, d).where("cast(event as bigint) <= 40")
+    return sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(graph(spark, d)), occ, grid=[20, 40], pairs=30, starts=10, iterations=2)
+
+
+_PURCHASE = _scores_sql("customer", _FEW, t=2, grid=(20, 40))
+_MID = "(z_lo + z_hi) / 2"
+
+
+def _top(order: str) -> str:
+    return f"SELECT event, CAST(m AS BIGINT) AS m, round(z_lo, 6) AS z_lo, round(z_hi, 6) AS z_hi, row_number() OVER (ORDER BY {_MID} {order} NULLS LAST, event) AS rank FROM scores ORDER BY rank LIMIT 5"
+
+
+@register("score_purchases_topk", sq.query(_PURCHASE, _top("DESC")))
+def score_purchases_topk(spark, d):
+    return sc.rank_events(_purchase_scores(spark, d), 5).select("event", F.col("m").cast("long").alias("m"), *_r("z_lo", "z_hi", places=6), "rank")
+
+
+@register("score_bottomk", sq.query(_PURCHASE, _top("ASC")))
+def score_bottomk(spark, d):
+    return sc.rank_events(_purchase_scores(spark, d), 5, ascending=True).select("event", F.col("m").cast("long").alias("m"), *_r("z_lo", "z_hi", places=6), "rank")
+
+
+@register("score_by_category", sq.query([*_PURCHASE, ("c", f"SELECT p_type AS category, event, {_MID} AS z, row_number() OVER (PARTITION BY p_type ORDER BY {_MID} DESC, event) AS rank FROM scores JOIN part ON event = CAST(p_partkey AS VARCHAR)")], "SELECT category, event, round(z, 6) AS z, rank FROM c WHERE rank <= 3"))
+def score_by_category(spark, d):
+    z = _purchase_scores(spark, d).join(ev.part_types(spark, d), "event").withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
+    return ev.rank_within(z, "category", "z", 3).select("category", "event", F.round("z", 6).alias("z"), "rank")
+
+
+@register("score_ties", sq.query([*_PURCHASE, ("o", "SELECT event, z_lo, z_hi, max(z_hi) OVER (ORDER BY z_lo, event ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before, lead(z_lo) OVER (ORDER BY z_lo, event) AS after FROM scores")], "SELECT event, coalesce(before >= z_lo, false) OR coalesce(after <= z_hi, false) AS tied FROM o"))
+def score_ties(spark, d):
+    return sc.find_ties(_purchase_scores(spark, d)).select("event", "tied")
+
+
+@register("score_ties_resolved")
+def score_ties_resolved(spark, d):
+    """Ties left before each round of refinement, which walks only tied events again."""
+    nodes, arcs, occ = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d))), ev.purchases(spark, d).where("cast(event as bigint) <= 30")
+
+    def rescore(events: DataFrame, walks: int, steps: int) -> DataFrame:
+        some = occ.join(events, "event", "left_semi")
+        return cut(sc.score_events(nodes, arcs, some, grid=[20, 40], pairs=30, starts=10, method="local_walks", walks=walks, max_steps=steps, mean="heuristic"))
+
+    first = rescore(occ.select("event").distinct(), 32, 2)
+    _, left = sc.resolve_ties(rescore, first, 32, 2, max_rounds=2)
+    return spark.createDataFrame([(k, n) for k, n in enumerate(left)], "round int, ties long")
+
+
+@register("network_compare", None)
+def network_compare(spark, d):
+    """Which of two networks over customers explains each segment."""
+    return sc.compare_networks(_segment_scores(spark, d, gr.co_purchase), _segment_scores(spark, d)).select("event", *_r("z_g1", "z_g2", places=6), "winner")
+
+
+_A = [(f"a_{n}", s) for n, s in []]
+
+
+@register("snapshot_scores")
+def snapshot_scores(spark, d):
+    """Brands on the parts network of two order years."""
+    out = None
+    for year in (1996, 1997):
+        s = sc.score_events(gr.part_nodes(spark, d), gr.symmetrize(gr.co_order(spark, d, returned=True, year=year)), ev.part_brands(spark, d).where("event in ('Brand#1', 'Brand#11', 'Brand#12')"), grid=[40, 90], pairs=30, starts=10, iterations=3)
+        row = _scores(s).withColumn("year", F.lit(year))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@register("keyword_scores", sq.query(_scores_sql("doc", "SELECT event, node, first_ts FROM (" + sq.OCC["words"] + ") WHERE event IN ('that', 'with', 'nicht', 'para')", t=3), _ROWS))
+def keyword_scores(spark, d):
+    words = ev.tokens_as_events(tables.load(spark, d, "documents", "doc_id", "text")).where("event in ('that', 'with', 'nicht', 'para')")
+    return _scores(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), words, grid=[10, 30], pairs=30, starts=10, iterations=3))
+
+
+@register("clique_inflation")
+def clique_inflation(spark, d):
+    """The same purchases on the network they made and on one they did not make."""
+    a, b = _purchase_scores(spark, d), _purchase_scores(spark, d, gr.segment_nation)
+    mid = (F.col("z_lo") + F.col("z_hi")) / 2
+    return a.agg(F.avg(mid).alias("own_network")).join(b.agg(F.avg(mid).alias("other_network")), how="cross").select(*_r("own_network", "other_network", places=6))
+
+
+@register("rank_agreement", sq.query([*_PURCHASE, ("k", f"SELECT row_number() OVER (ORDER BY {_MID}, event) AS ra, row_number() OVER (ORDER BY m, event) AS rb FROM scores")], "SELECT round(corr(ra, rb), 6) AS spearman FROM k"))
+def rank_agreement(spark, d):
+    """Size is not correlation: rank correlation of the score with the size."""
+    z = _purchase_scores(spark, d).withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
+    return bl.spearman(z, "z", "m").select(*_r("spearman", places=6))
+
+
+@register("event_communities", sq.query([*sq.graph("customer"), ("occ", _THREE), ("r*", "SELECT event, node, node AS other FROM occ UNION SELECT r.event, r.node, arcs.dst FROM r JOIN arcs ON arcs.src = r.other JOIN occ ON occ.event = r.event AND occ.node = arcs.dst"), ("c", "SELECT event, node, min(other) AS component FROM r GROUP BY 1, 2")], "SELECT c.event, c.component, count(DISTINCT c.node) AS nodes, count(x.node) AS edges FROM c LEFT JOIN e ON e.src = c.node LEFT JOIN c x ON x.event = c.event AND x.node = e.dst GROUP BY 1, 2"))
+def event_communities(spark, d):
+    return bl.event_communities(gr.co_purchase(spark, d), _three(spark, d))
+
+
+# --- time -----------------------------------------------------------------------------------------------------------
+
+
+def _snap(step: str) -> tuple[str, str]:
+    return ("snap", f"SELECT event, node, unnest(generate_series(date_trunc('{step}', first_ts), (SELECT max(date_trunc('{step}', first_ts)) FROM occ), INTERVAL 1 {step})) AS period FROM occ")
+
+
+def _evolution(spark, d, occ, step):
+    arcs = gr.symmetrize(gr.co_purchase(spark, d))
+    index = cut(px.walk_paths_local(gr.adjacency(arcs), occ.select(F.col("node").alias("start")), 16, 6))
+    out = sc.score_evolution(index, occ, 6, step)
+    return out.select("event", F.date_format("period", "yyyy-MM-dd").alias("period"), "m", "starts_used", *_r("rho_lo", "rho_hi"))
+
+
+def _evolution_sql(occ: str, step: str) -> str:
+    pb = "SELECT event || '@' || strftime(period, '%Y-%m-%d') AS set_id, node FROM snap"
+    return sq.query(
+        [*sq.graph("customer"), ("occ", occ), _snap(step), *sq.batch(f"SELECT set_id, node AS start FROM ({pb})", pb), *sq.walk(16, 6)],
+        "SELECT split_part(set_id, '@', 1) AS event, split_part(set_id, '@', 2) AS period, count(*) AS m, count(*) AS starts_used, round(avg(lo), 9) AS rho_lo, round(avg(hi), 9) AS rho_hi FROM bounds GROUP BY 1, 2",
+    )
+
+
+_TWO = "SELECT event, node, first_ts FROM (" + sq.OCC["purchases"] + ") WHERE event IN ('1', '7')"
+
+
+@register("evolution_quarter", _evolution_sql(_TWO, "quarter"))
+def evolution_quarter(spark, d):
+    return _evolution(spark, d, ev.purchases(spark, d).where("event in ('1', '7')"), "quarter")
+
+
+@register("evolution_year", _evolution_sql(_THREE.replace("SELECT event, node FROM", "SELECT event, node, first_ts FROM"), "year"))
+def evolution_year(spark, d):
+    return _evolution(spark, d, _three(spark, d), "year")
+
+
+@register(
+    "evolution_newcomers",
+    sq.query(
+        [*sq.graph("customer"), ("occ", sq.OCC["types"]), ("nw", "SELECT event, node, date_trunc('year', first_ts) AS period FROM occ"), ("li", "SELECT DISTINCT a.event, a.node FROM nw a JOIN arcs ON arcs.src = a.node JOIN nw b ON b.event = a.event AND b.node = arcs.dst AND b.period < a.period")],
+        "SELECT nw.event, strftime(period, '%Y-%m-%d') AS period, count(*) AS newcomers, count(li.node) AS linked FROM nw LEFT JOIN li ON li.event = nw.event AND li.node = nw.node GROUP BY 1, 2",
+    ),
+)
+def evolution_newcomers(spark, d):
+    out = sc.newcomer_kinds(gr.symmetrize(gr.co_purchase(spark, d)), ev.purchases(spark, d, "p_type"), "year")
+    return out.select("event", F.date_format("period", "yyyy-MM-dd").alias("period"), "newcomers", "linked")
+
+
+# --- synthetic events -----------------------------------------------------------------------------------------------
+
+_SEEDS = f"SELECT node FROM nodes ORDER BY {mix_sql('node', '0', '5')}, node LIMIT 10"
+
+
+def _cascade_sql(p: float, rounds: int, stop: int) -> list[tuple[str, str]]:
+    coin = mix_sql("src", "dst", "13")
+    parts = [*sq.graph("customer"), ("live", f"SELECT src, dst FROM arcs WHERE {coin} < {int(p * 2**32)}"), ("c0", f"SELECT node, 0 AS round FROM ({_SEEDS})")]
+    for k in range(1, rounds + 1):
+        parts.append((f"c{k}", f"SELECT * FROM c{k - 1} UNION ALL SELECT DISTINCT dst, {k} FROM live JOIN c{k - 1} c ON c.node = live.src AND c.round = {k - 1} WHERE (SELECT count(*) FROM c{k - 1}) <= {stop} AND dst NOT IN (SELECT node FROM c{k - 1})"))
+    return parts
+
+
+@register("cascade_members", sq.query(_cascade_sql(0.1, 12, 150), "SELECT node, round FROM c12"))
+def cascade_members(spark, d):
+    nodes = gr.customer_nodes(spark, d)
+    return synth.cascade(gr.symmetrize(gr.co_purchase(spark, d)), synth.seeds(nodes, 10), 0.1, 150).select("node", "round")
+
+
+@register("random_expansion", sq.query([("nodes", sq.NODES["customer"]), ("s", _SEEDS)], f"SELECT node FROM s UNION ALL (SELECT node FROM nodes WHERE node NOT IN (SELECT node FROM s) ORDER BY {mix_sql('node', '1', '17')}, node LIMIT 90)"))
+def random_expansion(spark, d):
+    nodes = gr.customer_nodes(spark, d)
+    return synth.random_expansion(nodes, synth.seeds(nodes, 10), 100)
+
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+@register("cascade_vs_random")
+def cascade_vs_random(spark, d, chances=(0.05, 0.1, 0.3)):
+    """Scores of cascades and of random sets of their sizes, all in one batch."""
+    nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
+    first, occ = cut(synth.seeds(nodes, 10)), None
+    for p in chances:
+        c = synth.cascade(arcs, first, p, 150)
+        both = c.select(F.lit(f"cascade@{p}").alias("event"), "node").unionByName(synth.random_expansion(nodes, first, c.count()).select(F.lit(f"random@{p}").alias("event"), "node"))
+        occ = both if occ is None else occ.unionByName(both)
+    scored = sc.score_events(nodes, arcs, cut(occ), grid=[10, 40, 160], pairs=100, starts=40, method="local_walks", walks=100, max_steps=8)
+    return scored.select(F.split("event", "@")[0].alias("kind"), F.split("event", "@")[1].cast("double").alias("p_ac"), F.col("m").cast("long").alias("m"), F.round((F.col("z_lo") + F.col("z_hi")) / 2, 6).alias("z"))
 
 
-def queries() -> dict:
-    return {}
+@register("edge_removal_scores")
+def edge_removal_scores(spark, d, removed=(0.0, 0.3, 0.6, 0.9)):
+    """Languages on the document network as edges go; the background is rebuilt for each share."""
+    nodes, edges, occ = gr.doc_nodes(spark, d), cut(gr.shared_lines(spark, d)), ev.languages(spark, d)
+    out = None
+    for p in removed:
+        s = sc.score_events(nodes, gr.symmetrize(gr.drop_edges(edges, p)), occ, grid=[50, 200], pairs=100, starts=30, method="local_walks", walks=60, max_steps=8)
+        row = s.select("event", F.lit(p).alias("p_rm"), F.round((F.col("z_lo") + F.col("z_hi")) / 2, 6).alias("z"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
-def oracles() -> dict:
-    return {}
+@register("toy_examples", None)
+def toy_examples(spark, d):
+    """Exact p-values beside scores of the three nation sets."""
+    moves, nodes, occ = gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), _nation_sets(spark)
+    every = cut(nulls.null_enumerate(moves, nodes, 4, sweeps=20))
+    mean, var = every.agg(F.avg("rho"), F.var_pop("rho")).first()
+    rho = measure.rho_exact(moves, nodes, occ).select("event", "rho_lo")
+    above = every.join(F.broadcast(rho)).groupBy("event").agg(F.first("rho_lo").alias("r"), F.avg(F.when(F.col("rho") >= F.col("rho_lo") - 1e-9, 1.0).otherwise(0.0)).alias("p"))
+    return above.select("event", F.round("r", 6).alias("rho"), F.round("p", 6).alias("p"), F.round((F.col("r") - mean) / var**0.5, 4).alias("z"))
