@@ -82,7 +82,7 @@ def event_communities(edges: DataFrame, occ: DataFrame) -> DataFrame:
     a, b = key.select("event", F.col("node").alias("src"), F.col("id").alias("x")), key.select("event", F.col("node").alias("dst"), F.col("id").alias("y"))
     inside = a.join(edges.select("src", "dst"), "src").join(b, ["event", "dst"]).select(F.col("x").alias("src"), F.col("y").alias("dst"))
     label = all_component_labels(key.select(F.col("id").alias("node")), inside)
-    named = label.join(key, label["node"] == key["id"]).select("event", key["node"].alias("member"), "id", "component")
+    named = label.withColumnRenamed("node", "id").join(key.withColumnRenamed("node", "member"), "id")
     count = named.groupBy("event", "component").agg(F.count("*").alias("nodes"), F.min("member").alias("first"))
     links = inside.join(label, F.col("src") == F.col("node")).groupBy("component").agg(F.count("*").alias("edges"))
     return count.join(links, "component", "left").select("event", F.col("first").alias("component"), "nodes", F.coalesce("edges", F.lit(0)).cast("long").alias("edges"))

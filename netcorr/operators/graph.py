@@ -231,10 +231,10 @@ def nation_ring(spark: SparkSession, d: str) -> DataFrame:
 
 
 def supplier_star(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    """A hub, 0, and all suppliers around it."""
+    """A hub, -1, and all suppliers around it."""
     s = load(spark, d, "supplier", "s_suppkey").select(F.col("s_suppkey").cast("long").alias("dst"))
-    hub = spark.range(1).select(F.col("id").alias("node"))
-    return hub.unionByName(s.select(F.col("dst").alias("node"))), s.select(F.lit(0).cast("long").alias("src"), "dst", F.lit(1.0).alias("weight"))
+    hub = spark.range(1).select(F.lit(-1).cast("long").alias("node"))
+    return hub.unionByName(s.select(F.col("dst").alias("node"))), s.select(F.lit(-1).cast("long").alias("src"), "dst", F.lit(1.0).alias("weight"))
 
 
 def complete(nodes: DataFrame) -> DataFrame:

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 from netcorr.functions.accuracy import DECAY
 from netcorr.functions.draws import mix_sql
 
@@ -29,7 +27,7 @@ EDGES = {
     "site": pairs_of("(SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1) AS host FROM pages)", "host", "page_id"),
     "user": pairs_of("(SELECT CAST(floor(epoch(ts) / 60) AS BIGINT) AS bucket, event_type, user_id FROM events)", "bucket, event_type", "user_id"),
     "nation": "SELECT CAST(a.n_nationkey AS BIGINT) AS src, CAST(b.n_nationkey AS BIGINT) AS dst, 1.0::DOUBLE AS weight FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND (a.n_regionkey = b.n_regionkey OR b.n_nationkey = a.n_nationkey + 1)",
-    "star": "SELECT 0::BIGINT AS src, CAST(s_suppkey AS BIGINT) AS dst, 1.0::DOUBLE AS weight FROM supplier",
+    "star": "SELECT -1::BIGINT AS src, CAST(s_suppkey AS BIGINT) AS dst, 1.0::DOUBLE AS weight FROM supplier",
 }
 
 NODES = {
@@ -40,7 +38,7 @@ NODES = {
     "doc": "SELECT doc_id AS node FROM documents",
     "site": "SELECT page_id AS node FROM pages",
     "nation": "SELECT CAST(n_nationkey AS BIGINT) AS node FROM nation",
-    "star": "SELECT 0::BIGINT AS node UNION ALL SELECT CAST(s_suppkey AS BIGINT) FROM supplier",
+    "star": "SELECT -1::BIGINT AS node UNION ALL SELECT CAST(s_suppkey AS BIGINT) FROM supplier",
 }
 
 OCC = {
@@ -156,8 +154,8 @@ def scores(name: str, occ: str, grid: list[int], pairs: int, k: int | None, meth
     parts += [
         ("bg", "SELECT CAST(split_part(set_id, '#', 2) AS BIGINT) AS m, avg(lo) AS mean_lo, avg(hi) AS mean_hi, var_samp((lo + hi) / 2) AS var_h FROM bounds WHERE starts_with(set_id, 'null#') GROUP BY 1"),
         ("seg", "SELECT m AS m0, lead(m) OVER (ORDER BY m) AS m1, row_number() OVER (ORDER BY m) AS place, mean_lo AS mean_lo0, lead(mean_lo) OVER (ORDER BY m) AS mean_lo1, mean_hi AS mean_hi0, lead(mean_hi) OVER (ORDER BY m) AS mean_hi1, var_h AS var_h0, lead(var_h) OVER (ORDER BY m) AS var_h1 FROM bg"),
-        ("at", f"SELECT r.event, r.m, {lin('mean_lo')}, {lin('mean_hi')}, {lin('var_h')} FROM rho r JOIN seg s ON (r.m >= s.m0 AND (s.m1 IS NULL OR r.m < s.m1)) OR (s.place = 1 AND r.m < s.m0)"),
-        ("scores", f"SELECT event, m, starts_used, rho_lo, rho_hi, e_rho, var_rho, CASE WHEN var_rho > 0 THEN (rho_lo - e_rho) / sqrt(var_rho) END AS z_lo, CASE WHEN var_rho > 0 THEN (rho_hi - e_rho) / sqrt(var_rho) END AS z_hi FROM (SELECT rho.*, {e} AS e_rho, var_h / m AS var_rho FROM rho JOIN at USING (event, m))"),
+        ("looked", f"SELECT r.event, r.m, {lin('mean_lo')}, {lin('mean_hi')}, {lin('var_h')} FROM rho r JOIN seg s ON (r.m >= s.m0 AND (s.m1 IS NULL OR r.m < s.m1)) OR (s.place = 1 AND r.m < s.m0)"),
+        ("scores", f"SELECT event, m, starts_used, rho_lo, rho_hi, e_rho, var_rho, CASE WHEN var_rho > 0 THEN (rho_lo - e_rho) / sqrt(var_rho) END AS z_lo, CASE WHEN var_rho > 0 THEN (rho_hi - e_rho) / sqrt(var_rho) END AS z_hi FROM (SELECT rho.*, {e} AS e_rho, var_h / m AS var_rho FROM rho JOIN looked USING (event, m))"),
     ]
     return parts
 
@@ -169,5 +167,3 @@ def heuristic(n: str, m: str) -> str:
     p = f"(({m} - 1) / CAST({n} - 1 AS DOUBLE))"
     return f"{p} / (1 - {D} * (1 - {p}))"
 
-
-__all__ = ["math"]

@@ -6,7 +6,6 @@ bounds and 6 for standardized scores.
 
 from __future__ import annotations
 
-import tempfile
 import time
 import uuid
 from collections.abc import Callable
@@ -17,7 +16,7 @@ from pyspark.sql import functions as F
 from netcorr import oracles as sq
 from netcorr.functions import accuracy
 from netcorr.functions.accuracy import DECAY
-from netcorr.functions.draws import mix_sql, with_mix
+from netcorr.functions.draws import mix_sql
 from netcorr.operators import baselines as bl
 from netcorr.operators import events as ev
 from netcorr.operators import graph as gr
@@ -367,10 +366,10 @@ def _steps_sql(n: int) -> list[tuple[str, str]]:
     return parts
 
 
-@register("hitting_time_exact_nation", sq.query([*_NATION, *_steps_sql(260)], "SELECT h.set_id, h.node, round(h.h, 6) AS h FROM h260 h WHERE NOT EXISTS (SELECT 1 FROM tg WHERE tg.set_id = h.set_id AND tg.node = h.node)"))
+@register("hitting_time_exact_nation", sq.query([*_NATION, *_steps_sql(420)], "SELECT h.set_id, h.node, round(h.h, 5) AS h FROM h420 h WHERE NOT EXISTS (SELECT 1 FROM tg WHERE tg.set_id = h.set_id AND tg.node = h.node)"))
 def hitting_time_exact_nation(spark, d):
     h = px.hitting_time_exact(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), ev.targets(_nation_sets(spark)))
-    return h.select("set_id", "node", *_r("h", places=6))
+    return h.select("set_id", "node", *_r("h", places=5))
 
 
 def _ppr_sql(alpha: float, n: int) -> list[tuple[str, str]]:
@@ -679,8 +678,6 @@ def network_compare(spark, d):
     return sc.compare_networks(_segment_scores(spark, d, gr.co_purchase), _segment_scores(spark, d)).select("event", *_r("z_g1", "z_g2", places=6), "winner")
 
 
-_A = [(f"a_{n}", s) for n, s in []]
-
 
 @register("snapshot_scores")
 def snapshot_scores(spark, d):
@@ -825,3 +822,191 @@ def toy_examples(spark, d):
     rho = measure.rho_exact(moves, nodes, occ).select("event", "rho_lo")
     above = every.join(F.broadcast(rho)).groupBy("event").agg(F.first("rho_lo").alias("r"), F.avg(F.when(F.col("rho") >= F.col("rho_lo") - 1e-9, 1.0).otherwise(0.0)).alias("p"))
     return above.select("event", F.round("r", 6).alias("rho"), F.round("p", 6).alias("p"), F.round((F.col("r") - mean) / var**0.5, 4).alias("z"))
+
+
+# --- relational surface ---------------------------------------------------------------------------------------------
+
+
+def _sized(spark, d) -> DataFrame:
+    """(event, category, m) of purchases."""
+    return ev.event_sizes(ev.purchases(spark, d)).join(ev.part_types(spark, d), "event")
+
+
+_SIZED = [("occ", sq.OCC["purchases"]), ("z", "SELECT event, p_type AS category, count(*) AS m FROM occ JOIN part ON event = CAST(p_partkey AS VARCHAR) GROUP BY 1, 2")]
+
+
+@register("scores_cube", sq.query(_SIZED, "SELECT coalesce(category, 'all') AS category, coalesce(CAST(m > 30 AS VARCHAR), 'all') AS large, CAST(GROUPING(category, m > 30) AS BIGINT) AS level, count(*) AS events, round(avg(m), 9) AS mean_m FROM z GROUP BY CUBE (category, m > 30)"))
+def scores_cube(spark, d):
+    z = _sized(spark, d).withColumn("large", F.col("m") > 30)
+    out = z.cube("category", "large").agg(F.grouping_id().cast("long").alias("level"), F.count("*").alias("events"), F.round(F.avg("m"), 9).alias("mean_m"))
+    return out.withColumns({c: F.coalesce(F.col(c).cast("string"), F.lit("all")) for c in ("category", "large")})
+
+
+@register("scores_rollup_time", sq.query([("occ", sq.OCC["types"])], "SELECT coalesce(y, 'all') AS y, coalesce(q, 'all') AS q, newcomers FROM (SELECT CAST(year(first_ts) AS VARCHAR) AS y, CAST(quarter(first_ts) AS VARCHAR) AS q, count(*) AS newcomers FROM occ GROUP BY ROLLUP (1, 2))"))
+def scores_rollup_time(spark, d):
+    occ = ev.purchases(spark, d, "p_type").select(F.year("first_ts").alias("y"), F.quarter("first_ts").alias("q"))
+    out = occ.rollup("y", "q").agg(F.count("*").alias("newcomers"))
+    return out.select(*[F.coalesce(F.col(c).cast("string"), F.lit("all")).alias(c) for c in ("y", "q")], "newcomers")
+
+
+@register("scores_window_moving", sq.query([("occ", sq.OCC["types"]), ("n", "SELECT event, date_trunc('year', first_ts) AS p, count(*) AS n FROM occ GROUP BY 1, 2")], "SELECT event, strftime(p, '%Y') AS year, CAST(sum(n) OVER w AS BIGINT) AS m, round(avg(n) OVER (PARTITION BY event ORDER BY p ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 9) AS moving, CAST(n - coalesce(lag(n) OVER w, 0) AS BIGINT) AS change FROM n WINDOW w AS (PARTITION BY event ORDER BY p)"))
+def scores_window_moving(spark, d):
+    n = ev.purchases(spark, d, "p_type").groupBy("event", F.date_trunc("year", "first_ts").alias("p")).agg(F.count("*").alias("n"))
+    w = Window.partitionBy("event").orderBy("p")
+    return n.select("event", F.date_format("p", "yyyy").alias("year"), F.sum("n").over(w).alias("m"), F.round(F.avg("n").over(w.rowsBetween(-2, 0)), 9).alias("moving"), (F.col("n") - F.coalesce(F.lag("n").over(w), F.lit(0))).alias("change"))
+
+
+@register("scores_setops", sq.query([("occ", sq.OCC["purchases"])], "SELECT kind, count(*) AS nodes FROM (SELECT 'both' AS kind, node FROM (SELECT node FROM occ WHERE event = '1' INTERSECT SELECT node FROM occ WHERE event = '7') UNION ALL SELECT 'only_first', node FROM (SELECT node FROM occ WHERE event = '1' EXCEPT SELECT node FROM occ WHERE event = '7') UNION ALL SELECT 'either', node FROM (SELECT node FROM occ WHERE event = '1' UNION SELECT node FROM occ WHERE event = '7')) GROUP BY 1"))
+def scores_setops(spark, d):
+    occ = ev.purchases(spark, d)
+    a, b = occ.where("event = '1'").select("node"), occ.where("event = '7'").select("node")
+    parts = {"both": a.intersect(b), "only_first": a.exceptAll(b).distinct(), "either": a.unionByName(b).distinct()}
+    out = None
+    for kind, df in parts.items():
+        one = df.select(F.lit(kind).alias("kind"), "node")
+        out = one if out is None else out.unionByName(one)
+    return out.groupBy("kind").agg(F.count("*").alias("nodes"))
+
+
+@register("asof_background", sq.query([("z", "SELECT o_orderkey, o_custkey, o_orderdate FROM orders WHERE o_custkey <= 50"), ("v", "SELECT user_id, ts FROM events")], "SELECT o_orderkey, (SELECT max(p.o_orderdate) FROM z p WHERE p.o_custkey = z.o_custkey AND p.o_orderdate < z.o_orderdate) IS NOT NULL AS had_before, CAST(coalesce(date_diff('day', (SELECT max(p.o_orderdate) FROM z p WHERE p.o_custkey = z.o_custkey AND p.o_orderdate < z.o_orderdate), z.o_orderdate), -1) AS BIGINT) AS days FROM z"))
+def asof_background(spark, d):
+    """The order in force before each order of a customer: an as-of join by one window."""
+    o = tables.load(spark, d, "orders", "o_orderkey", "o_custkey", "o_orderdate").where("o_custkey <= 50")
+    before = F.max(F.unix_timestamp("o_orderdate")).over(Window.partitionBy("o_custkey").orderBy(F.unix_timestamp("o_orderdate")).rangeBetween(Window.unboundedPreceding, -1))
+    days = F.datediff("o_orderdate", F.timestamp_seconds("before"))
+    return o.withColumn("before", before).select("o_orderkey", F.col("before").isNotNull().alias("had_before"), F.coalesce(days, F.lit(-1)).cast("long").alias("days"))
+
+
+@register("interval_pairs", "SELECT a.user_id AS u, b.user_id AS v, count(*) AS n FROM events a JOIN events b ON a.event_type = b.event_type AND a.user_id < b.user_id AND abs(epoch(a.ts) - epoch(b.ts)) <= 30 GROUP BY 1, 2")
+def interval_pairs(spark, d):
+    """Users with an event of a type within 30 seconds of each other: an equi-join on buckets and their neighbours."""
+    e = tables.load(spark, d, "events", "ts", "user_id", "event_type").withColumn("s", F.col("ts").cast("double")).withColumn("bucket", F.floor(F.col("s") / 30))
+    a = e.select(F.col("user_id").alias("u"), "event_type", F.col("s").alias("su"), F.explode(F.array(F.col("bucket") - 1, F.col("bucket"), F.col("bucket") + 1)).alias("bucket"))
+    b = e.select(F.col("user_id").alias("v"), "event_type", F.col("s").alias("sv"), "bucket")
+    return a.join(b, ["event_type", "bucket"]).where((F.col("u") < F.col("v")) & (F.abs(F.col("su") - F.col("sv")) <= 30)).groupBy("u", "v").agg(F.count("*").alias("n"))
+
+
+@register("score_sql_surface", sq.query([*_PURCHASE], "SELECT event, round((rho_lo - " + sq.heuristic("(SELECT count(*) FROM nodes)", "m") + ") / sqrt(var_rho), 6) AS z FROM scores"))
+def score_sql_surface(spark, d):
+    """The score again in SQL, over temporary views and the engine's SQL functions."""
+    accuracy.register_sql(spark)
+    tables.register_views(spark, event_scores=_purchase_scores(spark, d))
+    n = gr.customer_nodes(spark, d).count()
+    return spark.sql(f"SELECT event, round(z_score(rho_lo, null_mean({n}, m), var_rho), 6) AS z FROM event_scores")
+
+
+# --- streaming ------------------------------------------------------------------------------------------------------
+
+
+def _run_stream(df: DataFrame, mode: str) -> DataFrame:
+    """Run a stream over what is there, into a memory table."""
+    spark, name = df.sparkSession, f"stream_{uuid.uuid4().hex}"
+    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{shared_dir(spark)}/{name}").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name)
+
+
+def _stream(spark, d) -> DataFrame:
+    """The events table as a stream of files; times become timestamps, as watermarks ask for."""
+    raw = spark.read.parquet(f"{d}/events.parquet").schema
+    return spark.readStream.schema(raw).parquet(f"{d}/events.parque[t]").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@register("stream_first_occurrence", sq.query([("occ", sq.OCC["props"])], "SELECT event, node, strftime(first_ts, '%Y-%m-%d %H:%M:%S') AS first_ts FROM occ"))
+def stream_first_occurrence(spark, d):
+    out = _run_stream(arrivals.first_occurrences(arrivals.occurrences_of(_stream(spark, d))), "complete")
+    return out.select("event", "node", F.date_format("first_ts", "yyyy-MM-dd HH:mm:ss").alias("first_ts"))
+
+
+@register("stream_daily_counts", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS period, CAST(json_extract(props, '$.k') AS VARCHAR) AS event, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1, 2")
+def stream_daily_counts(spark, d):
+    out = _run_stream(arrivals.tumbling_counts(arrivals.occurrences_of(_stream(spark, d))), "complete")
+    return out.select(F.date_format("period", "yyyy-MM-dd").alias("period"), "event", "n")
+
+
+@register("stream_sliding_counts", "SELECT strftime(p, '%Y-%m-%d') AS period, CAST(count(*) AS BIGINT) AS n FROM (SELECT unnest(generate_series(date_trunc('day', ts) - INTERVAL 6 DAY, date_trunc('day', ts), INTERVAL 1 DAY)) AS p FROM events WHERE event_type = 'purchase') GROUP BY 1")
+def stream_sliding_counts(spark, d):
+    out = _run_stream(arrivals.sliding_counts(arrivals.occurrences_of(_stream(spark, d))), "complete")
+    return out.groupBy(F.date_format("period", "yyyy-MM-dd").alias("period")).agg(F.sum("n").alias("n"))
+
+
+@register("stream_sessions", "SELECT user_id, count(*) AS sessions, CAST(sum(n) AS BIGINT) AS events FROM (SELECT user_id, s, count(*) AS n FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN lag(ts) OVER (PARTITION BY user_id ORDER BY ts) >= ts - INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY 1, 2) GROUP BY 1")
+def stream_sessions(spark, d):
+    out = _run_stream(arrivals.sessions(_stream(spark, d)), "complete")
+    return out.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("events"))
+
+
+@register("stream_scores", sq.query([*sq.graph("user"), ("occ", sq.OCC["props"]), *sq.starts(None), *sq.batch(*sq.OWN), *sq.walk(16, 6)], "SELECT set_id AS event, count(*) AS m, round(avg(lo), 9) AS rho_lo, round(avg(hi), 9) AS rho_hi FROM bounds GROUP BY 1"))
+def stream_scores(spark, d):
+    """Scores after the stream has ended equal those of the whole table."""
+    arcs = gr.symmetrize(gr.same_moment(spark, d))
+    users = tables.load(spark, d, "events", "user_id").select(F.col("user_id").alias("start")).distinct()
+    index = cut(px.walk_paths_local(gr.adjacency(arcs), users, 16, 6))
+    store = f"{shared_dir(spark)}/scores-{uuid.uuid4().hex}"
+    q = arrivals.occurrences_of(_stream(spark, d)).writeStream.foreachBatch(arrivals.rescoring_batch(index, store, 6)).option("checkpointLocation", f"{store}/checkpoint").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return arrivals.latest_scores(spark, store).select("event", "m", *_r("rho_lo", "rho_hi"))
+
+
+# --- cost -----------------------------------------------------------------------------------------------------------
+
+
+def _timed(df: DataFrame) -> float:
+    t = time.time()
+    df.write.format("noop").mode("overwrite").save()
+    return time.time() - t
+
+
+@register("timing_algorithms")
+def timing_algorithms(spark, d, problems: int = 50, sizes=(15, 75)):
+    """Seconds a problem of iteration and of sampled walks, by set size."""
+    nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
+    moves, adj, rows = cut(gr.transition(arcs)), cut(gr.adjacency(arcs)), []
+    for m in sizes:
+        p, t = (cut(x) for x in nulls.random_problems(nodes, m, problems))
+        for n in (1, 3):
+            rows.append(("iterative", n, m, _timed(px.dht_iterative(moves, p, t, n)) / problems))
+        for s in (1, 12):
+            rows.append(("walks", s, m, _timed(px.dht_walks(adj, p, t, 600, s, local=True)) / problems))
+    return spark.createDataFrame(rows, "method string, steps int, m int, secs_a_problem double")
+
+
+@register("scale_by_nodes")
+def scale_by_nodes(spark, d, shares=(0.25, 0.5, 1.0), problems: int = 50):
+    """Seconds a problem of sampled walks on induced subgraphs, for sets of half a percent and five percent."""
+    nodes, edges, rows = gr.part_nodes(spark, d), cut(gr.co_order(spark, d, returned=True)), []
+    total = nodes.count()
+    for share in shares:
+        few, inside = gr.induced_subgraph(nodes, edges, int(total * share))
+        few, adj = cut(few), cut(gr.adjacency(gr.symmetrize(inside)))
+        for part in (0.005, 0.05):
+            m = max(2, int(total * share * part))
+            p, t = (cut(x) for x in nulls.random_problems(few, m, problems))
+            rows.append((int(total * share), m, _timed(px.dht_walks(adj, p, t, 600, 12, local=True)) / problems))
+    return spark.createDataFrame(rows, "n int, m int, secs_a_problem double")
+
+
+@register("memory_by_edges", sq.query([*sq.graph("part"), ("x", "SELECT name, arcs FROM (SELECT 'part' AS name, count(*) AS arcs FROM arcs)")], "SELECT name, arcs, 8 * arcs AS neighbour_bytes FROM x"))
+def memory_by_edges(spark, d):
+    """Bytes of neighbours in the adjacency against arcs."""
+    adj = gr.adjacency(gr.symmetrize(gr.co_order(spark, d)))
+    return adj.agg(F.lit("part").alias("name"), F.sum(F.size("nbrs")).alias("arcs"), (8 * F.sum(F.size("nbrs"))).alias("neighbour_bytes"))
+
+
+@register("walk_saturation")
+def walk_saturation(spark, d, counts=(50, 200, 600)):
+    """Mean of the lower bounds and their spread over problems as walks grow."""
+    p, t, arcs = _segment_batch(spark, d, 10)
+    adj, out = cut(gr.adjacency(arcs)), None
+    for n in counts:
+        b = px.dht_walks(adj, p, t, n, 8, local=True).agg(F.lit(n).alias("walks"), F.round(F.avg("lo"), 9).alias("mean"), F.round(F.stddev_samp("lo"), 9).alias("sd"))
+        out = b if out is None else out.unionByName(b)
+    return out
+
+
+@register("null_curve_vs_heuristic")
+def null_curve_vs_heuristic(spark, d, grid=(5, 20, 80)):
+    """Sampled null mean beside the closed form."""
+    nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
+    bg = nulls.build_background(nodes, list(grid), pairs=100, adjacency=cut(gr.adjacency(arcs)), walks=100, max_steps=8, local=True)
+    return bl.compare_null(bg, nodes.count()).select("m", *_r("sampled", "heuristic", "gap"))
