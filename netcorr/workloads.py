@@ -672,14 +672,38 @@ def score_ties_resolved(spark, d):
     return spark.createDataFrame([(k, n) for k, n in enumerate(left)], "round int, ties long")
 
 
-@register("network_compare", None)
+_Z = f"SELECT event, {_MID} AS z FROM scores"
+
+
+def _two(first: str, second: str, final: str) -> str:
+    """A query over the results, a and b, of two others."""
+    return f"WITH a AS ({first}), b AS ({second}) {final}"
+
+
+@register(
+    "network_compare",
+    _two(
+        sq.query(_scores_sql("customer", sq.OCC["segments"]), _Z),
+        sq.query(_scores_sql("segment", sq.OCC["segments"]), _Z),
+        "SELECT event, round(a.z, 6) AS z_g1, round(b.z, 6) AS z_g2, CAST(CASE WHEN a.z >= b.z THEN 1 WHEN b.z > a.z THEN 2 END AS INTEGER) AS winner FROM a FULL JOIN b USING (event)",
+    ),
+)
 def network_compare(spark, d):
     """Which of two networks over customers explains each segment."""
     return sc.compare_networks(_segment_scores(spark, d, gr.co_purchase), _segment_scores(spark, d)).select("event", *_r("z_g1", "z_g2", places=6), "winner")
 
 
 
-@register("snapshot_scores")
+def _year_edges(year: int) -> str:
+    return sq.pairs_of(f"(SELECT * FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_returnflag = 'R' AND l_linestatus = 'F' AND year(o_orderdate) = {year})", "l_orderkey", "l_partkey")
+
+
+def _year_scores(year: int) -> str:
+    occ = "SELECT * FROM (" + sq.OCC["brands"] + ") WHERE event IN ('Brand#1', 'Brand#11', 'Brand#12')"
+    return "SELECT * FROM (" + sq.query(_scores_sql("part_returned", occ, grid=(40, 90), edges=_year_edges(year)), f"SELECT {sq.SCORE_COLUMNS}, CAST({year} AS INTEGER) AS year FROM scores") + ")"
+
+
+@register("snapshot_scores", " UNION ALL ".join(_year_scores(y) for y in (1996, 1997)))
 def snapshot_scores(spark, d):
     """Brands on the parts network of two order years."""
     out = None
@@ -696,7 +720,10 @@ def keyword_scores(spark, d):
     return _scores(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), words, grid=[10, 30], pairs=30, starts=10, iterations=3))
 
 
-@register("clique_inflation")
+@register(
+    "clique_inflation",
+    _two(sq.query(_PURCHASE, _Z), sq.query(_scores_sql("segment", _FEW, t=2, grid=(20, 40)), _Z), "SELECT round((SELECT avg(z) FROM a), 6) AS own_network, round((SELECT avg(z) FROM b), 6) AS other_network"),
+)
 def clique_inflation(spark, d):
     """The same purchases on the network they made and on one they did not make."""
     a, b = _purchase_scores(spark, d), _purchase_scores(spark, d, gr.segment_nation)
@@ -801,7 +828,13 @@ def cascade_vs_random(spark, d, chances=(0.05, 0.1, 0.3)):
     return scored.select(F.split("event", "@")[0].alias("kind"), F.split("event", "@")[1].cast("double").alias("p_ac"), F.col("m").cast("long").alias("m"), F.round((F.col("z_lo") + F.col("z_hi")) / 2, 6).alias("z"))
 
 
-@register("edge_removal_scores")
+def _removed_scores(p: float) -> str:
+    edges = f"SELECT * FROM ({sq.EDGES['doc']}) WHERE {mix_sql('src', 'dst', '7')} >= {int(p * 2**32)}"
+    chain = sq.scores("doc", sq.OCC["languages"], [50, 200], 100, 30, sq.walk(60, 8), edges=edges)
+    return "SELECT * FROM (" + sq.query(chain, f"SELECT event, {p}::DOUBLE AS p_rm, round({_MID}, 6) AS z FROM scores") + ")"
+
+
+@register("edge_removal_scores", " UNION ALL ".join(_removed_scores(p) for p in (0.0, 0.3, 0.6, 0.9)))
 def edge_removal_scores(spark, d, removed=(0.0, 0.3, 0.6, 0.9)):
     """Languages on the document network as edges go; the background is rebuilt for each share."""
     nodes, edges, occ = gr.doc_nodes(spark, d), cut(gr.shared_lines(spark, d)), ev.languages(spark, d)
@@ -813,7 +846,19 @@ def edge_removal_scores(spark, d, removed=(0.0, 0.3, 0.6, 0.9)):
     return out
 
 
-@register("toy_examples", None)
+_TOY = [
+    *sq.graph("nation"),
+    ("tg", "SELECT a.node || ',' || b.node || ',' || c.node AS set_id, unnest([a.node, b.node, c.node]) AS node FROM nodes a JOIN nodes b ON a.node < b.node JOIN nodes c ON b.node < c.node"),
+    *_fixed_point(20),
+    ("four", "SELECT [a.node, b.node, c.node, d.node] AS s FROM nodes a JOIN nodes b ON a.node < b.node JOIN nodes c ON b.node < c.node JOIN nodes d ON c.node < d.node"),
+    ("member", "SELECT s, unnest(s) AS node FROM four"),
+    ("named", "SELECT s, node, array_to_string(list_filter(s, lambda x: x <> node), ',') AS set_id FROM member"),
+    ("every", "SELECT s, sum(coalesce(h.h, 0)) / 4 AS rho FROM named LEFT JOIN h USING (set_id, node) GROUP BY 1"),
+    ("own", "SELECT CASE WHEN s = [0, 5, 10, 15] THEN 'A' WHEN s = [0, 3, 5, 8] THEN 'B' WHEN s = [0, 6, 12, 18] THEN 'C' END AS event, rho FROM every WHERE s IN ([0, 5, 10, 15], [0, 3, 5, 8], [0, 6, 12, 18])"),
+]
+
+
+@register("toy_examples", sq.query(_TOY, "SELECT own.event, round(own.rho, 6) AS rho, round(avg(CASE WHEN every.rho >= own.rho - 1e-9 THEN 1.0 ELSE 0.0 END), 6) AS p, round((own.rho - avg(every.rho)) / sqrt(var_pop(every.rho)), 4) AS z FROM own, every GROUP BY own.event, own.rho"))
 def toy_examples(spark, d):
     """Exact p-values beside scores of the three nation sets."""
     moves, nodes, occ = gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), gr.nation_nodes(spark, d), _nation_sets(spark)
@@ -993,7 +1038,11 @@ def memory_by_edges(spark, d):
     return adj.agg(F.lit("part").alias("name"), F.sum(F.size("nbrs")).alias("arcs"), (8 * F.sum(F.size("nbrs"))).alias("neighbour_bytes"))
 
 
-@register("walk_saturation")
+def _saturation(n: int) -> str:
+    return "SELECT * FROM (" + sq.query([*sq.graph("customer"), ("occ", sq.OCC["segments"]), *sq.starts(10), *sq.batch(*sq.OWN), *sq.walk(n, 8)], f"SELECT CAST({n} AS INTEGER) AS walks, round(avg(lo), 9) AS mean, round(stddev_samp(lo), 9) AS sd FROM bounds") + ")"
+
+
+@register("walk_saturation", " UNION ALL ".join(map(_saturation, (50, 200, 600))))
 def walk_saturation(spark, d, counts=(50, 200, 600)):
     """Mean of the lower bounds and their spread over problems as walks grow."""
     p, t, arcs = _segment_batch(spark, d, 10)
@@ -1004,7 +1053,13 @@ def walk_saturation(spark, d, counts=(50, 200, 600)):
     return out
 
 
-@register("null_curve_vs_heuristic")
+def _null_point(m: int) -> str:
+    chain = [*sq.graph("customer"), *sq.random_sets(m, 100, "ns"), *sq.batch("SELECT set_id, node AS start FROM ns WHERE r = 1", "SELECT set_id, node FROM ns"), *sq.walk(100, 8)]
+    h = sq.heuristic("(SELECT count(*) FROM nodes)", str(m))
+    return "SELECT * FROM (" + sq.query(chain, f"SELECT {m}::BIGINT AS m, round((avg(lo) + avg(hi)) / 2, 9) AS sampled, round({h}, 9) AS heuristic, round({h} - (avg(lo) + avg(hi)) / 2, 9) AS gap FROM bounds") + ")"
+
+
+@register("null_curve_vs_heuristic", " UNION ALL ".join(map(_null_point, (5, 20, 80))))
 def null_curve_vs_heuristic(spark, d, grid=(5, 20, 80)):
     """Sampled null mean beside the closed form."""
     nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
