@@ -1065,3 +1065,46 @@ def null_curve_vs_heuristic(spark, d, grid=(5, 20, 80)):
     nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
     bg = nulls.build_background(nodes, list(grid), pairs=100, adjacency=cut(gr.adjacency(arcs)), walks=100, max_steps=8, local=True)
     return bl.compare_null(bg, nodes.count()).select("m", *_r("sampled", "heuristic", "gap"))
+
+
+# --- smaller pieces -------------------------------------------------------------------------------------------------
+
+
+@register("raw_rank", sq.query([*_SEGMENT, *sq.iterate(3), *sq.RHO], "SELECT event, round(rho_lo, 9) AS rho_lo, row_number() OVER (ORDER BY rho_lo DESC, event) AS rank FROM rho"))
+def raw_rank(spark, d):
+    """Events by the raw measure, which does not allow for their sizes."""
+    r = measure.rho_iterative(gr.transition(gr.symmetrize(gr.co_purchase(spark, d))), ev.segments(spark, d), 20, 3)
+    return bl.raw_rank(r).select("event", *_r("rho_lo"), "rank")
+
+
+@register("random_placement", sq.query([("nodes", sq.NODES["customer"]), *sq.random_sets(40, 1, "n40")], "SELECT 'random#40' AS event, node FROM n40"))
+def random_placement(spark, d):
+    return bl.random_placement(gr.customer_nodes(spark, d), 40)
+
+
+@register("assigned_ids", "SELECT p_partkey, p_brand, dense_rank() OVER (ORDER BY p_brand) - 1 AS node FROM part")
+def assigned_ids(spark, d):
+    return gr.assign_ids(tables.load(spark, d, "part", "p_partkey", "p_brand"), "p_brand").select("p_partkey", "p_brand", "node")
+
+
+@register("dht_walks_safety_cap", sq.query([*_NATION, *sq.walk(8, 64)], _BOUNDS))
+def dht_walks_safety_cap(spark, d):
+    """Walks without a working step cap, only the safety cap."""
+    occ = _nation_sets(spark)
+    adj = gr.adjacency(gr.symmetrize(gr.nation_ring(spark, d)))
+    return px.dht_walks(adj, ev.problems(occ), ev.targets(occ), 8, 64, local=True).select("set_id", "start", *_r("lo", "hi"))
+
+
+@register("operation_counts", sq.query(_WALK, "SELECT set_id, count(*) AS walks, CAST(sum(coalesce(hit, steps)) AS BIGINT) AS steps_walked FROM hits GROUP BY 1"))
+def operation_counts(spark, d):
+    """Steps that walks need until they hit or end, by event."""
+    p, t, arcs = _segment_batch(spark, d)
+    hits = px.first_hits(px.walk_paths_local(gr.adjacency(arcs), p, _WALKS, _STEPS), p, t)
+    return hits.groupBy("set_id").agg(F.count("*").alias("walks"), F.sum(F.coalesce("hit", "steps")).cast("long").alias("steps_walked"))
+
+
+@register("normal_pvalues")
+def normal_pvalues(spark, d):
+    """Approximate upper tails of the segments' scores, and the decision at 5 percent."""
+    z = _segment_scores(spark, d, mean="heuristic").withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
+    return sc.is_correlated(z.withColumn("p", sc.normal_pvalue("z"))).select("event", *_r("z", "p", places=6), "correlated")
