@@ -77,23 +77,41 @@ def _strings(b: pa.RecordBatch, name: str = "text") -> list[str]:
     return [x or "" for x in b.column(b.schema.get_field_index(name)).to_pylist()]
 
 
-def class_counts(rows: DataFrame, s: Settings) -> DataFrame:
-    """rows(text, label) -> (feature, pos, neg): texts of each class with the feature; feature -1 counts texts."""
+BLOCK_BITS = 14
 
-    def run(batches: Iterator[pa.RecordBatch]):
-        counts = np.zeros((2, 1 << s.hash_bits), np.int64)
-        seen, stamp = np.zeros(2, np.int64), _stamp(s)
+
+def class_ratios(rows: DataFrame, s: Settings, n1: int, n0: int) -> DataFrame:
+    """rows(text, label) -> (feature, ratio) of the n-grams that tell the classes apart.
+
+    A task sends its counts as compressed blocks of features, a block's owner adds them up: at most
+    ``2**(hash_bits - 14)`` rows a task, whatever it has read.
+    """
+
+    def count(batches: Iterator[pa.RecordBatch]):
+        import zstandard
+
+        counts, stamp = np.zeros((2, 1 << s.hash_bits), np.int32), _stamp(s)
         for b in pieces(batches):
             for t, y in zip(_strings(b), b.column(b.schema.get_field_index("label")).to_pylist()):
                 counts[y][features(t, s, stamp)] += 1
-                seen[y] += 1
-        at = np.flatnonzero(counts.any(axis=0))
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(np.append(at, -1)), pa.array(np.append(counts[1][at], seen[1])), pa.array(np.append(counts[0][at], seen[0]))],
-            names=["feature", "pos", "neg"],
-        )
+        squeeze, width = zstandard.ZstdCompressor(), 1 << min(BLOCK_BITS, s.hash_bits)
+        found = [(k, squeeze.compress(np.ascontiguousarray(counts[:, k * width : (k + 1) * width]).tobytes())) for k in range(counts.shape[1] // width) if counts[:, k * width : (k + 1) * width].any()]
+        yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in found], pa.int32()), pa.array([d for _, d in found], pa.binary())], names=["block", "data"])
 
-    return rows.select("text", "label").mapInArrow(run, "feature long, pos long, neg long").groupBy("feature").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
+    def add(key, t):
+        import zstandard
+
+        open_, width = zstandard.ZstdDecompressor(), 1 << min(BLOCK_BITS, s.hash_bits)
+        total = np.zeros((2, width), np.int64)
+        for d in t.column("data").to_pylist():
+            total += np.frombuffer(open_.decompress(d), np.int32).reshape(2, width)
+        neg, pos = total
+        n, share = pos + neg, n1 / (n1 + n0)
+        keep = (n >= s.least_texts) & (np.abs(pos - n * share) >= s.least_sigma * np.sqrt(n * share * (1 - share)))
+        ratio = np.log(((pos + s.smoothing * share) / n1) / ((neg + s.smoothing * (1 - share)) / n0))[keep]
+        return pa.table([pa.array((np.flatnonzero(keep) + key[0].as_py() * width).astype(np.int32)), pa.array(ratio.astype(np.float32))], names=["feature", "ratio"])
+
+    return rows.select("text", "label").mapInArrow(count, "block int, data binary").groupBy("block").applyInArrow(add, "feature int, ratio float")
 
 
 def _fit(x: list[np.ndarray], y: np.ndarray, ratio: np.ndarray, s: Settings) -> tuple[np.ndarray, np.ndarray, float]:
@@ -133,26 +151,29 @@ class Model:
         return float(round(1 / (1 + np.exp(-np.clip(z, -40.0, 40.0))), 9))
 
 
-def train(rows: DataFrame, s: Settings = Settings()) -> Model:
-    """rows(doc_id, text, label 0/1) -> model. Without rows of both classes every text scores the share of label 1 (none: 0)."""
-    rows = stored(rows.select("doc_id", "text", F.col("label").cast("int").alias("label")).where("label in (0, 1)"), "toxicity")
-    counts = stored(class_counts(rows, s), "ngrams")
-    n1, n0 = (float(x or 0) for x in counts.where("feature = -1").agg(F.sum("pos"), F.sum("neg")).first())
+def train(docs: DataFrame, marks: DataFrame, s: Settings = Settings()) -> Model:
+    """docs(doc_id, text) to learn from, marks(doc_id, label 0/1), an id once -> model.
+
+    Without rows of both classes every text scores the share of label 1 (none: 0). Texts cross the network once, to
+    meet their labels and be counted; the sample is fetched by its ids.
+    """
+    docs = docs.select("doc_id", F.col("text").cast("string").alias("text"))
+    ids = stored(docs.select("doc_id").join(marks, "doc_id").select("doc_id", "label"), "labelled")
+    n = {r[0]: r[1] for r in ids.groupBy("label").count().collect()}
+    n1, n0 = n.get(1, 0), n.get(0, 0)
     if not n1 or not n0:
         share = n1 / (n1 + n0) if n1 + n0 else 0.0
         return Model(np.zeros(1 << s.hash_bits, np.float32), float(np.log(max(share, 1e-9) / max(1 - share, 1e-9))), s)
-    share = n1 / (n1 + n0)
-    said = F.log(((F.col("pos") + s.smoothing * share) / n1) / ((F.col("neg") + s.smoothing * (1 - share)) / n0)).cast("float")
     # At most 2**hash_bits rows of two numbers.
-    n = F.col("pos") + F.col("neg")
-    telling = F.abs(F.col("pos") - n * share) >= s.least_sigma * F.sqrt(n * share * (1 - share))
-    known = counts.where((F.col("feature") >= 0) & (n >= s.least_texts) & telling).select(F.col("feature").cast("int").alias("feature"), said.alias("ratio")).toArrow()
+    # A shuffle at any size: how labels reach texts does not change when they outgrow a broadcast.
+    known = class_ratios(docs.join(marks.hint("merge"), "doc_id"), s, n1, n0).toArrow()
     ratio = np.zeros(1 << s.hash_bits, np.float32)
     ratio[known.column("feature").to_numpy()] = known.column("ratio").to_numpy()
     del known
     half = s.max_fit_rows // 2
     order = F.xxhash64(F.col("doc_id"), F.lit(7))
-    picked = [rows.where(F.col("label") == y).orderBy(order, "doc_id", F.sha2("text", 256)).limit(int(max(half, s.max_fit_rows - other))) for y, other in ((1, n0), (0, n1))]
+    picked = [ids.where(F.col("label") == y).orderBy(order, "doc_id").limit(int(max(half, s.max_fit_rows - other))) for y, other in ((1, n0), (0, n1))]
+    rows = docs.join(F.broadcast(picked[0].unionByName(picked[1]).distinct()), "doc_id")
     shared = rows.sparkSession.sparkContext.broadcast(ratio)
 
     def pick(batches: Iterator[pa.RecordBatch]):
@@ -174,7 +195,7 @@ def train(rows: DataFrame, s: Settings = Settings()) -> Model:
             used, w, bias = _fit([np.frombuffer(r[1], np.int32) for r in rows], y, shared.value, s)
             yield pa.RecordBatch.from_arrays([pa.array([used.tobytes()], pa.binary()), pa.array([w.tobytes()], pa.binary()), pa.array([bias])], names=["used", "weight", "bias"])
 
-    sample = picked[0].unionByName(picked[1]).select("text", "label").repartition(8).mapInArrow(pick, "label int, idx binary")
+    sample = rows.select("text", "label").mapInArrow(pick, "label int, idx binary")
     got = sample.repartition(1).mapInArrow(fit, "used binary, weight binary, bias double").first()
     weight = np.zeros(1 << s.hash_bits, np.float32)
     used = np.frombuffer(got["used"], np.int64)
@@ -197,16 +218,18 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double")
 
 
-def labelled(docs: DataFrame, labels: DataFrame, column: str = "toxic") -> DataFrame:
-    """Training rows: those with a label and an id that is not held out (crc32 mod 5 is not 0)."""
-    marks = labels.where(F.col("doc_id").isNotNull() & F.col(column).isin(0, 1)).groupBy("doc_id").agg(F.max(column).alias("label"))
-    known = docs.where(~held_out("doc_id", 5, 0)).select("doc_id", "text")
-    return known.join(marks, "doc_id")
+def training_data(docs: DataFrame, labels: DataFrame, column: str = "toxic") -> tuple[DataFrame, DataFrame]:
+    """(docs, marks) to learn from: rows whose id is not held out (crc32 mod 5 is not 0), and one label for each id.
+
+    An id with several labels has the largest; labels other than 0 and 1 are none.
+    """
+    marks = labels.where(F.col("doc_id").isNotNull() & F.col(column).isin(0, 1)).groupBy("doc_id").agg(F.max(column).cast("int").alias("label"))
+    return docs.where(~held_out("doc_id", 5, 0)).select("doc_id", "text"), marks.where(~held_out("doc_id", 5, 0))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
     """(doc_id, held_out, score, predicted) of every row. Empty tables give no rows; null ids are held out."""
-    model = train(labelled(docs, labels), s)
+    model = train(*training_data(docs, labels), s)
     return score(docs, model).select(
         "doc_id", held_out("doc_id", 5, 0).alias("held_out"), "score", F.when(F.col("score") >= 0.5, 1).otherwise(0).alias("predicted")
     )
@@ -214,7 +237,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> Da
 
 def not_toxic(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
     """The rows of docs that the model does not call toxic, with the same columns; one pass, no join."""
-    model = train(labelled(docs, labels), s)
+    model = train(*training_data(docs, labels), s)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]):
