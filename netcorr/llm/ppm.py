@@ -30,6 +30,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.ipc  # noqa: F401
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,7 +44,7 @@ END = 0x0A
 #: Bytes that are no space, the terminator and the end symbol.
 ALPHABET = 252
 UNIT = 1e9
-HOT_WORDS = 1 << 18
+HOT_WORDS = 1 << 17
 HOT_LONGEST = 64
 CHUNK_WORDS = 100_000
 END_TOKEN = b"\n"
@@ -281,15 +282,21 @@ def price_texts(docs: DataFrame, prices: DataFrame, columns: list[str], letters:
     one and repeated at the end.
     """
     spark = docs.sparkSession
-    hot = prices.where(F.octet_length("word") <= HOT_LONGEST).orderBy(F.desc("total"), "word").select("word", *columns).limit(HOT_WORDS).toPandas()
-    table = spark.sparkContext.broadcast((list(hot["word"].map(bytes)), hot[columns].to_numpy(np.int64)))
+    hot = prices.where(F.octet_length("word") <= HOT_LONGEST).orderBy(F.desc("total"), "word").select("word", *columns).limit(HOT_WORDS).toArrow()
+    # Kept as one buffer on the driver; the workers make the words of it.
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, hot.schema) as out:
+        out.write_table(hot)
+    table = spark.sparkContext.broadcast(sink.getvalue().to_pybytes())
+    del hot, sink
     cache: dict = {}
 
     def run(batches: Iterator[pa.RecordBatch]):
         if "get" not in cache:
-            words, values = table.value
-            cache["get"] = {w: i for i, w in enumerate(words)}.get
-            cache["values"] = np.concatenate([values, np.zeros((1, len(columns)), np.int64)])
+            hot = pa.ipc.open_stream(table.value).read_all()
+            cache["get"] = {w: i for i, w in enumerate(hot.column("word").to_pylist())}.get
+            values = [hot.column(c).to_numpy().astype(np.int64) for c in columns]
+            cache["values"] = np.stack([np.append(v, 0) for v in values], axis=1)
         get, values = cache["get"], cache["values"]
         for b in pieces(batches, most_rows=1024):
             ids = b.column(0).to_pylist()
