@@ -16,8 +16,8 @@ of distinct words, contexts are counted from that table, and each distinct word
 * the words are dealt into chunks; a chunk sends each block of contexts (by the last two context bytes) its distinct
   (context, symbol) pairs with counts; the block's owner adds up the chunks and answers with prices; one row carries a
   whole list. Orders 0 and 1 need at most 256 + 65,536 numbers a class, which are broadcast;
-* texts are priced by the ``HOT_WORDS`` most frequent words, broadcast because their number is fixed, and all other
-  words are joined by a shuffle; as rarer words they cannot be skewed.
+* texts are priced by the most frequent words, at most ``HOT_WORDS``, broadcast because their number is bounded, and all
+  other words are joined by a shuffle; as rarer words they cannot be skewed.
 
 Prices are whole numbers of 1e-9 (negative log10 units), so sums do not depend on their order.
 """
@@ -253,7 +253,7 @@ def price_words(vocabulary: DataFrame, classes: int) -> DataFrame:
 
     def price(key, t, answers):
         if not t.num_rows:
-            return t.slice(0, 0).select(["word", "total", *n_cols]).append_column("p0", pa.array([], pa.int64())) if classes == 1 else pa.table({c: pa.array([], pa.binary() if c == "word" else pa.int64()) for c in ["word", "total", *n_cols, *p_cols]})
+            return pa.table({c: pa.array([], pa.binary() if c == "word" else pa.int64()) for c in ["word", "total", *n_cols, *p_cols]})
         words = t.column("word").to_pylist()
         keys, _, place, of = _chunk_keys(words, blocks)
         lists = sorted(zip(answers.column("block").to_pylist(), answers.column("prices").to_pylist()))
@@ -282,7 +282,16 @@ def price_texts(docs: DataFrame, prices: DataFrame, columns: list[str], letters:
     one and repeated at the end.
     """
     spark = docs.sparkSession
-    hot = prices.where(F.octet_length("word") <= HOT_LONGEST).orderBy(F.desc("total"), "word").select("word", *columns).limit(HOT_WORDS).toArrow()
+    # The most frequent words by bands of frequency, as many bands from the top as fit: nothing is sorted.
+    band = F.floor(F.log2("total") * 16)
+    short = prices.where(F.octet_length("word") <= HOT_LONGEST)
+    held, lowest = 0, None
+    for b, n in sorted(((r[0], r[1]) for r in short.groupBy(band).count().collect()), reverse=True):
+        held += n
+        if held > HOT_WORDS:
+            break
+        lowest = b
+    hot = short.where(band >= lowest if lowest is not None else F.lit(False)).select("word", *columns).toArrow()
     # Kept as one buffer on the driver; the workers make the words of it.
     sink = pa.BufferOutputStream()
     with pa.ipc.new_stream(sink, hot.schema) as out:
