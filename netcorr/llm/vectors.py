@@ -1,14 +1,12 @@
-"""Near-duplicate vectors by NN-descent, with the links above a cosine threshold kept.
+"""Near-duplicate vectors: all links above a cosine threshold within a label, counted exactly.
 
 1. Equal vectors of a label are one representative with a count; copies are never paired.
-2. Neighbour lists start from a forest of random hyperplane trees: leaves, split by hash where they are large, are
-   compared inside.
-3. NN-descent: every node introduces the neighbours it knows, in both directions, to each other; better pairs enter the
-   lists. Rounds end when hardly a list changes.
-4. A list full of links is saturated: its node may have more. Lists of saturated nodes are enlarged to the whole
-   linked component, which is compared in pairs of bounded blocks; only counts leave a block, never its pairs.
-5. Recall is audited: a fixed number of nodes, by hash, is compared with all vectors of their label. If the lists miss
-   too many of those links the search is done again with more trees.
+2. Each vector joins the cell of its nearest pivot; pivots are vectors of its label, drawn by hash. Cells are dealt by
+   hash into blocks of about ``BLOCK`` vectors, each one packed row with a centre and the largest angle to it.
+3. Two blocks of a label are compared whole, unless the angle of their centres less both radii is beyond the threshold's:
+   by the triangle inequality they then hold no link. Nothing else is left out, so no link can be missed.
+4. Only counts and the joints of components leave a pair of blocks, never its pairs.
+5. The counts are audited: nodes drawn by hash, from all and from linked ones, are compared with all of their label.
 """
 
 from __future__ import annotations
@@ -17,21 +15,19 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from netcorr.operators.components import component_labels
 from netcorr.plans.runtime import stored
 
-LIST = 10
-REVERSE = 10
-TREES = 8
+#: Labels of so many vectors are one cell.
 LEAF = 96
 BLOCK = 512
 AUDITED = 200
-LEAST_RECALL = 0.97
-LEAST_CHANGE = 0.002
-EDGES = "a long, b long, sim double"
+#: Angles are compared with this to spare, as their rounding must not part a pair of blocks that holds a link.
+SLACK = 1e-6
+FOUND = "rid long, n long, other long"
 
 
 def usable(vec_col: str = "embedding") -> Column:
@@ -84,145 +80,181 @@ def _groups(t: pa.Table, keys: list[str]):
     return list(zip(at[:-1].tolist(), at[1:].tolist()))
 
 
-def _edges(a: np.ndarray, b: np.ndarray, s: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), pa.array(s)], names=["a", "b", "sim"])
+def _by_label(b: pa.RecordBatch, label: str = "label", vec: str = "vec"):
+    """(label, places, unit vectors) of each label of a batch, as lengths agree only within labels."""
+    own = b.column(b.schema.get_field_index(label)).to_numpy()
+    for x in np.unique(own).tolist():
+        at = np.flatnonzero(own == x)
+        yield x, at, _unit(b.column(b.schema.get_field_index(vec)).take(pa.array(at)))
 
 
-def forest_pairs(reps: DataFrame, trees: int, first_tree: int, sizes: list[int]) -> DataFrame:
-    """Best ``LIST`` pairs (a, b, sim) of each node inside its leaves; sizes: rows of the labels."""
-    depth = max(0, int(np.ceil(np.log2(max(1, max(sizes, default=1)) / LEAF))))
+def _found(rid: np.ndarray, n: np.ndarray, other: np.ndarray | None = None) -> pa.RecordBatch:
+    last = pa.nulls(len(rid), pa.int64()) if other is None else pa.array(other.astype(np.int64))
+    return pa.RecordBatch.from_arrays([pa.array(rid.astype(np.int64)), pa.array(n.astype(np.int64)), last], names=["rid", "n", "other"])
 
-    def leaves(batches: Iterator[pa.RecordBatch]):
-        for b in batches:
-            if not b.num_rows:
-                continue
-            u = _unit(b.column(2))
-            for t in range(first_tree, first_tree + trees):
-                planes = np.random.Generator(np.random.PCG64([97, t])).standard_normal((u.shape[1], max(1, depth)))
-                bits = (u @ planes > 0)[:, :depth]
-                leaf = bits @ (1 << np.arange(depth, dtype=np.int64)) if depth else np.zeros(len(u), np.int64)
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array([t] * len(u), pa.int32()), pa.array(leaf.astype(np.int64))], names=["rid", "label", "vec", "tree", "leaf"])
-
-    placed = reps.select("rid", "label", "vec").mapInArrow(leaves, "rid long, label int, vec array<double>, tree int, leaf long")
-    # Large leaves are split by hash; nodes of one leaf meet through NN-descent later.
-    count = placed.groupBy("label", "tree", "leaf").count().withColumn("parts", F.ceil(F.col("count") / BLOCK)).where("parts > 1").drop("count")
-    dealt = placed.join(count, ["label", "tree", "leaf"], "left").withColumn("part", F.pmod(F.xxhash64("rid", "tree"), F.coalesce("parts", F.lit(1))))
-    keys = ["label", "tree", "leaf", "part"]
-
-    def meet(batches: Iterator[pa.RecordBatch]):
+
+def _ints(b: bytes) -> np.ndarray:
+    return np.frombuffer(b, np.int64)
+
+
+def cells(reps: DataFrame) -> DataFrame:
+    """reps with the cell of each vector: its nearest pivot, about as many a label as it has blocks, at most the root of its rows."""
+    n = F.col("size")
+    sized = reps.groupBy("label").agg(F.count("*").alias("size")).withColumn("wanted", F.least(F.floor(F.sqrt(n)), F.floor(n / BLOCK))).where((n > LEAF) & (F.col("wanted") > 1))
+    draw = F.pmod(F.xxhash64("rid", F.lit(5)), F.lit(1 << 31))
+    few = reps.join(sized, "label").where(draw < F.col("wanted") / n * (1 << 31)).select("rid", "label", "vec").toArrow().sort_by([("label", "ascending"), ("rid", "ascending")]).combine_chunks()
+    shared = reps.sparkSession.sparkContext.broadcast({x: u for b in few.to_batches() for x, _, u in _by_label(b)})
+
+    def place(batches: Iterator[pa.RecordBatch]):
+        for whole in batches:
+            for start in range(0, whole.num_rows, 1024):
+                b = whole.slice(start, 1024)
+                cell = np.zeros(b.num_rows, np.int64)
+                for x, at, u in _by_label(b):
+                    if x in shared.value:
+                        cell[at] = (u @ shared.value[x].T).argmax(axis=1)
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(cell)], names=["rid", "label", "vec", "count", "cell"])
+
+    return stored(reps.select("rid", "label", "vec", "count").mapInArrow(place, "rid long, label int, vec array<double>, count long, cell long"), "cells")
+
+
+def pack(placed: DataFrame, threshold: float) -> DataFrame:
+    """Blocks of a cell as packed rows: members by id, with their copies, their links inside (n) and the least member linked (root)."""
+    parts = placed.groupBy("label", "cell").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
+    keys = ["label", "cell", "part"]
+    dealt = placed.join(parts, ["label", "cell"]).withColumn("part", F.pmod(F.xxhash64("rid"), F.col("parts"))).select(*keys, "rid", "vec", "count")
+
+    def run(batches: Iterator[pa.RecordBatch]):
         for t in _runs(batches, keys):
-            u, rid = _unit(t.column("vec").combine_chunks()), t.column("rid").to_numpy()
+            label, rid, count = (t.column(c).to_numpy() for c in ("label", "rid", "count"))
+            vec = t.column("vec").combine_chunks()
             for lo, hi in _groups(t, keys):
-                if hi - lo < 2:
-                    continue
-                s = u[lo:hi] @ u[lo:hi].T
-                np.fill_diagonal(s, -2)
-                k = min(LIST, hi - lo - 1)
-                best = np.argpartition(-s, k - 1, axis=1)[:, :k]
-                rows = np.repeat(np.arange(hi - lo), k)
-                yield _edges(rid[lo + rows], rid[lo + best.reshape(-1)], s[rows, best.reshape(-1)])
-
-    return dealt.select("rid", "vec", *keys).repartition(*keys).sortWithinPartitions(*keys).mapInArrow(meet, EDGES)
-
-
-def top_lists(pairs: DataFrame, size: int) -> DataFrame:
-    """Each node's best ``size`` neighbours as rows (a, b, sim), a pair once, in both directions of what is given."""
-    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim")).groupBy("a", "b").agg(F.max("sim").alias("sim"))
-    order = Window.partitionBy("a").orderBy(F.desc("sim"), "b")
-    return both.withColumn("r", F.row_number().over(order)).where(F.col("r") <= size).drop("r")
-
-
-def introduce(lists: DataFrame, reps: DataFrame) -> DataFrame:
-    """Pairs (a, b, sim) of nodes that a third one knows, where they would enter the list of either."""
-    reverse = lists.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim")
-    order = Window.partitionBy("a").orderBy(F.desc("sim"), "b")
-    heard = reverse.withColumn("r", F.row_number().over(order)).where(F.col("r") <= REVERSE).select("a", "b")
-    known = lists.select("a", "b").unionByName(heard).distinct()
-    worst = lists.groupBy("a").agg(F.when(F.count("*") >= LIST, F.min("sim")).otherwise(F.lit(-2.0)).alias("worst"))
-    guests = reps.select(F.col("rid").alias("b"), "vec").join(worst.withColumnRenamed("a", "b"), "b")
-    table = known.join(guests, "b").select(F.col("a").alias("host"), F.col("b").alias("rid"), "vec", "worst")
-
-    def meet(batches: Iterator[pa.RecordBatch]):
-        for t in _runs(batches, ["host"]):
-            u, rid, worst = _unit(t.column("vec").combine_chunks()), t.column("rid").to_numpy(), t.column("worst").to_numpy()
-            spans = _groups(t, ["host"])
-            by_size: dict[int, list[int]] = {}
-            for lo, hi in spans:
-                by_size.setdefault(hi - lo, []).append(lo)
-            for size, starts in by_size.items():
-                if size < 2:
-                    continue
-                at = np.array(starts)[:, None] + np.arange(size)[None, :]
-                s = np.einsum("gid,gjd->gij", u[at], u[at], optimize=True)
-                i, j = np.triu_indices(size, 1)
-                a, b, v = at[:, i].reshape(-1), at[:, j].reshape(-1), s[:, i, j].reshape(-1)
-                better = (v > worst[a]) | (v > worst[b])
-                yield _edges(rid[a[better]], rid[b[better]], v[better])
-
-    return table.repartition("host").sortWithinPartitions("host").mapInArrow(meet, EDGES)
-
-
-def neighbour_lists(reps: DataFrame, trees: int, first_tree: int, sizes: list[int], known: DataFrame | None = None, rounds: int = 4) -> DataFrame:
-    start = forest_pairs(reps, trees, first_tree, sizes)
-    lists = stored(top_lists(start if known is None else start.unionByName(known), LIST), "lists")
-    n = lists.count()
-    for _ in range(rounds):
-        if not n:
-            break
-        new = stored(top_lists(lists.unionByName(introduce(lists, reps)), LIST), "lists")
-        changed = new.join(lists.select("a", "b"), ["a", "b"], "left_anti").count()
-        lists = new
-        if changed <= LEAST_CHANGE * n:
-            break
-    return lists
+                u, own, times = _unit(vec.slice(lo, hi - lo)), rid[lo:hi], count[lo:hi]
+                near = u @ u.T >= threshold
+                np.fill_diagonal(near, False)
+                root, i, j = np.arange(hi - lo), *np.nonzero(near)
+                while True:
+                    low = root.copy()
+                    np.minimum.at(low, i, root[j])
+                    low = low[low]
+                    if (low == root).all():
+                        break
+                    root = low
+                centre = u.mean(axis=0)
+                size = np.sqrt(centre @ centre)
+                centre = centre / size if size > 1e-9 else u[0]
+                radius = float(np.arccos(np.clip(u @ centre, -1, 1)).max())
+                packed = [x.tobytes() for x in (centre, own, times, near @ times, own[root], u)]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([int(label[lo])], pa.int32()), pa.array([int(own[0])]), pa.array([radius]), *[pa.array([x], pa.binary()) for x in packed]],
+                    names=["label", "block", "radius", "centre", "rid", "count", "n", "root", "vec"],
+                )
+
+    schema = "label int, block long, radius double, centre binary, rid binary, count binary, n binary, root binary, vec binary"
+    return stored(dealt.repartition(*keys).sortWithinPartitions(*keys, "rid").mapInArrow(run, schema), "blocks")
+
+
+def partners(blocks: DataFrame, threshold: float) -> DataFrame:
+    """(owner, guest): each pair of blocks of a label that may hold a link, once; either owns about half of its pairs.
+
+    A block has one head of a few hundred bytes, and all heads are broadcast.
+    """
+    widest = float(np.arccos(np.clip(threshold, -1, 1))) + SLACK
+    heads: dict[int, list] = {}
+    for r in blocks.select("label", "block", "radius", "centre").toArrow().to_pylist():
+        heads.setdefault(r["label"], []).append((r["block"], r["radius"], np.frombuffer(r["centre"])))
+    shared = blocks.sparkSession.sparkContext.broadcast({x: (np.array([h[0] for h in hs]), np.array([h[1] for h in hs]), np.stack([h[2] for h in hs])) for x, hs in heads.items()})
 
+    def run(batches: Iterator[pa.RecordBatch]):
+        for b in batches:
+            for label, block, radius, centre in zip(*(c.to_pylist() for c in b.columns)):
+                ids, radii, centres = shared.value[label]
+                apart = np.arccos(np.clip(centres @ np.frombuffer(centre), -1, 1))
+                odd = ((np.minimum(ids, block) * 40_503 + np.maximum(ids, block) * 30_011) >> 3 & 1) == 1
+                mine = (ids != block) & (odd == (ids < block)) & (apart - radii - radius <= widest)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(int(mine.sum()), block)), pa.array(ids[mine])], names=["owner", "guest"])
+
+    return blocks.select("label", "block", "radius", "centre").mapInArrow(run, "owner long, guest long")
+
+
+def _joints(near: np.ndarray, x: np.ndarray, y: np.ndarray):
+    """(root, least root it is joined to) of the roots x and y of two blocks' members, by the links between them."""
+    names, at = np.unique(np.concatenate([x, y]), return_inverse=True)
+    i, j = np.nonzero(near)
+    pair = np.unique(at[i] * len(names) + at[len(x) + j])
+    a, b = pair // len(names), pair % len(names)
+    low = np.arange(len(names))
+    while True:
+        new = low.copy()
+        np.minimum.at(new, a, low[b])
+        np.minimum.at(new, b, low[a])
+        new = new[new]
+        if (new == low).all():
+            break
+        low = new
+    moved = low != np.arange(len(names))
+    return names[moved], names[low[moved]]
 
-def block_counts(members: DataFrame, reps: DataFrame, threshold: float) -> DataFrame:
-    """members(component, rid) -> (rid, n): vectors of the component linked to it, copies counted, itself not.
 
-    A component is cut into blocks of about ``BLOCK`` nodes by hash and every pair of blocks is one group.
-    """
-    size = members.groupBy("component").count().select("component", F.ceil(F.col("count") / BLOCK).alias("parts"))
-    rows = members.join(size, "component").withColumn("part", F.pmod(F.xxhash64("rid"), F.col("parts"))).join(reps.select("rid", "vec", "count"), "rid")
-    # A block meets every block: as rows to be counted (side 0), and as those that are counted (side 1).
-    ahead = rows.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other"))
-    sides = ahead.select("component", F.col("part").alias("x"), F.col("other").alias("y"), F.lit(0).alias("side"), "rid", "vec", "count").unionByName(
-        ahead.select("component", F.col("other").alias("x"), F.col("part").alias("y"), F.lit(1).alias("side"), "rid", "vec", "count")
-    )
-    keys = ["component", "x", "y"]
+def all_links(reps: DataFrame, threshold: float) -> DataFrame:
+    """(rid, n, other): rows to be summed up as n, the links of rid with copies counted; other, where set, is of its component."""
+    blocks = pack(cells(reps), threshold)
+    cols = ["rid", "count", "root", "vec"]
+    met = partners(blocks, threshold)
+    guests = met.join(blocks.select(F.col("block").alias("guest"), *cols), "guest").select("owner", F.lit(1).alias("side"), *cols)
+    own = blocks.select(F.col("block").alias("owner"), F.lit(0).alias("side"), *cols).join(met.select("owner").distinct(), "owner", "left_semi")
 
     def compare(batches: Iterator[pa.RecordBatch]):
-        for t in _runs(batches, keys):
-            u, rid, side, count = _unit(t.column("vec").combine_chunks()), t.column("rid").to_numpy(), t.column("side").to_numpy(), t.column("count").to_numpy()
-            for lo, hi in _groups(t, keys):
-                mid = lo + int((side[lo:hi] == 0).sum())
-                near = (u[lo:mid] @ u[mid:hi].T >= threshold) & (rid[lo:mid, None] != rid[None, mid:hi])
-                yield pa.RecordBatch.from_arrays([pa.array(rid[lo:mid]), pa.array(near @ count[mid:hi])], names=["rid", "n"])
+        host = None
+        for b in batches:
+            for i in range(b.num_rows):
+                side, rid, count, root, vec = (b.column(k)[i].as_py() for k in range(1, 6))
+                this = [_ints(rid), _ints(count), _ints(root), np.frombuffer(vec).reshape(len(rid) // 8, -1)]
+                if side == 0:
+                    host = this
+                    continue
+                near = host[3] @ this[3].T >= threshold
+                if near.any():
+                    n, m = near @ this[1], host[1] @ near
+                    yield _found(host[0][n > 0], n[n > 0])
+                    yield _found(this[0][m > 0], m[m > 0])
+                    a, low = _joints(near, host[2], this[2])
+                    yield _found(a, np.zeros(len(a)), low)
+
+    def inside(batches: Iterator[pa.RecordBatch]):
+        for b in batches:
+            for rid, n, root in zip(*(c.to_pylist() for c in b.columns)):
+                rid, n, root = _ints(rid), _ints(n), _ints(root)
+                yield _found(rid[n > 0], n[n > 0], root[n > 0])
+
+    across = own.unionByName(guests).repartition("owner").sortWithinPartitions("owner", "side").mapInArrow(compare, FOUND)
+    return stored(blocks.select("rid", "n", "root").mapInArrow(inside, FOUND).unionByName(across), "found")
+
 
-    counted = sides.repartition(*keys).sortWithinPartitions(*keys, "side").mapInArrow(compare, "rid long, n long")
-    return counted.groupBy("rid").agg(F.sum("n").alias("n"))
+def audit(reps: DataFrame, linked: DataFrame, threshold: float) -> float:
+    """Share of the true links of ``AUDITED`` nodes, by hash, that linked(rid, n) counts."""
+    asked = reps.orderBy(F.xxhash64("rid", F.lit(5))).limit(AUDITED).select("rid", "label", "vec")
+    return _share_counted(reps, asked, linked, threshold)
 
 
-def audit(reps: DataFrame, links: DataFrame, threshold: float) -> float:
-    """Share of the true links of ``AUDITED`` nodes, by hash, that are among links(a, b) in either direction."""
-    asked = reps.orderBy(F.xxhash64("rid", F.lit(5))).limit(AUDITED).select("rid", "label", "vec").toArrow()
-    if not asked.num_rows:
+def _share_counted(reps: DataFrame, asked: DataFrame, linked: DataFrame, threshold: float) -> float:
+    local = asked.toArrow().combine_chunks()
+    if not local.num_rows:
         return 1.0
-    shared = reps.sparkSession.sparkContext.broadcast((asked.column("rid").to_numpy(), asked.column("label").to_numpy(), _unit(asked.column("vec").combine_chunks())))
+    shared = reps.sparkSession.sparkContext.broadcast({x: (b.column(0).to_numpy()[at], u) for b in local.to_batches() for x, at, u in _by_label(b)})
 
     def truth(batches: Iterator[pa.RecordBatch]):
-        q, label, v = shared.value
         for b in batches:
-            if b.num_rows:
-                rid, own = b.column(0).to_numpy(), b.column(1).to_numpy()
-                near = (v @ _unit(b.column(2)).T >= threshold) & (label[:, None] == own[None, :]) & (q[:, None] != rid[None, :])
-                i, j = np.nonzero(near)
-                yield _edges(q[i], rid[j], np.ones(len(i)))
+            rid, count = b.column(0).to_numpy(), b.column(3).to_numpy()
+            for x, at, u in _by_label(b):
+                if x in shared.value:
+                    q, v = shared.value[x]
+                    near = (v @ u.T >= threshold) & (q[:, None] != rid[at][None, :])
+                    yield _found(q, near @ count[at])
 
-    true = reps.select("rid", "label", "vec").mapInArrow(truth, EDGES).select("a", "b")
-    both = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-    n, found = true.join(both.withColumn("hit", F.lit(1)), ["a", "b"], "left").agg(F.count("*"), F.count("hit")).first()
-    return found / n if n else 1.0
+    true = reps.select("rid", "label", "vec", "count").mapInArrow(truth, FOUND).groupBy("rid").agg(F.sum("n").alias("true"))
+    n, hit = true.join(linked, "rid", "left").agg(F.sum("true"), F.sum(F.least("true", F.coalesce("n", F.lit(0))))).first()
+    return hit / n if n else 1.0
 
 
 def cosine_links(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
@@ -231,32 +263,18 @@ def cosine_links(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec
     Vectors are compared only within a label. Those that are null, zero, or hold null or non-finite components, or have
     no label, link with nothing; lengths must agree within a label. Rows that repeat are vectors of their own that link
     with each other; an empty table gives no rows; other columns are ignored. audited_recall is the share of the true
-    links of the audited nodes that the lists (before enlargement, so a lower bound) hold, or had no room for.
+    links of the audited nodes, that were counted.
     """
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col("label").cast("int").alias("label"), F.col(vec_col).cast("array<double>").alias("embedding")).where("vec_id is not null")
     fine = rows.where(usable())
     reps = stored(fine.groupBy("label", F.col("embedding").alias("vec")).agg(F.min("vec_id").alias("rid"), F.count("*").alias("count")).select("rid", "label", "vec", "count"), "reps")
-    sizes = [r[0] for r in reps.groupBy("label").count().orderBy(F.desc("count")).select("count").limit(1).collect()]
-    trees, lists, first = TREES, None, 0
-    for _ in range(3):
-        lists = neighbour_lists(reps, trees, first, sizes, lists)
-        links = lists.where(F.col("sim") >= threshold)
-        components = stored(component_labels(links, "a", "b").select(F.col("node").alias("rid"), "component"), "components")
-        full = links.groupBy("a").agg(F.count("*").alias("n")).where(F.col("n") >= LIST).select(F.col("a").alias("rid"))
-        saturated = components.join(components.join(full, "rid", "left_semi").select("component").distinct(), "component", "left_semi")
-        # A pair inside an enlarged component is found, whether or not a list had room for it.
-        inside = links.join(saturated.select(F.col("rid").alias("a")), "a", "left_anti")
-        recall = _audited(reps, inside, saturated, threshold)
-        if recall >= LEAST_RECALL:
-            break
-        first, trees = first + trees, 2 * trees
-    counted = block_counts(saturated.select("component", "rid"), reps, threshold)
-    both = inside.select("a", "b").unionByName(inside.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-    listed = both.join(reps.select(F.col("rid").alias("b"), "count"), "b").groupBy(F.col("a").alias("rid")).agg(F.sum("count").alias("n"))
-    linked = listed.unionByName(counted)
+    found = all_links(reps, threshold)
+    components = component_labels(found.where("other is not null"), "rid", "other").select(F.col("node").alias("rid"), "component")
+    linked = stored(found.groupBy("rid").agg(F.sum("n").alias("n")).where("n > 0"), "linked")
+    recall = audit(reps, linked, threshold)
     told = (
         reps.select("rid", "label", F.col("vec").alias("embedding"), "count")
-        .join(linked.groupBy("rid").agg(F.max("n").alias("n")), "rid", "left")
+        .join(linked, "rid", "left")
         .join(components, "rid", "left")
         .select("label", "embedding", (F.coalesce("n", F.lit(0)) + F.col("count") - 1).cast("long").alias("n_links"), F.coalesce("component", "rid").alias("component_id"))
     )
@@ -265,11 +283,6 @@ def cosine_links(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec
     return out.unionByName(alone).select("vec_id", "n_links", "component_id", (F.col("vec_id") == F.col("component_id")).alias("kept"), F.lit(float(recall)).alias("audited_recall"))
 
 
-def _audited(reps: DataFrame, links: DataFrame, saturated: DataFrame, threshold: float) -> float:
-    """Recall of the links outside enlarged components, on nodes outside them."""
-    return audit(reps.join(saturated.select("rid"), "rid", "left_anti"), links, threshold)
-
-
 def op7_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cosine_links(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
 

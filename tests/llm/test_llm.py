@@ -253,6 +253,21 @@ def test_vectors(spark, monkeypatch):
     assert vectors.cosine_links(df.limit(0)).count() == 0
 
 
+def test_vectors_across_saturated_clusters(spark, monkeypatch):
+    rnd = np.random.default_rng(1)
+    one = np.ones(64)
+    side = np.where(np.arange(64) % 2, 1.0, -1.0)
+    v = np.concatenate([one + 0.075 * k * side + 0.004 * rnd.standard_normal((12, 64)) for k in (-1, 1)])
+    m = v / np.linalg.norm(v, axis=1, keepdims=True)
+    cos = m @ m.T
+    assert cos[:12, 12:].min() > 0.98 and cos[:12, 12:].max() < min(cos[:12, :12].min(), cos[12:, 12:].min())
+    df = spark.createDataFrame([(k, x.tolist(), 0) for k, x in enumerate(v)], "vec_id long, embedding array<double>, label int")
+    for block in (vectors.BLOCK, 5):
+        monkeypatch.setattr(vectors, "BLOCK", block)
+        got = vectors.cosine_links(df).collect()
+        assert len(got) == 24 and all(r["n_links"] == 23 and r["component_id"] == 0 and r["audited_recall"] == 1.0 for r in got)
+
+
 def test_simhash(spark, docs, empty):
     rows = simhash.simhash_components(docs).collect()
     local = [r for r in docs.collect() if r.doc_id is not None]
