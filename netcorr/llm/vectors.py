@@ -232,9 +232,19 @@ def all_links(reps: DataFrame, threshold: float) -> DataFrame:
 
 
 def audit(reps: DataFrame, linked: DataFrame, threshold: float) -> float:
-    """Share of the true links of ``AUDITED`` nodes, by hash, that linked(rid, n) counts."""
-    asked = reps.orderBy(F.xxhash64("rid", F.lit(5))).limit(AUDITED).select("rid", "label", "vec")
-    return _share_counted(reps, asked, linked, threshold)
+    """Share of the true links of the audited nodes that linked(rid, n) counts.
+
+    Nodes are drawn by hash, half from all and half from those with a link, as where few have one a draw from all meets
+    none; ``AUDITED`` of each, and more in tables beyond the square of that.
+    """
+    draw = F.pmod(F.xxhash64("rid", F.lit(5)), F.lit(1 << 31))
+
+    def drawn(rows: DataFrame) -> DataFrame:
+        n = rows.count()
+        return rows.where(draw <= int(max(AUDITED, n**0.5) / max(n, 1) * (1 << 31))).select("rid")
+
+    few = drawn(reps).unionByName(drawn(linked)).distinct()
+    return _share_counted(reps, reps.join(few, "rid").select("rid", "label", "vec"), linked, threshold)
 
 
 def _share_counted(reps: DataFrame, asked: DataFrame, linked: DataFrame, threshold: float) -> float:

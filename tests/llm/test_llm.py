@@ -268,6 +268,24 @@ def test_vectors_across_saturated_clusters(spark, monkeypatch):
         assert len(got) == 24 and all(r["n_links"] == 23 and r["component_id"] == 0 and r["audited_recall"] == 1.0 for r in got)
 
 
+def test_vectors_in_a_narrow_cone(spark, monkeypatch):
+    rnd = np.random.default_rng(2)
+    far = 2.0 * np.ones(32) + rnd.standard_normal((1500, 32))
+    v = np.concatenate([far, far[:6] + 0.01 * rnd.standard_normal((6, 32))])
+    m = v / np.linalg.norm(v, axis=1, keepdims=True)
+    want = (m @ m.T >= 0.98).sum(axis=1) - 1
+    assert 0 < (want > 0).sum() < 40
+    df = spark.createDataFrame([(k, x.tolist(), 0) for k, x in enumerate(v)], "vec_id long, embedding array<double>, label int")
+    monkeypatch.setattr(vectors, "AUDITED", 5)
+    got = {r["vec_id"]: r for r in vectors.cosine_links(df).collect()}
+    assert [got[k]["n_links"] for k in range(len(v))] == want.tolist() and got[0]["audited_recall"] == 1.0
+    # Counts that miss links are told, however few nodes have any.
+    reps = df.select(F.col("vec_id").alias("rid"), "label", F.col("embedding").alias("vec"), F.lit(1).cast("long").alias("count"))
+    short = spark.createDataFrame([(k, int(n) - (k == 0)) for k, n in enumerate(want.tolist()) if n], "rid long, n long")
+    monkeypatch.setattr(vectors, "AUDITED", 50)
+    assert vectors.audit(reps, short, 0.98) < 1.0
+
+
 def test_simhash(spark, docs, empty):
     rows = simhash.simhash_components(docs).collect()
     local = [r for r in docs.collect() if r.doc_id is not None]
