@@ -625,8 +625,7 @@ _FEW = "SELECT event, node, first_ts FROM (" + sq.OCC["purchases"] + ") WHERE CA
 
 
 def _purchase_scores(spark, d, graph=gr.co_purchase):
-    occ = ev.purchases(spark, d).where("cast(event as bigint) <= 40")
-    return sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(graph(spark, d)), occ, grid=[20, 40], pairs=30, starts=10, iterations=2)
+    return sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(graph(spark, d)), ev.purchases(spark, d), grid=[20, 40], pairs=30, starts=10, iterations=2)
 
 
 _PURCHASE = _scores_sql("customer", _FEW, t=2, grid=(20, 40))
@@ -661,7 +660,7 @@ def score_ties(spark, d):
 @register("score_ties_resolved")
 def score_ties_resolved(spark, d):
     """Ties left before each round of refinement, which walks only tied events again."""
-    nodes, arcs, occ = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d))), ev.purchases(spark, d).where("cast(event as bigint) <= 30")
+    nodes, arcs, occ = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d))), ev.purchases(spark, d)
 
     def rescore(events: DataFrame, walks: int, steps: int) -> DataFrame:
         some = occ.join(events, "event", "left_semi")

@@ -2,6 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from netcorr import workloads
 from netcorr.operators import events, graph
 from netcorr.operators import proximity as px
 from netcorr.operators import score as sc
@@ -88,3 +89,15 @@ def test_replayed_batches_change_nothing(spark, tiny, tmp_path):
     want = {r["set_id"]: (r["m"], round(r["lo"], 12)) for r in whole.collect()}
     touched = {e for e in want if got[e][0] == want[e][0]}
     assert touched and all(got[e] == want[e] for e in touched)
+
+
+def test_all_purchased_parts_are_scored(spark, tiny):
+    occ = events.purchases(spark, tiny)
+    size = {r["event"]: r["m"] for r in occ.groupBy("event").agg(F.count("*").alias("m")).collect()}
+    assert max(map(int, size)) > 40
+    every = {r["event"]: r for r in workloads._scores(workloads._purchase_scores(spark, tiny)).collect()}
+    assert {e: r["m"] for e, r in every.items()} == size
+    few = occ.where("cast(event as bigint) <= 10")
+    alone = sc.score_events(graph.customer_nodes(spark, tiny), graph.symmetrize(graph.co_purchase(spark, tiny)), few, grid=[20, 40], pairs=30, starts=10, iterations=2)
+    for r in workloads._scores(alone).collect():
+        assert r["rho_lo"] == pytest.approx(every[r["event"]]["rho_lo"], abs=1e-8) and r["e_rho"] == pytest.approx(every[r["event"]]["e_rho"], abs=1e-8)
