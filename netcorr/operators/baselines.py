@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from netcorr.operators import events as ev
 from netcorr.operators import proximity as px
 from netcorr.operators.components import all_component_labels
+from netcorr.plans.runtime import cut
 
 
 def neighbour_share(arcs: DataFrame, occ: DataFrame, mode: str = "edge_pooled") -> DataFrame:
@@ -76,9 +77,9 @@ def pair_association(occ: DataFrame, min_support: int = 2, max_events: int | Non
 def event_communities(edges: DataFrame, occ: DataFrame) -> DataFrame:
     """(event, component, nodes, edges) of the graph among an event's members; singles are components of their own.
 
-    Nodes of different events are told apart by a dense number for each (event, node).
+    Nodes of different events are told apart by a number for each (event, node).
     """
-    key = occ.select("event", "node").distinct().withColumn("id", F.row_number().over(Window.orderBy("event", "node")).cast("long"))
+    key = cut(occ.select("event", "node").distinct().withColumn("id", F.monotonically_increasing_id()))
     a, b = key.select("event", F.col("node").alias("src"), F.col("id").alias("x")), key.select("event", F.col("node").alias("dst"), F.col("id").alias("y"))
     inside = a.join(edges.select("src", "dst"), "src").join(b, ["event", "dst"]).select(F.col("x").alias("src"), F.col("y").alias("dst"))
     label = all_component_labels(key.select(F.col("id").alias("node")), inside)

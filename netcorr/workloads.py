@@ -380,7 +380,7 @@ def _ppr_sql(alpha: float, n: int) -> list[tuple[str, str]]:
 
 @register("ppr_scores", sq.query([*sq.graph("nation"), *_ppr_sql(0.15, 5)], "SELECT start, node, round(0.15 * sum(mass), 9) AS score FROM (" + " UNION ALL ".join(f"SELECT * FROM m{k}" for k in range(6)) + ") GROUP BY 1, 2"))
 def ppr_scores(spark, d):
-    starts = gr.nation_nodes(spark, d).where("node < 3").select(F.col("node").alias("start"))
+    starts = gr.nation_nodes(spark, d).select(F.col("node").alias("start"))
     return px.personalized_pagerank(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), starts, 0.15, 5).select("start", "node", *_r("score"))
 
 
@@ -389,7 +389,7 @@ _KATZ = [("k1", "SELECT src AS start, dst AS node, 1.0::DOUBLE AS n FROM arcs WH
 
 @register("katz_scores", sq.query([*sq.graph("nation"), *_KATZ], "SELECT start, node, round(sum(s), 9) AS score FROM (" + " UNION ALL ".join(f"SELECT start, node, n * power(0.05, {i}) AS s FROM k{i}" for i in (1, 2, 3)) + ") GROUP BY 1, 2"))
 def katz_scores(spark, d):
-    starts = gr.nation_nodes(spark, d).where("node < 3").select(F.col("node").alias("start"))
+    starts = gr.nation_nodes(spark, d).select(F.col("node").alias("start"))
     return px.katz(gr.symmetrize(gr.nation_ring(spark, d)), starts, 0.05, 3).select("start", "node", *_r("score"))
 
 
@@ -443,18 +443,14 @@ def _levels(cap: int) -> list[tuple[str, str]]:
 _THREE = "SELECT event, node FROM (" + sq.OCC["purchases"] + ") WHERE event IN ('1', '7', '42')"
 
 
-def _three(spark, d):
-    return ev.purchases(spark, d).where("event in ('1', '7', '42')")
-
-
 @register("khop_pairs", sq.query([*sq.graph("customer"), ("occ", _THREE), *_levels(3), ("found", "SELECT a.event, r.dist AS k, count(*) AS pairs FROM occ a JOIN occ b ON a.event = b.event AND a.node < b.node JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1, 2")], "SELECT g.event, g.k, coalesce(pairs, 0) AS pairs FROM (SELECT DISTINCT event, CAST(k AS INTEGER) AS k FROM occ, range(1, 4) r(k)) g LEFT JOIN found f ON f.event = g.event AND f.k = g.k"))
 def khop_pairs(spark, d):
-    return bl.khop_pairs(gr.symmetrize(gr.co_purchase(spark, d)), _three(spark, d), 3)
+    return bl.khop_pairs(gr.symmetrize(gr.co_purchase(spark, d)), ev.purchases(spark, d), 3)
 
 
 @register("mean_distance", sq.query([*sq.graph("customer"), ("occ", _THREE), *_levels(3)], "SELECT a.event, round(avg(coalesce(r.dist, 4)), 9) AS value FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1"))
 def mean_distance(spark, d):
-    return bl.mean_distance(gr.symmetrize(gr.co_purchase(spark, d)), _three(spark, d), 3).select("event", *_r("value"))
+    return bl.mean_distance(gr.symmetrize(gr.co_purchase(spark, d)), ev.purchases(spark, d), 3).select("event", *_r("value"))
 
 
 @register("popularity_rank", sq.query([("occ", sq.OCC["purchases"])], "SELECT event, count(*) AS m, row_number() OVER (ORDER BY count(*) DESC, event) AS rank FROM occ GROUP BY 1"))
@@ -704,18 +700,25 @@ def _year_scores(year: int) -> str:
 
 @register("snapshot_scores", " UNION ALL ".join(_year_scores(y) for y in (1996, 1997)))
 def snapshot_scores(spark, d):
-    """Brands on the parts network of two order years."""
+    """Brands on the parts network of each order year."""
     out = None
-    for year in (1996, 1997):
-        s = sc.score_events(gr.part_nodes(spark, d), gr.symmetrize(gr.co_order(spark, d, returned=True, year=year)), ev.part_brands(spark, d).where("event in ('Brand#1', 'Brand#11', 'Brand#12')"), grid=[40, 90], pairs=30, starts=10, iterations=3)
+    years = tables.load(spark, d, "orders", "o_orderdate").select(F.year("o_orderdate").alias("year")).dropna().distinct()
+    for year in sorted(r["year"] for r in years.collect()):
+        s = sc.score_events(gr.part_nodes(spark, d), gr.symmetrize(gr.co_order(spark, d, returned=True, year=year)), ev.part_brands(spark, d), grid=[40, 90], pairs=30, starts=10, iterations=3)
         row = _scores(s).withColumn("year", F.lit(year))
         out = row if out is None else out.unionByName(row)
     return out
 
 
+def _keywords(spark, d, least: int = 20):
+    """All words in at least so many documents."""
+    words = cut(ev.tokens_as_events(tables.load(spark, d, "documents", "doc_id", "text")))
+    return words.join(ev.event_sizes(words, least).select("event"), "event", "left_semi")
+
+
 @register("keyword_scores", sq.query(_scores_sql("doc", "SELECT event, node, first_ts FROM (" + sq.OCC["words"] + ") WHERE event IN ('that', 'with', 'nicht', 'para')", t=3), _ROWS))
 def keyword_scores(spark, d):
-    words = ev.tokens_as_events(tables.load(spark, d, "documents", "doc_id", "text")).where("event in ('that', 'with', 'nicht', 'para')")
+    words = _keywords(spark, d)
     return _scores(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), words, grid=[10, 30], pairs=30, starts=10, iterations=3))
 
 
@@ -739,7 +742,7 @@ def rank_agreement(spark, d):
 
 @register("event_communities", sq.query([*sq.graph("customer"), ("occ", _THREE), ("r*", "SELECT event, node, node AS other FROM occ UNION SELECT r.event, r.node, arcs.dst FROM r JOIN arcs ON arcs.src = r.other JOIN occ ON occ.event = r.event AND occ.node = arcs.dst"), ("c", "SELECT event, node, min(other) AS component FROM r GROUP BY 1, 2")], "SELECT c.event, c.component, count(DISTINCT c.node) AS nodes, count(x.node) AS edges FROM c LEFT JOIN e ON e.src = c.node LEFT JOIN c x ON x.event = c.event AND x.node = e.dst GROUP BY 1, 2"))
 def event_communities(spark, d):
-    return bl.event_communities(gr.co_purchase(spark, d), _three(spark, d))
+    return bl.event_communities(gr.co_purchase(spark, d), ev.purchases(spark, d))
 
 
 # --- time -----------------------------------------------------------------------------------------------------------
@@ -769,12 +772,12 @@ _TWO = "SELECT event, node, first_ts FROM (" + sq.OCC["purchases"] + ") WHERE ev
 
 @register("evolution_quarter", _evolution_sql(_TWO, "quarter"))
 def evolution_quarter(spark, d):
-    return _evolution(spark, d, ev.purchases(spark, d).where("event in ('1', '7')"), "quarter")
+    return _evolution(spark, d, ev.purchases(spark, d), "quarter")
 
 
 @register("evolution_year", _evolution_sql(_THREE.replace("SELECT event, node FROM", "SELECT event, node, first_ts FROM"), "year"))
 def evolution_year(spark, d):
-    return _evolution(spark, d, _three(spark, d), "year")
+    return _evolution(spark, d, ev.purchases(spark, d), "year")
 
 
 @register(
@@ -915,7 +918,7 @@ def scores_setops(spark, d):
 @register("asof_background", sq.query([("z", "SELECT o_orderkey, o_custkey, o_orderdate FROM orders WHERE o_custkey <= 50"), ("v", "SELECT user_id, ts FROM events")], "SELECT o_orderkey, (SELECT max(p.o_orderdate) FROM z p WHERE p.o_custkey = z.o_custkey AND p.o_orderdate < z.o_orderdate) IS NOT NULL AS had_before, CAST(coalesce(date_diff('day', (SELECT max(p.o_orderdate) FROM z p WHERE p.o_custkey = z.o_custkey AND p.o_orderdate < z.o_orderdate), z.o_orderdate), -1) AS BIGINT) AS days FROM z"))
 def asof_background(spark, d):
     """The order in force before each order of a customer: an as-of join by one window."""
-    o = tables.load(spark, d, "orders", "o_orderkey", "o_custkey", "o_orderdate").where("o_custkey <= 50")
+    o = tables.load(spark, d, "orders", "o_orderkey", "o_custkey", "o_orderdate")
     before = F.max(F.unix_timestamp("o_orderdate")).over(Window.partitionBy("o_custkey").orderBy(F.unix_timestamp("o_orderdate")).rangeBetween(Window.unboundedPreceding, -1))
     days = F.datediff("o_orderdate", F.timestamp_seconds("before"))
     return o.withColumn("before", before).select("o_orderkey", F.col("before").isNotNull().alias("had_before"), F.coalesce(days, F.lit(-1)).cast("long").alias("days"))

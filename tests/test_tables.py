@@ -1,3 +1,6 @@
+import collections
+import re
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -101,3 +104,20 @@ def test_all_purchased_parts_are_scored(spark, tiny):
     alone = sc.score_events(graph.customer_nodes(spark, tiny), graph.symmetrize(graph.co_purchase(spark, tiny)), few, grid=[20, 40], pairs=30, starts=10, iterations=2)
     for r in workloads._scores(alone).collect():
         assert r["rho_lo"] == pytest.approx(every[r["event"]]["rho_lo"], abs=1e-8) and r["e_rho"] == pytest.approx(every[r["event"]]["e_rho"], abs=1e-8)
+
+
+def test_queries_cover_their_whole_tables(spark, tiny):
+    parts = {r["event"] for r in events.purchases(spark, tiny).select("event").distinct().collect()}
+    for query in (workloads.evolution_year, workloads.khop_pairs, workloads.event_communities):
+        assert {r["event"] for r in query(spark, tiny).select("event").distinct().collect()} == parts
+    o = tables.load(spark, tiny, "orders", "o_orderkey", "o_custkey", "o_orderdate").collect()
+    first = {}
+    for r in o:
+        first[r["o_custkey"]] = min(first.get(r["o_custkey"], r["o_orderdate"]), r["o_orderdate"])
+    had = {r["o_orderkey"]: r["had_before"] for r in workloads.asof_background(spark, tiny).collect()}
+    assert had == {r["o_orderkey"]: r["o_orderdate"] > first[r["o_custkey"]] for r in o}
+    for query in (workloads.ppr_scores, workloads.katz_scores):
+        assert query(spark, tiny).select("start").distinct().count() == 25
+    docs = tables.load(spark, tiny, "documents", "text").collect()
+    seen = collections.Counter(w for r in docs for w in set(re.findall("[a-z]{4,}", (r["text"] or "").lower())))
+    assert {r["event"] for r in workloads._keywords(spark, tiny).select("event").distinct().collect()} == {w for w, n in seen.items() if n >= 20}
