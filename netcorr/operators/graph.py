@@ -205,10 +205,22 @@ def co_order(spark: SparkSession, d: str, returned: bool = False, year: int | No
     return edges_from_groups(li, "l_orderkey", "l_partkey")
 
 
-def shared_lines(spark: SparkSession, d: str, least: int = 20, most_docs: int = 50) -> DataFrame:
-    """Documents that share a trimmed line of some length that few documents have."""
+def document_lines(spark: SparkSession, d: str, least: int = 20) -> DataFrame:
+    """(line, doc_id): the different trimmed lines of some length of each document."""
     lines = load(spark, d, "documents", "doc_id", "text").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
-    return edges_from_groups(lines.select("doc_id", F.trim("line").alias("line")).where(F.length("line") >= least), "line", "doc_id", most_docs)
+    return lines.select("doc_id", F.trim("line").alias("line")).where(F.length("line") >= least)
+
+
+def shared_lines(spark: SparkSession, d: str, least: int = 20) -> DataFrame:
+    """Documents that share a trimmed line of some length, however many have it."""
+    return edges_from_groups(document_lines(spark, d, least), "line", "doc_id")
+
+
+def shared_line_stars(spark: SparkSession, d: str, least: int = 20) -> DataFrame:
+    """Edges with the same components as :func:`shared_lines`: each line's documents linked to the least of them, no pairs."""
+    members = document_lines(spark, d, least).select("line", F.col("doc_id").cast("long").alias("dst")).dropna().distinct()
+    hub = members.groupBy("line").agg(F.min("dst").alias("src"))
+    return members.join(hub, "line").where("src < dst").select("src", "dst").distinct()
 
 
 def same_site(spark: SparkSession, d: str) -> DataFrame:

@@ -129,7 +129,7 @@ def components_site(spark, d):
 
 @register("components_doc", sq.query([*sq.graph("doc"), ("r*", _REACH)], "SELECT node, min(other) AS component FROM r GROUP BY 1"))
 def components_doc(spark, d):
-    return all_component_labels(gr.doc_nodes(spark, d), gr.shared_lines(spark, d))
+    return all_component_labels(gr.doc_nodes(spark, d), gr.shared_line_stars(spark, d))
 
 
 @register(

@@ -121,3 +121,13 @@ def test_queries_cover_their_whole_tables(spark, tiny):
     docs = tables.load(spark, tiny, "documents", "text").collect()
     seen = collections.Counter(w for r in docs for w in set(re.findall("[a-z]{4,}", (r["text"] or "").lower())))
     assert {r["event"] for r in workloads._keywords(spark, tiny).select("event").distinct().collect()} == {w for w, n in seen.items() if n >= 20}
+
+
+def test_lines_of_many_documents_link_them(spark, tmp_path):
+    rows = [(k, f"a passage that very many documents share\nown text of document number {k}") for k in range(60)]
+    rows += [(60, "a passage that only two documents share"), (61, "a passage that only two documents share"), (62, None)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    edges = {(r["src"], r["dst"]): r["weight"] for r in graph.shared_lines(spark, str(tmp_path)).collect()}
+    assert edges == {(a, b): 1.0 for b in range(60) for a in range(b)} | {(60, 61): 1.0}
+    got = {r["node"]: r["component"] for r in workloads.components_doc(spark, str(tmp_path)).collect()}
+    assert got == dict.fromkeys(range(60), 0) | {60: 60, 61: 60, 62: 62}
