@@ -103,15 +103,21 @@ def snapshots(occ: DataFrame, step: str = "quarter") -> DataFrame:
     return rows.select("event", "node", F.explode(F.sequence(F.date_trunc(step, "first_ts"), "last", span)).alias("period"))
 
 
-def score_evolution(index: DataFrame, occ: DataFrame, max_steps: int, step: str = "quarter", decay: float = DECAY) -> DataFrame:
-    """(event, period, m, starts_used, rho_lo, rho_hi) of each snapshot, from walks made once (index)."""
+def score_evolution(index: DataFrame, occ: DataFrame, max_steps: int, step: str = "quarter", decay: float = DECAY, background: DataFrame | None = None) -> DataFrame:
+    """(event, period, m, starts_used, rho_lo, rho_hi) of each snapshot, from walks made once (index).
+
+    With background(m, mean_lo, mean_hi, var_h), interpolated to the snapshots' sizes, also e_rho, var_rho, z_lo and z_hi.
+    """
+    from netcorr.operators import nulls
+
     snap = snapshots(occ, step)
     key = F.concat_ws("@", "event", F.date_format("period", "yyyy-MM-dd"))
     named = snap.select(key.alias("event"), "node")
     bounds = px.dht_from_index(index, named, max_steps, decay)
     means = bounds.groupBy(F.col("set_id").alias("key")).agg(F.count("*").alias("starts_used"), F.avg("lo").alias("rho_lo"), F.avg("hi").alias("rho_hi"))
     sizes = snap.groupBy("event", "period").agg(F.count("*").alias("m")).withColumn("key", key)
-    return sizes.join(means, "key", "left").drop("key")
+    out = sizes.join(means, "key", "left").drop("key")
+    return out if background is None else adjusted_score(out, nulls.interpolate(background, out.select("m").distinct()))
 
 
 def newcomer_kinds(arcs: DataFrame, occ: DataFrame, step: str = "quarter") -> DataFrame:

@@ -753,10 +753,12 @@ def _snap(step: str) -> tuple[str, str]:
 
 
 def _evolution(spark, d, occ, step):
-    arcs = gr.symmetrize(gr.co_purchase(spark, d))
-    index = cut(px.walk_paths_local(gr.adjacency(arcs), occ.select(F.col("node").alias("start")), 16, 6))
-    out = sc.score_evolution(index, occ, 6, step)
-    return out.select("event", F.date_format("period", "yyyy-MM-dd").alias("period"), "m", "starts_used", *_r("rho_lo", "rho_hi"))
+    adjacency = cut(gr.adjacency(gr.symmetrize(gr.co_purchase(spark, d))))
+    index = cut(px.walk_paths_local(adjacency, occ.select(F.col("node").alias("start")), 16, 6))
+    largest = occ.groupBy("event").count().agg(F.max("count")).first()[0] or 2
+    background = cut(nulls.build_background(gr.customer_nodes(spark, d), nulls.size_grid(2, largest, 5), adjacency=adjacency, walks=16, max_steps=6, local=True))
+    out = sc.score_evolution(index, occ, 6, step, background=background)
+    return out.select("event", F.date_format("period", "yyyy-MM-dd").alias("period"), "m", "starts_used", *_r("rho_lo", "rho_hi"), *_r("z_lo", "z_hi", places=6))
 
 
 def _evolution_sql(occ: str, step: str) -> str:

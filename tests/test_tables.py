@@ -131,3 +131,13 @@ def test_lines_of_many_documents_link_them(spark, tmp_path):
     assert edges == {(a, b): 1.0 for b in range(60) for a in range(b)} | {(60, 61): 1.0}
     got = {r["node"]: r["component"] for r in workloads.components_doc(spark, str(tmp_path)).collect()}
     assert got == dict.fromkeys(range(60), 0) | {60: 60, 61: 60, 62: 62}
+
+
+def test_evolution_is_standardized(spark, tiny):
+    rows = workloads.evolution_year(spark, tiny).where("event in ('7', '42')").collect()
+    assert rows and all(r["z_lo"] <= r["z_hi"] for r in rows)
+    occ = events.purchases(spark, tiny).where("event = '7'")
+    index = px.walk_paths_local(graph.adjacency(graph.symmetrize(graph.co_purchase(spark, tiny))), occ.select(F.col("node").alias("start")), 16, 6)
+    flat = spark.createDataFrame([(1, 0.1, 0.3, 0.4), (1000, 0.1, 0.3, 0.4)], "m long, mean_lo double, mean_hi double, var_h double")
+    for r in sc.score_evolution(index, occ, 6, "year", background=flat).collect():
+        assert r["z_lo"] == pytest.approx((r["rho_lo"] - 0.2) / (0.4 / r["m"]) ** 0.5) and r["z_hi"] == pytest.approx((r["rho_hi"] - 0.2) / (0.4 / r["m"]) ** 0.5)
