@@ -1,435 +1,663 @@
 """Prediction by partial matching over bytes: language-model scores and language identification.
 
-A text is coded token by token: the lower-cased bytes of a word and a terminator (0x20), at the end one end symbol
-(0x0A). The context of a byte is up to ``ORDER`` bytes before it, not beyond the start of its token, which the coder
-sees as terminators. At each order a seen symbol has probability ``(2c - 1) / 2T`` and an escape ``d / 2T``: c the
-symbol's count, T and d the count and number of the context's symbols, both without the symbols of the longer context
-that was just left (exclusion). Contexts never seen are passed for free; below order 0 the rest of the alphabet is uniform.
+A text is coded as the stream of its lower-cased words, a terminator (0x20) after each, and one end symbol (0x0A). The
+context of a byte is the up to ``ORDER`` bytes before it in the document, across tokens; before its start stand
+terminators. At each order a seen symbol has probability ``(2c - 1) / 2T`` and an escape ``d / 2T``: c the symbol's
+count, T and d the count and number of the context's symbols, both without the symbols of the longer context that was
+just left (exclusion). Contexts never seen are passed for free; below order 0 the rest of the alphabet is uniform.
 Statistics are frozen when learned; :class:`AdaptiveCoder` is the same coder learning as it goes, one document at a time.
 
-For language-model scores the whole token stands above the byte contexts, as the longest context of all.
+A position's price depends on its ``ORDER + 1`` bytes, its key, alone, so prices are looked up by key:
 
-Because contexts end at token starts, a word costs the same wherever it stands. So the corpus is counted into a table
-of distinct words, contexts are counted from that table, and each distinct word is priced once:
+1. Training rows are counted in chunks: a chunk sends each block of contexts (by their last two bytes) one packed list
+   of its distinct keys with counts. Owners merge the lists, in two levels where there are many chunks; what they keep
+   grows with the different keys of the input and is written to shared storage. Orders 0 and 1 are at most 65,536
+   numbers a class, which are broadcast.
+2. All texts are packed into compressed chunks, dealt once. A chunk asks each block for the prices of its distinct keys
+   (one packed list), the owner holds the block's trie and answers list by list, and the chunk prices its positions.
+   Blocks that many chunks ask are salted: the trie is copied to each salt.
 
-* words are counted per task before the shuffle; the table grows with the input and is never collected;
-* the words are dealt into chunks; a chunk sends each block of contexts (by the last two context bytes) its distinct
-  (context, symbol) pairs with counts; the block's owner adds up the chunks and answers with prices; one row carries a
-  whole list. Orders 0 and 1 need at most 256 + 65,536 numbers a class, which are broadcast;
-* texts are priced by the most frequent words, at most ``HOT_WORDS``, broadcast because their number is bounded, and all
-  other words are joined by a shuffle; as rarer words they cannot be skewed.
+Language-model scores put the whole token above the byte contexts, and beside both a memory of the document: the
+tokens seen so far in it. Token counts take the same two exchanges as keys.
 
-Prices are whole numbers of 1e-9 (negative log10 units), so sums do not depend on their order.
+Prices are whole numbers of 1e-6 (negative log10 units), so sums do not depend on their order.
 """
 
 from __future__ import annotations
 
 import math
-from collections import Counter
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.ipc  # noqa: F401
+import pyarrow.compute as pc
 import xxhash
+import zstandard
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from netcorr.llm.text import held_out, pieces, texts
 from netcorr.plans.runtime import shuffle_width, stored
 
-ORDER = 5
+ORDER = 4
 STOP = 0x20
 END = 0x0A
+END_TOKEN = b"\n"
 #: Bytes that are no space, the terminator and the end symbol.
 ALPHABET = 252
-UNIT = 1e9
-HOT_WORDS = 1 << 17
-HOT_LONGEST = 64
-CHUNK_WORDS = 100_000
-END_TOKEN = b"\n"
+UNIT = 1e6
+#: Bytes of text that are counted, or asked for and priced, as one; positions are worked through in ranges.
+CHUNK_BYTES = 8 << 20
+RANGE_BYTES = 1 << 20
+MOST_BLOCKS = 1 << 10
+CHUNKS_A_SALT = 1 << 10
+#: Share of the document's memory once many tokens are seen, and the tokens at which it has half of it.
+MEMORY, WARM_UP = 0.3, 30.0
+#: Coders of a mixture; the values of least rows share the last one.
+MOST_CODERS = 64
+KEY_BITS = 8 * (ORDER + 1)
+
+
+# --- streams, keys and packed numbers -------------------------------------------------------------------------------
+
+
+def stream(text: bytes) -> bytes:
+    words = text.lower().split()
+    return b" ".join(words) + b" \n" if words else END_TOKEN
+
+
+def symbol_keys(buf: np.ndarray, starts: np.ndarray, lo: int, hi: int) -> np.ndarray:
+    """Context and symbol, as one number, of positions lo to hi of streams that begin at starts (ascending)."""
+    a = max(0, lo - ORDER)
+    seg = np.concatenate((np.full(ORDER - (lo - a), STOP, np.uint8), buf[a:hi]))
+    n = hi - lo
+    key = np.zeros(n, np.int64)
+    for j in range(ORDER + 1):
+        key = (key << 8) | seg[j : j + n]
+    # The first bytes of a stream see terminators instead of the stream before.
+    near = starts[np.searchsorted(starts, lo - ORDER + 1) : np.searchsorted(starts, hi)] - lo
+    blank = int.from_bytes(bytes([STOP]) * (ORDER + 1), "big")
+    for o in range(ORDER - 1, -1, -1):
+        at = near + o
+        at = at[(at >= 0) & (at < n)]
+        own = (1 << 8 * (o + 1)) - 1
+        key[at] = (blank & ~own) | (key[at] & own)
+    return key
+
+
+def squeeze(a: np.ndarray) -> bytes:
+    """Integers as compressed planes of their bytes."""
+    a = np.ascontiguousarray(a)
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(a.view(np.uint8).reshape(-1, a.itemsize).T).tobytes())
+
+
+def expand(data: bytes, kind=np.int64) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    planes = np.frombuffer(zstandard.ZstdDecompressor().decompress(data), np.uint8).reshape(size, -1)
+    return np.ascontiguousarray(planes.T).reshape(-1).view(kind)
+
+
+def _pack_sorted(a: np.ndarray) -> bytes:
+    return squeeze(np.diff(a, prepend=0))
+
+
+def _open_sorted(data: bytes) -> np.ndarray:
+    return np.cumsum(expand(data))
+
+
+def _block(keys: np.ndarray, blocks: int) -> np.ndarray:
+    """Block of a key, by its last two context bytes."""
+    return (((keys >> 8) & 0xFFFF) * 40_503 % 65_536 * blocks) >> 16
+
+
+def _sums(values: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values, sorted, and the sum of the weights of each."""
+    out, back = np.unique(values, return_inverse=True)
+    total = np.zeros(len(out), np.int64)
+    np.add.at(total, back, weights)
+    return out, total
+
+
+def _tokens(data, ends: np.ndarray) -> pa.Array:
+    """Tokens of a buffer with the byte that ends each, given where they end."""
+    offsets = np.concatenate((np.zeros(1, np.int64), ends)).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(ends), [None, pa.py_buffer(offsets), pa.py_buffer(data)])
+
+
+def _token_ends(buf: np.ndarray) -> np.ndarray:
+    return np.flatnonzero((buf == STOP) | (buf == END)) + 1
+
+
+def _pack_words(words: pa.Array) -> bytes:
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(words.to_pylist()))
+
+
+def _open_words(data: bytes) -> pa.Array:
+    raw = zstandard.ZstdDecompressor().decompress(data)
+    return _tokens(raw, _token_ends(np.frombuffer(raw, np.uint8)))
+
+
+def _word_blocks(words: pa.Array, blocks: int) -> np.ndarray:
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, words.to_pylist()), np.uint64, len(words)).astype(np.int64) % blocks
+
+
+def _word_sums(parts: list[tuple[pa.Array, np.ndarray]]) -> tuple[pa.Array, np.ndarray]:
+    if not parts:
+        return pa.array([], pa.binary()), np.zeros(0, np.int64)
+    coded = pa.concat_arrays([w for w, _ in parts]).dictionary_encode()
+    return coded.dictionary, np.bincount(coded.indices.to_numpy(), np.concatenate([n for _, n in parts]), len(coded.dictionary)).astype(np.int64)
+
+
+def _spans(sorted_keys: np.ndarray):
+    """(key, from, to) of the runs of a sorted array."""
+    if len(sorted_keys):
+        at = np.concatenate(([0], np.flatnonzero(np.diff(sorted_keys)) + 1, [len(sorted_keys)]))
+        yield from zip(sorted_keys[at[:-1]].tolist(), at[:-1].tolist(), at[1:].tolist())
+
+
+def _by_block(block: np.ndarray):
+    """(block, places) of each block."""
+    order = np.argsort(block, kind="stable")
+    for k, a, b in _spans(block[order]):
+        yield k, order[a:b]
 
 
 # --- counting -------------------------------------------------------------------------------------------------------
 
+KEYS, WORDS, VOCABULARY = 0, 1, 2
+#: A list of a block: keys of all classes (class above the key's bits), or the words of one class, with counts.
+LISTS = "kind int, block int, salt int, k int, data binary, n binary"
+#: The same when merged, with the tokens and different tokens of word lists; VOCABULARY: different words of all classes.
+COUNTS = "kind int, block int, k int, data binary, n binary, tokens long, different long"
+
 
-def count_words(rows: DataFrame, classes: int) -> DataFrame:
-    """rows(text, k): k a class or -1 -> (word, total, n0, n1, ...): occurrences in all rows and in each class."""
+def _batch(schema: str, rows: list[tuple]) -> pa.RecordBatch:
+    kinds = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary(), "string": pa.string(), "double": pa.float64(), "boolean": pa.bool_()}
+    fields = [f.split() for f in schema.split(", ")]
+    cols = list(zip(*rows)) or [()] * len(fields)
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[t]) for c, (_, t) in zip(cols, fields)], names=[n for n, _ in fields])
 
+
+def _count_lists(blocks: int, salts: int, with_words: bool):
     def run(batches: Iterator[pa.RecordBatch]):
-        held: dict[int, Counter] = {}
+        salt = TaskContext.get().partitionId()
+        keys, words, held = [], {}, 0
 
         def out():
-            for k, c in held.items():
-                words, n = list(c), list(c.values())
-                for i in range(0, len(words), 50_000):
-                    part = words[i : i + 50_000]
-                    yield pa.RecordBatch.from_arrays([pa.array(part, pa.binary()), pa.array([k] * len(part), pa.int32()), pa.array(n[i : i + 50_000], pa.int64())], names=["word", "k", "n"])
-            held.clear()
-
-        for b in pieces(batches):
-            for t, k in zip(texts(b), b.column(b.schema.get_field_index("k")).to_pylist()):
-                c = held.get(k)
-                if c is None:
-                    c = held[k] = Counter()
-                c.update(t.lower().split())
-                c[END_TOKEN] += 1
-            if sum(map(len, held.values())) > 400_000:
+            if not keys:
+                return
+            named, n = _sums(np.concatenate([k for k, _ in keys]), np.concatenate([c for _, c in keys]))
+            rows = [(KEYS, b, salt % salts, -1, _pack_sorted(named[at]), squeeze(n[at])) for b, at in _by_block(_block(named & ((1 << KEY_BITS) - 1), blocks))]
+            yield _batch(LISTS, rows)
+            for j, parts in words.items():
+                w, n = _word_sums(parts)
+                rows = [(WORDS, b, salt % salts, j, _pack_words(w.take(pa.array(at))), squeeze(n[at])) for b, at in _by_block(_word_blocks(w, blocks))]
+                yield _batch(LISTS, rows)
+            keys.clear()
+            words.clear()
+
+        for b in pieces(batches, most_bytes=RANGE_BYTES):
+            each: dict[int, list[bytes]] = {}
+            for t, j in zip(texts(b), b.column(b.schema.get_field_index("k")).to_pylist()):
+                each.setdefault(j, []).append(stream(t))
+            for j, lines in each.items():
+                sizes = np.array([len(x) for x in lines], np.int64)
+                raw = b"".join(lines)
+                buf, starts = np.frombuffer(raw, np.uint8), np.cumsum(sizes) - sizes
+                for lo in range(0, len(buf), RANGE_BYTES):
+                    named, n = np.unique(symbol_keys(buf, starts, lo, min(len(buf), lo + RANGE_BYTES)), return_counts=True)
+                    keys.append((named + (j << KEY_BITS), n))
+                if with_words:
+                    words.setdefault(j, []).append(_word_sums([(_tokens(raw, e := _token_ends(buf)), np.ones(len(e), np.int64))]))
+                held += len(buf)
+            if held >= 2 * CHUNK_BYTES:
+                salt += 1
+                held = 0
                 yield from out()
         yield from out()
 
-    counted = rows.select("text", "k").mapInArrow(run, "word binary, k int, n long")
-    return counted.groupBy("word").agg(
-        F.sum("n").alias("total"), *[F.coalesce(F.sum(F.when(F.col("k") == j, F.col("n"))), F.lit(0)).alias(f"n{j}") for j in range(classes)]
-    )
+    return run
 
 
-def word_keys(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """(context and symbol as one number, index of the word) of every symbol of every word."""
-    pad = bytes([STOP]) * ORDER
-    line = b"".join(pad + (w + b" " if w != END_TOKEN else w) for w in words)
-    sizes = np.array([len(w) + (w != END_TOKEN) for w in words], np.int64)
-    buf = np.frombuffer(line, np.uint8)
-    key = np.zeros(max(0, len(buf) - ORDER), np.uint64)
-    for j in range(ORDER + 1):
-        key = (key << np.uint64(8)) | buf[j : len(buf) - ORDER + j]
-    starts = np.cumsum(sizes + ORDER) - sizes - ORDER
-    at = np.repeat(starts - (np.cumsum(sizes) - sizes), sizes) + np.arange(int(sizes.sum()))
-    return key[at].astype(np.int64), np.repeat(np.arange(len(words)), sizes)
+def _merge(last: bool):
+    """Add up sorted lists, group by group, holding no more than the different keys of one."""
 
+    def run(batches: Iterator[pa.RecordBatch]):
+        at, keys, words, pending = None, [], {}, 0
 
-def _sum_by(group: np.ndarray, n: int, values: np.ndarray) -> np.ndarray:
-    """Exact integer sums by group; values has a row a class."""
-    out = np.zeros((len(values), n), np.int64)
-    for j, v in enumerate(values):
-        np.add.at(out[j], group, v)
-    return out
+        def tidy():
+            if keys:
+                keys[:] = [_sums(np.concatenate([k for k, _ in keys]), np.concatenate([c for _, c in keys]))]
+            for j in words:
+                words[j] = [_word_sums(words[j])]
 
+        def out():
+            tidy()
+            rows = [(KEYS, -1, _pack_sorted(k), squeeze(n), None, None) for k, n in keys]
+            rows += [(WORDS, j, _pack_words(w), squeeze(n), int(n.sum()), len(w)) for j, ((w, n),) in words.items()]
+            if last and words:
+                rows.append((VOCABULARY, -1, None, None, None, len(pa.concat_arrays([w for ((w, _),) in words.values()]).unique())))
+            if rows:
+                block, salt = at[1], 0 if last else at[2]
+                yield _batch(COUNTS, [(kind, block, *r) for kind, *r in rows]) if last else _batch(LISTS, [(kind, block, salt, *r[:3]) for kind, *r in rows])
+            keys.clear()
+            words.clear()
 
-def low_counts(vocabulary: DataFrame, classes: int) -> np.ndarray:
-    """counts[class, last context byte, symbol] over all words, at most 65,536 numbers a class."""
+        for b in batches:
+            for kind, block, salt, j, data, n in zip(*(c.to_pylist() for c in b.columns)):
+                here = (kind, block) if last else (kind, block, salt)
+                if here != at:
+                    if at is not None:
+                        yield from out()
+                    at, pending = here, 0
+                count = expand(n)
+                if kind == KEYS:
+                    keys.append((_open_sorted(data), count))
+                else:
+                    words.setdefault(j, []).append((_open_words(data), count))
+                pending += len(count)
+                if pending > 2_000_000:
+                    tidy()
+                    pending = 0
+        if at is not None:
+            yield from out()
+
+    return run
+
+
+def sizes_of(docs: DataFrame) -> tuple[int, int, int]:
+    """(chunks, blocks, salts) for the text of docs."""
+    size = docs.select(F.sum(F.octet_length("text"))).first()[0] or 0
+    chunks = max(1, -(-size // CHUNK_BYTES))
+    return chunks, min(MOST_BLOCKS, max(8, 2 * chunks)), max(1, -(-chunks // CHUNKS_A_SALT))
+
+
+def learn(rows: DataFrame, blocks: int, salts: int, with_words: bool = False) -> DataFrame:
+    """rows(text, k) with a class each -> the merged counts of keys, and of words, by block; written to shared storage."""
+    lists = rows.select("text", "k").mapInArrow(_count_lists(blocks, salts, with_words), LISTS)
+    if salts > 1:
+        lists = lists.repartition("kind", "block", "salt").sortWithinPartitions("kind", "block", "salt").mapInArrow(_merge(False), LISTS)
+    return stored(lists.repartition("kind", "block").sortWithinPartitions("kind", "block").mapInArrow(_merge(True), COUNTS), "counts")
+
+
+def low_counts(counts: DataFrame, classes: int) -> np.ndarray:
+    """counts[class, last context byte, symbol], at most 65,536 numbers a class."""
 
     def run(batches: Iterator[pa.RecordBatch]):
-        counts = np.zeros((classes, 1 << 16), np.int64)
         for b in batches:
-            words = b.column(0).to_pylist()
-            if not words:
-                continue
-            key, of = word_keys(words)
-            for j in range(classes):
-                np.add.at(counts[j], key & 0xFFFF, b.column(1 + j).to_numpy()[of])
-        at = np.flatnonzero(counts.any(axis=0))
-        yield pa.RecordBatch.from_arrays([pa.array(at), *[pa.array(c[at]) for c in counts]], names=["pair", *[f"n{j}" for j in range(classes)]])
-
-    cols = [f"n{j}" for j in range(classes)]
-    seen = vocabulary.select("word", *cols).mapInArrow(run, "pair long, " + ", ".join(f"{c} long" for c in cols))
-    rows = seen.groupBy("pair").agg(*[F.sum(c).alias(c) for c in cols]).toPandas()
-    out = np.zeros((classes, 1 << 16), np.int64)
-    for j in range(classes):
-        out[j, rows["pair"].to_numpy(np.int64)] = rows[f"n{j}"].to_numpy(np.int64)
+            for data, n in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                keys = _open_sorted(data)
+                pair, total = _sums((keys >> KEY_BITS << 16) | (keys & 0xFFFF), expand(n))
+                yield pa.RecordBatch.from_arrays([pa.array(pair), pa.array(total)], names=["pair", "n"])
+
+    found = counts.where(F.col("kind") == KEYS).select("data", "n").mapInArrow(run, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(classes << 16, np.int64)
+    out[found.column("pair").to_numpy()] = found.column("n").to_numpy()
     return out.reshape(classes, 256, 256)
 
 
 # --- prices ---------------------------------------------------------------------------------------------------------
 
 
-def price_keys(keys: np.ndarray, counts: np.ndarray, low: np.ndarray) -> np.ndarray:
-    """Price of each (context, symbol) in each class.
+def _find(table: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Place of each x in a sorted table, and whether it is there."""
+    if not len(table):
+        return np.zeros(len(x), np.int64), np.zeros(len(x), bool)
+    i = np.minimum(np.searchsorted(table, x), len(table) - 1)
+    return i, table[i] == x
 
-    keys: sorted, distinct, and all that share their last two context bytes with one of them; counts[class, key].
-    """
-    classes, n = counts.shape
-    prices = np.zeros((classes, n), np.int64)
-    if not n:
-        return prices
-    pair, sym = keys & 0xFFFF, keys & 0xFF
-    # Per order: index of each key's code and context, and the distinct codes' own contexts.
-    code_of, ctx_of, ctx_of_code, first_key = {}, {}, {}, {}
-    for k in range(ORDER, 1, -1):
-        codes, first, back = np.unique(keys & ((1 << 8 * (k + 1)) - 1), return_index=True, return_inverse=True)
-        _, ctx = np.unique(codes >> 8, return_inverse=True)
-        code_of[k], ctx_of_code[k], ctx_of[k], first_key[k] = back, ctx, ctx[back], first
-    for j in range(classes):
-        c = {k: _sum_by(code_of[k], len(first_key[k]), counts[j : j + 1])[0] for k in code_of}
-        order0 = low[j].sum(axis=0)
-        seen_of: dict[int, np.ndarray] = {k: c[k][code_of[k]] for k in c} | {1: low[j].reshape(-1)[pair], 0: order0[sym]}
-        total: dict[int, np.ndarray] = {}
-        kinds: dict[int, np.ndarray] = {}
-        for k in c:
-            size = int(ctx_of_code[k].max()) + 1
-            total[k] = _sum_by(ctx_of_code[k], size, c[k][None])[0][ctx_of[k]]
-            kinds[k] = np.bincount(ctx_of_code[k], c[k] > 0, size).astype(np.int64)[ctx_of[k]]
-        last = pair >> 8
-        total[1], kinds[1] = low[j].sum(axis=1)[last], (low[j] > 0).sum(axis=1)[last]
-        total[0], kinds[0] = np.full(n, order0.sum()), np.full(n, (order0 > 0).sum())
-        # What the symbols seen at order k + 1 count at order k.
-        shadow = {k: _sum_by(ctx_of_code[k + 1], int(ctx_of_code[k + 1].max()) + 1, np.where(c[k + 1] > 0, seen_of[k][first_key[k + 1]], 0)[None])[0][ctx_of[k + 1]] for k in range(ORDER - 1, 0, -1)}
-        shadow[0] = ((low[j] > 0) * order0[None, :]).sum(axis=1)[last]
-        bits = np.zeros(n)
-        done = np.zeros(n, bool)
-        left = np.zeros(n, bool)  # whether the next longer context was seen, and left by an escape
-        for k in range(ORDER, -1, -1):
-            t, d = total[k].astype(np.float64), kinds[k].astype(np.float64)
+
+class Trie:
+    """Contexts of one class that share their last two bytes' block, with all that prices need."""
+
+    def __init__(self, keys: np.ndarray, counts: np.ndarray, low: np.ndarray):
+        self.pair, self.codes, self.n, self.contexts, self.total, self.kinds, self.shadow = low, {}, {}, {}, {}, {}, {}
+        self.single = low.sum(axis=0)
+        self.last, self.last_kinds = low.sum(axis=1), (low > 0).sum(axis=1)
+        self.last_shadow = ((low > 0) * self.single[None, :]).sum(axis=1)
+        codes, n = keys, counts
+        for k in range(ORDER, 1, -1):
             if k < ORDER:
-                t, d = t - np.where(left, shadow[k], 0), d - np.where(left, kinds[k + 1], 0)
+                codes, n = _sums(codes & ((1 << 8 * (k + 1)) - 1), n)
+            self.codes[k], self.n[k] = codes, n
+            self.contexts[k], back = np.unique(codes >> 8, return_inverse=True)
+            self.total[k] = np.bincount(back, n, len(self.contexts[k]))
+            self.kinds[k] = np.bincount(back, minlength=len(self.contexts[k])).astype(np.float64)
+        # What the symbols seen in a context count one order lower.
+        for k in range(ORDER, 1, -1):
+            lower = self._seen(k - 1, self.codes[k])
+            self.shadow[k] = np.bincount(np.searchsorted(self.contexts[k], self.codes[k] >> 8), lower, len(self.contexts[k]))
+
+    def _seen(self, k: int, codes: np.ndarray) -> np.ndarray:
+        if k == 1:
+            return self.pair.reshape(-1)[codes & 0xFFFF]
+        if k == 0:
+            return self.single[codes & 0xFF]
+        i, there = _find(self.codes[k], codes & ((1 << 8 * (k + 1)) - 1))
+        return np.where(there, self.n[k][i], 0) if len(self.n[k]) else np.zeros(len(codes), np.int64)
+
+    def _context(self, k: int, codes: np.ndarray):
+        """(total, kinds, what its symbols count one order lower) of each code's context."""
+        if k == 0:
+            return np.full(len(codes), float(self.single.sum())), np.full(len(codes), float((self.single > 0).sum())), None
+        if k == 1:
+            last = (codes >> 8) & 0xFF
+            return self.last[last].astype(float), self.last_kinds[last].astype(float), self.last_shadow[last].astype(float)
+        i, there = _find(self.contexts[k], (codes & ((1 << 8 * (k + 1)) - 1)) >> 8)
+        if not len(self.contexts[k]):
+            return (np.zeros(len(codes)),) * 3
+        return tuple(np.where(there, x[i], 0.0) for x in (self.total[k], self.kinds[k], self.shadow[k]))
+
+    def prices(self, keys: np.ndarray) -> np.ndarray:
+        bits, done, left = np.zeros(len(keys)), np.zeros(len(keys), bool), np.zeros(len(keys), bool)
+        hidden = hidden_kinds = 0.0
+        for k in range(ORDER, -1, -1):
+            total, kinds, below = self._context(k, keys)
+            seen = self._seen(k, keys)
+            t, d = total - np.where(left, hidden, 0.0), kinds - np.where(left, hidden_kinds, 0.0)
             live = ~done & (t > 0)
-            hit = live & (seen_of[k] > 0)
-            bits[hit] -= np.log10((2.0 * seen_of[k][hit] - 1) / (2 * t[hit]))
+            hit = live & (seen > 0)
+            bits[hit] -= np.log10((2.0 * seen[hit] - 1) / (2 * t[hit]))
             miss = live & ~hit
             bits[miss] -= np.log10(d[miss] / (2 * t[miss]))
             done |= hit
-            left = total[k] > 0
-        rest = ALPHABET - kinds[0]
-        bits[~done] += np.log10(np.maximum(rest, 1)[~done])
-        prices[j] = np.rint(bits * UNIT).astype(np.int64)
-    return prices
+            left, hidden, hidden_kinds = total > 0, below, kinds
+        bits[~done] += math.log10(max(1.0, ALPHABET - float((self.single > 0).sum())))
+        return np.rint(bits * UNIT).astype(np.int32)
 
 
-def _block(keys: np.ndarray, blocks: int) -> np.ndarray:
-    """Block of a key, by its last two context bytes."""
-    return (((keys >> 8) & 0xFFFF) * 40_503 % 65_536 * blocks) >> 16
-
+ASKS = "kind int, block int, salt int, side int, chunk long, k int, data binary, n binary"
+ANSWERS = "chunk long, kind int, block int, k int, data binary"
 
-def _chunk_keys(words: list[bytes], blocks: int):
-    """A chunk's distinct keys by block, in an order that only the set of words decides; and each symbol's place."""
-    key, of = word_keys(words)
-    distinct, back = np.unique(key, return_inverse=True)
-    block = _block(distinct, blocks)
-    order = np.lexsort((distinct, block))
-    place = np.empty(len(order), np.int64)
-    place[order] = np.arange(len(order))
-    return distinct[order], block[order], place[back], of
 
+def _answer(classes: int, shared):
+    """Rows sorted by kind, block, salt and side: a block's statistics, then the lists of those who ask."""
 
-def price_words(vocabulary: DataFrame, classes: int) -> DataFrame:
-    """vocabulary(word, total, n0, ...) -> with p0, p1, ...: the word's price in each class."""
-    spark = vocabulary.sparkSession
-    low = low_counts(vocabulary, classes)
-    shared = spark.sparkContext.broadcast(low)
-    n_cols, p_cols = [f"n{j}" for j in range(classes)], [f"p{j}" for j in range(classes)]
-    chunks = max(1, -(-vocabulary.count() // CHUNK_WORDS))
-    blocks = min(1 << 12, max(8, 2 * chunks))
-    dealt = vocabulary.select(F.pmod(F.xxhash64("word"), F.lit(chunks)).alias("chunk"), "word", "total", *n_cols).repartition(max(shuffle_width(spark), chunks // 8), "chunk")
-
-    def lists(key, t):
-        words = t.column("word").to_pylist()
-        keys, block, place, of = _chunk_keys(words, blocks)
-        counts = _sum_by(place, len(keys), np.stack([t.column(c).to_numpy()[of] for c in n_cols]))
-        cut = np.concatenate(([0], np.flatnonzero(np.diff(block)) + 1, [len(block)]))
-        spans = [(a, b) for a, b in zip(cut[:-1].tolist(), cut[1:].tolist()) if b > a]
-        return pa.table(
-            [
-                pa.array([int(block[a]) for a, _ in spans], pa.int64()),
-                pa.array([key[0].as_py()] * len(spans), pa.int64()),
-                pa.array([keys[a:b].tobytes() for a, b in spans], pa.binary()),
-                pa.array([counts[:, a:b].tobytes() for a, b in spans], pa.binary()),
-            ],
-            names=["block", "chunk", "keys", "counts"],
-        )
-
-    def owners(batches: Iterator[pa.RecordBatch]):
+    def run(batches: Iterator[pa.RecordBatch]):
         low = shared.value
+        at, tries, words, lists, pending = None, None, [], [], 0
+
+        def out():
+            nonlocal tries
+            if not lists:
+                return
+            kind, block, _ = at
+            if kind == KEYS:
+                if tries is None:
+                    tries = {}
+                own = [_open_sorted(d) for _, d in lists]
+                distinct, back = np.unique(np.concatenate(own), return_inverse=True)
+                ends = np.cumsum([len(x) for x in own])
+                for j in range(classes):
+                    if j not in tries:
+                        tries[j] = Trie(np.zeros(0, np.int64), np.zeros(0, np.int64), low[j])
+                    prices = tries[j].prices(distinct)[back]
+                    yield _batch(ANSWERS, [(chunk, kind, block, j, squeeze(prices[e - len(x) : e])) for (chunk, _), x, e in zip(lists, own, ends.tolist())])
+            else:
+                own = [_open_words(d) for _, d in lists]
+                asked, ends = pa.concat_arrays(own), np.cumsum([len(x) for x in own])
+                for j, w, n in words:
+                    i = pc.index_in(asked, value_set=w).fill_null(-1).to_numpy()
+                    count = np.append(n, 0)[i]
+                    rows = [(chunk, kind, block, j, squeeze(c)) for (chunk, _), x, e in zip(lists, own, ends.tolist()) if (c := count[e - len(x) : e]).any()]
+                    yield _batch(ANSWERS, rows)
+            lists.clear()
 
-        def answer(rows: list[tuple]):
-            keys = [np.frombuffer(k, np.int64) for _, _, k, _ in rows]
-            distinct, back = np.unique(np.concatenate(keys), return_inverse=True)
-            counts = _sum_by(back, len(distinct), np.concatenate([np.frombuffer(c, np.int64).reshape(classes, -1) for *_, c in rows], axis=1))
-            prices = price_keys(distinct, counts, low)
-            at = 0
-            for (block, chunk, _, _), k in zip(rows, keys):
-                own = prices[:, back[at : at + len(k)]]
-                at += len(k)
-                yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([block], pa.int64()), pa.array([own.tobytes()], pa.binary())], names=["chunk", "block", "prices"])
-
-        held: list[tuple] = []
         for b in batches:
-            for row in zip(*(c.to_pylist() for c in b.columns)):
-                if held and held[0][0] != row[0]:
-                    yield from answer(held)
-                    held = []
-                held.append(row)
-        if held:
-            yield from answer(held)
-
-    def price(key, t, answers):
-        if not t.num_rows:
-            return pa.table({c: pa.array([], pa.binary() if c == "word" else pa.int64()) for c in ["word", "total", *n_cols, *p_cols]})
-        words = t.column("word").to_pylist()
-        keys, _, place, of = _chunk_keys(words, blocks)
-        lists = sorted(zip(answers.column("block").to_pylist(), answers.column("prices").to_pylist()))
-        prices = np.concatenate([np.frombuffer(p, np.int64).reshape(classes, -1) for _, p in lists], axis=1)
-        if prices.shape[1] != len(keys):
-            raise ValueError("a block of contexts gave no answer")
-        out = t.select(["word", "total", *n_cols])
-        summed = _sum_by(of, len(words), prices[:, place])
-        for c, s in zip(p_cols, summed):
-            out = out.append_column(c, pa.array(s))
-        return out
+            for kind, block, salt, side, chunk, j, data, n in zip(*(c.to_pylist() for c in b.columns)):
+                if (kind, block, salt) != at:
+                    if at is not None:
+                        yield from out()
+                    at, tries, words, pending = (kind, block, salt), None, [], 0
+                if side == 0 and kind == KEYS:
+                    named, count = _open_sorted(data), expand(n)
+                    of, key = named >> KEY_BITS, named & ((1 << KEY_BITS) - 1)
+                    tries = {c: Trie(key[a:z], count[a:z], low[c]) for c, a, z in _spans(of)}
+                elif side == 0:
+                    words.append((j, _open_words(data), expand(n)))
+                else:
+                    lists.append((chunk, data))
+                    pending += len(data)
+                    if pending > 1 << 20:
+                        yield from out()
+                        pending = 0
+        if at is not None:
+            yield from out()
+
+    return run
+
+
+# --- texts ----------------------------------------------------------------------------------------------------------
+
+PACKED = "chunk long, ids binary, flags binary, sizes binary, text binary"
+HELD, LETTERS, NO_ID = 1, 2, 4
+
+
+def pack_texts(docs: DataFrame, held: Column, letters: bool) -> DataFrame:
+    """docs(doc_id, text) -> compressed chunks of whole streams, numbered by the task and their place in it."""
 
-    asked = dealt.groupBy("chunk").applyInArrow(lists, "block long, chunk long, keys binary, counts binary")
-    answers = asked.repartition("block").sortWithinPartitions("block").mapInArrow(owners, "chunk long, block long, prices binary")
-    schema = "word binary, total long, " + ", ".join(f"{c} long" for c in [*n_cols, *p_cols])
-    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(price, schema)
+    def run(batches: Iterator[pa.RecordBatch]):
+        number, lines, ids, flags, size = TaskContext.get().partitionId() << 32, [], [], [], 0
 
+        def out():
+            nonlocal number
+            raw = b"".join(lines)
+            sizes = np.array([len(x) for x in lines], np.int64)
+            row = (number, squeeze(np.array(ids, np.int64)), squeeze(np.array(flags, np.uint8)), squeeze(sizes), zstandard.ZstdCompressor(level=3).compress(raw))
+            number += 1
+            yield _batch(PACKED, [row])
+            lines.clear()
+            ids.clear()
+            flags.clear()
+
+        for b in pieces(batches, most_bytes=CHUNK_BYTES):
+            for i, t, h in zip(b.column(0).to_pylist(), texts(b), b.column(2).to_pylist()):
+                if lines and size + len(t) > CHUNK_BYTES:
+                    yield from out()
+                    size = 0
+                spoken = letters and any(map(str.isalpha, t.decode()))
+                lines.append(stream(t))
+                ids.append(i or 0)
+                flags.append(HELD * h + LETTERS * spoken + NO_ID * (i is None))
+                size += len(t) + 32
+        if lines:
+            yield from out()
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(held, F.lit(True)).alias("held"))
+    return rows.mapInArrow(run, PACKED)
+
+
+class Chunk:
+    """An opened chunk: its streams, tokens, distinct keys by block and distinct words by block."""
+
+    def __init__(self, row: dict, blocks: int, with_words: bool):
+        self.ids, self.flags, self.sizes = expand(row["ids"]), expand(row["flags"], np.uint8), expand(row["sizes"])
+        self.raw = zstandard.ZstdDecompressor().decompress(row["text"])
+        self.buf = np.frombuffer(self.raw, np.uint8)
+        self.starts = np.cumsum(self.sizes) - self.sizes
+        self.ends = _token_ends(self.buf)
+        # Ranges end with a token.
+        cut = self.ends[np.unique(np.searchsorted(self.ends, np.arange(RANGE_BYTES, len(self.buf), RANGE_BYTES)))]
+        self.ranges = list(zip([0, *cut.tolist()], [*cut.tolist(), len(self.buf)]))
+        self.ranges = [(a, b) for a, b in self.ranges if a < b]
+        keys = np.unique(np.concatenate([np.unique(symbol_keys(self.buf, self.starts, a, b)) for a, b in self.ranges]))
+        self.keys, self.place = self._arranged(keys, _block(keys, blocks))
+        self.sorted_keys = keys
+        if with_words:
+            coded = _tokens(self.raw, self.ends).dictionary_encode()
+            self.word_of = coded.indices.to_numpy()
+            words = coded.dictionary
+            self.words, self.word_place = self._arranged(words, _word_blocks(words, blocks))
+
+    @staticmethod
+    def _arranged(values, block: np.ndarray):
+        """[(block, values)] and each value's place in their sequence."""
+        out, place, n = [], np.empty(len(block), np.int64), 0
+        for k, at in _by_block(block):
+            place[at] = np.arange(n, n + len(at))
+            n += len(at)
+            out.append((k, values[at] if isinstance(values, np.ndarray) else values.take(pa.array(at))))
+        return out, place
+
+    def asks(self, with_words: bool):
+        yield from ((KEYS, b, _pack_sorted(k)) for b, k in self.keys)
+        if with_words:
+            yield from ((WORDS, b, _pack_words(w)) for b, w in self.words)
+
+    def spelled(self, answers: dict, classes: int) -> np.ndarray:
+        """Price of the bytes of each token in each class."""
+        each = np.stack([np.concatenate([expand(answers[KEYS, b, j], np.int32) for b, _ in self.keys])[self.place] for j in range(classes)])
+        if each.shape[1] != len(self.sorted_keys):
+            raise ValueError("a block of contexts gave no answer")
+        out, first = np.zeros((classes, len(self.ends)), np.int64), 0
+        for a, b in self.ranges:
+            named, back = np.unique(symbol_keys(self.buf, self.starts, a, b), return_inverse=True)
+            known = np.searchsorted(self.sorted_keys, named)
+            last = int(np.searchsorted(self.ends, b, side="right"))
+            begin = np.concatenate(([a], self.ends[first : last - 1])) - a
+            for j in range(classes):
+                out[j, first:last] = np.add.reduceat(each[j][known].astype(np.int64)[back], begin)
+            first = last
+        return out
 
-# --- scores ---------------------------------------------------------------------------------------------------------
+    def said(self, answers: dict, classes: int) -> np.ndarray:
+        """Count of each token in each class."""
+        none = {b: np.zeros(len(w), np.int64) for b, w in self.words}
+        each = [np.concatenate([expand(answers[WORDS, b, j]) if (WORDS, b, j) in answers else none[b] for b, _ in self.words]) for j in range(classes)]
+        return np.stack([c[self.word_place][self.word_of] for c in each])
+
+    @property
+    def first_tokens(self) -> np.ndarray:
+        """The first token of each document."""
+        return np.searchsorted(self.ends, self.starts, side="right")
+
+    def recalled(self, n_tokens: np.ndarray) -> np.ndarray:
+        """How often each token stood in its document before."""
+        owner = np.repeat(np.arange(len(n_tokens)), n_tokens)
+        group = owner * (int(self.word_of.max(initial=0)) + 1) + self.word_of
+        order = np.argsort(group, kind="stable")
+        new = np.concatenate(([True], group[order][1:] != group[order][:-1]))
+        begin = np.flatnonzero(new)
+        rank = np.arange(len(order)) - np.repeat(begin, np.diff(np.append(begin, len(order))))
+        out = np.empty(len(order), np.int64)
+        out[order] = rank
+        return out
 
+    def id_list(self) -> list:
+        return [None if f & NO_ID else i for i, f in zip(self.ids.tolist(), self.flags.tolist())]
 
-def price_texts(docs: DataFrame, prices: DataFrame, columns: list[str], letters: bool = False) -> DataFrame:
-    """docs(doc_id, text) -> (doc_id, n_tokens, letters, each of columns summed over the tokens), a row a row.
 
-    prices(word, total, columns as long). Rows are told apart by id and a hash of the text; equal rows are summed as
-    one and repeated at the end.
-    """
-    spark = docs.sparkSession
-    # The most frequent words by bands of frequency, as many bands from the top as fit: nothing is sorted.
-    band = F.floor(F.log2("total") * 16)
-    short = prices.where(F.octet_length("word") <= HOT_LONGEST)
-    held, lowest = 0, None
-    for b, n in sorted(((r[0], r[1]) for r in short.groupBy(band).count().collect()), reverse=True):
-        held += n
-        if held > HOT_WORDS:
-            break
-        lowest = b
-    hot = short.where(band >= lowest if lowest is not None else F.lit(False)).select("word", *columns).toArrow()
-    # Kept as one buffer on the driver; the workers make the words of it.
-    sink = pa.BufferOutputStream()
-    with pa.ipc.new_stream(sink, hot.schema) as out:
-        out.write_table(hot)
-    table = spark.sparkContext.broadcast(sink.getvalue().to_pybytes())
-    del hot, sink
-    cache: dict = {}
+def price_texts(packed: DataFrame, counts: DataFrame, low: np.ndarray, sizes: tuple[int, int, int], with_words: bool, schema: str, result: Callable) -> DataFrame:
+    """Rows that result(chunk, spelled, said) gives for every chunk of packed texts."""
+    spark = packed.sparkSession
+    chunks, blocks, salts = sizes
+    classes = len(low)
+    shared = spark.sparkContext.broadcast(low)
+    dealt = packed.repartition(max(shuffle_width(spark), chunks // 8), "chunk")
 
-    def run(batches: Iterator[pa.RecordBatch]):
-        if "get" not in cache:
-            hot = pa.ipc.open_stream(table.value).read_all()
-            cache["get"] = {w: i for i, w in enumerate(hot.column("word").to_pylist())}.get
-            values = [hot.column(c).to_numpy().astype(np.int64) for c in columns]
-            cache["values"] = np.stack([np.append(v, 0) for v in values], axis=1)
-        get, values = cache["get"], cache["values"]
-        for b in pieces(batches, most_rows=1024):
-            ids = b.column(0).to_pylist()
-            keys, said, sums, heard, misses = [], [], [], [], []
-            for i, t in enumerate(texts(b)):
-                words = t.lower().split()
-                words.append(END_TOKEN)
-                at = np.fromiter((get(w, -1) for w in words), np.int64, len(words))
-                keys.append(xxhash.xxh3_64_intdigest(t) - (1 << 63))
-                said.append(len(words))
-                sums.append(values[at].sum(axis=0))
-                heard.append(letters and any(map(str.isalpha, t.decode())))
-                misses += [(i, w, n) for w, n in Counter([words[j] for j in np.flatnonzero(at < 0)]).items()]
-            n = len(ids)
-            cols = np.stack(sums).T if n else np.zeros((len(columns), 0), np.int64)
-            rare = [m[0] for m in misses]
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(ids + [ids[i] for i in rare], pa.int64()),
-                    pa.array(keys + [keys[i] for i in rare], pa.int64()),
-                    pa.array([None] * n + [m[1] for m in misses], pa.binary()),
-                    pa.array([1] * n + [m[2] for m in misses], pa.int64()),
-                    pa.array(said + [None] * len(rare), pa.int64()),
-                    pa.array(heard + [None] * len(rare), pa.bool_()),
-                    *[pa.array(np.concatenate([c, np.zeros(len(rare), np.int64)])) for c in cols],
-                ],
-                names=["doc_id", "hash", "word", "n", "n_tokens", "letters", *columns],
-            )
-
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = stored(src.mapInArrow(run, "doc_id long, hash long, word binary, n long, n_tokens long, letters boolean, " + ", ".join(f"{c} long" for c in columns)), "priced")
-    known = prices.select(F.col("word").alias("known"), *[F.col(c).alias(f"own_{c}") for c in columns])
-    # Rare words: those beyond the broadcast table, joined by a shuffle.
-    rare = (
-        rows.where("word is not null")
-        .select("doc_id", "hash", "word", "n")
-        .join(known, F.col("word") == F.col("known"))
-        .groupBy("doc_id", "hash")
-        .agg(*[F.sum(F.col(f"own_{c}") * F.col("n")).alias(c) for c in columns])
-    )
-    whole = rows.where("word is null").select("doc_id", "hash", "n_tokens", "letters", *columns)
-    both = whole.withColumn("rows", F.lit(1)).unionByName(
-        rare.withColumn("rows", F.lit(0)).withColumn("n_tokens", F.lit(None).cast("long")).withColumn("letters", F.lit(None).cast("boolean"))
+    def ask(batches: Iterator[pa.RecordBatch]):
+        for b in batches:
+            for i in range(b.num_rows):
+                row = {c: b.column(c)[i].as_py() for c in b.schema.names}
+                salt = xxhash.xxh3_64_intdigest(row["chunk"].to_bytes(8, "big")) % salts
+                yield _batch(ASKS, [(kind, block, salt, 1, row["chunk"], -1, data, None) for kind, block, data in Chunk(row, blocks, with_words).asks(with_words)])
+
+    def price(key, docs, answers):
+        rows = []
+        got = {(kind, b, j): d for kind, b, j, d in zip(*(answers.column(c).to_pylist() for c in ("kind", "block", "k", "data")))}
+        for row in docs.to_pylist():
+            chunk = Chunk(row, blocks, with_words)
+            rows.append(result(chunk, chunk.spelled(got, classes), chunk.said(got, classes) if with_words else None))
+        return pa.Table.from_batches(rows) if rows else _batch(schema, []).schema.empty_table()
+
+    kept = counts.where(F.col("kind") != VOCABULARY).select(
+        "kind", "block", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), F.lit(0).alias("side"), F.lit(0).cast("long").alias("chunk"), "k", "data", "n"
     )
-    summed = both.groupBy("doc_id", "hash").agg(
-        F.sum("rows").cast("int").alias("rows"), F.max("n_tokens").alias("n_tokens"), F.max("letters").alias("letters"), *[F.sum(c).alias(c) for c in columns]
+    asked = dealt.mapInArrow(ask, ASKS)
+    answers = (
+        kept.unionByName(asked)
+        .repartition("kind", "block", "salt")
+        .sortWithinPartitions("kind", "block", "salt", "side")
+        .mapInArrow(_answer(classes, shared), ANSWERS)
     )
-    # Equal rows were summed together; each takes its share.
-    return summed.select("doc_id", "n_tokens", "letters", *[(F.expr(f"{c} div rows")).alias(c) for c in columns], F.explode(F.array_repeat(F.lit(1), F.col("rows"))).alias("one")).drop("one")
-
-
-def learn_words(docs: DataFrame, k: Column, classes: int) -> DataFrame:
-    """Count all words of docs and price them by the classes' statistics; written to shared storage."""
-    vocabulary = stored(count_words(docs.select(F.col("text").cast("string").alias("text"), k.cast("int").alias("k")), classes), "vocabulary")
-    return stored(price_words(vocabulary, classes), "prices")
-
-
-#: Classes, at most, that a word is priced under.
-MOST_CLASSES = 500
-
+    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(price, schema)
 
-def _classes(rows: DataFrame, by: str) -> list[tuple[str | None, int]]:
-    """(value, rows) of a column in order, null last."""
-    found = rows.groupBy(by).count().limit(MOST_CLASSES + 1).collect()
-    if len(found) > MOST_CLASSES:
-        raise ValueError(f"more than {MOST_CLASSES} different values of {by}")
-    return sorted(((r[0], r[1]) for r in found), key=lambda x: (x[0] is None, x[0] or ""))
 
+# --- scores ---------------------------------------------------------------------------------------------------------
 
-def _with_token(price: Column, count: Column, tokens: int, kinds: int) -> Column:
-    """Price with the whole token as the longest context.
 
-    A known token has ``(2c - 1) / 2T``, what is left, ``d / 2T``, is the escape to bytes, T tokens of d kinds; the two
-    ways to a token are added up, so nothing needs to be excluded.
-    """
-    if not tokens:
-        return price
-    spelled = F.pow(F.lit(10.0), -price / F.lit(UNIT)) * F.lit(kinds / (2.0 * tokens))
-    # A very long token has no probability left as a double: its price is the sum of the escape and the bytes.
-    whole = F.greatest(2 * count - 1, F.lit(0)) / F.lit(2.0 * tokens)
-    summed = F.when(whole + spelled > 1e-300, -F.log10(whole + spelled)).otherwise(price / F.lit(UNIT) - F.lit(math.log10(kinds / (2.0 * tokens))))
-    return F.round(summed * F.lit(UNIT)).cast("long")
+def _values(rows: DataFrame, by: str) -> list[tuple[str | None, int]]:
+    """(value, rows) of a column, most rows first, null last among equals."""
+    found = [(r[0], r[1]) for r in rows.groupBy(by).count().collect()]
+    return sorted(found, key=lambda x: (-x[1], x[0] is None, x[0] or ""))
 
 
 def lm_scores(docs: DataFrame, training: Column, by: str | None = None) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row of docs(doc_id, text[, by]).
 
-    ``training`` marks the rows that are learned from. With ``by`` the model is a mixture: the training rows of each
-    value of that column (null is a value) teach a coder of their own, and a text's probability is the sum over coders,
-    weighted by their share of training rows; the column is never read for the row that is scored. Null and empty
-    texts are the end token alone; without training rows the coder is uniform and the base knows nothing; repeated rows
-    count and score as rows; null ids are rows like any; an empty table gives no rows.
+    ``training`` marks the rows that are learned from (null: not). With ``by`` the model is a mixture: the training rows
+    of each value of that column (null is a value; values beyond the ``MOST_CODERS`` - 1 of most rows are one) teach a
+    coder of their own, and a text's probability is the sum over coders, weighted by their share of training rows; the
+    column is never read for the row that is scored. In a coder a token has ``(2c - 1) / 2T`` of the T training tokens
+    and ``d / 2T``, d their kinds, times what its bytes cost; and a share of up to ``MEMORY`` goes to the document's own
+    tokens so far. Null and empty texts are the end token alone; without training rows bytes are uniform and the base
+    knows nothing; very long tokens are priced by their bytes; repeated rows count and score as rows; null ids are rows
+    like any; other columns are ignored, whatever their names; an empty table gives no rows. docs must give the same
+    rows in the same order when a lost task is run again, as files do.
     """
-    classes = _classes(docs.where(training), by) if by else []
-    if len(classes) > 1:
-        k = F.when(training, F.coalesce(*[F.when(F.col(by).eqNullSafe(F.lit(x)), j) for j, (x, _) in enumerate(classes)])).otherwise(-1)
-    else:
-        classes, k = [(None, 1)], F.when(training, 0).otherwise(-1)
-    all_rows = sum(n for _, n in classes)
-    prices = learn_words(docs, k, len(classes))
-    c = sum((F.col(f"n{j}") for j in range(len(classes))), F.lit(0))
-    n, v, *each = prices.agg(
-        F.coalesce(F.sum(c), F.lit(0)),
-        F.count(F.when(c > 0, 1)),
-        *[f for j in range(len(classes)) for f in (F.coalesce(F.sum(f"n{j}"), F.lit(0)), F.count(F.when(F.col(f"n{j}") > 0, 1)))],
-    ).first()
-    base = F.round(F.log10((c + 1) / F.lit(float(n + v + 1))) * F.lit(UNIT)).cast("long")
-    costs = [f"p{j}" for j in range(len(classes))]
-    blended = [_with_token(F.col(p), F.col(f"n{j}"), each[2 * j], each[2 * j + 1]).alias(p) for j, p in enumerate(costs)]
-    columns = prices.select("word", "total", *blended, base.alias("b0"), (c > 0).cast("long").alias("k0"))
-    priced = price_texts(docs, columns, [*costs, "b0", "k0"])
-    # log10 of the weighted sum, from the likeliest coder on.
-    sides = [F.lit(math.log10(rows / all_rows)) - F.col(p) / F.lit(UNIT) for p, (_, rows) in zip(costs, classes)]
-    best = F.greatest(*sides) if len(sides) > 1 else sides[0]
-    score = F.col("best") + F.log10(sum((F.pow(F.lit(10.0), e - F.col("best")) for e in sides), F.lit(0.0)))
-    return priced.withColumn("best", best).select(
-        "doc_id",
-        (~training).alias("held_out"),
-        "n_tokens",
-        F.col("k0").alias("n_known"),
-        F.lit(n).cast("long").alias("train_tokens"),
-        (F.col("b0") / F.lit(UNIT)).alias("base_score"),
-        score.alias("score"),
-    )
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.coalesce(training, F.lit(False)).alias("learned"), *([F.col(by).alias("by")] if by else [F.lit(None).cast("string").alias("by")]))
+    learned = rows.where("learned")
+    found = _values(learned, "by")
+    own, rest = found[: MOST_CODERS - 1], found[MOST_CODERS - 1 :]
+    share = [n for _, n in own] + ([sum(n for _, n in rest)] if rest else [])
+    classes, all_rows = max(1, len(share)), max(1, sum(share))
+    weights = np.log10(np.array(share or [1]) / all_rows)
+    k = F.coalesce(*[F.when(F.col("by").eqNullSafe(F.lit(x)), j) for j, (x, _) in enumerate(own)], F.lit(classes - 1)) if own else F.lit(0)
+    sizes = sizes_of(rows)
+    counts = learn(learned.select("text", k.cast("int").alias("k")), sizes[1], sizes[2], with_words=True)
+    tokens, kinds, different = np.zeros(classes), np.zeros(classes), 0
+    for kind, j, n, d in counts.where(F.col("kind") != KEYS).groupBy("kind", "k").agg(F.sum("tokens"), F.sum("different")).collect():
+        if kind == WORDS:
+            tokens[j], kinds[j] = n, d
+        else:
+            different = d
+    n_all = int(tokens.sum())
+    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+
+    def result(chunk: Chunk, spelled: np.ndarray, said: np.ndarray) -> pa.RecordBatch:
+        first = chunk.first_tokens
+        n_tokens = np.diff(np.append(first, len(chunk.ends)))
+        place = np.arange(len(chunk.ends)) - np.repeat(first, n_tokens)
+        memory = MEMORY * place / (place + WARM_UP)
+        recalled = memory * chunk.recalled(n_tokens) / np.maximum(place, 1)
+        known = said.sum(axis=0)
+        sides = np.empty((classes, len(first)))
+        for j in range(classes):
+            escape = math.log10(kinds[j] / (2 * tokens[j])) if tokens[j] else 0.0
+            whole = np.maximum(2.0 * said[j] - 1, 0) / (2 * tokens[j]) if tokens[j] else 0.0
+            bytes_ = escape - spelled[j] / UNIT
+            p = (1 - memory) * (whole + 10.0 ** np.maximum(bytes_, -290)) + recalled
+            # A very long token that is new has no probability left as a double: its price is the sum of its bytes'.
+            log = np.where((p > 1e-280) & (bytes_ > -290) | (whole + recalled > 0), np.log10(np.maximum(p, 1e-300)), bytes_ + np.log10(1 - memory))
+            sides[j] = np.add.reduceat(log, first) + weights[j]
+        best = sides.max(axis=0)
+        score = best + np.log10((10.0 ** (sides - best)).sum(axis=0))
+        base = np.add.reduceat(np.log10(known + 1.0), first) - n_tokens * math.log10(n_all + different + 1)
+        return pa.RecordBatch.from_arrays(
+            [
+                pa.array(chunk.id_list(), pa.int64()),
+                pa.array((chunk.flags & HELD) > 0),
+                pa.array(n_tokens),
+                pa.array(np.add.reduceat((known > 0).astype(np.int64), first)),
+                pa.array(np.full(len(first), n_all, np.int64)),
+                pa.array(base),
+                pa.array(score),
+            ],
+            names=[f.split()[0] for f in schema.split(", ")],
+        )
+
+    return price_texts(pack_texts(rows, ~F.col("learned"), False), counts, low_counts(counts, classes), sizes, True, schema, result)
 
 
 def language_ids(docs: DataFrame, training: Column) -> DataFrame:
@@ -437,25 +665,32 @@ def language_ids(docs: DataFrame, training: Column) -> DataFrame:
 
     score is the winner's share of the probability of the text over all languages. Texts that are null or hold no
     letter, and all texts where no language could be learned, are ``und`` with score 0. Ties go to the first language
-    by name. Languages are learned from training rows with a language, however few; more than ``MOST_CLASSES``
-    different ones raise an error, as every word is priced under each.
+    by name. Languages are learned from training rows with a language, however few rows or many languages; each costs a
+    trie and an answer to every list. Repeated rows are rows, null ids are rows like any, other columns are ignored, and
+    an empty table gives no rows. docs must give the same rows in the same order when a lost task is run again, as
+    files do.
     """
-    names = [x for x, _ in _classes(docs.where(training & F.col("lang").isNotNull()), "lang")]
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), "lang", F.coalesce(training, F.lit(False)).alias("learned"))
+    learned = rows.where(F.col("learned") & F.col("lang").isNotNull())
+    names = sorted(x for x, _ in _values(learned, "lang"))
     if not names:
-        return docs.select(F.col("doc_id").cast("long").alias("doc_id"), (~training).alias("held_out"), F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"))
-    k = F.when(training, F.coalesce(*[F.when(F.col("lang") == x, j) for j, x in enumerate(names)], F.lit(-1))).otherwise(-1)
-    prices = learn_words(docs, k, len(names))
-    columns = [f"p{j}" for j in range(len(names))]
-    priced = price_texts(docs, prices.select("word", "total", *columns), columns, letters=True)
-    best = F.least(*columns) if len(columns) > 1 else F.col(columns[0])
-    share = sum((F.pow(F.lit(10.0), (F.col("best") - F.col(c)) / F.lit(UNIT)) for c in columns), F.lit(0.0))
-    said = F.coalesce(*[F.when(F.col(c) == F.col("best"), F.lit(x)) for c, x in zip(columns, names)])
-    return priced.withColumn("best", best).select(
-        "doc_id",
-        (~training).alias("held_out"),
-        F.when(F.col("letters"), said).otherwise("und").alias("lang_pred"),
-        F.when(F.col("letters"), 1 / share).otherwise(0.0).alias("score"),
-    )
+        return rows.select(F.col("doc_id").cast("long").alias("doc_id"), (~F.col("learned")).alias("held_out"), F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"))
+    number = F.create_map(*[F.lit(x) for j, name in enumerate(names) for x in (name, j)])
+    sizes = sizes_of(rows)
+    counts = learn(learned.select("text", F.element_at(number, F.col("lang")).cast("int").alias("k")), sizes[1], sizes[2])
+    schema = "doc_id long, held_out boolean, lang_pred string, score double"
+
+    def result(chunk: Chunk, spelled: np.ndarray, said: None) -> pa.RecordBatch:
+        costs = np.add.reduceat(spelled, chunk.first_tokens, axis=1)
+        best = costs.min(axis=0)
+        spoken = (chunk.flags & LETTERS) > 0
+        score = np.where(spoken, 1 / (10.0 ** ((best - costs) / UNIT)).sum(axis=0), 0.0)
+        told = [names[j] if s else "und" for j, s in zip(costs.argmin(axis=0).tolist(), spoken.tolist())]
+        return pa.RecordBatch.from_arrays(
+            [pa.array(chunk.id_list(), pa.int64()), pa.array((chunk.flags & HELD) > 0), pa.array(told), pa.array(score)], names=[f.split()[0] for f in schema.split(", ")]
+        )
+
+    return price_texts(pack_texts(rows, ~F.col("learned"), True), counts, low_counts(counts, len(names)), sizes, False, schema, result)
 
 
 # --- one document at a time -----------------------------------------------------------------------------------------
@@ -488,16 +723,15 @@ class AdaptiveCoder:
             table = self.seen.setdefault(context[self.order - k :], {})
             table[symbol] = table.get(symbol, 0) + times
 
-    def steps(self, word: bytes):
-        """(context, symbol) of a token."""
-        symbols = word if word == END_TOKEN else word + b" "
-        line = bytes([STOP]) * self.order + symbols
-        for i in range(len(symbols)):
-            yield line[i : i + self.order], symbols[i]
+    def steps(self, text: bytes):
+        """(context, symbol) of each byte of a text's stream."""
+        line = bytes([STOP]) * self.order + stream(text)
+        for i in range(len(line) - self.order):
+            yield line[i : i + self.order], line[i + self.order]
 
-    def code(self, word: bytes, learn: bool = True) -> float:
+    def code(self, text: bytes, learn: bool = True) -> float:
         out = 0.0
-        for context, symbol in self.steps(word):
+        for context, symbol in self.steps(text):
             out += self.price(context, symbol)
             if learn:
                 self.learn(context, symbol)
@@ -509,12 +743,9 @@ def adaptive_scores(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]):
         for b in pieces(batches):
-            n, score = [], []
-            for t in texts(b):
-                coder, words = AdaptiveCoder(), [*t.lower().split(), END_TOKEN]
-                n.append(len(words))
-                score.append(-sum(coder.code(w) for w in words))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(score, pa.float64())], names=["doc_id", "n_tokens", "score"])
+            all_texts = texts(b)
+            n = [len(t.split()) + 1 for t in all_texts]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array([-AdaptiveCoder().code(t) for t in all_texts], pa.float64())], names=["doc_id", "n_tokens", "score"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, score double")
 

@@ -98,64 +98,112 @@ def test_topk(spark):
     assert [tuple(r) for r in topk.sign_codes(v).collect()] == [(1, 4)]
 
 
-def test_lm_scores(spark, docs, empty, monkeypatch):
-    monkeypatch.setattr(ppm, "HOT_WORDS", 40)
-    monkeypatch.setattr(ppm, "CHUNK_WORDS", 100)
-    training = F.coalesce(F.col("doc_id") % 4 != 1, F.lit(False))
+def coders_of(rows, learned, by):
+    """A coder for each value of ``by``, taught by the learned rows, and the rows and tokens of each."""
+    coders, counts, n_rows = {}, collections.defaultdict(collections.Counter), collections.Counter()
+    for r in rows:
+        if learned(r):
+            coder = coders.setdefault(by(r), ppm.AdaptiveCoder())
+            for step in coder.steps((r.text or "").encode()):
+                coder.learn(*step)
+            counts[by(r)].update([*words((r.text or "").encode().lower().decode()), b"\n"])
+            n_rows[by(r)] += 1
+    return coders, counts, n_rows
+
+
+def expected_score(text, coder, c, memory=0.3, warm=30):
+    """log10 probability of a text: bytes, whole tokens and the document's memory, token by token."""
+    t, d, total, spelled, place, seen, out = sum(c.values()), len(c), 0.0, 0.0, 0, collections.Counter(), b""
+    for context, symbol in coder.steps(text):
+        spelled -= coder.price(context, symbol)
+        out += bytes([symbol])
+        if symbol in (0x20, 0x0A):
+            token = out[:-1] if symbol == 0x20 else b"\n"
+            share = memory * place / (place + warm)
+            escaped = math.log10(d / 2 / t) + spelled
+            direct = (1 - share) * max(0, 2 * c[token] - 1) / 2 / t + share * seen[token] / max(place, 1)
+            total += math.log10(direct + (1 - share) * 10**escaped) if escaped > -290 or direct else escaped + math.log10(1 - share)
+            seen[token] += 1
+            place, spelled, out = place + 1, 0.0, b""
+    return total
+
+
+@pytest.mark.parametrize("chunk", [8 << 20, 3000])
+def test_lm_scores(spark, docs, empty, monkeypatch, chunk):
+    if chunk < 8 << 20:
+        for name, value in (("CHUNK_BYTES", chunk), ("RANGE_BYTES", 700), ("CHUNKS_A_SALT", 3)):
+            monkeypatch.setattr(ppm, name, value)
+    training = F.col("doc_id") % 4 != 1
     rows = ppm.lm_scores(docs, training, by="lang").collect()
     local = docs.collect()
-    tokens = [[*words((t.text or "").encode().lower().decode()), b"\n"] for t in local]
-    known, by = collections.Counter(), collections.defaultdict(collections.Counter)
-    n_rows = collections.Counter()
-    for r, t in zip(local, tokens):
-        if r.doc_id is not None and r.doc_id % 4 != 1:
-            known.update(t)
-            by[r.lang].update(t)
-            n_rows[r.lang] += 1
+    coders, by, n_rows = coders_of(local, lambda r: r.doc_id is not None and r.doc_id % 4 != 1, lambda r: r.lang)
+    known = sum(by.values(), collections.Counter())
     n, v = sum(known.values()), len(known)
-    coders = {}
-    for lang, c in by.items():
-        coder = coders[lang] = ppm.AdaptiveCoder()
-        for w, k in c.items():
-            for step in coder.steps(w):
-                coder.learn(*step, k)
-    memo = {}
-
-    def price(lang, w):
-        if (lang, w) not in memo:
-            c, t = by[lang], sum(by[lang].values())
-            spelled = math.log10(len(c) / 2 / t) - coders[lang].code(w, learn=False)
-            whole = max(0, 2 * c[w] - 1) / 2 / t
-            memo[lang, w] = spelled if spelled < -300 else math.log10(whole + 10**spelled)
-        return memo[lang, w]
-
     want = collections.defaultdict(list)
-    for r, t in zip(local, tokens):
-        each = [math.log10(n_rows[x] / sum(n_rows.values())) + sum(price(x, w) for w in t) for x in by]
+    for r in local:
+        text = (r.text or "").encode()
+        tokens = [*words(text.lower().decode()), b"\n"]
+        each = [math.log10(n_rows[x] / sum(n_rows.values())) + expected_score(text, coders[x], by[x]) for x in by]
         score = max(each) + math.log10(sum(10 ** (e - max(each)) for e in each))
-        base = sum(math.log10((known[w] + 1) / (n + v + 1)) for w in t)
-        want[r.doc_id].append((len(t), sum(w in known for w in t), base, score))
+        base = sum(math.log10((known[w] + 1) / (n + v + 1)) for w in tokens)
+        want[r.doc_id].append((len(tokens), sum(w in known for w in tokens), base, score))
     assert len(rows) == len(local)
     for r in rows:
         assert r["train_tokens"] == n and r["held_out"] == (r["doc_id"] is None or r["doc_id"] % 4 == 1)
-        assert any((r["n_tokens"], r["n_known"]) == x[:2] and r["base_score"] == pytest.approx(x[2], abs=1e-4) and r["score"] == pytest.approx(x[3], abs=1e-3) for x in want[r["doc_id"]])
+        assert any((r["n_tokens"], r["n_known"]) == x[:2] and r["base_score"] == pytest.approx(x[2], abs=1e-4) and r["score"] == pytest.approx(x[3], abs=1e-5 * len(docs.columns) * max(1, x[0])) for x in want[r["doc_id"]])
     assert ppm.lm_scores(empty, training).count() == 0
     none = ppm.lm_scores(docs.limit(3), F.lit(False)).collect()
     assert len(none) == 3 and all(r["n_known"] == 0 for r in none)
 
 
+@pytest.mark.parametrize("scale", ["sf0.01", "sf0.1"])
+def test_lm_scores_beat_the_base_on_held_out_texts(spark, scale):
+    score, base = ppm.op3_lm_scoring(spark, f"/root/testdata/{scale}").where("held_out").agg(F.sum("score"), F.sum("base_score")).first()
+    assert score > 0.99 * base
+
+
+def test_contexts_run_across_tokens():
+    lines = [ppm.stream(t) for t in (b"one two", b"", b"a", b"The  end")]
+    buf = np.frombuffer(b"".join(lines), np.uint8)
+    starts = np.cumsum([0, *map(len, lines[:-1])])
+    want = [int.from_bytes(c + bytes([x]), "big") for t in (b"one two", b"", b"a", b"The  end") for c, x in ppm.AdaptiveCoder().steps(t)]
+    assert ppm.symbol_keys(buf, starts, 0, len(buf)).tolist() == want
+    assert [k for lo in range(0, len(buf), 3) for k in ppm.symbol_keys(buf, starts, lo, min(len(buf), lo + 3)).tolist()] == want
+
+
 def test_adaptive_coder_is_a_distribution(spark):
     coder = ppm.AdaptiveCoder(3)
-    for w in (b"banana", b"bandana", b"ban"):
+    for w in (b"banana bandana", b"ban", b"an ban"):
         coder.code(w)
     alphabet = [x for x in range(256) if x not in (0x09, 0x0B, 0x0C, 0x0D)]
-    for context in (b"ban", b"   ", b"xyz", b"ana"):
+    for context in (b"ban", b"   ", b"xyz", b"ana", b"n b"):
         assert sum(10 ** -coder.price(context, s) for s in alphabet) == pytest.approx(1, abs=1e-9)
     d = spark.createDataFrame([(1, "aa aa aa aa aa aa"), (2, None)], "doc_id long, text string")
     rows = {r["doc_id"]: r for r in ppm.adaptive_scores(d).collect()}
     assert rows[1]["n_tokens"] == 7 and rows[2]["n_tokens"] == 1 and rows[2]["score"] == pytest.approx(-math.log10(252))
 
 
+@pytest.mark.parametrize("chunk", [8 << 20, 3000])
+def test_language_ids_against_the_trie_coder(spark, docs, empty, monkeypatch, chunk):
+    if chunk < 8 << 20:
+        for name, value in (("CHUNK_BYTES", chunk), ("RANGE_BYTES", 700), ("CHUNKS_A_SALT", 3)):
+            monkeypatch.setattr(ppm, name, value)
+    learned = F.col("doc_id") % 3 != 1
+    clashing = docs.withColumn("k", F.lit("x")).withColumn("flags", F.lit(1)).withColumn("lang", F.when(F.col("doc_id") % 2 == 0, "fr").when(F.col("doc_id") % 5 != 0, F.col("lang")))
+    local = clashing.collect()
+    coders, _, _ = coders_of(local, lambda r: r.doc_id is not None and r.doc_id % 3 != 1 and r.lang is not None, lambda r: r.lang)
+    want = collections.Counter()
+    for r in local:
+        costs = {x: coders[x].code((r.text or "").encode(), learn=False) for x in sorted(coders)}
+        best = min(costs, key=costs.get)
+        letters = any(map(str.isalpha, r.text or ""))
+        score = 1 / sum(10 ** max(-300, costs[best] - c) for c in costs.values()) if letters else 0.0
+        want[r.doc_id, best if letters else "und", round(score, 2)] += 1
+    got = collections.Counter((r["doc_id"], r["lang_pred"], round(r["score"], 2)) for r in ppm.language_ids(clashing, learned).collect())
+    assert got == want and len({k[1] for k in want}) == 3
+    assert ppm.language_ids(empty, learned).count() == 0
+
+
 def test_language_ids(spark, tiny):
     docs = spark.read.parquet(f"{tiny}/documents.parquet")
     extra = spark.createDataFrame([(10**6, None, "en"), (10**6 + 1, "12 34 !!", "en"), (10**6 + 2, "", None)], "doc_id long, text string, lang string")
