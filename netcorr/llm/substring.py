@@ -4,17 +4,18 @@ A window is ``width`` consecutive words of one text. Texts are dealt into chunks
 all three passes of the plan.
 
 1. Every chunk turns its windows into counters of a count-min sketch with ``depth`` rows, each row about eight
-   counters a window. The sketch is never held whole: its rows are cut into blocks of 2^22 counters, a chunk sends a
+   counters a window. The sketch is never held whole: its rows are cut into blocks of 2^22 counters (more beyond a terabyte), a chunk sends a
    block the sorted offsets it touches as 16-bit steps (about two bytes a window and row), and the block's owner adds
    up all chunks and answers each with one bit an offset: is the merged count above one? Work and bytes stay
    proportional to the input at any size, because counters are added as the input grows.
 2. A window is a candidate if every row says so, which overestimates but loses none. Candidates go to owners again,
-   now by a 128-bit hash of the words themselves, and are grouped exactly. A chunk sends each different window once:
+   now by the XXH3-128 digest of the window's bytes, and are grouped by it. A chunk sends each different window once:
    windows that it holds twice are settled on the spot, so a passage of the whole corpus costs an owner one entry
    a chunk.
 3. The chunks drop the words that a repeated window covers.
 
-Hashes are two 64-bit rolling sums over the bytes, with random byte values and odd multipliers, mixed afterwards.
+The sketch takes a cheaper hash, a 64-bit rolling sum over the bytes with random byte values and an odd multiplier,
+mixed afterwards: where it collides a window becomes a candidate for nothing, and the digest tells.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ from itertools import compress, groupby
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -36,20 +38,20 @@ from netcorr.plans.runtime import shuffle_width
 
 CHUNK_BYTES = 4 << 20
 OFFSET_BITS = 22
-WINDOWS_A_BLOCK = 1 << (OFFSET_BITS - 3)
 SLICE_BYTES = 1 << 20
 STEP = 65_535
 
 
+#: Beyond so many bytes chunks and sketch blocks grow together, so that a list of the exchange stays long.
+GROW_BYTES = 1 << 40
+MOST_GROWTH = 16
+
+
 @lru_cache(1)
 def _tables(size: int = 2 * SLICE_BYTES):
-    rng = np.random.Generator(np.random.PCG64(20_240_607))
-    out = []
-    for r in (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD95):
-        values = rng.integers(0, 2**64, 256, dtype=np.uint64)
-        back = pow(r, -1, 2**64)
-        out.append((values, _powers(r, size), _powers(back, size)))
-    return out
+    values = np.random.Generator(np.random.PCG64(20_240_607)).integers(0, 2**64, 256, dtype=np.uint64)
+    r = 0x9E3779B97F4A7C15
+    return values, _powers(r, size), _powers(pow(r, -1, 2**64), size)
 
 
 def _powers(base: int, n: int) -> np.ndarray:
@@ -65,27 +67,19 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _hash_slice(lines: list[bytes], width: int, both: bool):
-    """Window hashes of lines (words joined by one space, at least ``width`` words), in order."""
-    buf = np.frombuffer(b" ".join(lines), np.uint8)
-    gaps = np.flatnonzero(buf == 32)
-    starts, ends = np.concatenate(([0], gaps + 1)), np.concatenate((gaps, [len(buf)]))
+def _slice(lines: list[bytes], width: int) -> tuple[bytes, np.ndarray, np.ndarray]:
+    """Lines (words joined by one space, at least ``width`` words) as one buffer, and where each window begins and ends."""
+    raw = b" ".join(lines)
+    gaps = np.flatnonzero(np.frombuffer(raw, np.uint8) == 32)
+    starts, ends = np.concatenate(([0], gaps + 1)), np.concatenate((gaps, [len(raw)]))
     line_ends = np.cumsum([len(x) + 1 for x in lines]) - 1
     line = np.searchsorted(line_ends, starts, side="right")
     first = np.flatnonzero(line[: len(line) - width + 1] == line[width - 1 :])
-    a, b = starts[first], ends[first + width - 1]
-    out = []
-    tables = _tables() if len(buf) <= 2 * SLICE_BYTES else _tables.__wrapped__(len(buf))
-    for values, up, down in tables[: 1 + both]:
-        sums = np.zeros(len(buf) + 1, np.uint64)
-        np.cumsum(values[buf] * up[: len(buf)], out=sums[1:])
-        out.append(_mix((sums[b] - sums[a]) * down[a]))
-    return out
+    return raw, starts[first], ends[first + width - 1]
 
 
-def window_hashes(words: list[list[bytes]], width: int, both: bool) -> list[np.ndarray]:
-    """One (or two) 64-bit hashes of every window of every text, in order of text and position."""
-    parts: list = []
+def slices(words: list[list[bytes]], width: int) -> Iterator[tuple[bytes, np.ndarray, np.ndarray]]:
+    """Every window of every text, in order of text and position, in buffers of about ``SLICE_BYTES``."""
     lines: list[bytes] = []
     held = 0
     for w in words:
@@ -93,18 +87,40 @@ def window_hashes(words: list[list[bytes]], width: int, both: bool) -> list[np.n
             lines.append(b" ".join(w))
             held += len(lines[-1])
             if held >= SLICE_BYTES:
-                parts.append(_hash_slice(lines, width, both))
+                yield _slice(lines, width)
                 lines, held = [], 0
     if lines:
-        parts.append(_hash_slice(lines, width, both))
-    return [np.concatenate([p[k] for p in parts]) if parts else np.empty(0, np.uint64) for k in range(1 + both)]
+        yield _slice(lines, width)
 
 
-def _place(h: np.ndarray, row: int, blocks: int) -> np.ndarray:
+def window_hashes(parts: list[tuple[bytes, np.ndarray, np.ndarray]]) -> np.ndarray:
+    """The sketch's hash of every window."""
+    out = [np.empty(0, np.uint64)]
+    for raw, a, b in parts:
+        buf = np.frombuffer(raw, np.uint8)
+        values, up, down = _tables() if len(buf) <= 2 * SLICE_BYTES else _tables.__wrapped__(len(buf))
+        sums = np.zeros(len(buf) + 1, np.uint64)
+        np.cumsum(values[buf] * up[: len(buf)], out=sums[1:])
+        out.append(_mix((sums[b] - sums[a]) * down[a]))
+    return np.concatenate(out)
+
+
+def window_digests(parts: list[tuple[bytes, np.ndarray, np.ndarray]], ords: np.ndarray) -> np.ndarray:
+    """The digest of the bytes of each window named by ords (ascending), as two numbers."""
+    out, before = [], 0
+    for raw, a, b in parts:
+        lo, hi = np.searchsorted(ords, (before, before + len(a)))
+        own = ords[lo:hi] - before
+        out += [xxhash.xxh3_128_digest(raw[i:j]) for i, j in zip(a[own].tolist(), b[own].tolist())]
+        before += len(a)
+    return np.frombuffer(b"".join(out), [("h", "u8"), ("g", "u8")])
+
+
+def _place(h: np.ndarray, row: int, blocks: int, bits: int) -> np.ndarray:
     """Sketch counter of each hash in a row: block and offset as one number."""
     x = _mix(h + np.uint64(0x632BE59BD9B4E019 * (row + 1) % 2**64)) if row else h
     block = ((x >> np.uint64(40)) * np.uint64(blocks)) >> np.uint64(24)
-    return (block << np.uint64(OFFSET_BITS)) | (x & np.uint64((1 << OFFSET_BITS) - 1))
+    return (block << np.uint64(bits)) | (x & np.uint64((1 << bits) - 1))
 
 
 def pack(offsets: np.ndarray) -> bytes:
@@ -155,13 +171,13 @@ def _table(schema: str, rows: list[tuple]) -> pa.Table:
     return pa.table([pa.array(c, kinds[k]) for c, (_, k) in zip(cols, fields)], names=[n for n, _ in fields])
 
 
-def _sketch_lists(width: int, depth: int, blocks: int):
+def _sketch_lists(width: int, depth: int, blocks: int, bits: int):
     def run(key, t):
-        (h,) = window_hashes(_words(_ordered(t)), width, False)
+        h = window_hashes(slices(_words(_ordered(t)), width))
         rows = []
         for r in range(depth):
-            c = np.unique(_place(h, r, blocks))
-            rows += [(key[0].as_py(), r, k, pack((c[a:b] & np.uint64((1 << OFFSET_BITS) - 1)).astype(np.int64))) for k, a, b in _runs(c >> np.uint64(OFFSET_BITS))]
+            c = np.unique(_place(h, r, blocks, bits))
+            rows += [(key[0].as_py(), r, k, pack((c[a:b] & np.uint64((1 << bits) - 1)).astype(np.int64))) for k, a, b in _runs(c >> np.uint64(bits))]
         return _table(LISTS, rows)
 
     return run
@@ -174,36 +190,40 @@ def _grouped(batches: Iterator[pa.RecordBatch], width: int):
         yield key, list(rows)
 
 
-def _merge_sketch(batches: Iterator[pa.RecordBatch]):
+def _merge_sketch(bits: int):
     """Add up a block's counters over all chunks; answer each list with bits: above one or not."""
-    for (row, block), rows in _grouped(batches, 2):
-        count = np.zeros(1 << OFFSET_BITS, np.uint8)
-        lists = [unpack(d) for *_, d in rows]
-        for at in lists:
-            count[at] = np.minimum(count[at] + 1, 2)
-        out = [(chunk, row, block, np.packbits(count[at] > 1).tobytes()) for (_, _, chunk, _), at in zip(rows, lists)]
-        yield from _table(FLAGS, out).to_batches()
+
+    def run(batches: Iterator[pa.RecordBatch]):
+        for (row, block), rows in _grouped(batches, 2):
+            count = np.zeros(1 << bits, np.uint8)
+            lists = [unpack(d) for *_, d in rows]
+            for at in lists:
+                count[at] = np.minimum(count[at] + 1, 2)
+            out = [(chunk, row, block, np.packbits(count[at] > 1).tobytes()) for (_, _, chunk, _), at in zip(rows, lists)]
+            yield from _table(FLAGS, out).to_batches()
+
+    return run
 
 
-def _candidate_keys(width: int, depth: int, blocks: int):
+def _candidate_keys(width: int, depth: int, blocks: int, bits: int):
     def run(key, docs, flags):
         if not docs.num_rows:
             return _table(KEYS, [])
         chunk = key[0].as_py()
-        h, g = window_hashes(_words(_ordered(docs)), width, True)
-        bits = {(r, k): d for r, k, d in zip(*(flags.column(c).to_pylist() for c in ("row", "block", "data")))}
+        parts = list(slices(_words(_ordered(docs)), width))
+        h = window_hashes(parts)
+        told = {(r, k): d for r, k, d in zip(*(flags.column(c).to_pylist() for c in ("row", "block", "data")))}
         maybe = np.ones(len(h), bool)
         for r in range(depth):
-            c, back, n = np.unique(_place(h, r, blocks), return_inverse=True, return_counts=True)
+            c, back, n = np.unique(_place(h, r, blocks, bits), return_inverse=True, return_counts=True)
             seen = n > 1
-            for k, a, b in _runs(c >> np.uint64(OFFSET_BITS)):
+            for k, a, b in _runs(c >> np.uint64(bits)):
                 # A list without an answer would leave all its windows candidates: none can be lost.
-                d = bits.get((r, k))
+                d = told.get((r, k))
                 seen[a:b] |= np.unpackbits(np.frombuffer(d, np.uint8), count=b - a).astype(bool) if d is not None else True
             maybe &= seen[back]
         ords = np.flatnonzero(maybe)
-        both = np.empty(len(ords), [("h", "u8"), ("g", "u8")])
-        both["h"], both["g"] = h[ords], g[ords]
+        both = window_digests(parts, ords)
         order = np.lexsort((both["g"], both["h"]))
         both, ords = both[order], ords[order].astype(np.uint32)
         new = np.ones(len(both), bool)
@@ -284,32 +304,35 @@ def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     emit="text": __kept is the text, untouched where nothing goes, else the kept words joined by one space.
     emit="digest": SHA-256 of the kept words joined by one space; only the id is carried along.
     Null texts have no words (and stay null as text); texts shorter than the window lose nothing; rows that repeat are
-    each other's repeats; null ids are allowed; an empty table gives an empty table.
+    each other's repeats, and are dealt by their place in the table too, as are null ids; an empty table gives an empty
+    table. docs must give the same rows in the same order when a lost task is run again, as files do.
     """
     spark = docs.sparkSession
     size = docs.select(F.sum(F.octet_length(text_col))).first()[0] or 0
-    chunks = max(1, -(-size // CHUNK_BYTES))
-    blocks = min(1 << 24, max(1, -(-size // (6 * WINDOWS_A_BLOCK))))
+    growth = min(MOST_GROWTH, 1 << max(0, (size // GROW_BYTES).bit_length()))
+    bits = OFFSET_BITS + growth.bit_length() - 1
+    chunks = max(1, -(-size // (growth * CHUNK_BYTES)))
+    blocks = min(1 << 24, max(1, -(-size // (6 << (bits - 3)))))
     others = [c for c in docs.columns if c != text_col] if emit == "text" else [id_col]
     columns = [f"__{i}" for i in range(len(others))]
     dealt = docs.select(
-        F.pmod(F.xxhash64(id_col), F.lit(chunks)).alias("chunk"),
+        F.pmod(F.xxhash64(id_col, text_col, F.monotonically_increasing_id()), F.lit(chunks)).alias("chunk"),
         F.col(id_col).cast("string").alias("__id"),
         F.col(text_col).cast("string").alias("__text"),
         *[F.col(c).alias(k) for c, k in zip(others, columns)],
     ).repartition(max(shuffle_width(spark), chunks // 16), "chunk")
     # All three passes read the same columns, so that they share one exchange.
-    lists = dealt.groupBy("chunk").applyInArrow(_sketch_lists(width, depth, blocks), LISTS)
+    lists = dealt.groupBy("chunk").applyInArrow(_sketch_lists(width, depth, blocks, bits), LISTS)
     flags = (
         lists.select("row", "block", "chunk", "data")
         .repartition("row", "block")
         .sortWithinPartitions("row", "block")
-        .mapInArrow(_merge_sketch, FLAGS)
+        .mapInArrow(_merge_sketch(bits), FLAGS)
     )
     keys = (
         dealt.groupBy("chunk")
         .cogroup(flags.groupBy("chunk"))
-        .applyInArrow(_candidate_keys(width, depth, blocks), KEYS)
+        .applyInArrow(_candidate_keys(width, depth, blocks, bits), KEYS)
     )
     hits = (
         keys.select("block", "chunk", "data", "ords")

@@ -390,6 +390,25 @@ def test_substring(spark, docs, empty, monkeypatch, chunk, depth):
         assert substring.strip_repeats(empty).count() == 0
 
 
+@pytest.mark.parametrize("levels", [10, 11])
+def test_structured_words_are_told_apart(spark, levels):
+    one = "ab"
+    for _ in range(levels - 1):
+        one += one.translate(str.maketrans("ab", "ba"))
+    other = one.translate(str.maketrans("ab", "ba"))
+    rest = " ".join(f"w{k}" for k in range(34))
+    d = spark.createDataFrame([(1, f"{one} {rest}"), (2, f"{other} {rest}")], "doc_id long, text string")
+    assert [r["__gone"] for r in substring.strip_repeats(d, emit="digest").collect()] == [0, 0]
+    same = spark.createDataFrame([(1, f"{one} {rest}"), (None, f"{one} {rest}"), (None, None)], "doc_id long, text string")
+    assert sorted(r["__gone"] for r in substring.strip_repeats(same, emit="digest").collect()) == [0, 35, 35]
+
+
+def test_chunks_and_blocks_grow_together(spark, docs, monkeypatch):
+    want = collections.Counter(tuple(r) for r in substring.strip_repeats(docs, emit="digest").collect())
+    monkeypatch.setattr(substring, "GROW_BYTES", 1 << 16)
+    assert collections.Counter(tuple(r) for r in substring.strip_repeats(docs, emit="digest").collect()) == want
+
+
 def test_packed_offsets():
     at = np.unique(np.random.default_rng(2).integers(0, 1 << 22, 50))
     assert np.array_equal(substring.unpack(substring.pack(at)), at)
