@@ -1,12 +1,18 @@
-"""Near-duplicate vectors: all links above a cosine threshold within a label, counted exactly.
+"""Near-duplicate vectors by NN-descent, with the links above a cosine threshold kept.
 
 1. Equal vectors of a label are one representative with a count; copies are never paired.
-2. Each vector joins the cell of its nearest pivot; pivots are vectors of its label, drawn by hash. Cells are dealt by
-   hash into blocks of about ``BLOCK`` vectors, each one packed row with a centre and the largest angle to it.
-3. Two blocks of a label are compared whole, unless the angle of their centres less both radii is beyond the threshold's:
-   by the triangle inequality they then hold no link. Nothing else is left out, so no link can be missed.
-4. Only counts and the joints of components leave a pair of blocks, never its pairs.
-5. The counts are audited: nodes drawn by hash, from all and from linked ones, are compared with all of their label.
+2. Neighbour lists start from a forest: in each of ``TREES`` trees a vector joins the cell of its nearest pivot (pivots
+   are vectors of its label, drawn by hash), cells are dealt by hash into blocks of about ``BLOCK``, and blocks are
+   compared inside.
+3. NN-descent: every node introduces the neighbours it knows, in both directions, to each other; better pairs enter the
+   lists. Rounds go on until hardly a list changes.
+4. A list full of links is saturated: its node may have more. Lists of saturated nodes are doubled and descent goes on,
+   up to ``WIDEST``. Nodes that are saturated even then lie in dense groups; these are packed into blocks by their
+   linked component, and two blocks are compared whole unless the angle of their centres less both radii is beyond the
+   threshold's, when by the triangle inequality they hold no link. Only counts and the joints of components leave a pair
+   of blocks, never its pairs.
+5. Recall is audited: nodes drawn by hash, from all and from linked ones, are compared with all of their label. Where
+   the links fall short the search goes on from more trees, and at last all blocks are compared as in 4, which is exact.
 """
 
 from __future__ import annotations
@@ -15,18 +21,30 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from netcorr.operators.components import component_labels
 from netcorr.plans.runtime import stored
 
+LIST = 10
+#: Neighbours that a list is doubled to, at most; denser groups are compared in blocks.
+WIDEST = 40
+TREES = 4
 #: Labels of so many vectors are one cell.
 LEAF = 96
 BLOCK = 512
+#: Numbers in the pivots of all labels and trees together, which are broadcast.
+MOST_PIVOT_VALUES = 1 << 22
 AUDITED = 200
+LEAST_RECALL = 0.995
+#: Share of the list entries that may still change when rounds end, and the rounds after which the audit decides.
+LEAST_CHANGE = 0.001
+MOST_ROUNDS = 12
+TRIES = 2
 #: Angles are compared with this to spare, as their rounding must not part a pair of blocks that holds a link.
 SLACK = 1e-6
+EDGES = "a long, b long, sim double"
 FOUND = "rid long, n long, other long"
 
 
@@ -97,25 +115,138 @@ def _ints(b: bytes) -> np.ndarray:
     return np.frombuffer(b, np.int64)
 
 
-def cells(reps: DataFrame) -> DataFrame:
-    """reps with the cell of each vector: its nearest pivot, about as many a label as it has blocks, at most the root of its rows."""
+def cells(reps: DataFrame, trees: range) -> DataFrame:
+    """reps with the cell of each vector in each tree: its nearest pivot, about as many a label as it has blocks, at most the root of its rows."""
     n = F.col("size")
     sized = reps.groupBy("label").agg(F.count("*").alias("size")).withColumn("wanted", F.least(F.floor(F.sqrt(n)), F.floor(n / BLOCK))).where((n > LEAF) & (F.col("wanted") > 1))
-    draw = F.pmod(F.xxhash64("rid", F.lit(5)), F.lit(1 << 31))
-    few = reps.join(sized, "label").where(draw < F.col("wanted") / n * (1 << 31)).select("rid", "label", "vec").toArrow().sort_by([("label", "ascending"), ("rid", "ascending")]).combine_chunks()
-    shared = reps.sparkSession.sparkContext.broadcast({x: u for b in few.to_batches() for x, _, u in _by_label(b)})
+    wanted = sized.agg(F.sum("wanted")).first()[0] or 0
+    longest = reps.agg(F.max(F.size("vec"))).first()[0] or 1
+    scale = min(1.0, MOST_PIVOT_VALUES / max(1, wanted * longest * len(trees)))
+    drawn = reps.join(sized, "label").select("rid", "label", "vec", (F.col("wanted") / n * (scale * (1 << 31))).alias("share"))
+    shared = []
+    for t in trees:
+        few = drawn.where(F.pmod(F.xxhash64("rid", F.lit(5 + t)), F.lit(1 << 31)) < F.col("share")).toArrow().sort_by([("label", "ascending"), ("rid", "ascending")]).combine_chunks()
+        shared.append(reps.sparkSession.sparkContext.broadcast({x: u for b in few.to_batches() for x, _, u in _by_label(b)}))
 
     def place(batches: Iterator[pa.RecordBatch]):
         for whole in batches:
             for start in range(0, whole.num_rows, 1024):
                 b = whole.slice(start, 1024)
-                cell = np.zeros(b.num_rows, np.int64)
-                for x, at, u in _by_label(b):
-                    if x in shared.value:
-                        cell[at] = (u @ shared.value[x].T).argmax(axis=1)
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(cell)], names=["rid", "label", "vec", "count", "cell"])
+                for t, pivots in zip(trees, shared):
+                    cell = np.zeros(b.num_rows, np.int64)
+                    for x, at, u in _by_label(b):
+                        if x in pivots.value:
+                            cell[at] = (u @ pivots.value[x].T).argmax(axis=1)
+                    yield pa.RecordBatch.from_arrays([*b.columns, pa.array([t] * b.num_rows, pa.int32()), pa.array(cell)], names=["rid", "label", "vec", "count", "tree", "cell"])
+
+    return stored(reps.select("rid", "label", "vec", "count").mapInArrow(place, "rid long, label int, vec array<double>, count long, tree int, cell long"), "cells")
+
+
+def _edges(a: np.ndarray, b: np.ndarray, s: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), pa.array(s)], names=["a", "b", "sim"])
+
+
+def forest_pairs(reps: DataFrame, trees: range) -> DataFrame:
+    """Best ``LIST`` pairs (a, b, sim) of each node inside its block of each tree."""
+    placed = cells(reps, trees)
+    keys = ["label", "tree", "cell", "part"]
+    parts = placed.groupBy("label", "tree", "cell").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
+    dealt = placed.join(parts, ["label", "tree", "cell"]).withColumn("part", F.pmod(F.xxhash64("rid", "tree"), F.col("parts")))
+
+    def meet(batches: Iterator[pa.RecordBatch]):
+        for t in _runs(batches, keys):
+            vec, rid = t.column("vec").combine_chunks(), t.column("rid").to_numpy()
+            for lo, hi in _groups(t, keys):
+                if hi - lo < 2:
+                    continue
+                u = _unit(vec.slice(lo, hi - lo))
+                s = u @ u.T
+                np.fill_diagonal(s, -2)
+                k = min(LIST, hi - lo - 1)
+                best = np.argpartition(-s, k - 1, axis=1)[:, :k]
+                rows = np.repeat(np.arange(hi - lo), k)
+                yield _edges(rid[lo + rows], rid[lo + best.reshape(-1)], s[rows, best.reshape(-1)])
+
+    return dealt.select("rid", "vec", *keys).repartition(*keys).sortWithinPartitions(*keys, "rid").mapInArrow(meet, EDGES)
+
+
+def top_lists(pairs: DataFrame, wide: DataFrame | None = None) -> DataFrame:
+    """Each node's best neighbours as rows (a, b, sim, size), in both directions of what is given; wide(a, size): the larger lists."""
+    both = pairs.select("a", "b", "sim").unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim")).groupBy("a", "b").agg(F.max("sim").alias("sim"))
+    order = Window.partitionBy("a").orderBy(F.desc("sim"), "b")
+    ranked = both.withColumn("r", F.row_number().over(order)).where(F.col("r") <= (LIST if wide is None else WIDEST))
+    sized = ranked.withColumn("size", F.lit(LIST)) if wide is None else ranked.join(wide, "a", "left").withColumn("size", F.coalesce("size", F.lit(LIST)))
+    return sized.where(F.col("r") <= F.col("size")).drop("r")
+
+
+def introduce(lists: DataFrame, reps: DataFrame) -> DataFrame:
+    """Pairs (a, b, sim) of nodes that a third one knows, where they would enter the list of either."""
+    reverse = lists.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim")
+    order = Window.partitionBy("a").orderBy(F.desc("sim"), "b")
+    heard = reverse.withColumn("r", F.row_number().over(order)).where(F.col("r") <= LIST).select("a", "b")
+    known = lists.select("a", "b").unionByName(heard).distinct()
+    worst = lists.groupBy("a").agg(F.when(F.count("*") >= F.max("size"), F.min("sim")).otherwise(F.lit(-2.0)).alias("worst"))
+    guests = reps.select(F.col("rid").alias("b"), "vec").join(worst.withColumnRenamed("a", "b"), "b")
+    table = known.join(guests, "b").select(F.col("a").alias("host"), F.col("b").alias("rid"), "vec", "worst")
+
+    def meet(batches: Iterator[pa.RecordBatch]):
+        for t in _runs(batches, ["host"], 4_000):
+            vec, rid, worst = t.column("vec").combine_chunks(), t.column("rid").to_numpy(), t.column("worst").to_numpy()
+            for lo, hi in _groups(t, ["host"]):
+                if hi - lo < 2:
+                    continue
+                u = _unit(vec.slice(lo, hi - lo))
+                s = u @ u.T
+                i, j = np.triu_indices(hi - lo, 1)
+                v = s[i, j]
+                better = (v > worst[lo + i]) | (v > worst[lo + j])
+                yield _edges(rid[lo + i[better]], rid[lo + j[better]], v[better])
+
+    return table.repartition("host").sortWithinPartitions("host", "rid").mapInArrow(meet, EDGES)
+
+
+def descend(lists: DataFrame, reps: DataFrame, wide: DataFrame | None = None) -> DataFrame:
+    """Rounds of introductions until hardly a list changes."""
+    for _ in range(MOST_ROUNDS):
+        n = lists.count()
+        new = stored(top_lists(lists.select("a", "b", "sim").unionByName(introduce(lists, reps)), wide), "lists")
+        changed = new.join(lists.select("a", "b"), ["a", "b"], "left_anti").count()
+        lists = new
+        if changed <= LEAST_CHANGE * n:
+            break
+    return lists
+
 
-    return stored(reps.select("rid", "label", "vec", "count").mapInArrow(place, "rid long, label int, vec array<double>, count long, cell long"), "cells")
+def saturated(lists: DataFrame, threshold: float) -> DataFrame:
+    """(a, size) of the nodes whose lists hold links alone."""
+    return lists.groupBy("a").agg(F.max("size").alias("size"), F.count("*").alias("n"), F.min("sim").alias("worst")).where((F.col("n") >= F.col("size")) & (F.col("worst") >= threshold)).select("a", "size")
+
+
+def neighbour_lists(reps: DataFrame, trees: range, threshold: float, known: DataFrame | None = None) -> DataFrame:
+    """Lists (a, b, sim, size) after descent, doubled where they were saturated, up to ``WIDEST``."""
+    start = forest_pairs(reps, trees)
+    lists = descend(stored(top_lists(start if known is None else start.unionByName(known.select("a", "b", "sim"))), "lists"), reps)
+    size = LIST
+    while size < WIDEST:
+        full = stored(saturated(lists, threshold).select("a"), "full")
+        if not full.take(1):
+            break
+        size = min(2 * size, WIDEST)
+        wide = full.withColumn("size", F.lit(size))
+        before = saturated(lists, threshold).join(full, "a", "left_anti")
+        lists = descend(stored(lists.drop("size").join(wide, "a", "left").withColumn("size", F.coalesce("size", F.lit(LIST))), "lists"), reps, stored(wide.unionByName(before), "wide"))
+    return lists
+
+
+def list_links(lists: DataFrame, reps: DataFrame, threshold: float) -> DataFrame:
+    """(rid, n, other) of the links in the lists; those between two saturated nodes join components but count nothing here."""
+    links = lists.where(F.col("sim") >= threshold)
+    both = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
+    full = saturated(lists, threshold).select("a", F.lit(True).alias("full"))
+    named = both.join(full, "a", "left").join(full.select(F.col("a").alias("b"), F.col("full").alias("full_b")), "b", "left")
+    counted = named.join(reps.select(F.col("rid").alias("b"), "count"), "b")
+    inner = F.coalesce(F.col("full") & F.col("full_b"), F.lit(False))
+    return stored(counted.select(F.col("a").alias("rid"), F.when(inner, F.lit(0).cast("long")).otherwise(F.col("count")).alias("n"), F.col("b").alias("other")), "links")
 
 
 def pack(placed: DataFrame, threshold: float) -> DataFrame:
@@ -196,9 +327,12 @@ def _joints(near: np.ndarray, x: np.ndarray, y: np.ndarray):
     return names[moved], names[low[moved]]
 
 
-def all_links(reps: DataFrame, threshold: float) -> DataFrame:
-    """(rid, n, other): rows to be summed up as n, the links of rid with copies counted; other, where set, is of its component."""
-    blocks = pack(cells(reps), threshold)
+def block_links(placed: DataFrame, threshold: float) -> DataFrame:
+    """placed(rid, label, vec, count, cell) -> (rid, n, other) of all links among them.
+
+    Rows are to be summed up as n, the links of rid with copies counted; other, where set, is of its component.
+    """
+    blocks = pack(placed, threshold)
     cols = ["rid", "count", "root", "vec"]
     met = partners(blocks, threshold)
     guests = met.join(blocks.select(F.col("block").alias("guest"), *cols), "guest").select("owner", F.lit(1).alias("side"), *cols)
@@ -267,27 +401,68 @@ def _share_counted(reps: DataFrame, asked: DataFrame, linked: DataFrame, thresho
     return hit / n if n else 1.0
 
 
+def lengths_agree(reps: DataFrame) -> DataFrame:
+    """reps with lengths told apart: vectors of a label that differ in length never meet, as if their labels differed.
+
+    Labels are numbered anew only where some label has several lengths.
+    """
+    kinds = stored(reps.groupBy("label", F.size("vec").alias("length")).count(), "kinds")
+    if not kinds.groupBy("label").count().where("count > 1").take(1):
+        return reps
+    told = kinds.select("label", "length", F.xxhash64("label", "length").alias("hash"))
+    names = told.select("hash").distinct().withColumn("own", F.row_number().over(Window.orderBy("hash")).cast("int"))
+    own = told.join(names, "hash").select("label", "length", "own")
+    return stored(reps.withColumn("length", F.size("vec")).join(own, ["label", "length"]).select("rid", F.col("own").alias("label"), "vec", "count"), "reps")
+
+
+def found_links(reps: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame, float]:
+    """(rid, n, other) of the links, their sums (rid, n), and the audited share of the true links that they hold."""
+    lists, trees = None, TREES
+    for attempt in range(TRIES):
+        lists = neighbour_lists(reps, range(attempt * trees, (attempt + 1) * trees), threshold, lists)
+        found = list_links(lists, reps, threshold)
+        full = stored(saturated(lists, threshold).select(F.col("a").alias("rid")), "full")
+        if full.take(1):
+            near = component_labels(found.where("other is not null"), "rid", "other").select(F.col("node").alias("rid"), F.col("component").alias("cell"))
+            dense = stored(reps.join(full, "rid").join(near, "rid").select("rid", "label", "vec", "count", "cell"), "dense")
+            found = found.unionByName(block_links(dense, threshold))
+        linked = stored(found.groupBy("rid").agg(F.sum("n").alias("n")).where("n > 0"), "linked")
+        recall = audit(reps, linked, threshold)
+        if recall >= LEAST_RECALL:
+            return found, linked, recall
+    found = block_links(cells(reps, range(1)), threshold)
+    linked = stored(found.groupBy("rid").agg(F.sum("n").alias("n")).where("n > 0"), "linked")
+    return found, linked, audit(reps, linked, threshold)
+
+
 def cosine_links(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
     """(vec_id, n_links, component_id, kept, audited_recall) of every row with an id.
 
     Vectors are compared only within a label. Those that are null, zero, or hold null or non-finite components, or have
-    no label, link with nothing; lengths must agree within a label. Rows that repeat are vectors of their own that link
-    with each other; an empty table gives no rows; other columns are ignored. audited_recall is the share of the true
-    links of the audited nodes, that were counted.
+    no label, link with nothing, nor do vectors of a label that differ in length. Rows that repeat, or share an id, are
+    vectors of their own that link with each other; an empty table gives no rows; other columns are ignored, whatever
+    their names. audited_recall is the share of the true links of the audited nodes that were counted.
     """
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col("label").cast("int").alias("label"), F.col(vec_col).cast("array<double>").alias("embedding")).where("vec_id is not null")
     fine = rows.where(usable())
-    reps = stored(fine.groupBy("label", F.col("embedding").alias("vec")).agg(F.min("vec_id").alias("rid"), F.count("*").alias("count")).select("rid", "label", "vec", "count"), "reps")
-    found = all_links(reps, threshold)
+    reps = stored(fine.groupBy("label", F.col("embedding").alias("vec")).agg(F.min("vec_id").alias("rid"), F.count("*").alias("count")).select("rid", "label", "vec", "count", F.col("rid").alias("low")), "reps")
+    clash = bool(reps.groupBy("rid").count().where("count > 1").take(1))
+    if clash:
+        # An id that different vectors share names none of them: they are numbered, and a component is told by its least id.
+        reps = stored(reps.withColumn("rid", F.monotonically_increasing_id()), "reps")
+    told_apart = lengths_agree(reps.drop("low"))
+    found, linked, recall = found_links(told_apart.select("rid", "label", "vec", "count"), threshold)
     components = component_labels(found.where("other is not null"), "rid", "other").select(F.col("node").alias("rid"), "component")
-    linked = stored(found.groupBy("rid").agg(F.sum("n").alias("n")).where("n > 0"), "linked")
-    recall = audit(reps, linked, threshold)
     told = (
-        reps.select("rid", "label", F.col("vec").alias("embedding"), "count")
+        reps.select("rid", "label", F.col("vec").alias("embedding"), "count", "low")
         .join(linked, "rid", "left")
         .join(components, "rid", "left")
-        .select("label", "embedding", (F.coalesce("n", F.lit(0)) + F.col("count") - 1).cast("long").alias("n_links"), F.coalesce("component", "rid").alias("component_id"))
+        .select("label", "embedding", "low", (F.coalesce("n", F.lit(0)) + F.col("count") - 1).cast("long").alias("n_links"), F.coalesce("component", "rid").alias("component_id"))
     )
+    if clash:
+        told = stored(told, "told")
+        told = told.join(told.groupBy("component_id").agg(F.min("low").alias("least")), "component_id").withColumn("component_id", F.col("least")).drop("least")
+    told = told.drop("low")
     out = fine.join(told, ["label", "embedding"]).select("vec_id", "n_links", "component_id")
     alone = rows.where(~usable()).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return out.unionByName(alone).select("vec_id", "n_links", "component_id", (F.col("vec_id") == F.col("component_id")).alias("kept"), F.lit(float(recall)).alias("audited_recall"))

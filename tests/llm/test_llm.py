@@ -310,8 +310,9 @@ def test_vectors_across_saturated_clusters(spark, monkeypatch):
     cos = m @ m.T
     assert cos[:12, 12:].min() > 0.98 and cos[:12, 12:].max() < min(cos[:12, :12].min(), cos[12:, 12:].min())
     df = spark.createDataFrame([(k, x.tolist(), 0) for k, x in enumerate(v)], "vec_id long, embedding array<double>, label int")
-    for block in (vectors.BLOCK, 5):
+    for block, widest in ((vectors.BLOCK, vectors.WIDEST), (5, 12)):
         monkeypatch.setattr(vectors, "BLOCK", block)
+        monkeypatch.setattr(vectors, "WIDEST", widest)
         got = vectors.cosine_links(df).collect()
         assert len(got) == 24 and all(r["n_links"] == 23 and r["component_id"] == 0 and r["audited_recall"] == 1.0 for r in got)
 
@@ -334,6 +335,30 @@ def test_vectors_in_a_narrow_cone(spark, monkeypatch):
     assert vectors.audit(reps, short, 0.98) < 1.0
 
 
+def test_vectors_of_several_lengths_and_shared_ids(spark):
+    rows = [(1, [1.0, 0.0], 0, 5, 6), (2, [1.0, 0.0, 0.0, 0.0], 1, 5, 6), (3, [1.0, 0.001], 0, 5, 6), (4, [1.0, 0.002, 0.0], 0, 5, 6), (5, [1.0, 0.001, 0.0], 0, 5, 6)]
+    d = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int, count long, rid long").coalesce(1)
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in vectors.cosine_links(d).collect()}
+    assert got == {1: (1, 1), 2: (0, 2), 3: (1, 1), 4: (1, 4), 5: (1, 4)}
+    twice = spark.createDataFrame([(7, [1.0, 0.0], 0), (7, [0.0, 1.0], 0), (8, [0.0, 2.0], 0), (9, [1.0, 0.0], 0), (9, [0.001, 1.0], 0)], "vec_id long, embedding array<double>, label int")
+    assert sorted(tuple(r)[:3] for r in vectors.cosine_links(twice).collect()) == [(7, 1, 7), (7, 2, 7), (8, 2, 7), (9, 1, 7), (9, 2, 7)]
+
+
+def test_dense_groups_meet_sparse_neighbours(spark, monkeypatch):
+    monkeypatch.setattr(vectors, "LIST", 4)
+    monkeypatch.setattr(vectors, "WIDEST", 8)
+    monkeypatch.setattr(vectors, "BLOCK", 40)
+    rnd = np.random.default_rng(8)
+    base = rnd.standard_normal((60, 24))
+    v = np.concatenate([base, *(base[k] + 0.03 * rnd.standard_normal((n, 24)) for k, n in ((0, 50), (1, 30), (2, 3), (3, 9)))])
+    m = v / np.linalg.norm(v, axis=1, keepdims=True)
+    near = m @ m.T >= 0.98
+    df = spark.createDataFrame([(k, x.tolist(), 0) for k, x in enumerate(v)], "vec_id long, embedding array<double>, label int")
+    got = {r["vec_id"]: r for r in vectors.cosine_links(df).collect()}
+    want = components(list(range(len(v))), lambda a, b: near[a, b])
+    assert all(got[k]["n_links"] == near[k].sum() - 1 and got[k]["component_id"] == want[k] for k in range(len(v)))
+
+
 def test_simhash(spark, docs, empty):
     rows = simhash.simhash_components(docs).collect()
     local = [r for r in docs.collect() if r.doc_id is not None]
