@@ -37,8 +37,6 @@ class Settings:
     steps: int = 100
     #: Rows, at most, that the weights are fitted on (half from each class where there are as many).
     max_fit_rows: int = 4000
-    #: Different features of a fitted row, at most, by largest ratio.
-    max_fit_features: int = 600
 
 
 def features(text: str, s: Settings, stamp: np.ndarray | None = None) -> np.ndarray:
@@ -177,14 +175,13 @@ def train(docs: DataFrame, marks: DataFrame, s: Settings = Settings()) -> Model:
     shared = rows.sparkSession.sparkContext.broadcast(ratio)
 
     def pick(batches: Iterator[pa.RecordBatch]):
-        stamp, r = _stamp(s), np.abs(shared.value)
+        stamp, r = _stamp(s), shared.value
         for b in pieces(batches):
             idx = []
             for t in _strings(b):
                 f = features(t, s, stamp)
-                if len(f) > s.max_fit_features:
-                    f = f[np.argpartition(-r[f], s.max_fit_features)[: s.max_fit_features]]
-                idx.append(np.sort(f).astype(np.int32).tobytes())
+                # Scaled by zero, all others are the same in every text.
+                idx.append(np.sort(f[r[f] != 0]).astype(np.int32).tobytes())
             yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index("label")), pa.array(idx, pa.binary())], names=["label", "idx"])
 
     def fit(batches: Iterator[pa.RecordBatch]):
@@ -228,7 +225,12 @@ def training_data(docs: DataFrame, labels: DataFrame, column: str = "toxic") ->
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
-    """(doc_id, held_out, score, predicted) of every row. Empty tables give no rows; null ids are held out."""
+    """(doc_id, held_out, score, predicted) of every row.
+
+    Null and empty texts score the bias alone; whole texts count, however long; rows that repeat are rows, and score
+    alike; null ids are held out; other columns are ignored, whatever their names; without labels nothing is toxic; an
+    empty table gives no rows.
+    """
     model = train(*training_data(docs, labels), s)
     return score(docs, model).select(
         "doc_id", held_out("doc_id", 5, 0).alias("held_out"), "score", F.when(F.col("score") >= 0.5, 1).otherwise(0).alias("predicted")

@@ -249,6 +249,56 @@ def test_mixing(spark, docs, empty):
     assert mixing.mix(empty).count() == 0 and mixing.mixed(empty).count() == 0
 
 
+def rank_and_take(rows, copies, target, seed=11):
+    """Copies of each row of a source by the definition: whole parts, then the first by random odds over inclusion odds."""
+    sure = [int(c // 1) for c in copies]
+    order = []
+    for k, ((u, tie, place), c) in enumerate(zip(rows["rank"], copies)):
+        p = c - c // 1
+        if p > 0:
+            order.append(((u / (1 - u)) / (p / (1 - p)), tie, place, k))
+    left = target - sum(n * z for n, z in zip(sure, rows["size"]))
+    upto = 0
+    for *_, k in sorted(order):
+        upto += rows["size"][k]
+        if upto - rows["size"][k] / 2 <= left:
+            sure[k] += 1
+        if upto >= left:
+            break
+    return sure
+
+
+@pytest.mark.parametrize("weight", [None, "heft"])
+def test_mixing_ranks(spark, docs, weight):
+    heavy = docs.withColumn("heft", F.when(F.col("doc_id") % 6 == 0, 0.0).otherwise(F.pmod("doc_id", F.lit(4)) + 0.5)).withColumn("w", F.lit("clash")).withColumn("place", F.lit(None).cast("int"))
+    ranked = mixing._sized(heavy, weight).withColumn("u", (F.shiftrightunsigned(F.xxhash64("doc_id", F.lit(11)), 11).cast("double") + 0.5) / F.lit(float(2**53))).collect()
+    got = collections.defaultdict(list)
+    for r in mixing.mix(heavy, weight=weight).collect():
+        got[r["doc_id"]].append((r["copies"], r["target"]))
+    for name in {r["name"] for r in ranked}:
+        own = [r for r in ranked if r["name"] == name]
+        target = got[own[0]["doc_id"]][0][1] if name is not None else next(t for i, v in got.items() for c, t in v if i == own[0]["doc_id"])
+        mass = sum(r["size"] * r["w"] for r in own)
+        copies = [min(3.0, target / mass * r["w"]) if mass else 0.0 for r in own]
+        want = rank_and_take({"rank": [(r["u"], r["tie"], r["place"]) for r in own], "size": [r["size"] for r in own]}, copies, target)
+        told = collections.defaultdict(list)
+        for r, c in zip(own, want):
+            told[r["doc_id"]].append(c)
+        assert all(sorted(c for c, _ in got[i]) == sorted(v) for i, v in told.items())
+
+
+def test_mixing_meets_its_target_where_ids_tie(spark):
+    for tied in ("lit(7)", "null"):
+        rows = spark.range(2000).select(
+            (F.lit(7) if tied == "lit(7)" else F.lit(None)).cast("long").alias("doc_id"),
+            F.when(F.col("id") < 1000, F.lit("a b c d")).otherwise(F.concat_ws(" ", F.lit("x y z"), F.col("id").cast("string"))).alias("text"),
+            F.when(F.col("id") < 1000, "s1").otherwise("s2").alias("source"),
+        )
+        for weights in ((5.0, 3.0), (3.0, 5.0)):
+            out = {r["target"]: r["taken"] for r in mixing.mix(rows, weights=weights).groupBy("target").agg(F.sum("taken").alias("taken")).collect()}
+            assert len(out) == 2 and all(abs(taken - target) <= 4 for target, taken in out.items())
+
+
 def test_mixing_is_native(spark, docs):
     plan = mixing.mixed(docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
@@ -461,6 +511,36 @@ def test_toxicity(spark, docs):
     assert len(none) == docs.count() and all(r["predicted"] == 0 for r in none)
 
 
+def test_toxicity_edges(spark):
+    rnd = random.Random(9)
+    vocab = ["".join(rnd.choice("abdegilnorst") for _ in range(rnd.randint(3, 7))) for _ in range(300)]
+    rows = [(k, " ".join([rnd.choice(vocab) for _ in range(60)] + (["grimwort"] if k % 4 == 0 else [])), int(k % 4 == 0)) for k in range(240)]
+    long = " ".join(rnd.choice(vocab) for _ in range(60_000))
+    extra = [(1000, long), (1001, long + " grimwort"), (1001, long + " grimwort"), (5, rows[5][1]), (None, rows[4][1])]
+    d = spark.createDataFrame([(k, t) for k, t, _ in rows] + extra, "doc_id long, text string").withColumn("label", F.lit("x")).withColumn("score", F.lit(2)).withColumn("toxic", F.lit(0))
+    labels = spark.createDataFrame([(k, y) for k, _, y in rows], "doc_id long, toxic int").withColumn("text", F.lit("clash"))
+    out = toxicity.toxicity(d, labels).collect()
+    got = {r["doc_id"]: r for r in out}
+    assert len(out) == len(rows) + len(extra) and [r["score"] for r in out if r["doc_id"] == 1001] == [got[1001]["score"]] * 2
+    assert got[1001]["score"] > got[1000]["score"] and got[1000]["predicted"] == 0 and got[None]["predicted"] == 1 and got[None]["held_out"]
+    # The score of a text is that of the model on its distinct features, one by one.
+    model = toxicity.train(*toxicity.training_data(d, labels))
+    for k, t, _ in rows[:20]:
+        seen = {int(f) for w in dict.fromkeys(t.lower().split()) for n in model.settings.sizes for f in grams(w, n, model.settings)}
+        assert got[k]["score"] == pytest.approx(1 / (1 + math.exp(-model.bias - sum(float(model.weight[f]) for f in seen))), abs=1e-6)
+    assert toxicity.toxicity(d.limit(0), labels).count() == 0 and toxicity.not_toxic(d.limit(0), labels).count() == 0
+
+
+def grams(word, n, s):
+    """Numbers of the n-grams of one word, blanks at its ends, character by character."""
+    line = [32, *map(ord, word), 32]
+    for i in range(len(line) - n + 1):
+        code = line[i]
+        for x in line[i + 1 : i + n]:
+            code = (code * 0x9E3779B97F4A7C15 + x) % 2**64
+        yield code * (0xD6E8FEB86659FD95 + 2 * n) % 2**64 >> 64 - s.hash_bits
+
+
 def test_pipeline_runs_and_keeps_its_columns(spark, tiny):
     import corpus_pipeline
 
@@ -474,4 +554,4 @@ def test_pipeline_runs_and_keeps_its_columns(spark, tiny):
         docs = out
     last = corpus_pipeline.STAGES[-1][1](spark, docs, tiny)
     assert last.columns == [*names, "ids"] and last.count() == docs.count()
-    assert all(stage(spark, docs.limit(0), tiny).count() == 0 for _, stage in corpus_pipeline.STAGES[1:])
+    assert all(stage(spark, docs.limit(0), tiny).count() == 0 for _, stage in corpus_pipeline.STAGES)
