@@ -148,7 +148,11 @@ def decode(rows: DataFrame, model: str | None = None, ids_col: str = "ids", text
 
 
 def round_trip(docs: DataFrame, model: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every row: ids with begin and end, and their decoded text."""
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every row: ids with begin and end, and their decoded text.
+
+    Null texts are empty; whole texts are encoded, however long; rows that repeat and null ids are rows like any; other
+    columns are ignored, whatever their names; an empty table gives no rows.
+    """
     model = model or default_model()
 
     def run(batches: Iterator[pa.RecordBatch]):

@@ -241,23 +241,26 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 def one_of_each_group(docs: DataFrame, width: int = 4, budget: int = 4) -> DataFrame:
     """The rows of docs whose id is the smallest of its near-duplicate group; rows with a null id stay.
 
-    A kept id that occurs in several rows keeps one of them, the one with the smallest text.
+    A kept id that occurs in several rows keeps one of them, the one with the smallest text (the first in the table among
+    equals). Columns of any type and name are kept; an empty table gives no rows.
     """
     keep = simhash_components(docs, width=width, budget=budget).where("doc_id = component_id").select("doc_id")
     repeated = keep.groupBy("doc_id").count().where("count > 1").select("doc_id")
     kept = docs.join(keep.distinct(), "doc_id", "left_semi")
     again = kept.join(repeated, "doc_id", "left_semi")
-    one = again.groupBy("doc_id").agg(F.min(F.struct(*[c for c in ["text", *[x for x in docs.columns if x not in ("doc_id", "text")]]])).alias("r"))
-    one = one.select("doc_id", "r.*").select(*docs.columns)
+    placed = again.select(F.col("doc_id").alias("id"), F.struct(*docs.columns).alias("r"), F.struct("text", F.monotonically_increasing_id()).alias("rank"))
+    one = placed.groupBy("id").agg(F.min_by("r", "rank").alias("r")).select("r.*")
     single = kept.join(repeated, "doc_id", "left_anti").select(*docs.columns)
     return single.unionByName(one).unionByName(docs.where("doc_id is null"))
 
 
+def hex_components(docs: DataFrame) -> DataFrame:
+    """The rows of simhash_components with fingerprints in hexadecimal."""
+    return simhash_components(docs).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
 def op8_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return simhash_components(docs).select(
-        "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
-    )
+    return hex_components(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
 QUERIES: dict[str, Callable] = {"op8_simhash_near_dedup": op8_simhash_near_dedup}

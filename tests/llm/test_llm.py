@@ -73,10 +73,12 @@ def test_sentencepiece(spark, docs, empty):
     assert encoded.columns == [*docs.columns, "ids"] and encoded.count() == docs.count()
     for r in sentencepieces.decode(encoded).collect():
         assert r["ids"] == [1, *table.sp.encode(r["text"] or ""), 2] and r["decoded"] == (r["text"] or "")
-    for r in sentencepieces.round_trip(docs).where("doc_id is not null").collect():
-        ids = [1, *table.sp.encode(docs.where(f"doc_id = {r['doc_id']}").first()["text"] or ""), 2] if r["doc_id"] in (0, 1, 5, 20) else None
-        if ids:
-            assert r["n_tokens"] == len(ids) and r["ids_sha256"] == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest()
+    want = collections.Counter()
+    for r in docs.collect():
+        ids = [1, *table.sp.encode(r["text"] or ""), 2]
+        want[r["doc_id"], len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(table.sp.decode(ids).encode()).hexdigest()] += 1
+    assert collections.Counter(map(tuple, sentencepieces.round_trip(docs).collect())) == want
+    assert sentencepieces.round_trip(empty).count() == 0
     assert sentencepieces.encode(empty).count() == 0
 
 
@@ -93,7 +95,7 @@ def test_topk(spark):
     u = code.view(np.uint64)
     for q in range(0, 300, 20):
         assert got[q] == sorted((int(np.bitwise_count(u[q] ^ u[j])), j) for j in range(300) if j != q)[:5]
-    assert topk.search(codes.limit(0), codes, 5).count() == 0
+    assert topk.search(codes.limit(0), codes, 5).count() == 0 and topk.search(codes, codes.limit(0), 5).count() == 0
     v = spark.createDataFrame([(1, [1.0, -1.0, 0.0]), (2, None), (3, [None, 1.0]), (4, [float("nan")]), (None, [1.0])], "vec_id long, embedding array<float>")
     assert [tuple(r) for r in topk.sign_codes(v).collect()] == [(1, 4)]
 
@@ -428,6 +430,12 @@ def test_simhash(spark, docs, empty):
     assert kept.columns == docs.columns
     assert sorted(r["doc_id"] for r in kept.collect() if r["doc_id"] is not None) == sorted({want[i] for i in ids}) and kept.where("doc_id is null").count() == 1
     assert simhash.simhash_components(empty).count() == 0
+    told = {r["doc_id"]: r["fingerprint"] for r in simhash.hex_components(docs).collect()}
+    assert told == {i: f"{fp[i]:016x}" for i in ids}
+    mapped = kept.withColumn("extra", F.create_map(F.lit("a"), F.lit(1))).withColumn("fp", F.lit("clash")).withColumn("r", F.lit(1))
+    twice = mapped.unionByName(mapped)
+    again = simhash.one_of_each_group(twice)
+    assert again.columns == twice.columns and again.where("doc_id is not null").count() == kept.where("doc_id is not null").count()
 
 
 def test_trie_walk_finds_every_component():
