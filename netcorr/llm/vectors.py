@@ -5,9 +5,10 @@
    are vectors of its label, drawn by hash), cells are dealt by hash into blocks of about ``BLOCK``, and blocks are
    compared inside.
 3. NN-descent: every node introduces the neighbours it knows, in both directions, to each other; better pairs enter the
-   lists. Rounds go on until hardly a list changes.
-4. A list full of links is saturated: its node may have more. Lists of saturated nodes are doubled and descent goes on,
-   up to ``WIDEST``. Nodes that are saturated even then lie in dense groups; these are packed into blocks by their
+   lists. After the first round entries beyond twice the threshold's angle go, as no two links of one node are further
+   apart. Rounds go on until hardly a list gains a link.
+4. A list full of links is saturated: its node may have more. Lists of saturated nodes are enlarged to ``WIDEST`` and
+   descent goes on. Nodes that are saturated even then lie in dense groups; these are packed into blocks by their
    linked component, and two blocks are compared whole unless the angle of their centres less both radii is beyond the
    threshold's, when by the triangle inequality they hold no link. Only counts and the joints of components leave a pair
    of blocks, never its pairs.
@@ -21,6 +22,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -28,7 +30,7 @@ from netcorr.operators.components import component_labels
 from netcorr.plans.runtime import stored
 
 LIST = 10
-#: Neighbours that a list is doubled to, at most; denser groups are compared in blocks.
+#: Neighbours that a saturated list is enlarged to; denser groups are compared in blocks.
 WIDEST = 40
 TREES = 4
 #: Labels of so many vectors are one cell.
@@ -38,7 +40,7 @@ BLOCK = 512
 MOST_PIVOT_VALUES = 1 << 22
 AUDITED = 200
 LEAST_RECALL = 0.995
-#: Share of the list entries that may still change when rounds end, and the rounds after which the audit decides.
+#: New links, as a share of all, at which rounds end, and the rounds after which the audit decides.
 LEAST_CHANGE = 0.001
 MOST_ROUNDS = 12
 TRIES = 2
@@ -146,6 +148,13 @@ def _edges(a: np.ndarray, b: np.ndarray, s: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), pa.array(s)], names=["a", "b", "sim"])
 
 
+def _one_length(t: pa.Table) -> Iterator[pa.Table]:
+    """The rows of a table by the length of their vectors, which is one within a group."""
+    sizes = pa.compute.list_value_length(t.column("vec").combine_chunks()).to_numpy()
+    for n in np.unique(sizes).tolist():
+        yield t if (sizes == n).all() else t.take(pa.array(np.flatnonzero(sizes == n))).combine_chunks()
+
+
 def forest_pairs(reps: DataFrame, trees: range) -> DataFrame:
     """Best ``LIST`` pairs (a, b, sim) of each node inside its block of each tree."""
     placed = cells(reps, trees)
@@ -179,8 +188,8 @@ def top_lists(pairs: DataFrame, wide: DataFrame | None = None) -> DataFrame:
     return sized.where(F.col("r") <= F.col("size")).drop("r")
 
 
-def introduce(lists: DataFrame, reps: DataFrame) -> DataFrame:
-    """Pairs (a, b, sim) of nodes that a third one knows, where they would enter the list of either."""
+def introduce(lists: DataFrame, reps: DataFrame, least: float) -> DataFrame:
+    """Pairs (a, b, sim) above least of nodes that a third one knows, where they would enter the list of either."""
     reverse = lists.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim")
     order = Window.partitionBy("a").orderBy(F.desc("sim"), "b")
     heard = reverse.withColumn("r", F.row_number().over(order)).where(F.col("r") <= LIST).select("a", "b")
@@ -190,29 +199,40 @@ def introduce(lists: DataFrame, reps: DataFrame) -> DataFrame:
     table = known.join(guests, "b").select(F.col("a").alias("host"), F.col("b").alias("rid"), "vec", "worst")
 
     def meet(batches: Iterator[pa.RecordBatch]):
-        for t in _runs(batches, ["host"], 4_000):
-            vec, rid, worst = t.column("vec").combine_chunks(), t.column("rid").to_numpy(), t.column("worst").to_numpy()
-            for lo, hi in _groups(t, ["host"]):
-                if hi - lo < 2:
-                    continue
-                u = _unit(vec.slice(lo, hi - lo))
-                s = u @ u.T
-                i, j = np.triu_indices(hi - lo, 1)
-                v = s[i, j]
-                better = (v > worst[lo + i]) | (v > worst[lo + j])
-                yield _edges(rid[lo + i[better]], rid[lo + j[better]], v[better])
+        for whole in _runs(batches, ["host"]):
+            for t in _one_length(whole):
+                u, rid, worst = _unit(t.column("vec").combine_chunks()), t.column("rid").to_numpy(), t.column("worst").to_numpy()
+                by_size: dict[int, list[int]] = {}
+                for lo, hi in _groups(t, ["host"]):
+                    by_size.setdefault(hi - lo, []).append(lo)
+                for size, starts in by_size.items():
+                    if size < 2:
+                        continue
+                    at = np.array(starts)[:, None] + np.arange(size)[None, :]
+                    s = u[at] @ u[at].transpose(0, 2, 1)
+                    i, j = np.triu_indices(size, 1)
+                    a, b, v = at[:, i].reshape(-1), at[:, j].reshape(-1), s[:, i, j].reshape(-1)
+                    better = (v > least) & ((v > worst[a]) | (v > worst[b]))
+                    a, b, v = a[better], b[better], v[better]
+                    # Many hosts introduce one pair: once a batch is enough.
+                    _, first = np.unique(np.stack((rid[a], rid[b])), axis=1, return_index=True) if len(a) else (None, np.zeros(0, int))
+                    yield _edges(rid[a[first]], rid[b[first]], v[first])
 
     return table.repartition("host").sortWithinPartitions("host", "rid").mapInArrow(meet, EDGES)
 
 
-def descend(lists: DataFrame, reps: DataFrame, wide: DataFrame | None = None) -> DataFrame:
-    """Rounds of introductions until hardly a list changes."""
+def descend(lists: DataFrame, reps: DataFrame, threshold: float, wide: DataFrame | None = None) -> DataFrame:
+    """Rounds of introductions until hardly a list that is not full of links gains one."""
+    near = max(-1.0, 2 * threshold * threshold - 1) - SLACK if threshold > 0 else -1.0
+    least = -2.0 if wide is None else near
     for _ in range(MOST_ROUNDS):
-        n = lists.count()
-        new = stored(top_lists(lists.select("a", "b", "sim").unionByName(introduce(lists, reps)), wide), "lists")
-        changed = new.join(lists.select("a", "b"), ["a", "b"], "left_anti").count()
+        new = top_lists(lists.select("a", "b", "sim").unionByName(introduce(lists, reps, least)), wide)
+        least = near
+        new = stored(new.where(F.col("sim") >= near), "lists")
+        links = new.where(F.col("sim") >= threshold)
+        gained = links.join(saturated(new, threshold).select("a"), "a", "left_anti").join(lists.select("a", "b"), ["a", "b"], "left_anti").count()
         lists = new
-        if changed <= LEAST_CHANGE * n:
+        if gained <= LEAST_CHANGE * links.count():
             break
     return lists
 
@@ -223,18 +243,12 @@ def saturated(lists: DataFrame, threshold: float) -> DataFrame:
 
 
 def neighbour_lists(reps: DataFrame, trees: range, threshold: float, known: DataFrame | None = None) -> DataFrame:
-    """Lists (a, b, sim, size) after descent, doubled where they were saturated, up to ``WIDEST``."""
+    """Lists (a, b, sim, size) after descent, enlarged to ``WIDEST`` where they were saturated."""
     start = forest_pairs(reps, trees)
-    lists = descend(stored(top_lists(start if known is None else start.unionByName(known.select("a", "b", "sim"))), "lists"), reps)
-    size = LIST
-    while size < WIDEST:
-        full = stored(saturated(lists, threshold).select("a"), "full")
-        if not full.take(1):
-            break
-        size = min(2 * size, WIDEST)
-        wide = full.withColumn("size", F.lit(size))
-        before = saturated(lists, threshold).join(full, "a", "left_anti")
-        lists = descend(stored(lists.drop("size").join(wide, "a", "left").withColumn("size", F.coalesce("size", F.lit(LIST))), "lists"), reps, stored(wide.unionByName(before), "wide"))
+    lists = descend(stored(top_lists(start if known is None else start.unionByName(known.select("a", "b", "sim"))), "lists"), reps, threshold)
+    full = stored(saturated(lists, threshold).select("a", F.lit(WIDEST).alias("size")), "full")
+    if full.take(1):
+        lists = descend(lists.drop("size").join(full, "a", "left").withColumn("size", F.coalesce("size", F.lit(LIST))), reps, threshold, full)
     return lists
 
 
