@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from netcorr.operators import events as ev
 from netcorr.operators import proximity as px
 from netcorr.operators.components import all_component_labels
-from netcorr.plans.runtime import cut
+from netcorr.plans.runtime import cut, numbered
 
 
 def neighbour_share(arcs: DataFrame, occ: DataFrame, mode: str = "edge_pooled") -> DataFrame:
@@ -47,11 +47,11 @@ def khop_pairs(arcs: DataFrame, occ: DataFrame, k: int = 3) -> DataFrame:
 
 def popularity_rank(occ: DataFrame) -> DataFrame:
     sizes = ev.event_sizes(occ)
-    return sizes.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("m"), "event")).cast("long"))
+    return numbered(sizes, "rank", F.desc("m"), "event").withColumn("rank", F.col("rank") + 1)
 
 
 def raw_rank(rho: DataFrame) -> DataFrame:
-    return rho.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("rho_lo"), "event")).cast("long"))
+    return numbered(rho, "rank", F.desc("rho_lo"), "event").withColumn("rank", F.col("rank") + 1)
 
 
 def random_placement(nodes: DataFrame, m: int, seed: int = 42) -> DataFrame:
@@ -90,9 +90,20 @@ def event_communities(edges: DataFrame, occ: DataFrame) -> DataFrame:
 
 
 def spearman(scores: DataFrame, a: str, b: str) -> DataFrame:
-    """Rank correlation of two columns over all rows (average ranks are not needed where ties are rare)."""
-    ranked = scores.withColumn("ra", F.row_number().over(Window.orderBy(F.col(a), "event"))).withColumn("rb", F.row_number().over(Window.orderBy(F.col(b), "event")))
-    return ranked.agg(F.corr("ra", "rb").alias("spearman"))
+    """Rank correlation of two columns over the rows that have both; ties have their average rank.
+
+    Only the different values and their counts are ordered.
+    """
+    rows = scores.select(F.col(a).alias("a"), F.col(b).alias("b")).dropna()
+    for c in ("a", "b"):
+        placed = numbered(rows.groupBy(c).agg(F.count("*").alias("ties")), "at", c)
+        # Values are ordered; the rows before a value are summed over blocks of values, then within a block.
+        block = placed.withColumn("block", F.floor(F.col("at") / 10_000))
+        whole = block.groupBy("block").agg(F.sum("ties").alias("n")).withColumn("begin", F.coalesce(F.sum("n").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+        within = F.sum("ties").over(Window.partitionBy("block").orderBy("at").rowsBetween(Window.unboundedPreceding, 0))
+        ranks = block.withColumn("upto", within).join(whole.select("block", "begin"), "block").select(c, (F.col("begin") + F.col("upto") - (F.col("ties") - 1) / 2).alias(f"r{c}"))
+        rows = rows.join(ranks, c)
+    return rows.agg(F.corr("ra", "rb").alias("spearman"))
 
 
 def compare_null(background: DataFrame, n: int) -> DataFrame:

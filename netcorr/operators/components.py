@@ -59,6 +59,8 @@ def component_labels(edges: DataFrame, src: str = "src", dst: str = "dst", max_r
         if after == before:
             break
         before = after
+    else:
+        raise RuntimeError(f"components still change after {max_rounds} rounds")
     roots = e.select(F.col("b").alias("node")).distinct().select("node", F.col("node").alias("component"))
     return e.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(roots)
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from netcorr.functions.draws import with_mix
+from netcorr.plans.runtime import numbered
 from netcorr.sources.tables import load
 
 
@@ -59,15 +60,27 @@ def targets(occ: DataFrame) -> DataFrame:
 def random_sets(nodes: DataFrame, m: int, sets: int, seed: int = 42) -> DataFrame:
     """(set_id, node, r): uniformly random m-sets, r the place of a node in its set.
 
-    Only nodes of low draw are ranked, about ``m + 6 sqrt(m) + 30`` a set, so no set sorts all nodes; should a set come
-    out short, everything is ranked.
+    A set draws ``2m + 32`` places in the list of nodes and keeps its first m different ones, so the cost is sets times m
+    whatever the number of nodes. Sets of more than half of all nodes rank all of them instead. nodes may come with
+    their places, as :func:`with_places` gives them.
     """
+    nodes = nodes if "place" in nodes.columns else with_places(nodes)
     n = nodes.count()
-    ids = nodes.sparkSession.range(sets).select(F.concat(F.lit(f"null#{m}#"), F.col("id").cast("string")).alias("set_id"), F.col("id").alias("k"))
-    drawn = with_mix(nodes.select("node").join(ids, how="cross"), "draw", "node", "k", m + 101, seed)
-    low = min(1.0, (m + 6 * m**0.5 + 30) / max(1, n))
-    order = Window.partitionBy("set_id").orderBy("draw", "node")
-    return drawn.where(F.col("draw") <= F.lit(int(low * 2**32))).withColumn("r", F.row_number().over(order)).where(F.col("r") <= m).select("set_id", "node", "r")
+    ids = nodes.sparkSession.range(sets).withColumnRenamed("id", "k")
+    name = F.concat(F.lit(f"null#{m}#"), F.col("k").cast("string")).alias("set_id")
+    if 2 * m > n:
+        drawn = with_mix(nodes.select("node").join(ids, how="cross"), "draw", "node", "k", m + 101, seed)
+        order = Window.partitionBy("k").orderBy("draw", "node")
+        return drawn.withColumn("r", F.row_number().over(order)).where(F.col("r") <= m).select(name, "node", "r")
+    drawn = with_mix(ids.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(2 * m + 31).cast("long")))), "draw", "k", "j", m + 101, seed)
+    first = drawn.groupBy("k", F.expr(f"(draw * {n}L) div 4294967296").alias("place")).agg(F.min("j").alias("j"))
+    kept = first.withColumn("r", F.row_number().over(Window.partitionBy("k").orderBy("j"))).where(F.col("r") <= m)
+    return kept.join(nodes.select("node", "place"), "place").select(name, "node", "r")
+
+
+def with_places(nodes: DataFrame) -> DataFrame:
+    """(node, place): the places of nodes in their order, from 0."""
+    return numbered(nodes.select("node"), "place", "node")
 
 
 # --- the events of the given tables ---------------------------------------------------------------------------------

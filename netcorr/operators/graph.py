@@ -9,9 +9,12 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from netcorr.functions.draws import with_mix
+from netcorr.plans.runtime import numbered
 from netcorr.sources.tables import load
 
 BLOCK = 65_536
+#: Arcs of one node that may be numbered in one task.
+HUB_ARCS = 1 << 20
 
 
 def canonical_edges(df: DataFrame, directed: bool = False) -> DataFrame:
@@ -92,14 +95,26 @@ def transition(arcs: DataFrame, weighted: bool = False) -> DataFrame:
 
 
 def adjacency(arcs: DataFrame, weighted: bool = False, block: int = BLOCK) -> DataFrame:
-    """(node, block, deg, nbrs, cum): sorted neighbours in blocks of bounded length; cum are shares up to each."""
-    ranked = arcs.withColumn("at", F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1)
+    """(node, block, deg, nbrs, cum): sorted neighbours in blocks of bounded length; cum are shares up to each.
+
+    No task sorts more of a node than a bucket: where a node has more than ``HUB_ARCS`` arcs, ids are cut into ranges,
+    numbered within, and moved on by what lies in the ranges before.
+    """
+    deg = arcs.groupBy("src").agg(F.count("*").alias("deg"), F.sum("weight").alias("mass"))
+    low, high, top = arcs.agg(F.min("dst"), F.max("dst")).join(deg.agg(F.max("deg")), how="cross").first()
+    ranges = 1 if not top or top <= HUB_ARCS else min(1 << 14, -(-top // (HUB_ARCS // 16)))
+    bucket = F.floor((F.col("dst") - F.lit(low or 0)) / F.lit(((high or 0) - (low or 0)) // ranges + 1)) if ranges > 1 else F.lit(0).cast("long")
+    placed = arcs.withColumn("bucket", bucket)
+    here = Window.partitionBy("src", "bucket").orderBy("dst").rowsBetween(Window.unboundedPreceding, 0)
+    before = Window.partitionBy("src").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+    ranked = placed.withColumn("at", F.row_number().over(here) - 1).withColumn("upto", F.sum("weight").over(here) if weighted else F.lit(None).cast("double"))
+    if ranges > 1:
+        held = placed.groupBy("src", "bucket").agg(F.count("*").alias("n"), F.sum("weight").alias("w"))
+        held = held.select("src", "bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("n0"), F.coalesce(F.sum("w").over(before), F.lit(0.0)).alias("w0"))
+        ranked = ranked.join(held, ["src", "bucket"]).withColumn("at", F.col("at") + F.col("n0")).withColumn("upto", F.col("upto") + F.col("w0"))
     if weighted:
-        w = Window.partitionBy("src")
-        ranked = ranked.withColumn("upto", F.sum("weight").over(w.orderBy("dst").rowsBetween(Window.unboundedPreceding, 0)) / F.sum("weight").over(w))
-    else:
-        ranked = ranked.withColumn("upto", F.lit(None).cast("double"))
-    deg = arcs.groupBy("src").agg(F.count("*").alias("deg"))
+        ranked = ranked.join(deg.select("src", "mass"), "src").withColumn("upto", F.col("upto") / F.col("mass"))
+    deg = deg.drop("mass")
     packed = (
         ranked.groupBy("src", F.floor(F.col("at") / block).cast("int").alias("block"))
         .agg(F.sort_array(F.collect_list(F.struct("dst", "upto"))).alias("x"))
@@ -140,8 +155,7 @@ def graph_stats(nodes: DataFrame, edges: DataFrame) -> DataFrame:
 
 def assign_ids(df: DataFrame, key: str, out: str = "node") -> DataFrame:
     """A dense number for every different key, in key order."""
-    ids = df.select(key).dropna().distinct().withColumn(out, F.row_number().over(Window.orderBy(key)).cast("long") - 1)
-    return df.join(ids, key)
+    return df.join(numbered(df.select(key).dropna().distinct(), out, key), key)
 
 
 def validate_graph(nodes: DataFrame, edges: DataFrame, occurrences: DataFrame) -> DataFrame:
@@ -256,6 +270,6 @@ def complete(nodes: DataFrame) -> DataFrame:
 
 def turn_chain(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     """Turns of a conversation, each pointing to the next; directed, with dangling ends."""
-    t = load(spark, d, "conversations", "conv_id", "turn", "role").select((F.col("conv_id") * 100_000 + F.col("turn")).alias("node"), "role").dropDuplicates(["node"])
+    t = load(spark, d, "conversations", "conv_id", "turn", "role").select((F.col("conv_id") * (1 << 32) + F.col("turn")).alias("node"), "role").dropDuplicates(["node"])
     arcs = t.select(F.col("node").alias("src"), (F.col("node") + 1).alias("dst")).join(t.select(F.col("node").alias("dst")), "dst", "left_semi")
     return t.select("node", "role"), arcs.select("src", "dst", F.lit(1.0).alias("weight"))

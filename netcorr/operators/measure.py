@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netcorr.functions.accuracy import DECAY, sampling_error, walk_error
+from netcorr.functions.accuracy import DECAY, sampling_error
 from netcorr.operators import events as ev
 from netcorr.operators import proximity as px
 
@@ -51,11 +51,20 @@ def rho_pairwise(contributions: DataFrame, occ: DataFrame) -> DataFrame:
     return ev.event_sizes(occ).join(summed.groupBy("event").agg(F.sum("s").alias("s")), "event", "left").select("event", "m", (F.coalesce("s", F.lit(0.0)) / F.col("m")).alias("rho"))
 
 
-def with_confidence(scores: DataFrame, walks: int | None, delta: float = 0.05, delta2: float = 0.05) -> DataFrame:
-    """With conf_lo and conf_hi: the bracket widened by the walk error and, where members were sampled, by theirs."""
-    eps = walk_error(walks, delta) if walks else 0.0
-    own = F.when(F.col("starts_used") >= F.col("m"), 0.0).otherwise(F.sqrt(F.log(F.lit(2 / delta2)) / (2 * F.col("starts_used"))))
-    return scores.withColumn("conf_lo", F.greatest(F.lit(0.0), F.col("rho_lo") - own - F.lit(eps))).withColumn("conf_hi", F.least(F.lit(1.0), F.col("rho_hi") + own + F.lit(eps)))
+def with_confidence(scores: DataFrame, walks: int | None, delta: float = 0.05) -> DataFrame:
+    """With conf_lo and conf_hi, which hold the measure with probability 1 - delta at least.
+
+    All starts' walks must keep their error at once and the sampled members theirs: the chance of either, multiplied, is
+    1 - delta. Where both can fail each holds with the root of it; where all members are starts, or bounds are certain
+    (walks None), the other has all of it.
+    """
+    sampled, k = F.col("starts_used") < F.col("m"), F.col("starts_used")
+    root = F.lit((1 - delta) ** 0.5)
+    own_holds = root if walks else F.lit(1 - delta)
+    own = F.when(sampled, F.sqrt(F.log(2 / (1 - own_holds)) / (2 * k))).otherwise(0.0)
+    walks_hold = F.pow(F.when(sampled, root).otherwise(F.lit(1 - delta)), 1 / k)
+    eps = F.sqrt(F.log(2 / (1 - walks_hold)) / F.lit(2.0 * walks)) if walks else F.lit(0.0)
+    return scores.withColumn("conf_lo", F.greatest(F.lit(0.0), F.col("rho_lo") - own - eps)).withColumn("conf_hi", F.least(F.lit(1.0), F.col("rho_hi") + own + eps))
 
 
 __all__ = ["rho", "rho_exact", "rho_iterative", "rho_pairwise", "rho_walks", "sampling_error", "with_confidence"]

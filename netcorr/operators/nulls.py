@@ -106,7 +106,7 @@ def size_grid(low: int, high: int, points: int) -> list[int]:
 
 def build_background(nodes: DataFrame, grid: list[int], **how) -> DataFrame:
     """A background row for every size of a grid."""
-    out = None
+    nodes, out = ev.with_places(nodes), None
     for m in grid:
         row = null_by_pairs(nodes, m, **how)
         out = row if out is None else out.unionByName(row)

@@ -27,14 +27,37 @@ PROBLEM = ["set_id", "start"]
 # --- iteration ------------------------------------------------------------------------------------------------------
 
 
-def _step(state: DataFrame, moves: DataFrame, targets: DataFrame, weight: float, column: str = "lo") -> DataFrame:
+#: Arcs of a node that one task handles for all problems that stand on it.
+HUB = 1024
+
+
+def split_hubs(moves: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """moves with each arc's part of its node, and (hub, parts) of the nodes with more than ``HUB`` arcs, None where none has."""
+    parts = F.ceil(F.count("*") / HUB).cast("int")
+    hubs = cut(moves.groupBy(F.col("src").alias("hub")).agg(parts.alias("parts")).where("parts > 1"))
+    if not hubs.take(1):
+        return moves.withColumn("part", F.lit(0)), None
+    known = moves.join(hubs, F.col("src") == F.col("hub"), "left")
+    return known.withColumn("part", F.pmod(F.xxhash64("dst"), F.coalesce("parts", F.lit(1))).cast("int")).drop("hub", "parts"), hubs
+
+
+def _step(state: DataFrame, split: tuple[DataFrame, DataFrame | None], targets: DataFrame, weight: float, column: str = "lo") -> DataFrame:
     """Push the mass one step; what enters the set is added to ``column`` with a weight and leaves.
 
     A problem's sums travel in its row with a null node, so that a step is one linear plan: nothing is computed twice.
+    In the joins these rows have a key of their own each and match nothing, and mass on a hub is handed to all parts of
+    its arcs, so that neither gathers in one task.
     """
-    marked = targets.select("set_id", F.col("node").alias("dst"), F.lit(True).alias("member"))
-    moved = state.join(moves, state["node"] == moves["src"], "left").drop("src")
-    pushed = moved.join(marked, ["set_id", "dst"], "left")
+    moves, hubs = split
+    marked = targets.select("set_id", F.col("node").alias("to"), F.lit(True).alias("member"))
+    own = F.xxhash64(*PROBLEM)
+    here = state.withColumn("live", F.col("node").isNotNull()).withColumn("at", F.coalesce("node", own))
+    if hubs is None:
+        here = here.withColumn("turn", F.lit(0))
+    else:
+        here = here.join(hubs, (F.col("at") == F.col("hub")) & F.col("live"), "left").withColumn("turn", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1))).drop("hub", "parts")
+    moved = here.join(moves, (F.col("at") == F.col("src")) & (F.col("turn") == F.col("part")) & F.col("live"), "left")
+    pushed = moved.withColumn("to", F.coalesce("dst", own)).join(marked, ["set_id", "to"], "left").withColumn("member", F.col("member") & F.col("dst").isNotNull())
     hit = F.coalesce(F.col("member") & (F.col("dst") != F.col("start")), F.lit(False))
     gone = F.coalesce(F.col("mass") * F.col("p"), F.lit(0.0))
     rest = pushed.select(
@@ -62,27 +85,38 @@ def _stored_starts(problems: DataFrame, targets: DataFrame) -> tuple[DataFrame,
     return problems.select(*PROBLEM).distinct(), targets.select("set_id", "node").distinct()
 
 
-def dht_iterative(moves: DataFrame, problems: DataFrame, targets: DataFrame, iterations: int = 9, decay: float = DECAY, cut_every: int = 3, every: bool = False, start_is_target: bool = False) -> DataFrame:
+def dht_iterative(moves: DataFrame, problems: DataFrame, targets: DataFrame, iterations: int = 9, decay: float = DECAY, cut_every: int = 3, every: bool = False, start_is_target: bool = False, tol: float | None = None) -> DataFrame:
     """(set_id, start, lo, hi) after so many iterations; with ``every`` also t and the bounds after each.
 
     moves(src, dst, p). Lineage is cut on shared storage after every ``cut_every`` steps. With ``start_is_target`` a
-    start inside its set has bounds [0, 0] instead of being left out of the set.
+    start inside its set has bounds [0, 0] instead of being left out of the set. With ``tol``, problems whose bounds are
+    no further apart leave when lineage is cut, and the loop ends when none is left.
     """
+    moves = split_hubs(moves)
     problems, targets = _stored_starts(problems, targets)
     inside = None
     if start_is_target:
         inside = problems.join(targets.withColumnRenamed("node", "start"), PROBLEM, "left_semi")
         problems = problems.join(inside, PROBLEM, "left_anti")
-    state, out = _begin(problems), None
+    state, out, settled = _begin(problems), None, None
     for t in range(1, iterations + 1):
         state = _step(state, moves, targets, decay ** (t - 1))
         if every or t % cut_every == 0 and t < iterations:
             state = cut(state)
+            if tol is not None and not every:
+                sums = state.groupBy(*PROBLEM).agg(F.sum("lo").alias("lo"), (F.lit(decay**t) * F.sum("mass")).alias("rest"))
+                near = cut(sums.where(F.col("rest") <= tol).select(*PROBLEM, "lo", (F.col("lo") + F.col("rest")).alias("hi")))
+                settled = near if settled is None else settled.unionByName(near)
+                state = cut(state.join(near, PROBLEM, "left_anti"))
+                if not state.take(1):
+                    break
         if every:
             row = _bounds(state, moves, targets, t, decay).withColumn("t", F.lit(t))
             out = row if out is None else out.unionByName(row)
     if not every:
-        out = _bounds(state, moves, targets, iterations, decay)
+        out = _bounds(state, moves, targets, t, decay)
+    if settled is not None:
+        out = out.unionByName(settled)
     if inside is not None:
         zero = inside.withColumn("lo", F.lit(0.0)).withColumn("hi", F.lit(0.0))
         out = out.unionByName(zero, allowMissingColumns=True)
@@ -99,9 +133,9 @@ def dht_iterative_one(moves: DataFrame, start: int, members: list[int], iteratio
 def crude_bounds(moves: DataFrame, problems: DataFrame, targets: DataFrame, iterations: int, decay: float = DECAY) -> DataFrame:
     """(set_id, start, lo, hi) with all mass left counted as hitting in the next step."""
     problems, targets = _stored_starts(problems, targets)
-    state = _begin(problems)
+    state, split = _begin(problems), split_hubs(moves)
     for t in range(1, iterations + 1):
-        state = _step(state, moves, targets, decay ** (t - 1))
+        state = _step(state, split, targets, decay ** (t - 1))
     # Mass at nodes without a way out can never hit.
     ways = moves.select(F.col("src").alias("node")).distinct().withColumn("way", F.lit(1.0))
     left = state.join(ways, "node", "left").withColumn("mass", F.col("mass") * F.coalesce("way", F.lit(0.0)))
@@ -175,38 +209,38 @@ def hitting_time_exact(moves: DataFrame, nodes: DataFrame, targets: DataFrame, l
 # --- walks ----------------------------------------------------------------------------------------------------------
 
 
-def _next_node(draw: Column) -> Column:
-    return F.when(F.col("deg").isNotNull(), F.expr("nbrs[cast(((__draw * deg) div 4294967296) % 65536 as int)]"))
-
-
 def walk_paths(adjacency: DataFrame, starts: DataFrame, walks: int = 600, max_steps: int = 12, seed: int = 42, cut_every: int = 4, weighted: bool = False) -> DataFrame:
     """(start, walk, path): walks of up to ``max_steps`` steps from each different start; a dead end cuts a path short.
 
     A path does not depend on any set: it is walked once and read for every set and every snapshot. Each step joins the
     walkers with the one block of their node's neighbours that the draw points to, so a hub is spread over its blocks.
+    Blocks are as long as the adjacency was built with; with weights the draw is a share, and the block is the first
+    whose shares go beyond it.
     """
     spark = starts.sparkSession
     walkers = starts.select("start").distinct().join(spark.range(walks).select(F.col("id").alias("walk")), how="cross")
     state = walkers.withColumn("node", F.col("start")).withColumn("path", F.array().cast("array<long>"))
     # Degrees first: the draw needs them to name the block.
-    size = adjacency.groupBy("node").agg(F.first("deg").alias("deg"))
+    upto = F.transform(F.sort_array(F.collect_list(F.struct("block", F.element_at("cum", -1).alias("upto")))), lambda x: x["upto"])
+    size = adjacency.groupBy("node").agg(F.first("deg").alias("deg"), upto.alias("uppers"))
     blocks = adjacency.select(F.col("node").alias("at"), F.col("block").alias("part"), "nbrs", "cum")
     one_block = adjacency.where("block > 0").limit(1).count() == 0
+    # Where a node has several blocks its first is full.
+    width = 1 << 31 if one_block else adjacency.agg(F.max(F.size("nbrs"))).first()[0]
+    share = F.col("__draw").cast("double") / F.lit(2.0**32)
+    place = F.expr("(__draw * deg) div 4294967296")
     for step in range(1, max_steps + 1):
         state = with_mix(state, "__draw", "start", "walk", step, seed)
         if one_block:
             state = state.join(adjacency.select("node", "deg", "nbrs", "cum"), "node", "left")
         else:
-            if weighted:
-                raise ValueError("weighted walks need one block a node: build the adjacency with a larger block")
-            state = state.join(size, "node", "left").withColumn("part", F.expr("cast(((__draw * deg) div 4294967296) div 65536 as int)"))
+            block = F.least(F.size(F.filter("uppers", lambda c: c <= share)), F.size("uppers") - 1) if weighted else F.floor(place / F.lit(width))
+            state = state.join(size, "node", "left").withColumn("part", block.cast("int"))
             state = state.join(blocks, (F.col("node") == F.col("at")) & state["part"].eqNullSafe(blocks["part"]), "left").drop("at", "part")
         if weighted:
-            share = F.col("__draw").cast("double") / F.lit(2.0**32)
-            place = F.size(F.filter("cum", lambda c: c <= share))
-            nxt = F.when(F.col("deg").isNotNull(), F.element_at("nbrs", F.least(place, F.size("nbrs") - 1) + 1))
+            nxt = F.when(F.col("deg").isNotNull(), F.element_at("nbrs", F.least(F.size(F.filter("cum", lambda c: c <= share)), F.size("nbrs") - 1) + 1))
         else:
-            nxt = _next_node(F.col("__draw"))
+            nxt = F.when(F.col("deg").isNotNull(), F.element_at("nbrs", (place % F.lit(width)).cast("int") + 1))
         state = state.withColumn("node", nxt).withColumn("path", F.when(F.col("node").isNotNull(), F.concat("path", F.array("node"))).otherwise(F.col("path"))).select("start", "walk", "node", "path")
         if step % cut_every == 0 and step < max_steps:
             state = cut(state)
@@ -215,10 +249,10 @@ def walk_paths(adjacency: DataFrame, starts: DataFrame, walks: int = 600, max_st
 
 def walk_paths_local(adjacency: DataFrame, starts: DataFrame, walks: int = 600, max_steps: int = 12, seed: int = 42, limit_bytes: int = 64 << 20) -> DataFrame:
     """The same paths where the whole adjacency is small: its size is checked, it is broadcast, and a start's walks are
-    stepped together in one task, with no shuffle."""
+    stepped together in one task, with no shuffle. Beyond ``limit_bytes`` they are made by :func:`walk_paths`."""
     arcs = adjacency.agg(F.sum(F.size("nbrs"))).first()[0] or 0
     if arcs * 8 > limit_bytes:
-        raise ValueError("the adjacency is too large to broadcast; use walk_paths")
+        return walk_paths(adjacency, starts, walks, max_steps, seed)
     rows = adjacency.orderBy("node", "block").select("node", "nbrs").toArrow()
     flat = rows.column("nbrs").combine_chunks()
     flat = flat.flatten().to_numpy(zero_copy_only=False) if len(flat) else np.zeros(0, np.int64)
@@ -276,16 +310,24 @@ def bracket(histogram: DataFrame, max_steps: int, decay: float = DECAY) -> DataF
 
 
 def dht_walks(adjacency: DataFrame, problems: DataFrame, targets: DataFrame, walks: int = 600, max_steps: int = 12, seed: int = 42, decay: float = DECAY, local: bool = False, weighted: bool = False) -> DataFrame:
-    """(set_id, start, walks, hits, misses, dead, hit_at, lo, hi) by capped walks."""
+    """(set_id, start, walks, hits, misses, dead, hit_at, lo, hi) by capped walks.
+
+    local: step them beside a broadcast adjacency where that is small enough (unweighted graphs).
+    """
     if not max_steps or max_steps < 1 or walks < 1:
         raise ValueError("walks and max_steps must be positive; uncapped walks need a safety cap as max_steps")
-    make = walk_paths_local if local else walk_paths
-    paths = make(adjacency, problems, walks, max_steps, seed, **({} if local else {"weighted": weighted}))
+    if local and not weighted:
+        paths = walk_paths_local(adjacency, problems, walks, max_steps, seed)
+    else:
+        paths = walk_paths(adjacency, problems, walks, max_steps, seed, weighted=weighted)
     return bracket(hit_histogram(first_hits(paths, problems, targets), max_steps), max_steps, decay)
 
 
 def dht_from_index(index: DataFrame, occ: DataFrame, max_steps: int, decay: float = DECAY) -> DataFrame:
-    """Brackets of every event at every indexed start that is its member, from walks made before."""
+    """Brackets of every event at every indexed start that is its member, from walks made before.
+
+    Members without indexed walks are no starts: the index is what was sampled.
+    """
     from netcorr.operators.events import targets
 
     problems = occ.select(F.col("event").alias("set_id"), F.col("node").alias("start")).join(index.select("start").distinct(), "start", "left_semi")
@@ -315,8 +357,29 @@ def personalized_pagerank(moves: DataFrame, starts: DataFrame, alpha: float = 0.
     return mass.select("start", "node", "score")
 
 
+def hitting_time_truncated_iterative(moves: DataFrame, problems: DataFrame, targets: DataFrame, cap: int = 10, cut_every: int = 3) -> DataFrame:
+    """(set_id, start, steps): the same mean without sampling.
+
+    The mean of min(T, cap) is the sum over k < cap of the chance that k steps have not hit: 1, and 1 less all that was
+    collected up to k.
+    """
+    problems, targets = _stored_starts(problems, targets)
+    state, split = _begin(problems), split_hubs(moves)
+    for t in range(1, cap):
+        # What enters at step t saves the cap - t steps that are left.
+        state = _step(state, split, targets, float(cap - t))
+        state = cut(state) if t % cut_every == 0 else state
+    return state.groupBy(*PROBLEM).agg((F.lit(float(cap)) - F.sum("lo")).alias("steps"))
+
+
 def katz(arcs: DataFrame, starts: DataFrame, beta: float = 0.05, length: int = 4) -> DataFrame:
-    """(start, node, score): walks of each length up to ``length``, weighted by beta to their length."""
+    """(start, node, score): walks of each length up to ``length``, weighted by beta to their length.
+
+    beta must lie below the inverse of the largest eigenvalue, which is no larger than the largest degree.
+    """
+    top = arcs.groupBy("src").count().agg(F.max("count")).first()[0] or 0
+    if beta * top >= 1 and beta * spectral_bound(arcs) >= 1:
+        raise ValueError(f"beta {beta} is not below the inverse of the largest eigenvalue")
     front = starts.select("start").distinct().select("start", F.col("start").alias("node"), F.lit(1.0).alias("n"))
     out = None
     for k in range(1, length + 1):

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from netcorr.functions.accuracy import DECAY
 from netcorr.operators import proximity as px
+from netcorr.plans.runtime import numbered
 
 
 def adjusted_score(rho: DataFrame, background: DataFrame) -> DataFrame:
@@ -51,8 +52,9 @@ def rank_events(scores: DataFrame, k: int | None = None, ascending: bool = False
     mid = (F.col("z_lo") + F.col("z_hi")) / 2
     order = [mid.asc_nulls_last() if ascending else mid.desc_nulls_last(), F.col("event")]
     if k:
-        scores = scores.orderBy(*order).limit(k)
-    return scores.withColumn("rank", F.row_number().over(Window.orderBy(*order)).cast("long"))
+        few = scores.orderBy(*order).limit(k)
+        return few.withColumn("rank", F.row_number().over(Window.orderBy(*order)).cast("long"))
+    return numbered(scores, "rank", *order).withColumn("rank", F.col("rank") + 1)
 
 
 def find_ties(scores: DataFrame) -> DataFrame:
@@ -92,15 +94,18 @@ def compare_networks(first: DataFrame, second: DataFrame) -> DataFrame:
     return a.join(b, "event", "full").withColumn("winner", F.when(F.col("z_g1") >= F.col("z_g2"), 1).when(F.col("z_g2") > F.col("z_g1"), 2))
 
 
+def _span(step: str):
+    return F.expr({"year": "interval 1 year", "quarter": "interval 3 months", "month": "interval 1 month", "week": "interval 7 days", "day": "interval 1 day"}[step])
+
+
 def snapshots(occ: DataFrame, step: str = "quarter") -> DataFrame:
     """(event, node, period): the event's nodes before the end of each calendar period from its own first on.
 
     The calendar is built per event from its first to the data's last period.
     """
     last = occ.agg(F.max(F.date_trunc(step, "first_ts")).alias("last"))
-    span = F.expr({"year": "interval 1 year", "quarter": "interval 3 months", "month": "interval 1 month", "week": "interval 7 days", "day": "interval 1 day"}[step])
     rows = occ.where("first_ts is not null").join(F.broadcast(last))
-    return rows.select("event", "node", F.explode(F.sequence(F.date_trunc(step, "first_ts"), "last", span)).alias("period"))
+    return rows.select("event", "node", F.explode(F.sequence(F.date_trunc(step, "first_ts"), "last", _span(step))).alias("period"))
 
 
 def score_evolution(index: DataFrame, occ: DataFrame, max_steps: int, step: str = "quarter", decay: float = DECAY, background: DataFrame | None = None) -> DataFrame:
@@ -110,13 +115,30 @@ def score_evolution(index: DataFrame, occ: DataFrame, max_steps: int, step: str
     """
     from netcorr.operators import nulls
 
-    snap = snapshots(occ, step)
-    key = F.concat_ws("@", "event", F.date_format("period", "yyyy-MM-dd"))
-    named = snap.select(key.alias("event"), "node")
-    bounds = px.dht_from_index(index, named, max_steps, decay)
-    means = bounds.groupBy(F.col("set_id").alias("key")).agg(F.count("*").alias("starts_used"), F.avg("lo").alias("rho_lo"), F.avg("hi").alias("rho_hi"))
-    sizes = snap.groupBy("event", "period").agg(F.count("*").alias("m")).withColumn("key", key)
-    out = sizes.join(means, "key", "left").drop("key")
+    sizes = snapshots(occ, step)
+    members = occ.where("first_ts is not null").select("event", "node", F.date_trunc(step, "first_ts").alias("since"))
+    last = members.agg(F.max("since").alias("last"))
+    starts = members.select("event", F.col("node").alias("start"), F.col("since").alias("own"))
+    # A walk meets members of its start's event at a few steps only; each counts from the period both are in.
+    met = (
+        starts.join(index, "start")
+        .select("event", "start", "own", "walk", F.size("path").alias("steps"), F.posexplode("path").alias("pos", "node"))
+        .where("node <> start")
+        .join(members, ["event", "node"])
+        .groupBy("event", "start", "walk", F.greatest("own", "since").alias("since"))
+        .agg(F.min("pos").alias("pos"), F.first("steps").alias("steps"))
+    )
+    hits = met.join(F.broadcast(last)).select("event", "start", "walk", "pos", "steps", F.explode(F.sequence("since", "last", _span(step))).alias("period")).groupBy("event", "start", "period", "walk").agg(F.min("pos").alias("pos"), F.first("steps").alias("steps"))
+    counted = hits.groupBy("event", "start", "period").agg(
+        *[F.count(F.when(F.col("pos") == k, 1)).alias(f"at{k}") for k in range(max_steps)], F.count(F.when(F.col("steps") >= max_steps, 1)).alias("whole_hits")
+    )
+    walked = index.groupBy("start").agg(F.count("*").alias("walks"), F.count(F.when(F.size("path") >= max_steps, 1)).alias("whole"))
+    problems = sizes.withColumnRenamed("node", "start").join(walked, "start").join(counted, ["event", "start", "period"], "left")
+    got = sum((F.coalesce(f"at{k}", F.lit(0)) * F.lit(decay**k) for k in range(max_steps)), F.lit(0.0)) / F.col("walks")
+    missed = (F.col("whole") - F.coalesce("whole_hits", F.lit(0))) * F.lit(decay**max_steps) / F.col("walks")
+    each = problems.select("event", "period", got.alias("lo"), missed.alias("rest"))
+    means = each.groupBy("event", "period").agg(F.count("*").alias("starts_used"), F.avg("lo").alias("rho_lo"), F.avg(F.col("lo") + F.col("rest")).alias("rho_hi"))
+    out = sizes.groupBy("event", "period").agg(F.count("*").alias("m")).join(means, ["event", "period"], "left")
     return out if background is None else adjusted_score(out, nulls.interpolate(background, out.select("m").distinct()))
 
 
@@ -154,6 +176,7 @@ def score_events(
     from netcorr.operators import graph as gr
     from netcorr.operators import measure, nulls
 
+    nodes = ev.with_places(nodes)
     picked = ev.sample_starts(occ, starts, seed) if starts else occ.select("event", "node")
     problems, targets = ev.problems(picked), ev.targets(occ)
     for m in grid:

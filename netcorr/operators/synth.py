@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,7 +15,7 @@ def seeds(nodes: DataFrame, k: int, seed: int = 42) -> DataFrame:
     return with_mix(nodes.select("node"), "draw", "node", 0, 5, seed).orderBy("draw", "node").limit(k).select("node")
 
 
-def cascade(arcs: DataFrame, first: DataFrame, p: float, stop_size: int, seed: int = 42, max_rounds: int = 50) -> DataFrame:
+def cascade(arcs: DataFrame, first: DataFrame, p: float, stop_size: int, seed: int = 42) -> DataFrame:
     """(node, round, died): nodes that joined in the last round try each neighbour once, with probability p.
 
     There is one coin for each arc, so rounds are the levels of a search over arcs that came up. Ends when more than
@@ -22,7 +24,7 @@ def cascade(arcs: DataFrame, first: DataFrame, p: float, stop_size: int, seed: i
     live = with_mix(arcs.select("src", "dst"), "coin", "src", "dst", 13, seed).where(F.col("coin") < F.lit(int(p * 2**32))).select("src", "dst")
     seen = cut(first.select("node").withColumn("round", F.lit(0)))
     died = False
-    for k in range(1, max_rounds + 1):
+    for k in count(1):
         new = live.join(seen.where(F.col("round") == k - 1).select(F.col("node").alias("src")), "src").select(F.col("dst").alias("node")).distinct()
         new = new.join(seen.select("node"), "node", "left_anti").withColumn("round", F.lit(k))
         after = cut(seen.unionByName(new))

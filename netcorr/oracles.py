@@ -23,7 +23,7 @@ EDGES = {
     "segment": pairs_of("customer", "c_nationkey, c_mktsegment", "c_custkey"),
     "part": pairs_of("lineitem", "l_orderkey", "l_partkey"),
     "part_returned": pairs_of("(SELECT * FROM lineitem WHERE l_returnflag = 'R' AND l_linestatus = 'F')", "l_orderkey", "l_partkey"),
-    "doc": pairs_of("(SELECT doc_id, trim(line) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) >= 20)", "line", "doc_id", 50),
+    "doc": pairs_of("(SELECT doc_id, trim(line) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) >= 20)", "line", "doc_id"),
     "site": pairs_of("(SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1) AS host FROM pages)", "host", "page_id"),
     "user": pairs_of("(SELECT CAST(floor(epoch(ts) / 60) AS BIGINT) AS bucket, event_type, user_id FROM events)", "bucket, event_type", "user_id"),
     "nation": "SELECT CAST(a.n_nationkey AS BIGINT) AS src, CAST(b.n_nationkey AS BIGINT) AS dst, 1.0::DOUBLE AS weight FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND (a.n_regionkey = b.n_regionkey OR b.n_nationkey = a.n_nationkey + 1)",
@@ -77,8 +77,13 @@ def starts(k: int | None) -> list[tuple[str, str]]:
 
 
 def random_sets(m: int, sets: int, name: str) -> list[tuple[str, str]]:
-    draw = mix_sql("node", "k", str(m + 101))
-    return [(name, f"SELECT 'null#{m}#' || k AS set_id, node, r FROM (SELECT k, node, row_number() OVER (PARTITION BY k ORDER BY {draw}, node) AS r FROM nodes, range({sets}) s(k)) WHERE r <= {m}")]
+    """Sets of at most half of all nodes: the first m different of 2m + 32 drawn places."""
+    draw = mix_sql("k", "j", str(m + 101))
+    return [
+        (f"{name}_at", "SELECT node, row_number() OVER (ORDER BY node) - 1 AS place, count(*) OVER () AS n FROM nodes"),
+        (f"{name}_draw", f"SELECT k, place, min(j) AS j FROM (SELECT k, j, ({draw} * (SELECT max(n) FROM {name}_at)) >> 32 AS place FROM range({sets}) s(k), range({2 * m + 32}) t(j)) GROUP BY 1, 2"),
+        (name, f"SELECT 'null#{m}#' || k AS set_id, node, r FROM (SELECT k, place, row_number() OVER (PARTITION BY k ORDER BY j) AS r FROM {name}_draw) JOIN {name}_at USING (place) WHERE r <= {m}"),
+    ]
 
 
 def batch(problems: str, targets: str) -> list[tuple[str, str]]:
@@ -143,6 +148,11 @@ def scores(name: str, occ: str, grid: list[int], pairs: int, k: int | None, meth
         problems += f" UNION ALL SELECT set_id, node FROM n{m} WHERE r = 1"
         targets += f" UNION ALL SELECT set_id, node FROM n{m}"
     parts += [*batch(problems, targets), *method, *RHO]
+    return [*parts, *standardized(mean)]
+
+
+def standardized(mean: str = "pairs") -> list[tuple[str, str]]:
+    """bounds, rho -> scores."""
     e = "(mean_lo + mean_hi) / 2"
     if mean != "pairs":
         n = "(SELECT count(*) - 1.0 FROM nodes)"
@@ -151,13 +161,12 @@ def scores(name: str, occ: str, grid: list[int], pairs: int, k: int | None, meth
         if mean == "heuristic_linked":
             e = f"{e} * (SELECT avg(CASE WHEN node IN (SELECT src FROM arcs) THEN 1.0 ELSE 0.0 END) FROM nodes)"
     lin = lambda c: f"CASE WHEN s.m1 IS NULL OR r.m < s.m0 THEN s.{c}0 ELSE s.{c}0 + (r.m - s.m0) / CAST(s.m1 - s.m0 AS DOUBLE) * (s.{c}1 - s.{c}0) END AS {c}"
-    parts += [
+    return [
         ("bg", "SELECT CAST(split_part(set_id, '#', 2) AS BIGINT) AS m, avg(lo) AS mean_lo, avg(hi) AS mean_hi, var_samp((lo + hi) / 2) AS var_h FROM bounds WHERE starts_with(set_id, 'null#') GROUP BY 1"),
         ("seg", "SELECT m AS m0, lead(m) OVER (ORDER BY m) AS m1, row_number() OVER (ORDER BY m) AS place, mean_lo AS mean_lo0, lead(mean_lo) OVER (ORDER BY m) AS mean_lo1, mean_hi AS mean_hi0, lead(mean_hi) OVER (ORDER BY m) AS mean_hi1, var_h AS var_h0, lead(var_h) OVER (ORDER BY m) AS var_h1 FROM bg"),
         ("looked", f"SELECT r.event, r.m, {lin('mean_lo')}, {lin('mean_hi')}, {lin('var_h')} FROM rho r JOIN seg s ON (r.m >= s.m0 AND (s.m1 IS NULL OR r.m < s.m1)) OR (s.place = 1 AND r.m < s.m0)"),
         ("scores", f"SELECT event, m, starts_used, rho_lo, rho_hi, e_rho, var_rho, CASE WHEN var_rho > 0 THEN (rho_lo - e_rho) / sqrt(var_rho) END AS z_lo, CASE WHEN var_rho > 0 THEN (rho_hi - e_rho) / sqrt(var_rho) END AS z_hi FROM (SELECT rho.*, {e} AS e_rho, var_h / m AS var_rho FROM rho JOIN looked USING (event, m))"),
     ]
-    return parts
 
 
 SCORE_COLUMNS = "event, CAST(m AS BIGINT) AS m, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi, round(e_rho, 9) AS e_rho, round(var_rho, 12) AS var_rho, round(z_lo, 6) AS z_lo, round(z_hi, 6) AS z_hi"

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -21,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     set_before = spark.sparkContext._jsc.sc().getCheckpointDir()
     if set_before.isDefined():
         return set_before.get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("a cluster needs spark.checkpoint.dir: a folder that the driver and all executors share")
     own = tempfile.mkdtemp(prefix="netcorr-checkpoint-")
     spark.sparkContext.setCheckpointDir(own)
     return own
@@ -40,5 +43,22 @@ def stored(df: DataFrame, label: str = "table") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def numbered(df: DataFrame, out: str, *order) -> DataFrame:
+    """df with each row's place, from 0, in an order that should tell all rows apart.
+
+    Ranges of the order are sorted and numbered apart, and moved on by the rows of the ranges before: one small row a
+    range reaches the driver, and no task sorts more than its range.
+    """
+    sorted_ = df.orderBy(*order).withColumn("__range", F.spark_partition_id()).withColumn("__place", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
+    kept = stored(sorted_, "numbered")
+    found = sorted((r[0], r[1]) for r in kept.groupBy("__range").count().collect())
+    begins, total = [], 0
+    for part, n in found:
+        begins.append((part, total))
+        total += n
+    begin = df.sparkSession.createDataFrame(begins, "__range int, __begin long")
+    return kept.join(F.broadcast(begin), "__range").withColumn(out, F.col("__begin") + F.col("__place")).drop("__range", "__place", "__begin")
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))

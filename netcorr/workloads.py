@@ -55,8 +55,8 @@ def _r(*columns: str, places: int = 9):
     return [F.round(c, places).alias(c) for c in columns]
 
 
-def _scores(df: DataFrame) -> DataFrame:
-    return df.select("event", F.col("m").cast("long").alias("m"), *_r("rho_lo", "rho_hi", "e_rho"), *_r("var_rho", places=12), *_r("z_lo", "z_hi", places=6))
+def _scores(df: DataFrame, *more: str) -> DataFrame:
+    return df.select("event", F.col("m").cast("long").alias("m"), *_r("rho_lo", "rho_hi", "e_rho"), *_r("var_rho", places=12), *_r("z_lo", "z_hi", places=6), *more)
 
 
 # --- graphs ---------------------------------------------------------------------------------------------------------
@@ -317,7 +317,7 @@ def dht_weighted_walks(spark, d):
 
 
 _TURNS = [
-    ("t", "SELECT DISTINCT ON (conv_id, turn) conv_id * 100000 + turn AS node, role FROM conversations"),
+    ("t", "SELECT DISTINCT ON (conv_id, turn) conv_id * 4294967296 + turn AS node, role FROM conversations"),
     ("arcs", "SELECT a.node AS src, b.node AS dst, 1.0 AS weight FROM t a JOIN t b ON b.node = a.node + 1"),
     ("moves", "SELECT src, dst, 1.0 / count(*) OVER (PARTITION BY src) AS p FROM arcs"),
     ("occ", "SELECT role AS event, node FROM t"),
@@ -359,6 +359,15 @@ def hitting_time_truncated(spark, d):
     return px.hitting_time_truncated(gr.adjacency(arcs), p, t, 6, _WALKS).select("set_id", "start", *_r("steps"))
 
 
+_CUT_SHORT = " + ".join(f"sum(CASE WHEN k = {k} THEN hit * {6 - k} ELSE 0 END)" for k in range(1, 6))
+
+
+@register("hitting_time_truncated_iterative", sq.query([*_SEGMENT, *sq.iterate(5)], f"SELECT pb.set_id, pb.start, round(6 - coalesce({_CUT_SHORT}, 0), 9) AS steps FROM pb LEFT JOIN got USING (set_id, start) GROUP BY 1, 2"))
+def hitting_time_truncated_iterative(spark, d):
+    p, t, arcs = _segment_batch(spark, d)
+    return px.hitting_time_truncated_iterative(gr.transition(arcs), p, t, 6).select("set_id", "start", *_r("steps"))
+
+
 def _steps_sql(n: int) -> list[tuple[str, str]]:
     parts = [("h0", "SELECT a.set_id, nodes.node, 0.0::DOUBLE AS h FROM (SELECT DISTINCT set_id FROM tg) a, nodes")]
     for k in range(1, n + 1):
@@ -373,7 +382,7 @@ def hitting_time_exact_nation(spark, d):
 
 
 def _ppr_sql(alpha: float, n: int) -> list[tuple[str, str]]:
-    parts = [("m0", "SELECT node AS start, node, 1.0::DOUBLE AS mass FROM nodes WHERE node < 3")]
+    parts = [("m0", "SELECT node AS start, node, 1.0::DOUBLE AS mass FROM nodes")]
     parts += [(f"m{k}", f"SELECT m.start, v.dst AS node, sum(m.mass * v.p * {1 - alpha}) AS mass FROM m{k - 1} m JOIN moves v ON v.src = m.node GROUP BY 1, 2") for k in range(1, n + 1)]
     return parts
 
@@ -384,7 +393,7 @@ def ppr_scores(spark, d):
     return px.personalized_pagerank(gr.transition(gr.symmetrize(gr.nation_ring(spark, d))), starts, 0.15, 5).select("start", "node", *_r("score"))
 
 
-_KATZ = [("k1", "SELECT src AS start, dst AS node, 1.0::DOUBLE AS n FROM arcs WHERE src < 3"), *[(f"k{i}", f"SELECT k.start, a.dst AS node, sum(k.n) AS n FROM k{i - 1} k JOIN arcs a ON a.src = k.node GROUP BY 1, 2") for i in (2, 3)]]
+_KATZ = [("k1", "SELECT src AS start, dst AS node, 1.0::DOUBLE AS n FROM arcs"), *[(f"k{i}", f"SELECT k.start, a.dst AS node, sum(k.n) AS n FROM k{i - 1} k JOIN arcs a ON a.src = k.node GROUP BY 1, 2") for i in (2, 3)]]
 
 
 @register("katz_scores", sq.query([*sq.graph("nation"), *_KATZ], "SELECT start, node, round(sum(s), 9) AS score FROM (" + " UNION ALL ".join(f"SELECT start, node, n * power(0.05, {i}) AS s FROM k{i}" for i in (1, 2, 3)) + ") GROUP BY 1, 2"))
@@ -440,15 +449,15 @@ def _levels(cap: int) -> list[tuple[str, str]]:
     return [*parts, ("reach", " UNION ALL ".join(f"SELECT * FROM d{k}" for k in range(cap + 1)))]
 
 
-_THREE = "SELECT event, node FROM (" + sq.OCC["purchases"] + ") WHERE event IN ('1', '7', '42')"
+_BOUGHT = "SELECT event, node FROM (" + sq.OCC["purchases"] + ")"
 
 
-@register("khop_pairs", sq.query([*sq.graph("customer"), ("occ", _THREE), *_levels(3), ("found", "SELECT a.event, r.dist AS k, count(*) AS pairs FROM occ a JOIN occ b ON a.event = b.event AND a.node < b.node JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1, 2")], "SELECT g.event, g.k, coalesce(pairs, 0) AS pairs FROM (SELECT DISTINCT event, CAST(k AS INTEGER) AS k FROM occ, range(1, 4) r(k)) g LEFT JOIN found f ON f.event = g.event AND f.k = g.k"))
+@register("khop_pairs", sq.query([*sq.graph("customer"), ("occ", _BOUGHT), *_levels(3), ("found", "SELECT a.event, r.dist AS k, count(*) AS pairs FROM occ a JOIN occ b ON a.event = b.event AND a.node < b.node JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1, 2")], "SELECT g.event, g.k, coalesce(pairs, 0) AS pairs FROM (SELECT DISTINCT event, CAST(k AS INTEGER) AS k FROM occ, range(1, 4) r(k)) g LEFT JOIN found f ON f.event = g.event AND f.k = g.k"))
 def khop_pairs(spark, d):
     return bl.khop_pairs(gr.symmetrize(gr.co_purchase(spark, d)), ev.purchases(spark, d), 3)
 
 
-@register("mean_distance", sq.query([*sq.graph("customer"), ("occ", _THREE), *_levels(3)], "SELECT a.event, round(avg(coalesce(r.dist, 4)), 9) AS value FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1"))
+@register("mean_distance", sq.query([*sq.graph("customer"), ("occ", _BOUGHT), *_levels(3)], "SELECT a.event, round(avg(coalesce(r.dist, 4)), 9) AS value FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN reach r ON r.start = a.node AND r.node = b.node GROUP BY 1"))
 def mean_distance(spark, d):
     return bl.mean_distance(gr.symmetrize(gr.co_purchase(spark, d)), ev.purchases(spark, d), 3).select("event", *_r("value"))
 
@@ -490,13 +499,17 @@ def rho_iterative(spark, d):
     return r.select("event", "m", "starts_used", *_r("rho_lo", "rho_hi"))
 
 
-@register("rho_walks", sq.query([*_WALK, *sq.RHO], f"SELECT event, m, starts_used, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi, round(greatest(0, rho_lo - sqrt(ln(2 / 0.05) / (2 * starts_used)) - sqrt(ln(2 / 0.05) / (2 * {_WALKS}))), 9) AS conf_lo, round(least(1, rho_hi + sqrt(ln(2 / 0.05) / (2 * starts_used)) + sqrt(ln(2 / 0.05) / (2 * {_WALKS}))), 9) AS conf_hi FROM rho"))
+#: The joint guarantee is a product: every start's walks hold, and the sampled members do, each with the root of 0.95.
+_SLACK = f"(CASE WHEN starts_used < m THEN sqrt(ln(2 / (1 - sqrt(0.95))) / (2 * starts_used)) + sqrt(ln(2 / (1 - power(0.95, 0.5 / starts_used))) / (2.0 * {_WALKS})) ELSE sqrt(ln(2 / (1 - power(0.95, 1.0 / starts_used))) / (2.0 * {_WALKS})) END)"
+
+
+@register("rho_walks", sq.query([*_WALK, *sq.RHO], f"SELECT event, m, starts_used, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi, round(greatest(0, rho_lo - {_SLACK}), 9) AS conf_lo, round(least(1, rho_hi + {_SLACK}), 9) AS conf_hi FROM rho"))
 def rho_walks(spark, d):
     r = measure.rho_walks(gr.adjacency(gr.symmetrize(gr.co_purchase(spark, d))), ev.segments(spark, d), 20, _WALKS, _STEPS, local=True)
     return measure.with_confidence(r, _WALKS).select("event", "m", "starts_used", *_r("rho_lo", "rho_hi", "conf_lo", "conf_hi"))
 
 
-@register("rho_pairwise_katz", sq.query([*sq.graph("nation"), ("occ", sq.OCC["nation_sets"]), *[(n, s.replace("WHERE src < 3", "")) for n, s in _KATZ], ("z", " UNION ALL ".join(f"SELECT start, node, n * power(0.05, {i}) AS s FROM k{i}" for i in (1, 2, 3)))], "SELECT a.event, round(sum(coalesce(z.s, 0)) / 4, 9) AS rho FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN z ON z.start = a.node AND z.node = b.node GROUP BY 1"))
+@register("rho_pairwise_katz", sq.query([*sq.graph("nation"), ("occ", sq.OCC["nation_sets"]), *_KATZ, ("z", " UNION ALL ".join(f"SELECT start, node, n * power(0.05, {i}) AS s FROM k{i}" for i in (1, 2, 3)))], "SELECT a.event, round(sum(coalesce(z.s, 0)) / 4, 9) AS rho FROM occ a JOIN occ b ON a.event = b.event AND a.node <> b.node LEFT JOIN z ON z.start = a.node AND z.node = b.node GROUP BY 1"))
 def rho_pairwise_katz(spark, d):
     occ = _nation_sets(spark)
     k = px.katz(gr.symmetrize(gr.nation_ring(spark, d)), gr.nation_nodes(spark, d).select(F.col("node").alias("start")), 0.05, 3)
@@ -599,6 +612,16 @@ def _scores_sql(name: str, occ: str, mean: str = "pairs", t: int = 3, pairs: int
     return sq.scores(name, occ, list(grid), pairs, k, sq.iterate(t), mean, **how)
 
 
+#: Settings of the purchase scores: walks, steps, sampled members, random pairs.
+_LIGHT = {"walks": 64, "max_steps": 12, "starts": 20, "pairs": 100}
+#: Those of the paper's experiments.
+_FULL = {"walks": 600, "max_steps": 12, "starts": 50, "pairs": 1500}
+
+
+def _walk_scores_sql(name: str, occ: str, grid: tuple[int, ...], how: dict, **more) -> list[tuple[str, str]]:
+    return sq.scores(name, occ, list(grid), how["pairs"], how["starts"], sq.walk(how["walks"], how["max_steps"]), **more)
+
+
 _ROWS = f"SELECT {sq.SCORE_COLUMNS} FROM scores"
 
 
@@ -607,9 +630,10 @@ def score_segments(spark, d):
     return _scores(_segment_scores(spark, d, mean="heuristic"))
 
 
-@register("score_segments_walks", sq.query(sq.scores("segment", sq.OCC["segments"], [10, 30], 30, 10, sq.walk(_WALKS, _STEPS)), _ROWS))
+@register("score_segments_walks", sq.query(_walk_scores_sql("segment", sq.OCC["segments"], (10, 30, 100, 300), _FULL), _ROWS))
 def score_segments_walks(spark, d):
-    return _scores(_segment_scores(spark, d, method="local_walks", walks=_WALKS, max_steps=_STEPS))
+    """The segments on the network of nation and segment, at the settings of the paper's experiments."""
+    return _scores(_segment_scores(spark, d, method="local_walks", grid=[10, 30, 100, 300], **_FULL))
 
 
 @register("score_languages", sq.query(_scores_sql("doc", sq.OCC["languages"], "heuristic_linked"), _ROWS))
@@ -617,14 +641,12 @@ def score_languages(spark, d):
     return _scores(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), ev.languages(spark, d), grid=[10, 30], pairs=30, starts=10, iterations=3, mean="heuristic_linked"))
 
 
-_FEW = "SELECT event, node, first_ts FROM (" + sq.OCC["purchases"] + ") WHERE CAST(event AS BIGINT) <= 40"
-
-
 def _purchase_scores(spark, d, graph=gr.co_purchase):
-    return sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(graph(spark, d)), ev.purchases(spark, d), grid=[20, 40], pairs=30, starts=10, iterations=2)
+    """Every bought part on a network of customers."""
+    return cut(sc.score_events(gr.customer_nodes(spark, d), gr.symmetrize(graph(spark, d)), ev.purchases(spark, d), grid=[20, 40], method="local_walks", **_LIGHT))
 
 
-_PURCHASE = _scores_sql("customer", _FEW, t=2, grid=(20, 40))
+_PURCHASE = _walk_scores_sql("customer", sq.OCC["purchases"], (20, 40), _LIGHT)
 _MID = "(z_lo + z_hi) / 2"
 
 
@@ -694,11 +716,14 @@ def _year_edges(year: int) -> str:
 
 
 def _year_scores(year: int) -> str:
-    occ = "SELECT * FROM (" + sq.OCC["brands"] + ") WHERE event IN ('Brand#1', 'Brand#11', 'Brand#12')"
-    return "SELECT * FROM (" + sq.query(_scores_sql("part_returned", occ, grid=(40, 90), edges=_year_edges(year)), f"SELECT {sq.SCORE_COLUMNS}, CAST({year} AS INTEGER) AS year FROM scores") + ")"
+    return "SELECT * FROM (" + sq.query(_scores_sql("part_returned", sq.OCC["brands"], grid=(40, 90), edges=_year_edges(year)), f"SELECT {sq.SCORE_COLUMNS}, CAST({year} AS INTEGER) AS year FROM scores") + ")"
+
+
+#: The order years of the given tables.
+_YEARS = range(1995, 2002)
 
 
-@register("snapshot_scores", " UNION ALL ".join(_year_scores(y) for y in (1996, 1997)))
+@register("snapshot_scores", " UNION ALL ".join(map(_year_scores, _YEARS)))
 def snapshot_scores(spark, d):
     """Brands on the parts network of each order year."""
     out = None
@@ -716,15 +741,22 @@ def _keywords(spark, d, least: int = 20):
     return words.join(ev.event_sizes(words, least).select("event"), "event", "left_semi")
 
 
-@register("keyword_scores", sq.query(_scores_sql("doc", "SELECT event, node, first_ts FROM (" + sq.OCC["words"] + ") WHERE event IN ('that', 'with', 'nicht', 'para')", t=3), _ROWS))
+_KEYWORDS = "SELECT event, node, first_ts FROM (SELECT *, count(*) OVER (PARTITION BY event) AS m FROM (" + sq.OCC["words"] + ")) WHERE m >= 20"
+
+
+@register("keyword_scores", sq.query(_walk_scores_sql("doc", _KEYWORDS, (10, 30, 100), _LIGHT), f"SELECT {sq.SCORE_COLUMNS}, row_number() OVER (ORDER BY {_MID} DESC NULLS LAST, event) AS rank, row_number() OVER (ORDER BY m DESC, event) AS popularity FROM scores"))
 def keyword_scores(spark, d):
+    """All words in at least 20 documents, ranked by score and by popularity."""
     words = _keywords(spark, d)
-    return _scores(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), words, grid=[10, 30], pairs=30, starts=10, iterations=3))
+    scored = cut(sc.score_events(gr.doc_nodes(spark, d), gr.symmetrize(gr.shared_lines(spark, d)), words, grid=[10, 30, 100], method="local_walks", **_LIGHT))
+    popular = bl.popularity_rank(words).select("event", F.col("rank").alias("popularity"))
+    ranked = sc.rank_events(scored).join(popular, "event")
+    return _scores(ranked, "rank", "popularity")
 
 
 @register(
     "clique_inflation",
-    _two(sq.query(_PURCHASE, _Z), sq.query(_scores_sql("segment", _FEW, t=2, grid=(20, 40)), _Z), "SELECT round((SELECT avg(z) FROM a), 6) AS own_network, round((SELECT avg(z) FROM b), 6) AS other_network"),
+    _two(sq.query(_PURCHASE, _Z), sq.query(_walk_scores_sql("segment", sq.OCC["purchases"], (20, 40), _LIGHT), _Z), "SELECT round((SELECT avg(z) FROM a), 6) AS own_network, round((SELECT avg(z) FROM b), 6) AS other_network"),
 )
 def clique_inflation(spark, d):
     """The same purchases on the network they made and on one they did not make."""
@@ -733,14 +765,14 @@ def clique_inflation(spark, d):
     return a.agg(F.avg(mid).alias("own_network")).join(b.agg(F.avg(mid).alias("other_network")), how="cross").select(*_r("own_network", "other_network", places=6))
 
 
-@register("rank_agreement", sq.query([*_PURCHASE, ("k", f"SELECT row_number() OVER (ORDER BY {_MID}, event) AS ra, row_number() OVER (ORDER BY m, event) AS rb FROM scores")], "SELECT round(corr(ra, rb), 6) AS spearman FROM k"))
+@register("rank_agreement", sq.query([*_PURCHASE, ("k", f"SELECT rank() OVER (ORDER BY {_MID}) + (count(*) OVER (PARTITION BY {_MID}) - 1) / 2.0 AS ra, rank() OVER (ORDER BY m) + (count(*) OVER (PARTITION BY m) - 1) / 2.0 AS rb FROM scores WHERE z_lo IS NOT NULL")], "SELECT round(corr(ra, rb), 6) AS spearman FROM k"))
 def rank_agreement(spark, d):
     """Size is not correlation: rank correlation of the score with the size."""
     z = _purchase_scores(spark, d).withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
     return bl.spearman(z, "z", "m").select(*_r("spearman", places=6))
 
 
-@register("event_communities", sq.query([*sq.graph("customer"), ("occ", _THREE), ("r*", "SELECT event, node, node AS other FROM occ UNION SELECT r.event, r.node, arcs.dst FROM r JOIN arcs ON arcs.src = r.other JOIN occ ON occ.event = r.event AND occ.node = arcs.dst"), ("c", "SELECT event, node, min(other) AS component FROM r GROUP BY 1, 2")], "SELECT c.event, c.component, count(DISTINCT c.node) AS nodes, count(x.node) AS edges FROM c LEFT JOIN e ON e.src = c.node LEFT JOIN c x ON x.event = c.event AND x.node = e.dst GROUP BY 1, 2"))
+@register("event_communities", sq.query([*sq.graph("customer"), ("occ", _BOUGHT), ("r*", "SELECT event, node, node AS other FROM occ UNION SELECT r.event, r.node, arcs.dst FROM r JOIN arcs ON arcs.src = r.other JOIN occ ON occ.event = r.event AND occ.node = arcs.dst"), ("c", "SELECT event, node, min(other) AS component FROM r GROUP BY 1, 2")], "SELECT c.event, c.component, count(DISTINCT c.node) AS nodes, count(x.node) AS edges FROM c LEFT JOIN e ON e.src = c.node LEFT JOIN c x ON x.event = c.event AND x.node = e.dst GROUP BY 1, 2"))
 def event_communities(spark, d):
     return bl.event_communities(gr.co_purchase(spark, d), ev.purchases(spark, d))
 
@@ -752,36 +784,47 @@ def _snap(step: str) -> tuple[str, str]:
     return ("snap", f"SELECT event, node, unnest(generate_series(date_trunc('{step}', first_ts), (SELECT max(date_trunc('{step}', first_ts)) FROM occ), INTERVAL 1 {step})) AS period FROM occ")
 
 
+_EVOLVED = [2, 5, 11, 25, 60]
+
+
 def _evolution(spark, d, occ, step):
     adjacency = cut(gr.adjacency(gr.symmetrize(gr.co_purchase(spark, d))))
     index = cut(px.walk_paths_local(adjacency, occ.select(F.col("node").alias("start")), 16, 6))
-    largest = occ.groupBy("event").count().agg(F.max("count")).first()[0] or 2
-    background = cut(nulls.build_background(gr.customer_nodes(spark, d), nulls.size_grid(2, largest, 5), adjacency=adjacency, walks=16, max_steps=6, local=True))
+    background = cut(nulls.build_background(gr.customer_nodes(spark, d), _EVOLVED, pairs=200, adjacency=adjacency, walks=16, max_steps=6, local=True))
     out = sc.score_evolution(index, occ, 6, step, background=background)
     return out.select("event", F.date_format("period", "yyyy-MM-dd").alias("period"), "m", "starts_used", *_r("rho_lo", "rho_hi"), *_r("z_lo", "z_hi", places=6))
 
 
 def _evolution_sql(occ: str, step: str) -> str:
+    """Snapshots as sets of their own, beside the random pairs of a fixed network."""
     pb = "SELECT event || '@' || strftime(period, '%Y-%m-%d') AS set_id, node FROM snap"
+    problems, targets, null = f"SELECT set_id, node AS start FROM ({pb})", pb, []
+    for m in _EVOLVED:
+        null += sq.random_sets(m, 200, f"n{m}")
+        problems += f" UNION ALL SELECT set_id, node FROM n{m} WHERE r = 1"
+        targets += f" UNION ALL SELECT set_id, node FROM n{m}"
+    means = ("rho", "SELECT set_id AS event, count(*) AS m, count(*) AS starts_used, avg(lo) AS rho_lo, avg(hi) AS rho_hi FROM bounds WHERE NOT starts_with(set_id, 'null#') GROUP BY 1")
     return sq.query(
-        [*sq.graph("customer"), ("occ", occ), _snap(step), *sq.batch(f"SELECT set_id, node AS start FROM ({pb})", pb), *sq.walk(16, 6)],
-        "SELECT split_part(set_id, '@', 1) AS event, split_part(set_id, '@', 2) AS period, count(*) AS m, count(*) AS starts_used, round(avg(lo), 9) AS rho_lo, round(avg(hi), 9) AS rho_hi FROM bounds GROUP BY 1, 2",
+        [*sq.graph("customer"), ("occ", occ), _snap(step), *null, *sq.batch(problems, targets), *sq.walk(16, 6), means, *sq.standardized()],
+        "SELECT split_part(event, '@', 1) AS event, split_part(event, '@', 2) AS period, m, starts_used, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi, round(z_lo, 6) AS z_lo, round(z_hi, 6) AS z_hi FROM scores",
     )
 
 
-_TWO = "SELECT event, node, first_ts FROM (" + sq.OCC["purchases"] + ") WHERE event IN ('1', '7')"
-
-
-@register("evolution_quarter", _evolution_sql(_TWO, "quarter"))
+@register("evolution_quarter", _evolution_sql(sq.OCC["purchases"], "quarter"))
 def evolution_quarter(spark, d):
     return _evolution(spark, d, ev.purchases(spark, d), "quarter")
 
 
-@register("evolution_year", _evolution_sql(_THREE.replace("SELECT event, node FROM", "SELECT event, node, first_ts FROM"), "year"))
+@register("evolution_year", _evolution_sql(sq.OCC["purchases"], "year"))
 def evolution_year(spark, d):
     return _evolution(spark, d, ev.purchases(spark, d), "year")
 
 
+@register("evolution_types_month", _evolution_sql(sq.OCC["types"], "month"))
+def evolution_types_month(spark, d):
+    return _evolution(spark, d, ev.purchases(spark, d, "p_type"), "month")
+
+
 @register(
     "evolution_newcomers",
     sq.query(
@@ -917,7 +960,7 @@ def scores_setops(spark, d):
     return out.groupBy("kind").agg(F.count("*").alias("nodes"))
 
 
-@register("asof_background", sq.query([("z", "SELECT o_orderkey, o_custkey, o_orderdate FROM orders WHERE o_custkey <= 50"), ("v", "SELECT user_id, ts FROM events")], "SELECT o_orderkey, (SELECT max(p.o_orderdate) FROM z p WHERE p.o_custkey = z.o_custkey AND p.o_orderdate < z.o_orderdate) IS NOT NULL AS had_before, CAST(coalesce(date_diff('day', (SELECT max(p.o_orderdate) FROM z p WHERE p.o_custkey = z.o_custkey AND p.o_orderdate < z.o_orderdate), z.o_orderdate), -1) AS BIGINT) AS days FROM z"))
+@register("asof_background", sq.query([("z", "SELECT a.o_orderkey, a.o_orderdate, max(b.o_orderdate) AS before FROM orders a LEFT JOIN orders b ON b.o_custkey = a.o_custkey AND b.o_orderdate < a.o_orderdate GROUP BY 1, 2")], "SELECT o_orderkey, before IS NOT NULL AS had_before, CAST(coalesce(date_diff('day', before, o_orderdate), -1) AS BIGINT) AS days FROM z"))
 def asof_background(spark, d):
     """The order in force before each order of a customer: an as-of join by one window."""
     o = tables.load(spark, d, "orders", "o_orderkey", "o_custkey", "o_orderdate")
@@ -973,6 +1016,13 @@ def stream_daily_counts(spark, d):
     return out.select(F.date_format("period", "yyyy-MM-dd").alias("period"), "event", "n")
 
 
+@register("stream_daily_newcomers", sq.query([("occ", sq.OCC["props"])], "SELECT strftime(date_trunc('day', first_ts), '%Y-%m-%d') AS period, event, count(*) AS newcomers FROM occ GROUP BY 1, 2"))
+def stream_daily_newcomers(spark, d):
+    """Nodes that an event reaches for the first time, by day: repeats are no newcomers."""
+    first = _run_stream(arrivals.first_occurrences(arrivals.occurrences_of(_stream(spark, d))), "complete")
+    return first.groupBy(F.date_format(F.date_trunc("day", "first_ts"), "yyyy-MM-dd").alias("period"), "event").agg(F.count("*").alias("newcomers"))
+
+
 @register("stream_sliding_counts", "SELECT strftime(p, '%Y-%m-%d') AS period, CAST(count(*) AS BIGINT) AS n FROM (SELECT unnest(generate_series(date_trunc('day', ts) - INTERVAL 6 DAY, date_trunc('day', ts), INTERVAL 1 DAY)) AS p FROM events WHERE event_type = 'purchase') GROUP BY 1")
 def stream_sliding_counts(spark, d):
     out = _run_stream(arrivals.sliding_counts(arrivals.occurrences_of(_stream(spark, d))), "complete")
@@ -1007,19 +1057,38 @@ def _timed(df: DataFrame) -> float:
 
 
 @register("timing_algorithms")
-def timing_algorithms(spark, d, problems: int = 50, sizes=(15, 75)):
+def timing_algorithms(spark, d, problems: int = 50, sizes=(15, 75, 300)):
     """Seconds a problem of iteration and of sampled walks, by set size."""
     nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
     moves, adj, rows = cut(gr.transition(arcs)), cut(gr.adjacency(arcs)), []
     for m in sizes:
         p, t = (cut(x) for x in nulls.random_problems(nodes, m, problems))
-        for n in (1, 3):
+        for n in (1, 9):
             rows.append(("iterative", n, m, _timed(px.dht_iterative(moves, p, t, n)) / problems))
-        for s in (1, 12):
+        for s in (1, 17):
             rows.append(("walks", s, m, _timed(px.dht_walks(adj, p, t, 600, s, local=True)) / problems))
     return spark.createDataFrame(rows, "method string, steps int, m int, secs_a_problem double")
 
 
+@register("timing_one")
+def timing_one(spark, d):
+    """Seconds of one H, one R of 50 sampled members and one Z with a ready background, at 600 walks of 12 steps."""
+    nodes, adj = gr.customer_nodes(spark, d), cut(gr.adjacency(gr.symmetrize(gr.co_purchase(spark, d))))
+    p, t = (cut(x) for x in nulls.random_problems(nodes, 75, 1))
+    one = cut(ev.segments(spark, d).where("event = 'BUILDING'"))
+    ready = cut(nulls.null_by_pairs(nodes, 300, 200, adjacency=adj, walks=100, local=True))
+
+    def measured():
+        return measure.rho_walks(adj, one, 50, 600, 12, local=True)
+
+    rows = [
+        ("H", _timed(px.dht_walks(adj, p, t, 600, 12, local=True))),
+        ("R", _timed(measured())),
+        ("Z", _timed(sc.adjusted_score(measured(), nulls.interpolate(ready, ev.event_sizes(one).select("m"))))),
+    ]
+    return spark.createDataFrame(rows, "what string, secs double")
+
+
 @register("scale_by_nodes")
 def scale_by_nodes(spark, d, shares=(0.25, 0.5, 1.0), problems: int = 50):
     """Seconds a problem of sampled walks on induced subgraphs, for sets of half a percent and five percent."""
@@ -1046,8 +1115,8 @@ def _saturation(n: int) -> str:
     return "SELECT * FROM (" + sq.query([*sq.graph("customer"), ("occ", sq.OCC["segments"]), *sq.starts(10), *sq.batch(*sq.OWN), *sq.walk(n, 8)], f"SELECT CAST({n} AS INTEGER) AS walks, round(avg(lo), 9) AS mean, round(stddev_samp(lo), 9) AS sd FROM bounds") + ")"
 
 
-@register("walk_saturation", " UNION ALL ".join(map(_saturation, (50, 200, 600))))
-def walk_saturation(spark, d, counts=(50, 200, 600)):
+@register("walk_saturation", " UNION ALL ".join(map(_saturation, (50, 100, 200, 400, 600, 1200, 2400))))
+def walk_saturation(spark, d, counts=(50, 100, 200, 400, 600, 1200, 2400)):
     """Mean of the lower bounds and their spread over problems as walks grow."""
     p, t, arcs = _segment_batch(spark, d, 10)
     adj, out = cut(gr.adjacency(arcs)), None
@@ -1057,18 +1126,38 @@ def walk_saturation(spark, d, counts=(50, 200, 600)):
     return out
 
 
-def _null_point(m: int) -> str:
-    chain = [*sq.graph("customer"), *sq.random_sets(m, 100, "ns"), *sq.batch("SELECT set_id, node AS start FROM ns WHERE r = 1", "SELECT set_id, node FROM ns"), *sq.walk(100, 8)]
+_CURVE = {"customer": (gr.customer_nodes, gr.co_purchase), "segment": (gr.customer_nodes, gr.segment_nation), "part_returned": (gr.part_nodes, lambda spark, d: gr.co_order(spark, d, returned=True))}
+_CURVE_SIZES = (5, 20, 80)
+
+
+def _null_point(name: str, m: int) -> str:
+    chain = [*sq.graph(name), *sq.random_sets(m, 1500, "ns"), *sq.batch("SELECT set_id, node AS start FROM ns WHERE r = 1", "SELECT set_id, node FROM ns"), *sq.walk(100, 8)]
     h = sq.heuristic("(SELECT count(*) FROM nodes)", str(m))
-    return "SELECT * FROM (" + sq.query(chain, f"SELECT {m}::BIGINT AS m, round((avg(lo) + avg(hi)) / 2, 9) AS sampled, round({h}, 9) AS heuristic, round({h} - (avg(lo) + avg(hi)) / 2, 9) AS gap FROM bounds") + ")"
+    mid = "(avg(lo) + avg(hi)) / 2"
+    linked = "(SELECT avg(CASE WHEN node IN (SELECT src FROM arcs) THEN 1.0 ELSE 0.0 END) FROM nodes)"
+    return "SELECT * FROM (" + sq.query(chain, f"SELECT '{name}' AS graph_id, {m}::BIGINT AS m, round(avg(lo), 9) AS mean_lo, round(avg(hi), 9) AS mean_hi, round(sqrt(var_samp((lo + hi) / 2) / count(*)), 9) AS se, round({h}, 9) AS heuristic, round({h} * {linked}, 9) AS heuristic_linked, round({h} / ({mid}) - 1, 6) AS relative_gap FROM bounds") + ")"
 
 
-@register("null_curve_vs_heuristic", " UNION ALL ".join(map(_null_point, (5, 20, 80))))
-def null_curve_vs_heuristic(spark, d, grid=(5, 20, 80)):
-    """Sampled null mean beside the closed form."""
-    nodes, arcs = gr.customer_nodes(spark, d), cut(gr.symmetrize(gr.co_purchase(spark, d)))
-    bg = nulls.build_background(nodes, list(grid), pairs=100, adjacency=cut(gr.adjacency(arcs)), walks=100, max_steps=8, local=True)
-    return bl.compare_null(bg, nodes.count()).select("m", *_r("sampled", "heuristic", "gap"))
+@register("null_curve_vs_heuristic", " UNION ALL ".join(_null_point(g, m) for g in _CURVE for m in _CURVE_SIZES))
+def null_curve_vs_heuristic(spark, d, pairs: int = 1500):
+    """Sampled null mean with its error beside the closed form, on three networks."""
+    out = None
+    for name, (nodes_of, edges_of) in _CURVE.items():
+        nodes, arcs = nodes_of(spark, d), cut(gr.symmetrize(edges_of(spark, d)))
+        bg = nulls.build_background(nodes, list(_CURVE_SIZES), pairs=pairs, adjacency=cut(gr.adjacency(arcs)), walks=100, max_steps=8, local=True)
+        share = nulls.linked_share(gr.degrees(nodes, arcs))
+        form = nulls.null_heuristic(bg.select("m"), nodes.count()).select("m", F.col("mean_lo").alias("heuristic"))
+        row = bg.join(form, "m").select(
+            F.lit(name).alias("graph_id"),
+            "m",
+            *_r("mean_lo", "mean_hi"),
+            F.round(F.sqrt(F.col("var_h") / F.col("pairs")), 9).alias("se"),
+            *_r("heuristic"),
+            F.round(F.col("heuristic") * share, 9).alias("heuristic_linked"),
+            F.round(F.col("heuristic") / ((F.col("mean_lo") + F.col("mean_hi")) / 2) - 1, 6).alias("relative_gap"),
+        )
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 # --- smaller pieces -------------------------------------------------------------------------------------------------
@@ -1107,7 +1196,16 @@ def operation_counts(spark, d):
     return hits.groupBy("set_id").agg(F.count("*").alias("walks"), F.sum(F.coalesce("hit", "steps")).cast("long").alias("steps_walked"))
 
 
-@register("normal_pvalues")
+def _tail_sql(z: str) -> str:
+    """Upper tail of the normal law by the same rational polynomial."""
+    x = f"(abs({z}) / sqrt(2.0))"
+    t = f"(1 / (1 + 0.3275911 * {x}))"
+    # Fixed values of the approximation.
+    series = f"{t} * (0.254829592::DOUBLE + {t} * (-0.284496736::DOUBLE + {t} * (1.421413741::DOUBLE + {t} * (-1.453152027::DOUBLE + {t} * 1.061405429::DOUBLE))))"
+    return f"(CASE WHEN {z} >= 0 THEN {series} * exp(-{x} * {x}) / 2 ELSE 1 - {series} * exp(-{x} * {x}) / 2 END)"
+
+
+@register("normal_pvalues", sq.query([*_scores_sql("segment", sq.OCC["segments"], "heuristic"), ("mid", f"SELECT event, {_MID} AS z FROM scores")], f"SELECT event, round(z, 6) AS z, round({_tail_sql('z')}, 6) AS p, {_tail_sql('z')} <= 0.05 AS correlated FROM mid"))
 def normal_pvalues(spark, d):
     """Approximate upper tails of the segments' scores, and the decision at 5 percent."""
     z = _segment_scores(spark, d, mean="heuristic").withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
