@@ -5,11 +5,13 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
+from netcorr.functions import accuracy
 from netcorr.functions.accuracy import DECAY, null_heuristic
 from netcorr.operators import baselines, events, graph, measure, nulls, synth
 from netcorr.operators import proximity as px
 from netcorr.operators import score as sc
 from netcorr.operators.components import component_labels
+from netcorr.plans.runtime import numbered
 
 
 def arcs_of(spark, pairs, directed=False):
@@ -154,6 +156,8 @@ def test_random_sets_are_sets(spark):
     assert len(s) == 30 and all(r["n"] == 7 and r["r"] == 7 for r in s)
     everything = events.random_sets(nodes_of(spark, 5), 5, 2).count()
     assert everything == 10
+    everything = events.random_sets(nodes_of(spark, 10), 6, 4)
+    assert everything.groupBy("set_id").agg(F.countDistinct("node").alias("n")).where("n = 6").count() == 4
 
 
 def test_cascade_edges(spark):
@@ -170,3 +174,114 @@ def test_interpolation_and_monotone_repair(spark):
     got = {r["m"]: (r["mean_lo"], r["var_rho"]) for r in nulls.interpolate(bg, spark.createDataFrame([(2,), (6,), (9,)], "m long")).collect()}
     assert got[2] == pytest.approx((0.3, 0.2)) and got[6] == pytest.approx((0.25, 0.1)) and got[9] == pytest.approx((0.2, 0.8 / 9))
     assert [r["mean_lo"] for r in nulls.non_decreasing(bg).orderBy("m").collect()] == [0.3, 0.3]
+
+
+def test_hubs_are_split_without_a_difference(spark, monkeypatch):
+    pairs = [(0, k) for k in range(1, 30)] + [(k, k + 1) for k in range(1, 25)] + [(40, 41)]
+    moves = graph.transition(arcs_of(spark, pairs))
+    occ = occ_of(spark, a=(0, 5, 9, 29), b=(3, 4, 40), c=(7, 99))
+    solve = lambda: {(r["set_id"], r["start"]): (r["lo"], r["hi"]) for r in px.dht_iterative(moves, events.problems(occ), events.targets(occ), 5).collect()}
+    whole = solve()
+    monkeypatch.setattr(px, "HUB", 4)
+    assert px.split_hubs(moves)[1].count() >= 1
+    for k, (lo, hi) in solve().items():
+        assert whole[k] == pytest.approx((lo, hi), abs=1e-12)
+
+
+def test_converged_problems_leave(spark):
+    moves = graph.transition(arcs_of(spark, [*STAR, (20, 21)]))
+    occ = occ_of(spark, q=range(1, 6), near=(20, 21), none=(1, 30))
+    problems, targets = events.problems(occ), events.targets(occ)
+    far = {(r["set_id"], r["start"]): r for r in px.dht_iterative(moves, problems, targets, 24, cut_every=6).collect()}
+    got = {(r["set_id"], r["start"]): r for r in px.dht_iterative(moves, problems, targets, 24, cut_every=2, tol=1e-3).collect()}
+    assert set(got) == set(far)
+    for k, r in got.items():
+        assert r["lo"] - 1e-9 <= far[k]["lo"] and far[k]["hi"] <= r["hi"] + 1e-9 and r["hi"] - r["lo"] <= 1e-3
+
+
+@pytest.mark.parametrize("weighted", [False, True])
+def test_walks_over_blocks_are_the_same_walks(spark, monkeypatch, weighted):
+    e = [(0, k, float(1 + k % 3)) for k in range(1, 40)] + [(k, k + 1, 2.0) for k in range(1, 39)]
+    arcs = graph.symmetrize(spark.createDataFrame(e, "src long, dst long, weight double"))
+    starts = spark.createDataFrame([(0,), (7,), (39,), (77,)], "start long")
+    walk = lambda adj: {(r["start"], r["walk"]): r["path"] for r in px.walk_paths(adj, starts, 20, 5, weighted=weighted).collect()}
+    plain = walk(graph.adjacency(arcs, weighted))
+    assert walk(graph.adjacency(arcs, weighted, block=4)) == plain
+    monkeypatch.setattr(graph, "HUB_ARCS", 16)
+    bucketed = graph.adjacency(arcs, weighted, block=4)
+    assert bucketed.where("node = 0").count() == 10 and walk(bucketed) == plain
+    if not weighted:
+        assert {(r["start"], r["walk"]): r["path"] for r in px.walk_paths_local(bucketed, starts, 20, 5).collect()} == plain
+        assert {(r["start"], r["walk"]): r["path"] for r in px.walk_paths_local(bucketed, starts, 20, 5, limit_bytes=8).collect()} == plain
+
+
+def nation_moves(spark):
+    return graph.transition(graph.symmetrize(graph.nation_ring(spark, "/root/testdata/sf0.001")))
+
+
+def test_null_mean_over_sets_is_that_over_pairs(spark):
+    """Every (node, rest) pair belongs to one set, so both means agree; and they grow with the size."""
+    moves, nodes = nation_moves(spark), nodes_of(spark, 25)
+    before = 0.0
+    for m in (2, 3):
+        sets = nulls.enumerated_moments(nulls.null_enumerate(moves, nodes, m), m).first()
+        rests = nodes.select(F.array("node").alias("s")) if m == 2 else nodes.alias("a").join(nodes.withColumnRenamed("node", "b"), F.col("node") < F.col("b")).select(F.array("node", "b").alias("s"))
+        named = rests.select(F.concat_ws(",", F.col("s").cast("array<string>")).alias("set_id"), F.explode("s").alias("node"))
+        h = px.dht_all_starts(moves, named, sweeps=30)
+        pairs = h.agg(F.sum("h")).first()[0] / (math.comb(25, m - 1) * (25 - m + 1))
+        assert sets["sets"] == math.comb(25, m) and sets["mean"] == pytest.approx(pairs, abs=1e-9) and sets["mean"] > before
+        before = sets["mean"]
+
+
+def test_sampled_values_keep_their_error(spark):
+    """Walk estimates leave the error of their number no more often than its chance says."""
+    moves, occ = nation_moves(spark), occ_of(spark, **SETS)
+    exact = {(r["set_id"], r["node"]): r["h"] for e in SETS for r in px.dht_all_starts(moves, events.targets(occ).where(F.col("set_id") == e)).collect()}
+    arcs, outside = graph.symmetrize(graph.nation_ring(spark, "/root/testdata/sf0.001")), [(e, v) for e, v in exact]
+    problems = spark.createDataFrame(outside, "set_id string, start long")
+    eps, far, n = accuracy.walk_error(60, 0.05), 0, 0
+    for seed in range(6):
+        for r in px.dht_walks(graph.adjacency(arcs), problems, events.targets(occ), 60, 12, seed=seed, local=True).collect():
+            n += 1
+            far += not r["lo"] - eps <= exact[r["set_id"], r["start"]] <= r["hi"] + eps
+    assert n > 300 and far / n <= 0.05
+
+
+def test_confidence_is_joint(spark):
+    rows = spark.createDataFrame([("a", 100, 20, 0.6, 0.7), ("b", 20, 20, 0.6, 0.7)], "event string, m long, starts_used long, rho_lo double, rho_hi double")
+    for r in measure.with_confidence(rows, 600, 0.05).collect():
+        k, slack = r["starts_used"], 0.6 - r["conf_lo"]
+        own = math.sqrt(math.log(2 / (1 - 0.95**0.5)) / (2 * k)) if k < r["m"] else 0.0
+        delta = 2 * math.exp(-2 * 600 * (slack - own) ** 2)
+        held = (1 - delta) ** k * (1 - 2 * math.exp(-2 * k * own * own) if own else 1)
+        assert held == pytest.approx(0.95, abs=1e-9)
+    assert accuracy.sets_needed(0.1, 1e-4, 0.05) == accuracy.starts_needed(0.1, 1e-4, 0.05) == 211
+
+
+def test_ranks_and_places(spark):
+    import pandas as pd
+
+    values = [(f"e{k}", float(k * 37 % 11), float(k * k % 7)) for k in range(60)] + [("none", None, 1.0)]
+    d = spark.createDataFrame(values, "event string, a double, b double").repartition(5)
+    p = pd.DataFrame([v[1:] for v in values if v[1] is not None], columns=["a", "b"])
+    assert baselines.spearman(d, "a", "b").first()["spearman"] == pytest.approx(p.a.rank().corr(p.b.rank()), abs=1e-12)
+    at = {r["event"]: r["at"] for r in numbered(d, "at", "event").collect()}
+    assert [e for e, _ in sorted(at.items(), key=lambda x: x[1])] == sorted(at) and set(at.values()) == set(range(61))
+    assert numbered(d.limit(0), "at", "event").count() == 0
+
+
+def test_truncated_hitting_time_two_ways(spark):
+    arcs = arcs_of(spark, [*STAR, (1, 2)])
+    occ = occ_of(spark, q=(1, 4, 7), none=(3, 50))
+    p, t = events.problems(occ), events.targets(occ)
+    sure = {(r["set_id"], r["start"]): r["steps"] for r in px.hitting_time_truncated_iterative(graph.transition(arcs), p, t, 6).collect()}
+    drawn = {(r["set_id"], r["start"]): r["steps"] for r in px.hitting_time_truncated(graph.adjacency(arcs), p, t, 6, 2000).collect()}
+    assert sure["none", 3] == 6 and all(drawn[k] == pytest.approx(v, abs=0.15) for k, v in sure.items())
+
+
+def test_katz_refuses_a_large_beta(spark):
+    arcs = arcs_of(spark, STAR)
+    starts = spark.createDataFrame([(0,)], "start long")
+    assert px.katz(arcs, starts, 0.3, 2).count() > 0
+    with pytest.raises(ValueError):
+        px.katz(arcs, starts, 0.35, 2)

@@ -101,7 +101,7 @@ def test_all_purchased_parts_are_scored(spark, tiny):
     every = {r["event"]: r for r in workloads._scores(workloads._purchase_scores(spark, tiny)).collect()}
     assert {e: r["m"] for e, r in every.items()} == size
     few = occ.where("cast(event as bigint) <= 10")
-    alone = sc.score_events(graph.customer_nodes(spark, tiny), graph.symmetrize(graph.co_purchase(spark, tiny)), few, grid=[20, 40], pairs=30, starts=10, iterations=2)
+    alone = sc.score_events(graph.customer_nodes(spark, tiny), graph.symmetrize(graph.co_purchase(spark, tiny)), few, grid=[20, 40], method="local_walks", **workloads._LIGHT)
     for r in workloads._scores(alone).collect():
         assert r["rho_lo"] == pytest.approx(every[r["event"]]["rho_lo"], abs=1e-8) and r["e_rho"] == pytest.approx(every[r["event"]]["e_rho"], abs=1e-8)
 
