@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from netcorr.functions.accuracy import DECAY
 from netcorr.functions.draws import mix_numpy, with_mix
 from netcorr.operators.components import all_component_labels
-from netcorr.plans.runtime import cut
+from netcorr.plans.runtime import cut, stored
 
 PROBLEM = ["set_id", "start"]
 
@@ -33,10 +33,12 @@ HUB = 1024
 
 def split_hubs(moves: DataFrame) -> tuple[DataFrame, DataFrame | None]:
     """moves with each arc's part of its node, and (hub, parts) of the nodes with more than ``HUB`` arcs, None where none has."""
-    parts = F.ceil(F.count("*") / HUB).cast("int")
-    hubs = cut(moves.groupBy(F.col("src").alias("hub")).agg(parts.alias("parts")).where("parts > 1"))
-    if not hubs.take(1):
+    # Every step reads the moves: they are made once.
+    moves = stored(moves.select("src", "dst", "p"), "moves")
+    sizes = moves.groupBy(F.col("src").alias("hub")).agg(F.ceil(F.count("*") / HUB).cast("int").alias("parts"))
+    if (sizes.agg(F.max("parts")).first()[0] or 0) <= 1:
         return moves.withColumn("part", F.lit(0)), None
+    hubs = cut(sizes.where("parts > 1"))
     known = moves.join(hubs, F.col("src") == F.col("hub"), "left")
     return known.withColumn("part", F.pmod(F.xxhash64("dst"), F.coalesce("parts", F.lit(1))).cast("int")).drop("hub", "parts"), hubs
 
