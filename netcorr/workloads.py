@@ -88,7 +88,7 @@ def graph_knn_edges(spark, d):
     return gr.edges_from_knn(tables.load(spark, d, "embeddings", "vec_id", "embedding"), "vec_id", "embedding", 5).select("src", "dst")
 
 
-@register("graph_turn_arcs", "SELECT a.conv_id * 100000 + a.turn AS src, b.conv_id * 100000 + b.turn AS dst FROM (SELECT DISTINCT conv_id, turn FROM conversations) a JOIN (SELECT DISTINCT conv_id, turn FROM conversations) b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1")
+@register("graph_turn_arcs", "SELECT a.conv_id * 4294967296 + a.turn AS src, b.conv_id * 4294967296 + b.turn AS dst FROM (SELECT DISTINCT conv_id, turn FROM conversations) a JOIN (SELECT DISTINCT conv_id, turn FROM conversations) b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1")
 def graph_turn_arcs(spark, d):
     return gr.turn_chain(spark, d)[1].select("src", "dst")
 
