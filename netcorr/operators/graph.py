@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from netcorr.functions.draws import with_mix
-from netcorr.plans.runtime import numbered
+from netcorr.plans.runtime import numbered, stored
 from netcorr.sources.tables import load
 
 BLOCK = 65_536
@@ -58,8 +58,26 @@ def two_hop_arcs(df: DataFrame, group: str, node: str) -> tuple[DataFrame, DataF
     """
     members = df.select(F.col(group).alias("grp"), F.col(node).cast("long").alias("node")).dropna().distinct()
     sized = members.join(members.groupBy("grp").agg(F.count("*").alias("size")), "grp").where("size > 1")
-    total = F.sum(F.col("size") - 1).over(Window.partitionBy("node"))
-    return sized.select("node", "grp", ((F.col("size") - 1) / total).alias("p")), sized.select("grp", "node", "size")
+    total = sized.groupBy("node").agg(F.sum(F.col("size") - 1).alias("total"))
+    return sized.join(total, "node").select("node", "grp", ((F.col("size") - 1) / F.col("total")).alias("p")), sized.select("grp", "node", "size")
+
+
+def projection(df: DataFrame, group: str | list[str], node: str, block: int = BLOCK) -> tuple[DataFrame, DataFrame]:
+    """(groups, members) to walk the graph of :func:`edges_from_groups` by its weights without making the pairs.
+
+    groups: each node's groups as a weighted adjacency, a group weighing its other members. members(grp, node, place,
+    size): the place of each node in its group. Rows are memberships; rows with a null group or node are left out, and
+    so are groups of one. Large groups are numbered by ranges, as :func:`adjacency` does it.
+    """
+    keys = [group] if isinstance(group, str) else list(group)
+    rows = df.select(*keys, F.col(node).cast("long").alias("node")).dropna().distinct()
+    ids = numbered(rows.groupBy(*keys).agg(F.count("*").alias("size")).where("size > 1"), "grp", *keys)
+    inside = stored(rows.join(ids.select(*keys, "grp"), keys).select(F.col("grp").alias("src"), F.col("node").alias("dst"), F.lit(1.0).alias("weight")), "members")
+    lists = adjacency(inside, block=block)
+    placed = lists.select(F.col("node").alias("grp"), F.col("deg").alias("size"), "block", F.posexplode("nbrs").alias("pos", "node"))
+    members = stored(placed.select("grp", "node", (F.col("block").cast("long") * block + F.col("pos")).alias("place"), "size"), "members")
+    groups = adjacency(members.select(F.col("node").alias("src"), F.col("grp").alias("dst"), (F.col("size") - 1).cast("double").alias("weight")), weighted=True, block=block)
+    return stored(groups, "groups"), members
 
 
 def edges_from_knn(df: DataFrame, id_col: str, vec_col: str, k: int = 5, parts: int = 8) -> DataFrame:

@@ -9,7 +9,7 @@ and not a table. All problems of a batch run in one plan.
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -222,6 +222,26 @@ def walk_paths(adjacency: DataFrame, starts: DataFrame, walks: int = 600, max_st
     spark = starts.sparkSession
     walkers = starts.select("start").distinct().join(spark.range(walks).select(F.col("id").alias("walk")), how="cross")
     state = walkers.withColumn("node", F.col("start")).withColumn("path", F.array().cast("array<long>"))
+    move = _stepper(adjacency, weighted)
+    for step in range(1, max_steps + 1):
+        state = move(with_mix(state, "__draw", "start", "walk", step, seed))
+        state = _appended(state)
+        if step % cut_every == 0 and step < max_steps:
+            state = cut(state)
+    return state.select("start", "walk", "path")
+
+
+def _appended(state: DataFrame) -> DataFrame:
+    """Walkers that stand on ``next``, which their path now ends with."""
+    path = F.when(F.col("next").isNotNull(), F.concat("path", F.array("next"))).otherwise(F.col("path"))
+    return state.select("start", "walk", F.col("next").alias("node"), path.alias("path"))
+
+
+def _stepper(adjacency: DataFrame, weighted: bool) -> Callable[[DataFrame], DataFrame]:
+    """A function that adds ``next`` to walkers with node and __draw: the neighbour that the draw points to.
+
+    Walkers that have ended stand nowhere; they have a key each in the join, so that they gather in no task.
+    """
     # Degrees first: the draw needs them to name the block.
     upto = F.transform(F.sort_array(F.collect_list(F.struct("block", F.element_at("cum", -1).alias("upto")))), lambda x: x["upto"])
     size = adjacency.groupBy("node").agg(F.first("deg").alias("deg"), upto.alias("uppers"))
@@ -231,19 +251,50 @@ def walk_paths(adjacency: DataFrame, starts: DataFrame, walks: int = 600, max_st
     width = 1 << 31 if one_block else adjacency.agg(F.max(F.size("nbrs"))).first()[0]
     share = F.col("__draw").cast("double") / F.lit(2.0**32)
     place = F.expr("(__draw * deg) div 4294967296")
-    for step in range(1, max_steps + 1):
-        state = with_mix(state, "__draw", "start", "walk", step, seed)
+
+    whole = adjacency.select(F.col("node").alias("at"), "deg", "nbrs", "cum")
+    sized = size.withColumnRenamed("node", "at")
+
+    def move(state: DataFrame) -> DataFrame:
+        state = state.withColumn("key", F.coalesce("node", F.xxhash64("start", "walk")))
         if one_block:
-            state = state.join(adjacency.select("node", "deg", "nbrs", "cum"), "node", "left")
+            state = state.join(whole, F.col("key") == F.col("at"), "left").drop("at")
         else:
             block = F.least(F.size(F.filter("uppers", lambda c: c <= share)), F.size("uppers") - 1) if weighted else F.floor(place / F.lit(width))
-            state = state.join(size, "node", "left").withColumn("part", block.cast("int"))
-            state = state.join(blocks, (F.col("node") == F.col("at")) & state["part"].eqNullSafe(blocks["part"]), "left").drop("at", "part")
+            state = state.join(sized, F.col("key") == F.col("at"), "left").drop("at").withColumn("turn", F.coalesce(block.cast("int"), F.lit(0)))
+            state = state.join(blocks, (F.col("key") == F.col("at")) & (F.col("turn") == F.col("part")), "left").drop("at", "part", "turn")
         if weighted:
-            nxt = F.when(F.col("deg").isNotNull(), F.element_at("nbrs", F.least(F.size(F.filter("cum", lambda c: c <= share)), F.size("nbrs") - 1) + 1))
+            chosen = F.least(F.size(F.filter("cum", lambda c: c <= share)), F.size("nbrs") - 1) + 1
         else:
-            nxt = F.when(F.col("deg").isNotNull(), F.element_at("nbrs", (place % F.lit(width)).cast("int") + 1))
-        state = state.withColumn("node", nxt).withColumn("path", F.when(F.col("node").isNotNull(), F.concat("path", F.array("node"))).otherwise(F.col("path"))).select("start", "walk", "node", "path")
+            chosen = (place % F.lit(width)).cast("int") + 1
+        return state.withColumn("next", F.when(F.col("node").isNotNull() & F.col("deg").isNotNull(), F.element_at("nbrs", chosen))).drop("key", "deg", "nbrs", "cum", "uppers", "__draw")
+
+    return move
+
+
+def walk_paths_projected(groups: DataFrame, members: DataFrame, starts: DataFrame, walks: int = 600, max_steps: int = 12, seed: int = 42, cut_every: int = 3) -> DataFrame:
+    """(start, walk, path) on the graph that links all members of a group, weighted by shared groups, without its edges.
+
+    groups and members as :func:`netcorr.operators.graph.projection` gives them. A step draws one of the node's groups in
+    proportion to its other members, then one of these by place, so its rows are walkers, and a large group is spread
+    over its places.
+    """
+    spark = starts.sparkSession
+    walkers = starts.select("start").distinct().join(spark.range(walks).select(F.col("id").alias("walk")), how="cross")
+    state = walkers.withColumn("node", F.col("start")).withColumn("path", F.array().cast("array<long>"))
+    move = _stepper(groups, True)
+    own = members.select(F.col("grp").alias("g"), F.col("node").alias("v"), "place", "size")
+    at = members.select(F.col("grp").alias("g"), F.col("place").alias("p"), F.col("node").alias("next"))
+    for step in range(1, max_steps + 1):
+        state = move(with_mix(state, "__draw", "start", "walk", 2 * step - 1, seed)).withColumnRenamed("next", "grp")
+        # Ended walkers have a key each here too; no group has a number below 0.
+        state = state.withColumn("grp", F.coalesce("grp", F.least(F.xxhash64("start", "walk"), F.lit(-1))))
+        state = state.join(own, (F.col("grp") == F.col("g")) & (F.coalesce("node", F.lit(0)) == F.col("v")), "left").drop("g", "v")
+        state = with_mix(state, "__draw", "start", "walk", 2 * step, seed)
+        # The others are numbered past the walker's own place.
+        other = F.expr("(__draw * (size - 1)) div 4294967296")
+        to = F.coalesce(other + (other >= F.col("place")).cast("long"), F.lit(0))
+        state = _appended(state.withColumn("to", to).join(at, (F.col("grp") == F.col("g")) & (F.col("to") == F.col("p")), "left"))
         if step % cut_every == 0 and step < max_steps:
             state = cut(state)
     return state.select("start", "walk", "path")
@@ -283,12 +334,32 @@ def walk_paths_local(adjacency: DataFrame, starts: DataFrame, walks: int = 600,
     return starts.select("start").distinct().mapInPandas(run, "start long, walk long, path array<long>")
 
 
-def first_hits(paths: DataFrame, problems: DataFrame, targets: DataFrame) -> DataFrame:
-    """(set_id, start, walk, hit, steps): first step of each walk inside the set of each problem, null for none."""
+#: Targets that may be broadcast, and members of a set that may travel in one array.
+BROADCAST_TARGETS = 1 << 20
+ARRAY_MEMBERS = 1 << 16
+
+
+def first_hits(paths: DataFrame, problems: DataFrame, targets: DataFrame, membership: str = "join") -> DataFrame:
+    """(set_id, start, walk, hit, steps): first step of each walk inside the set of each problem, null for none.
+
+    membership: "join" shuffles visited nodes to the targets; "broadcast" sends the targets to the walks, up to
+    ``BROADCAST_TARGETS`` rows; "array" looks a path up in an array of its set's members, up to ``ARRAY_MEMBERS`` a set.
+    Beyond its bound a variant falls back to the join; results are the same.
+    """
+    if membership not in ("join", "broadcast", "array"):
+        raise ValueError(f"membership {membership!r}")
     problems, targets = _stored_starts(problems, targets)
     walked = problems.join(paths, "start")
+    if membership == "array" and (targets.groupBy("set_id").count().agg(F.max("count")).first()[0] or 0) <= ARRAY_MEMBERS:
+        held = walked.join(targets.groupBy("set_id").agg(F.collect_list("node").alias("members")), "set_id", "left")
+        inside = F.filter(F.sequence(F.lit(1), F.size("path")), lambda k: F.array_contains("members", F.element_at("path", k)) & (F.element_at("path", k) != F.col("start")))
+        hit = F.when(F.col("members").isNotNull() & (F.size("path") > 0), F.array_min(inside))
+        return held.select("set_id", "start", "walk", hit.alias("hit"), F.size("path").alias("steps"))
     steps = walked.select("set_id", "start", "walk", F.size("path").alias("steps"), F.posexplode_outer("path").alias("pos", "node"))
-    marked = steps.join(targets.withColumn("member", F.lit(True)), ["set_id", "node"], "left")
+    marked = targets.withColumn("member", F.lit(True))
+    if membership == "broadcast" and targets.limit(BROADCAST_TARGETS + 1).count() <= BROADCAST_TARGETS:
+        marked = F.broadcast(marked)
+    marked = steps.join(marked, ["set_id", "node"], "left")
     hit = F.col("member") & (F.col("node") != F.col("start"))
     return marked.groupBy("set_id", "start", "walk").agg(F.min(F.when(hit, F.col("pos") + 1)).alias("hit"), F.first("steps").alias("steps"))
 
@@ -325,6 +396,12 @@ def dht_walks(adjacency: DataFrame, problems: DataFrame, targets: DataFrame, wal
     return bracket(hit_histogram(first_hits(paths, problems, targets), max_steps), max_steps, decay)
 
 
+def dht_walks_projected(groups: DataFrame, members: DataFrame, problems: DataFrame, targets: DataFrame, walks: int = 600, max_steps: int = 12, seed: int = 42, decay: float = DECAY) -> DataFrame:
+    """As :func:`dht_walks`, over groups instead of edges."""
+    paths = walk_paths_projected(groups, members, problems, walks, max_steps, seed)
+    return bracket(hit_histogram(first_hits(paths, problems, targets), max_steps), max_steps, decay)
+
+
 def dht_from_index(index: DataFrame, occ: DataFrame, max_steps: int, decay: float = DECAY) -> DataFrame:
     """Brackets of every event at every indexed start that is its member, from walks made before.
 

@@ -152,7 +152,7 @@ def newcomer_kinds(arcs: DataFrame, occ: DataFrame, step: str = "quarter") -> Da
 
 def score_events(
     nodes: DataFrame,
-    arcs: DataFrame,
+    arcs: DataFrame | None,
     occ: DataFrame,
     *,
     grid: list[int],
@@ -166,11 +166,13 @@ def score_events(
     weighted: bool = False,
     seed: int = 42,
     decay: float = DECAY,
+    projected: tuple[DataFrame, DataFrame] | None = None,
 ) -> DataFrame:
     """Scores of all events, their sampled members and the null model's random pairs solved as one batch of problems.
 
     grid: set sizes for which the null model is sampled; others are interpolated. mean: "pairs" or the closed form,
-    "heuristic" (or "heuristic_linked", times the share of linked nodes). method: "iterative", "walks" or "local_walks".
+    "heuristic" (or "heuristic_linked", times the share of linked nodes). method: "iterative", "walks", "local_walks", or
+    "projected_walks" over the (groups, members) of a projection, which needs no arcs (None).
     """
     from netcorr.operators import events as ev
     from netcorr.operators import graph as gr
@@ -184,6 +186,8 @@ def score_events(
         problems, targets = problems.unionByName(p), targets.unionByName(t)
     if method == "iterative":
         bounds = px.dht_iterative(gr.transition(arcs, weighted), problems, targets, iterations, decay)
+    elif method == "projected_walks":
+        bounds = px.dht_walks_projected(*projected, problems, targets, walks, max_steps, seed, decay)
     else:
         bounds = px.dht_walks(gr.adjacency(arcs, weighted), problems, targets, walks, max_steps, seed, decay, method == "local_walks", weighted)
     bounds = px.cut(bounds.select("set_id", "start", "lo", "hi"))
@@ -194,6 +198,7 @@ def score_events(
     sampled = bounds.where(is_null).groupBy(F.split("set_id", "#")[1].cast("long").alias("m")).agg(F.avg("lo").alias("mean_lo"), F.avg("hi").alias("mean_hi"), F.var_samp(mid).alias("var_h"))
     background = nulls.interpolate(sampled, sizes)
     if mean != "pairs":
-        share = nulls.linked_share(gr.degrees(nodes, arcs)) if mean == "heuristic_linked" else 1.0
+        linked = gr.degrees(nodes, arcs) if projected is None else nodes.select("node").join(projected[0].where("block = 0").select("node", "deg"), "node", "left").fillna(0)
+        share = nulls.linked_share(linked) if mean == "heuristic_linked" else 1.0
         background = nulls.null_heuristic(background, nodes.count(), decay, share)
     return adjusted_score(rho, background)

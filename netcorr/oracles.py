@@ -120,12 +120,32 @@ def walk(walks: int, steps: int, weighted: bool = False) -> list[tuple[str, str]
     else:
         pick = f"nbrs[(({draw} * deg) >> 32) + 1]"
     ranked = "SELECT src, dst, sum(weight) OVER (PARTITION BY src ORDER BY dst ROWS UNBOUNDED PRECEDING) / sum(weight) OVER (PARTITION BY src) AS upto FROM arcs"
+    return [
+        ("nb", f"SELECT src, list(dst ORDER BY dst) AS nbrs, list(upto ORDER BY dst) AS cum, count(*) AS deg FROM ({ranked}) GROUP BY src"),
+        ("w*", f"SELECT DISTINCT start, k AS walk, 0::BIGINT AS step, start AS node FROM pb, range({walks}) r(k) UNION ALL SELECT w.start, w.walk, w.step + 1, {pick} FROM w JOIN nb ON nb.src = w.node WHERE w.step < {steps}"),
+        *_read(steps),
+    ]
+
+
+def walk_groups(walks: int, steps: int, source: str, keys: str, node: str) -> list[tuple[str, str]]:
+    """As walk, over the memberships (keys, node) of source: a group by its other members, then one of them."""
+    first, second = mix_sql("w.start", "w.walk", "2 * w.step + 1"), mix_sql("w.start", "w.walk", "2 * w.step + 2")
+    grp = f"grps[least(len(list_filter(cum, lambda c: c <= {first}::DOUBLE / 4294967296.0)), len(grps) - 1) + 1]"
+    return [
+        ("gm", f"SELECT row_number() OVER (ORDER BY {keys}) - 1 AS grp, * FROM (SELECT {keys}, list(DISTINCT CAST({node} AS BIGINT) ORDER BY CAST({node} AS BIGINT)) AS members, count(DISTINCT {node}) AS size FROM {source} GROUP BY {keys} HAVING count(DISTINCT {node}) > 1)"),
+        ("gu", "SELECT node, grp, sum(size - 1) OVER (PARTITION BY node ORDER BY grp ROWS UNBOUNDED PRECEDING)::DOUBLE / sum(size - 1) OVER (PARTITION BY node) AS upto FROM (SELECT unnest(members) AS node, grp, size FROM gm)"),
+        ("gn", "SELECT node, list(grp ORDER BY grp) AS grps, list(upto ORDER BY grp) AS cum FROM gu GROUP BY node"),
+        ("w*", f"SELECT DISTINCT start, k AS walk, 0::BIGINT AS step, start AS node FROM pb, range({walks}) r(k) UNION ALL SELECT w.start, w.walk, w.step + 1, list_filter(members, lambda x: x <> w.node)[(({second} * (size - 1)) >> 32) + 1] FROM w JOIN gn ON gn.node = w.node JOIN gm ON gm.grp = {grp} WHERE w.step < {steps}"),
+        *_read(steps),
+    ]
+
+
+def _read(steps: int) -> list[tuple[str, str]]:
+    """w -> paths, hits, hist, bounds."""
     count = lambda k: f"count(*) FILTER (WHERE hit = {k})"
     got = " + ".join(f"{count(k)} * power({D}, {k - 1})" for k in range(1, steps + 1))
     missed = f"count(*) FILTER (WHERE (hit IS NULL OR hit > {steps}) AND steps >= {steps})"
     return [
-        ("nb", f"SELECT src, list(dst ORDER BY dst) AS nbrs, list(upto ORDER BY dst) AS cum, count(*) AS deg FROM ({ranked}) GROUP BY src"),
-        ("w*", f"SELECT DISTINCT start, k AS walk, 0::BIGINT AS step, start AS node FROM pb, range({walks}) r(k) UNION ALL SELECT w.start, w.walk, w.step + 1, {pick} FROM w JOIN nb ON nb.src = w.node WHERE w.step < {steps}"),
         ("paths", "SELECT * FROM w"),
         ("hits", "SELECT pb.set_id, pb.start, p.walk, min(CASE WHEN tg.node IS NOT NULL AND p.node <> pb.start AND p.step > 0 THEN p.step END) AS hit, max(p.step) AS steps FROM pb JOIN paths p ON p.start = pb.start LEFT JOIN tg ON tg.set_id = pb.set_id AND tg.node = p.node GROUP BY 1, 2, 3"),
         ("hist", f"SELECT set_id, start, count(*) AS walks, count(*) FILTER (WHERE hit <= {steps}) AS hits, {missed} AS misses, count(*) FILTER (WHERE (hit IS NULL OR hit > {steps}) AND steps < {steps}) AS dead FROM hits GROUP BY 1, 2"),

@@ -5,12 +5,16 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming.query import StreamingQuery
 
 from netcorr.functions.accuracy import DECAY
 from netcorr.operators import proximity as px
+from netcorr.operators.nulls import interpolate
+from netcorr.operators.score import adjusted_score
+from netcorr.plans.runtime import cut
 
 
 def occurrences_of(events: DataFrame) -> DataFrame:
@@ -52,6 +56,25 @@ def view_then_purchase(events: DataFrame, within: str = "1 hour", late: str = "2
     return v.join(p, (F.col("user_id") == F.col("buyer")) & (F.col("bought") >= F.col("viewed")) & (F.col("bought") <= F.col("viewed") + F.expr(f"interval {within}"))).select("user_id", "viewed", "bought")
 
 
+def session_edges(spans: DataFrame, bucket: str = "30 minutes") -> DataFrame:
+    """(src, dst, weight): users with sessions (user_id, started, ended) at the same time; weight counts overlaps.
+
+    Sessions meet in the buckets of time they cover, and a pair counts in the first that both cover.
+    """
+    width = F.lit(int(pd.Timedelta(bucket).total_seconds()))
+    first, last = F.floor(F.unix_timestamp("started") / width), F.floor(F.unix_timestamp("ended") / width)
+    s = spans.select("user_id", "started", "ended", first.alias("first"), F.explode(F.sequence(first, last)).alias("bucket"))
+    a = s.select(F.col("user_id").alias("src"), F.col("started").alias("s1"), F.col("ended").alias("e1"), F.col("first").alias("f1"), "bucket")
+    b = s.select(F.col("user_id").alias("dst"), F.col("started").alias("s2"), F.col("ended").alias("e2"), F.col("first").alias("f2"), "bucket")
+    met = a.join(b, "bucket").where("src < dst and s1 < e2 and s2 < e1 and bucket = greatest(f1, f2)")
+    return met.groupBy("src", "dst").agg(F.count("*").cast("double").alias("weight"))
+
+
+def with_static(occ: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Arriving occurrences beside a static table of their nodes, for example degrees; unknown nodes have nulls."""
+    return occ.join(nodes, "node", "left")
+
+
 class SizeKeeper(StatefulProcessor):
     """Running number of different nodes of each event."""
 
@@ -78,11 +101,12 @@ def running_sizes(occ: DataFrame) -> DataFrame:
     return occ.groupBy("event").transformWithStateInPandas(statefulProcessor=SizeKeeper(), outputStructType="event string, m long", outputMode="Update", timeMode="None")
 
 
-def rescoring_batch(index: DataFrame, store: str, max_steps: int, decay: float = DECAY) -> Callable[[DataFrame, int], None]:
+def rescoring_batch(index: DataFrame, store: str, max_steps: int, decay: float = DECAY, background: DataFrame | None = None) -> Callable[[DataFrame, int], None]:
     """A foreachBatch function: adds a batch's occurrences to ``store`` and writes the scores of touched events.
 
     Batches are partitions named by their number and overwritten when replayed, so a repeated batch changes nothing.
-    Walks do not depend on sets, so only hits are looked up again.
+    Walks do not depend on sets, so only hits are looked up again. With background(m, mean_lo, mean_hi, var_h) the scores
+    are standardized as well.
     """
 
     def run(batch: DataFrame, batch_id: int) -> None:
@@ -92,12 +116,34 @@ def rescoring_batch(index: DataFrame, store: str, max_steps: int, decay: float =
         touched = batch.select("event").distinct()
         occ = known.join(touched, "event", "left_semi").groupBy("event", "node").agg(F.min("ts").alias("first_ts"))
         means = px.dht_from_index(index, occ, max_steps, decay).groupBy(F.col("set_id").alias("event")).agg(F.count("*").alias("m"), F.avg("lo").alias("rho_lo"), F.avg("hi").alias("rho_hi"))
+        if background is not None:
+            means = adjusted_score(means, interpolate(background, means.select("m").distinct()))
         means.write.mode("overwrite").parquet(f"{store}/scores/batch={batch_id}")
 
     return run
 
 
-def latest_scores(spark, store: str) -> DataFrame:
+def latest_scores(spark: SparkSession, store: str) -> DataFrame:
     """The newest row of each event."""
     rows = spark.read.parquet(f"{store}/scores")
-    return rows.groupBy("event").agg(F.max_by(F.struct("m", "rho_lo", "rho_hi"), "batch").alias("r")).select("event", "r.*")
+    values = [c for c in rows.columns if c not in ("event", "batch")]
+    return rows.groupBy("event").agg(F.max_by(F.struct(*values), "batch").alias("r")).select("event", "r.*")
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a finished or running query has dropped as later than its watermark, by its progress reports."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])
+
+
+def backfill(occ: DataFrame, store: str, run: Callable[[DataFrame, int], None]) -> int:
+    """Hand rows of the batch table occ(event, node, ts) that a store lacks to its batch function, as one more batch.
+
+    Only events that gained a row are scored again. Returns the number of rows; none leaves the store as it is.
+    """
+    spark = occ.sparkSession
+    known = spark.read.parquet(f"{store}/occurrences")
+    gone = cut(occ.select("event", "node", "ts").join(known.select("event", "node", "ts"), ["event", "node", "ts"], "left_anti"))
+    n = gone.count()
+    if n:
+        run(gone, known.agg(F.max("batch")).first()[0] + 1)
+    return n

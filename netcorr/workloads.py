@@ -583,10 +583,18 @@ def null_all_starts(spark, d):
     return nulls.null_by_all_starts(gr.nation_nodes(spark, d), 4, 20, gr.transition(gr.symmetrize(gr.nation_ring(spark, d)))).select("m", *_r("mean"))
 
 
-@register("background_interpolated", "SELECT m, round(CASE WHEN m < 10 THEN 0.1 WHEN m < 20 THEN 0.1 + (m - 10) / 10.0 * 0.3 ELSE 0.4 END, 9) AS mean_lo, round(CASE WHEN m < 10 THEN 0.02 WHEN m < 20 THEN 0.02 + (m - 10) / 10.0 * 0.02 ELSE 0.04 END / m, 9) AS var_rho FROM range(5, 31) r(m)")
+_GRID = (10, 20, 40)
+_GRID_SETS = [p for m in _GRID for p in sq.random_sets(m, 60, f"n{m}")]
+_GRID_BATCH = sq.batch(*(" UNION ALL ".join(f"SELECT set_id, node{c} FROM n{m}{w}" for m in _GRID) for c, w in ((" AS start", " WHERE r = 1"), ("", ""))))
+_SIZES = ("rho", "SELECT CAST(m AS VARCHAR) AS event, m, 1 AS starts_used, 0.0::DOUBLE AS rho_lo, 0.0::DOUBLE AS rho_hi FROM range(5, 61) r(m)")
+
+
+@register("background_interpolated", sq.query([*sq.graph("customer"), *_GRID_SETS, *_GRID_BATCH, *sq.iterate(3), _SIZES, *sq.standardized()], "SELECT m, round(mean_lo, 9) AS mean_lo, round(mean_hi, 9) AS mean_hi, round(var_h / m, 12) AS var_rho FROM looked"))
 def background_interpolated(spark, d):
-    grid = spark.createDataFrame([(10, 0.1, 0.2, 0.02), (20, 0.4, 0.5, 0.04)], "m long, mean_lo double, mean_hi double, var_h double")
-    return nulls.interpolate(grid, spark.range(5, 31).select(F.col("id").alias("m"))).select("m", *_r("mean_lo", "var_rho"))
+    """Null moments of every size from 5 to 60, sampled at three of them."""
+    moves = cut(gr.transition(gr.symmetrize(gr.co_purchase(spark, d))))
+    grid = nulls.build_background(gr.customer_nodes(spark, d), list(_GRID), pairs=60, moves=moves, iterations=3)
+    return nulls.interpolate(cut(grid), spark.range(5, 61).select(F.col("id").alias("m"))).select("m", *_r("mean_lo", "mean_hi"), *_r("var_rho", places=12))
 
 
 @register("sample_size_walks", "SELECT e AS eps, d AS delta, CAST(ceil(ln(2 / d) / (2 * e * e)) AS BIGINT) AS walks FROM (VALUES (0.05::DOUBLE, 0.05::DOUBLE), (0.02, 0.05), (0.1, 0.01)) v(e, d)")
@@ -664,10 +672,18 @@ def score_bottomk(spark, d):
     return sc.rank_events(_purchase_scores(spark, d), 5, ascending=True).select("event", F.col("m").cast("long").alias("m"), *_r("z_lo", "z_hi", places=6), "rank")
 
 
-@register("score_by_category", sq.query([*_PURCHASE, ("c", f"SELECT p_type AS category, event, {_MID} AS z, row_number() OVER (PARTITION BY p_type ORDER BY {_MID} DESC, event) AS rank FROM scores JOIN part ON event = CAST(p_partkey AS VARCHAR)")], "SELECT category, event, round(z, 6) AS z, rank FROM c WHERE rank <= 3"))
+_IN_CATEGORY = "SELECT category, event, CAST(m AS BIGINT) AS m, round(rho_lo, 9) AS rho_lo, round(rho_hi, 9) AS rho_hi, round(z_lo, 6) AS z_lo, round(z_hi, 6) AS z_hi, rank FROM c WHERE rank <= 5"
+
+
+def _in_category(spark, d, ascending: bool = False) -> DataFrame:
+    """The five best or worst parts of every type, with their sizes and bounds."""
+    z = _purchase_scores(spark, d).where("z_lo is not null").join(ev.part_types(spark, d), "event").withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
+    return ev.rank_within(z, "category", "z", 5, ascending).select("category", "event", F.col("m").cast("long").alias("m"), *_r("rho_lo", "rho_hi"), *_r("z_lo", "z_hi", places=6), "rank")
+
+
+@register("score_by_category", sq.query([*_PURCHASE, ("c", f"SELECT p_type AS category, event, m, rho_lo, rho_hi, z_lo, z_hi, row_number() OVER (PARTITION BY p_type ORDER BY {_MID} DESC, event) AS rank FROM scores JOIN part ON event = CAST(p_partkey AS VARCHAR) WHERE z_lo IS NOT NULL")], _IN_CATEGORY))
 def score_by_category(spark, d):
-    z = _purchase_scores(spark, d).join(ev.part_types(spark, d), "event").withColumn("z", (F.col("z_lo") + F.col("z_hi")) / 2)
-    return ev.rank_within(z, "category", "z", 3).select("category", "event", F.round("z", 6).alias("z"), "rank")
+    return _in_category(spark, d)
 
 
 @register("score_ties", sq.query([*_PURCHASE, ("o", "SELECT event, z_lo, z_hi, max(z_hi) OVER (ORDER BY z_lo, event ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before, lead(z_lo) OVER (ORDER BY z_lo, event) AS after FROM scores")], "SELECT event, coalesce(before >= z_lo, false) OR coalesce(after <= z_hi, false) AS tied FROM o"))
@@ -948,16 +964,23 @@ def scores_window_moving(spark, d):
     return n.select("event", F.date_format("p", "yyyy").alias("year"), F.sum("n").over(w).alias("m"), F.round(F.avg("n").over(w.rowsBetween(-2, 0)), 9).alias("moving"), (F.col("n") - F.coalesce(F.lag("n").over(w), F.lit(0))).alias("change"))
 
 
-@register("scores_setops", sq.query([("occ", sq.OCC["purchases"])], "SELECT kind, count(*) AS nodes FROM (SELECT 'both' AS kind, node FROM (SELECT node FROM occ WHERE event = '1' INTERSECT SELECT node FROM occ WHERE event = '7') UNION ALL SELECT 'only_first', node FROM (SELECT node FROM occ WHERE event = '1' EXCEPT SELECT node FROM occ WHERE event = '7') UNION ALL SELECT 'either', node FROM (SELECT node FROM occ WHERE event = '1' UNION SELECT node FROM occ WHERE event = '7')) GROUP BY 1"))
+_HALVES = "SELECT p_type AS event, o_custkey AS node, o_orderdate < TIMESTAMP '1998-01-01' AS early FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey"
+
+
+@register("scores_setops", sq.query([("h", _HALVES), ("x", "SELECT event, node FROM h WHERE early"), ("y", "SELECT event, node FROM h WHERE NOT early")], "SELECT kind, event, count(*) AS nodes FROM (SELECT 'both' AS kind, * FROM (SELECT * FROM x INTERSECT SELECT * FROM y) UNION ALL SELECT 'only_first', * FROM (SELECT * FROM x EXCEPT SELECT * FROM y) UNION ALL SELECT 'either', * FROM (SELECT * FROM x UNION SELECT * FROM y)) GROUP BY 1, 2"))
 def scores_setops(spark, d):
-    occ = ev.purchases(spark, d)
-    a, b = occ.where("event = '1'").select("node"), occ.where("event = '7'").select("node")
-    parts = {"both": a.intersect(b), "only_first": a.exceptAll(b).distinct(), "either": a.unionByName(b).distinct()}
+    """The buyers of each type before 1998 and since: in both, only before, in either."""
+    o = tables.load(spark, d, "orders", "o_orderkey", "o_custkey", "o_orderdate")
+    kind = tables.load(spark, d, "part", "p_partkey", "p_type")
+    rows = tables.load(spark, d, "lineitem", "l_orderkey", "l_partkey").join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(kind, F.col("l_partkey") == F.col("p_partkey"))
+    early = F.col("o_orderdate") < F.lit("1998-01-01").cast("timestamp")
+    a, b = (rows.where(c).select(F.col("p_type").alias("event"), F.col("o_custkey").alias("node")).distinct() for c in (early, ~early))
+    parts = {"both": a.intersect(b), "only_first": a.exceptAll(b), "either": a.unionByName(b).distinct()}
     out = None
-    for kind, df in parts.items():
-        one = df.select(F.lit(kind).alias("kind"), "node")
+    for name, df in parts.items():
+        one = df.select(F.lit(name).alias("kind"), "event", "node")
         out = one if out is None else out.unionByName(one)
-    return out.groupBy("kind").agg(F.count("*").alias("nodes"))
+    return out.groupBy("kind", "event").agg(F.count("*").alias("nodes"))
 
 
 @register("asof_background", sq.query([("z", "SELECT a.o_orderkey, a.o_orderdate, max(b.o_orderdate) AS before FROM orders a LEFT JOIN orders b ON b.o_custkey = a.o_custkey AND b.o_orderdate < a.o_orderdate GROUP BY 1, 2")], "SELECT o_orderkey, before IS NOT NULL AS had_before, CAST(coalesce(date_diff('day', before, o_orderdate), -1) AS BIGINT) AS days FROM z"))
@@ -1006,8 +1029,9 @@ def _stream(spark, d) -> DataFrame:
 
 @register("stream_first_occurrence", sq.query([("occ", sq.OCC["props"])], "SELECT event, node, strftime(first_ts, '%Y-%m-%d %H:%M:%S') AS first_ts FROM occ"))
 def stream_first_occurrence(spark, d):
-    out = _run_stream(arrivals.first_occurrences(arrivals.occurrences_of(_stream(spark, d))), "complete")
-    return out.select("event", "node", F.date_format("first_ts", "yyyy-MM-dd HH:mm:ss").alias("first_ts"))
+    """What changes is given out with every batch; the last row of a pair is its earliest time."""
+    out = _run_stream(arrivals.first_occurrences(arrivals.occurrences_of(_stream(spark, d))), "update")
+    return out.groupBy("event", "node").agg(F.date_format(F.min("first_ts"), "yyyy-MM-dd HH:mm:ss").alias("first_ts"))
 
 
 @register("stream_daily_counts", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS period, CAST(json_extract(props, '$.k') AS VARCHAR) AS event, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1, 2")
@@ -1023,10 +1047,10 @@ def stream_daily_newcomers(spark, d):
     return first.groupBy(F.date_format(F.date_trunc("day", "first_ts"), "yyyy-MM-dd").alias("period"), "event").agg(F.count("*").alias("newcomers"))
 
 
-@register("stream_sliding_counts", "SELECT strftime(p, '%Y-%m-%d') AS period, CAST(count(*) AS BIGINT) AS n FROM (SELECT unnest(generate_series(date_trunc('day', ts) - INTERVAL 6 DAY, date_trunc('day', ts), INTERVAL 1 DAY)) AS p FROM events WHERE event_type = 'purchase') GROUP BY 1")
+@register("stream_sliding_counts", "SELECT strftime(p, '%Y-%m-%d') AS period, event, count(*) AS n FROM (SELECT CAST(json_extract(props, '$.k') AS VARCHAR) AS event, unnest(generate_series(date_trunc('day', ts) - INTERVAL 6 DAY, date_trunc('day', ts), INTERVAL 1 DAY)) AS p FROM events WHERE event_type = 'purchase') GROUP BY 1, 2")
 def stream_sliding_counts(spark, d):
     out = _run_stream(arrivals.sliding_counts(arrivals.occurrences_of(_stream(spark, d))), "complete")
-    return out.groupBy(F.date_format("period", "yyyy-MM-dd").alias("period")).agg(F.sum("n").alias("n"))
+    return out.select(F.date_format("period", "yyyy-MM-dd").alias("period"), "event", "n")
 
 
 @register("stream_sessions", "SELECT user_id, count(*) AS sessions, CAST(sum(n) AS BIGINT) AS events FROM (SELECT user_id, s, count(*) AS n FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN lag(ts) OVER (PARTITION BY user_id ORDER BY ts) >= ts - INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY 1, 2) GROUP BY 1")
@@ -1188,12 +1212,15 @@ def dht_walks_safety_cap(spark, d):
     return px.dht_walks(adj, ev.problems(occ), ev.targets(occ), 8, 64, local=True).select("set_id", "start", *_r("lo", "hi"))
 
 
-@register("operation_counts", sq.query(_WALK, "SELECT set_id, count(*) AS walks, CAST(sum(coalesce(hit, steps)) AS BIGINT) AS steps_walked FROM hits GROUP BY 1"))
+@register("operation_counts", sq.query(_WALK, f"SELECT set_id, count(*) AS walks, CAST(sum(coalesce(hit, steps)) AS BIGINT) AS steps_walked, count(*) * {_STEPS} AS most_steps, (SELECT count(*) FROM arcs) * 3 AS edges_touched FROM hits GROUP BY 1"))
 def operation_counts(spark, d):
-    """Steps that walks need until they hit or end, by event."""
+    """Steps, each with a look-up of the set, that walks need until they hit or end, the most they could, and the arcs
+    that three iterations go over."""
     p, t, arcs = _segment_batch(spark, d)
+    arcs = cut(arcs)
     hits = px.first_hits(px.walk_paths_local(gr.adjacency(arcs), p, _WALKS, _STEPS), p, t)
-    return hits.groupBy("set_id").agg(F.count("*").alias("walks"), F.sum(F.coalesce("hit", "steps")).cast("long").alias("steps_walked"))
+    n = F.count("*")
+    return hits.groupBy("set_id").agg(n.alias("walks"), F.sum(F.coalesce("hit", "steps")).cast("long").alias("steps_walked"), (n * _STEPS).alias("most_steps"), F.lit(3 * arcs.count()).cast("long").alias("edges_touched"))
 
 
 def _tail_sql(z: str) -> str:
