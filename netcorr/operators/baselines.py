@@ -31,10 +31,15 @@ def neighbour_share(arcs: DataFrame, occ: DataFrame, mode: str = "edge_pooled")
 
 
 def mean_distance(arcs: DataFrame, occ: DataFrame, cap: int = 3) -> DataFrame:
-    """(event, value): mean distance between members, those beyond ``cap`` steps counted as cap + 1."""
-    reach = px.distances(arcs, occ.select(F.col("node").alias("start")), cap)
-    pairs = occ.select("event", F.col("node").alias("start")).join(occ.select("event", "node"), "event").where("start <> node")
-    return pairs.join(reach, ["start", "node"], "left").groupBy("event").agg(F.avg(F.coalesce("dist", F.lit(cap + 1))).alias("value"))
+    """(event, value): mean distance between members, those beyond ``cap`` steps counted as cap + 1; events of two or more.
+
+    Only pairs within reach are made; the others follow from the event's size.
+    """
+    reach = px.distances(arcs, occ.select(F.col("node").alias("start")), cap).where("start <> node")
+    near = reach.join(occ.select("event", F.col("node").alias("start")), "start").join(occ.select("event", "node"), ["event", "node"])
+    saved = near.groupBy("event").agg(F.sum(F.lit(cap + 1) - F.col("dist")).alias("saved"))
+    pairs = F.col("m") * (F.col("m") - 1)
+    return ev.event_sizes(occ).where("m > 1").join(saved, "event", "left").select("event", (F.lit(float(cap + 1)) - F.coalesce("saved", F.lit(0)) / pairs).alias("value"))
 
 
 def khop_pairs(arcs: DataFrame, occ: DataFrame, k: int = 3) -> DataFrame:

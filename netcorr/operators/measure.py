@@ -46,9 +46,10 @@ def rho_exact(moves: DataFrame, nodes: DataFrame, occ: DataFrame, decay: float =
 
 def rho_pairwise(contributions: DataFrame, occ: DataFrame) -> DataFrame:
     """The decomposable form: contributions(start, node, score) summed over an event's other members, then averaged."""
-    pairs = occ.select("event", F.col("node").alias("start")).join(occ.select("event", "node"), "event").where("node <> start")
-    summed = pairs.join(contributions, ["start", "node"]).groupBy("event", "start").agg(F.sum("score").alias("s"))
-    return ev.event_sizes(occ).join(summed.groupBy("event").agg(F.sum("s").alias("s")), "event", "left").select("event", "m", (F.coalesce("s", F.lit(0.0)) / F.col("m")).alias("rho"))
+    # From the contributions outwards: the pairs of an event are never made.
+    starts, others = occ.select("event", F.col("node").alias("start")), occ.select("event", "node")
+    summed = contributions.where("node <> start").join(starts, "start").join(others, ["event", "node"]).groupBy("event").agg(F.sum("score").alias("s"))
+    return ev.event_sizes(occ).join(summed, "event", "left").select("event", "m", (F.coalesce("s", F.lit(0.0)) / F.col("m")).alias("rho"))
 
 
 def with_confidence(scores: DataFrame, walks: int | None, delta: float = 0.05) -> DataFrame:

@@ -169,9 +169,9 @@ def _dense(moves: DataFrame, nodes: DataFrame, targets: DataFrame, kind: str, de
     if largest > limit:
         raise ValueError(f"a component has {largest} nodes; dense solving ends at {limit}")
     marks = targets.select("set_id", "node").distinct()
-    sets = marks.select("set_id").distinct()
-    # Every set meets every component; a component is one bounded group.
-    cells = comp.join(sets, how="cross").join(marks.withColumn("member", F.lit(True)), ["set_id", "node"], "left")
+    # A set meets only the components that hold a member of it; a component is one bounded group.
+    held = marks.join(comp, "node").select("set_id", "component").distinct()
+    cells = comp.join(held, "component").join(marks.withColumn("member", F.lit(True)), ["set_id", "node"], "left")
     arcs = moves.join(comp.withColumnRenamed("node", "src"), "src").groupBy("component").agg(F.collect_list("src").alias("s"), F.collect_list("dst").alias("d"), F.collect_list("p").alias("p"))
     rows = cells.groupBy("set_id", "component").agg(F.collect_list("node").alias("nodes"), F.collect_list(F.coalesce("member", F.lit(False))).alias("member")).join(arcs, "component", "left")
 
@@ -189,8 +189,6 @@ def _dense(moves: DataFrame, nodes: DataFrame, targets: DataFrame, kind: str, de
                 if kind == "dht":
                     if out.any():
                         h[out] = np.linalg.solve(np.eye(out.sum()) - decay * p[np.ix_(out, out)], p[np.ix_(out, member)].sum(axis=1))
-                elif not member.any():
-                    h[out] = np.inf
                 elif out.any():
                     h[out] = np.linalg.solve(np.eye(out.sum()) - p[np.ix_(out, out)], np.ones(out.sum()))
                 yield pd.DataFrame({"set_id": r.set_id, "node": ids[out], "h": h[out]})
@@ -199,12 +197,15 @@ def _dense(moves: DataFrame, nodes: DataFrame, targets: DataFrame, kind: str, de
 
 
 def dht_exact_dense(moves: DataFrame, nodes: DataFrame, targets: DataFrame, decay: float = DECAY, limit: int = 2000) -> DataFrame:
-    """(set_id, node, h) by solving the linear system of every component; components beyond ``limit`` are refused."""
+    """(set_id, node, h) by solving the linear system of every component that holds a member of the set.
+
+    Nodes without a row have 0, as in :func:`dht_all_starts`. Components beyond ``limit`` are refused.
+    """
     return _dense(moves, nodes, targets, "dht", decay, limit)
 
 
 def hitting_time_exact(moves: DataFrame, nodes: DataFrame, targets: DataFrame, limit: int = 2000) -> DataFrame:
-    """(set_id, node, h): expected steps to the set, infinite where it cannot be reached (undirected graphs)."""
+    """(set_id, node, h): expected steps to the set (undirected graphs). Nodes without a row cannot reach it."""
     return _dense(moves, nodes, targets, "steps", 1.0, limit)
 
 

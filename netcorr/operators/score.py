@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import accumulate
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from netcorr.functions.accuracy import DECAY
 from netcorr.operators import proximity as px
-from netcorr.plans.runtime import numbered
+from netcorr.plans.runtime import in_ranges, numbered
 
 
 def adjusted_score(rho: DataFrame, background: DataFrame) -> DataFrame:
@@ -58,12 +59,22 @@ def rank_events(scores: DataFrame, k: int | None = None, ascending: bool = False
 
 
 def find_ties(scores: DataFrame) -> DataFrame:
-    """With tied: the bounds overlap those of another event."""
-    order = Window.orderBy("z_lo", "event")
-    before = F.max("z_hi").over(order.rowsBetween(Window.unboundedPreceding, -1))
-    after = F.lead("z_lo").over(order)
+    """With tied: the bounds overlap those of another event. Events without a score are never tied.
+
+    Ranges of the lower bound are looked at apart; of the others a range needs the largest upper bound before it and the
+    first lower bound after it, one small row a range.
+    """
+    kept = in_ranges(scores, "z_lo", "event")
+    ends = sorted(tuple(r) for r in kept.where("z_lo is not null").groupBy("__range").agg(F.coalesce(F.max("z_hi"), F.lit(float("-inf"))), F.min("z_lo")).collect())
+    tops = [None, *accumulate((top for _, top, _ in ends), max)]
+    firsts = [first for _, _, first in ends[1:]] + [None]
+    around = scores.sparkSession.createDataFrame([(part, top, first) for (part, _, _), top, first in zip(ends, tops, firsts)], "__range int, __top double, __first double")
+    order = Window.partitionBy("__range").orderBy("__place")
+    before = F.greatest(F.max("z_hi").over(order.rowsBetween(Window.unboundedPreceding, -1)), "__top")
+    after = F.coalesce(F.lead("z_lo").over(order), "__first")
     overlap = F.coalesce(before >= F.col("z_lo"), F.lit(False)) | F.coalesce(after <= F.col("z_hi"), F.lit(False))
-    return scores.withColumn("tied", overlap & F.col("z_lo").isNotNull())
+    marked = kept.join(F.broadcast(around), "__range", "left").withColumn("tied", overlap & F.col("z_lo").isNotNull())
+    return marked.select(*scores.columns, "tied")
 
 
 def resolve_ties(rescore: Callable[[DataFrame, int, int], DataFrame], scores: DataFrame, walks: int, max_steps: int, growth: int = 2, max_rounds: int = 3) -> tuple[DataFrame, list[int]]:

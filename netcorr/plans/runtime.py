@@ -43,14 +43,19 @@ def stored(df: DataFrame, label: str = "table") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def in_ranges(df: DataFrame, *order) -> DataFrame:
+    """df, stored, with the range of the order that a row fell in (__range, ascending) and its place there from 0 (__place)."""
+    sorted_ = df.orderBy(*order).withColumn("__range", F.spark_partition_id()).withColumn("__place", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
+    return stored(sorted_, "ranges")
+
+
 def numbered(df: DataFrame, out: str, *order) -> DataFrame:
     """df with each row's place, from 0, in an order that should tell all rows apart.
 
     Ranges of the order are sorted and numbered apart, and moved on by the rows of the ranges before: one small row a
     range reaches the driver, and no task sorts more than its range.
     """
-    sorted_ = df.orderBy(*order).withColumn("__range", F.spark_partition_id()).withColumn("__place", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
-    kept = stored(sorted_, "numbered")
+    kept = in_ranges(df, *order)
     found = sorted((r[0], r[1]) for r in kept.groupBy("__range").count().collect())
     begins, total = [], 0
     for part, n in found:

@@ -2,6 +2,7 @@
 
 import math
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -118,6 +119,43 @@ def test_node_mean_share_is_the_first_lower_bound(spark, tiny):
     assert share == pytest.approx({r["event"]: r["rho_lo"] for r in b.collect()})
 
 
+def test_ties_over_ranges_equal_all_pairs(spark):
+    """Long bounds that reach over many others, equal bounds, events without a score, one event and none."""
+    draw = np.random.default_rng(3)
+    lows = np.round(draw.uniform(0, 400, 300), 1)
+    rows = [(f"e{i}", float(x), float(x + (90 if i == 7 else w))) for i, (x, w) in enumerate(zip(lows, np.round(draw.exponential(0.3, 300), 1)))]
+    rows += [("n1", None, None), ("n2", None, None), ("same1", 500.0, 500.0), ("same2", 500.0, 500.0), ("alone", 900.0, 901.0)]
+    z = spark.createDataFrame(rows, "event string, z_lo double, z_hi double").repartition(7)
+    want = {e: lo is not None and any(f != e and a is not None and a <= hi and lo <= b for f, a, b in rows) for e, lo, hi in rows}
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        got = {r["event"]: r["tied"] for r in sc.find_ties(z).collect()}
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert got == want and want["same1"] and not want["alone"] and 0 < sum(want.values()) < len(want)
+    assert sc.find_ties(z.where("event = 'alone'")).first()["tied"] is False and sc.find_ties(z.limit(0)).count() == 0
+
+
+def test_sums_over_pairs_without_making_them(spark, tiny):
+    arcs, occ = graph.symmetrize(graph.nation_ring(spark, tiny)), occ_of(spark, **SETS, one=[3])
+    near = {(r["start"], r["node"]): r["dist"] for r in px.distances(arcs, occ.select(F.col("node").alias("start")), 2).collect()}
+    far = {r["event"]: r["value"] for r in baselines.mean_distance(arcs, occ, 2).collect()}
+    assert far == pytest.approx({e: np.mean([near.get((a, b), 3) for a in m for b in m if a != b]) for e, m in SETS.items()})
+    score = spark.createDataFrame([(a, b, 1.0 / (1 + d)) for (a, b), d in near.items()], "start long, node long, score double")
+    rho = {r["event"]: r["rho"] for r in measure.rho_pairwise(score, occ).collect()}
+    held = {**SETS, "one": [3]}
+    assert rho == pytest.approx({e: sum(1.0 / (1 + near[a, b]) for a in m for b in m if a != b and (a, b) in near) / len(m) for e, m in held.items()})
+
+
+def test_dense_meets_only_components_that_hold_a_member(spark):
+    """Two parts and a single node: each set has rows in its own part alone; the others have 0 or cannot reach it."""
+    arcs = spark.createDataFrame([(0, 1, 1.0), (1, 0, 1.0), (5, 6, 1.0), (6, 5, 1.0)], "src long, dst long, weight double")
+    nodes = spark.createDataFrame([(v,) for v in (0, 1, 5, 6, 9)], "node long")
+    sets = spark.createDataFrame([("a", 0), ("b", 6), ("c", 9)], "set_id string, node long")
+    assert {(r["set_id"], r["node"], r["h"]) for r in px.dht_exact_dense(graph.transition(arcs), nodes, sets).collect()} == {("a", 1, 1.0), ("b", 5, 1.0)}
+    assert {(r["set_id"], r["node"], r["h"]) for r in px.hitting_time_exact(graph.transition(arcs), nodes, sets).collect()} == {("a", 1, 1.0), ("b", 5, 1.0)}
+
+
 def test_scores_and_ties(spark):
     rho = spark.createDataFrame([("a", 3, 0.5, 0.6), ("b", 3, 0.55, 0.58), ("c", 3, 0.1, 0.2)], "event string, m long, rho_lo double, rho_hi double")
     bg = spark.createDataFrame([(3, 0.1, 0.3, 0.04)], "m long, mean_lo double, mean_hi double, var_rho double")

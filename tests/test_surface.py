@@ -27,7 +27,7 @@ def test_walks_over_groups_follow_the_projection(spark):
     exact = {r["node"]: r["h"] for r in px.dht_exact_dense(moves, nodes, targets).collect()}
     got = {r["start"]: r for r in px.dht_walks_projected(groups, members, problems, targets, 4000, 8).collect()}
     for v, r in got.items():
-        assert r["lo"] - walk_error(4000, 1e-4) <= exact[v] <= r["hi"] + walk_error(4000, 1e-4)
+        assert r["lo"] - walk_error(4000, 1e-4) <= exact.get(v, 0) <= r["hi"] + walk_error(4000, 1e-4)
     assert got[9]["dead"] == 4000 and got[6]["hits"] == 0 and 0 < exact[0] < exact[2]
     # Blocks of three members and groups: the same walks.
     small = px.walk_paths_projected(*graph.projection(df, "g", "v", block=3), problems, 50, 4)
