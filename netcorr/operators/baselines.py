@@ -39,7 +39,7 @@ def mean_distance(arcs: DataFrame, occ: DataFrame, cap: int = 3) -> DataFrame:
     near = reach.join(occ.select("event", F.col("node").alias("start")), "start").join(occ.select("event", "node"), ["event", "node"])
     saved = near.groupBy("event").agg(F.sum(F.lit(cap + 1) - F.col("dist")).alias("saved"))
     pairs = F.col("m") * (F.col("m") - 1)
-    return ev.event_sizes(occ).where("m > 1").join(saved, "event", "left").select("event", (F.lit(float(cap + 1)) - F.coalesce("saved", F.lit(0)) / pairs).alias("value"))
+    return ev.event_sizes(occ).where("m > 1").join(saved, "event", "left").select("event", ((F.lit(cap + 1) * pairs - F.coalesce("saved", F.lit(0))) / pairs).alias("value"))
 
 
 def khop_pairs(arcs: DataFrame, occ: DataFrame, k: int = 3) -> DataFrame:
