@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from typing import NamedTuple
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
@@ -14,7 +17,7 @@ from netcorr.functions.accuracy import DECAY
 from netcorr.operators import proximity as px
 from netcorr.operators.nulls import interpolate
 from netcorr.operators.score import adjusted_score
-from netcorr.plans.runtime import cut
+from netcorr.plans.runtime import cut, stored
 
 
 def occurrences_of(events: DataFrame) -> DataFrame:
@@ -56,18 +59,123 @@ def view_then_purchase(events: DataFrame, within: str = "1 hour", late: str = "2
     return v.join(p, (F.col("user_id") == F.col("buyer")) & (F.col("bought") >= F.col("viewed")) & (F.col("bought") <= F.col("viewed") + F.expr(f"interval {within}"))).select("user_id", "viewed", "bought")
 
 
-def session_edges(spans: DataFrame, bucket: str = "30 minutes") -> DataFrame:
+class _Block(NamedTuple):
+    """All sessions of some users, in the order of their begins.
+
+    Times are doubled microseconds; a begin is odd where the session has a length, because one without any overlaps only
+    those that began before it.
+    """
+
+    users: np.ndarray
+    who: np.ndarray
+    begins: np.ndarray
+    ends: np.ndarray
+
+    def cut(self, parts: int) -> Iterator[_Block]:
+        """Blocks of ranges of the users with about equally many sessions; two at least where two users and parts are."""
+        if parts < 2 or len(self.users) < 2:
+            yield self
+            return
+        upto = np.cumsum(np.bincount(self.who, minlength=len(self.users)))
+        at = np.searchsorted(upto, len(self.who) * np.arange(1, parts) / parts, "right")
+        ends = [*np.unique(np.clip(at, 1, len(self.users) - 1)), len(self.users)]
+        for first, end in zip([0, *ends], ends):
+            own = (self.who >= first) & (self.who < end)
+            yield _Block(self.users[first:end], self.who[own] - first, self.begins[own], self.ends[own])
+
+
+def _begun_within(x: _Block, y: _Block, side: str) -> tuple[np.ndarray, np.ndarray]:
+    """For each session of x the first of y that begins while it lasts, and their number.
+
+    Those that begin with it are counted where side is left.
+    """
+    first = np.searchsorted(y.begins, x.begins, side)
+    return first, np.maximum(np.searchsorted(y.begins, x.ends, "left") - first, 0)
+
+
+def _places(first: np.ndarray, n: np.ndarray) -> np.ndarray:
+    return np.arange(n.sum()) + np.repeat(first + n - np.cumsum(n), n)
+
+
+def _overlaps(a: _Block, b: _Block, at_once: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(user of a, user of b, number of their overlaps), where there are any.
+
+    Of two sessions that overlap one begins while the other lasts, so those that a session meets stand together. Where there
+    are too many the larger block is cut.
+    """
+    (first, n), (first_, n_) = _begun_within(a, b, "left"), _begun_within(b, a, "right")
+    total = int(n.sum() + n_.sum())
+    if not total:
+        return
+    if total > at_once and max(len(a.users), len(b.users)) > 1:
+        parts, larger = -(-total // at_once), len(a.users) >= len(b.users)
+        for part in (a if larger else b).cut(parts):
+            yield from _overlaps(part, b, at_once) if larger else _overlaps(a, part, at_once)
+        return
+    width, row = len(b.users), a.who * len(b.users)
+    cells = np.concatenate([np.repeat(row, n) + b.who[_places(first, n)], np.repeat(b.who, n_) + row[_places(first_, n_)]])
+    if len(a.users) * width <= 4 * total:
+        weight = np.bincount(cells)
+        at = np.flatnonzero(weight)
+        weight = weight[at]
+    else:
+        at, weight = np.unique(cells, return_counts=True)
+    yield a.users[at // width], b.users[at % width], weight
+
+
+def _pack(block: int):
+    """Blocks of the sessions of a task, which has all of its users."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = pa.Table.from_batches(batches, _SPANS)
+        if not rows.num_rows:
+            return
+        user, begins, ends = (rows.column(c).to_numpy() for c in _SPANS.names)
+        users, who = np.unique(user, return_inverse=True)
+        begins = 2 * begins + (ends > begins)
+        order = np.argsort(begins, kind="stable")
+        for x in _Block(users, who[order], begins[order], 2 * ends[order]).cut(round(len(user) / block)):
+            yield pa.RecordBatch.from_arrays([pa.array([x.users[0]]), *(pa.array([v.astype(np.int64).tobytes()]) for v in x)], names=["low", *_Block._fields])
+
+    return run
+
+
+def _meet(at_once: int):
+    """The overlaps of pairs of blocks."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for k in range(batch.num_rows):
+                a, b = (_Block(*(np.frombuffer(batch.column(f"{side}_{c}")[k].as_buffer(), np.int64) for c in _Block._fields)) for side in "ab")
+                for src, dst, weight in _overlaps(a, b, at_once):
+                    # A block meets itself too, both ways.
+                    own = slice(None) if a.users[-1] < b.users[0] else src < dst
+                    yield pa.RecordBatch.from_arrays([pa.array(src[own]), pa.array(dst[own]), pa.array(weight[own].astype(np.float64))], names=["src", "dst", "weight"])
+
+    return run
+
+
+#: Sessions of a block, and overlaps that are counted at once.
+SESSIONS = 1 << 15
+OVERLAPS = 1 << 21
+_SPANS = pa.schema([("user_id", pa.int64()), ("started", pa.int64()), ("ended", pa.int64())])
+
+
+def session_edges(spans: DataFrame, block: int = SESSIONS, at_once: int = OVERLAPS) -> DataFrame:
     """(src, dst, weight): users with sessions (user_id, started, ended) at the same time; weight counts overlaps.
 
-    Sessions meet in the buckets of time they cover, and a pair counts in the first that both cover.
+    All sessions of a range of users are one row, and every two rows meet in one task, which counts all overlaps of their
+    users. So an edge is made once, where it is counted, and neither overlaps nor edges are sent or written on the way.
     """
-    width = F.lit(int(pd.Timedelta(bucket).total_seconds()))
-    first, last = F.floor(F.unix_timestamp("started") / width), F.floor(F.unix_timestamp("ended") / width)
-    s = spans.select("user_id", "started", "ended", first.alias("first"), F.explode(F.sequence(first, last)).alias("bucket"))
-    a = s.select(F.col("user_id").alias("src"), F.col("started").alias("s1"), F.col("ended").alias("e1"), F.col("first").alias("f1"), "bucket")
-    b = s.select(F.col("user_id").alias("dst"), F.col("started").alias("s2"), F.col("ended").alias("e2"), F.col("first").alias("f2"), "bucket")
-    met = a.join(b, "bucket").where("src < dst and s1 < e2 and s2 < e1 and bucket = greatest(f1, f2)")
-    return met.groupBy("src", "dst").agg(F.count("*").cast("double").alias("weight"))
+    s = spans.select(F.col("user_id").cast("long").alias("user_id"), *(F.unix_micros(F.col(c).cast("timestamp")).alias(c) for c in ("started", "ended"))).dropna()
+    # Ranges, not hashes, of users: then of two blocks one has all the lower ones.
+    dealt = s.repartitionByRange(max(1, s.count() // block), "user_id")
+    binary = ", ".join(f"{c} binary" for c in _Block._fields)
+    blocks = stored(dealt.mapInArrow(_pack(block), f"low long, {binary}"), "sessions")
+    a, b = (blocks.select(*(F.col(c).alias(f"{side}_{c}") for c in blocks.columns)) for side in "ab")
+    # A broadcast would hold all blocks in one place, and any join by keys would send each to every other.
+    met = a.join(b.hint("shuffle_replicate_nl"), F.col("a_low") <= F.col("b_low"))
+    return met.drop("a_low", "b_low").mapInArrow(_meet(at_once), "src long, dst long, weight double")
 
 
 def with_static(occ: DataFrame, nodes: DataFrame) -> DataFrame:
