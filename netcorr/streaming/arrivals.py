@@ -168,8 +168,11 @@ def session_edges(spans: DataFrame, block: int = SESSIONS, at_once: int = OVERLA
     users. So an edge is made once, where it is counted, and neither overlaps nor edges are sent or written on the way.
     """
     s = spans.select(F.col("user_id").cast("long").alias("user_id"), *(F.unix_micros(F.col(c).cast("timestamp")).alias(c) for c in ("started", "ended"))).dropna()
+    n = s.count()
+    # Few sessions may have many edges, so they make some blocks too.
+    block = min(block, max(n // 8, 1024))
     # Ranges, not hashes, of users: then of two blocks one has all the lower ones.
-    dealt = s.repartitionByRange(max(1, s.count() // block), "user_id")
+    dealt = s.repartitionByRange(max(1, n // block), "user_id")
     binary = ", ".join(f"{c} binary" for c in _Block._fields)
     blocks = stored(dealt.mapInArrow(_pack(block), f"low long, {binary}"), "sessions")
     a, b = (blocks.select(*(F.col(c).alias(f"{side}_{c}") for c in blocks.columns)) for side in "ab")
